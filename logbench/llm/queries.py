@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from logbench.llm import gif, secrets, secrets_sql
+from logbench.llm import gif, mixing, secrets, secrets_sql, warc
 from logbench.llm.common import table
 
 
+def op1_warc_transactions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(table(spark, sf_dir, "documents")))
 
@@ -18,9 +22,13 @@ def op3_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gif.media_digest(gif.store_texts(table(spark, sf_dir, "documents")))
 
 
+def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_secret_scan, op3_gif_media)}
+    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op9_source_mix)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_secret_scan": secrets_sql.oracle()}
+    return {"op1_warc_transactions": warc.oracle(), "op2_secret_scan": secrets_sql.oracle()}
