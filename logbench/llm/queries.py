@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from logbench.llm import gif, mixing, packing, pii, secrets, secrets_sql, warc
+from logbench.llm import gif, mixing, packing, pii, quality, secrets, secrets_sql, toxicity, warc
 from logbench.llm.common import table
 
 
@@ -22,6 +22,10 @@ def op3_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gif.media_digest(gif.store_texts(table(spark, sf_dir, "documents")))
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(packing.pieces(table(spark, sf_dir, "documents")))
 
@@ -30,12 +34,16 @@ def op7_pii_anchors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(table(spark, sf_dir, "documents"))
 
 
+def op8_quality_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op6_best_fit_packing, op7_pii_anchors, op9_source_mix)}
+    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op5_toxicity, op6_best_fit_packing, op7_pii_anchors, op8_quality_crf, op9_source_mix)}
 
 
 def oracle_sql() -> dict[str, str]:
