@@ -77,21 +77,26 @@ def parse_schema(ddl: str) -> T.StructType:
 def map_rows(df: DataFrame, make: Callable[[], Callable[[list[tuple]], Iterable[tuple]]], ddl: str) -> DataFrame:
     """Map slices of rows (tuples in df's column order) to output tuples of the schema ddl.
 
-    make() runs once for each task and returns the function for slices, so that it can keep caches.
+    make() runs once for each task and returns the function for slices, so that it can keep caches; if that has a
+    finish(), this gives the task's last rows.
     """
     ship(df.sparkSession)
     schema = parse_schema(ddl)
     fields = [(f.name, arrow_type(f.dataType)) for f in schema.fields]
 
+    def packed(out: Iterable[tuple]) -> Iterator[pa.RecordBatch]:
+        out = list(out)
+        if out:
+            cols = list(zip(*out, strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, fields, strict=True)], names=[n for n, _ in fields])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
         for batch in batches:
             for at in range(0, batch.num_rows, SLICE):
                 part = batch.slice(at, SLICE)
-                rows = list(zip(*(c.to_pylist() for c in part.columns), strict=True))
-                out = list(work(rows))
-                if out:
-                    cols = list(zip(*out, strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, fields, strict=True)], names=[n for n, _ in fields])
+                yield from packed(work(list(zip(*(c.to_pylist() for c in part.columns), strict=True))))
+        if hasattr(work, "finish"):
+            yield from packed(work.finish())
 
     return df.mapInArrow(run, schema)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from logbench.llm import gif, mixing, packing, pii, quality, secrets, secrets_sql, toxicity, warc
+from logbench.llm import gif, mixing, packing, pii, quality, secrets, secrets_sql, simhash, toxicity, warc
 from logbench.llm.common import table
 
 
@@ -22,6 +22,10 @@ def op3_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gif.media_digest(gif.store_texts(table(spark, sf_dir, "documents")))
 
 
+def op4_simhash_bktree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.digest(table(spark, sf_dir, "documents"))
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -43,7 +47,7 @@ def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op5_toxicity, op6_best_fit_packing, op7_pii_anchors, op8_quality_crf, op9_source_mix)}
+    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op4_simhash_bktree, op5_toxicity, op6_best_fit_packing, op7_pii_anchors, op8_quality_crf, op9_source_mix)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -109,6 +109,11 @@ class _Reader:
                 self.parts = []
                 yield found
 
+    def finish(self) -> Iterable[tuple]:
+        if self.parts:
+            raise ValueError(f"{self.file} ends within a record")
+        return ()
+
     def complete(self) -> tuple | None:
         data = self.parts[0] if len(self.parts) == 1 else VERSION.encode().join(self.parts)
         head, gap, rest = data.partition(b"\r\n\r\n")
