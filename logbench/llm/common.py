@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterable, Iterator
 from pathlib import Path
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -100,3 +101,16 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[list[tuple]], Iterable[
             yield from packed(work.finish())
 
     return df.mapInArrow(run, schema)
+
+
+def text_column(spark: SparkSession, make: Callable[[], Callable[[str], object]], kind: str, text: str = "text") -> Column:
+    """Column of make()(text) for each row, null texts counting as empty; no other column leaves the JVM."""
+    ship(spark)
+
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        work = make()
+        for texts in batches:
+            yield pd.Series([work(t) for t in texts])
+
+    run.__annotations__ = {"batches": Iterator[pd.Series], "return": Iterator[pd.Series]}
+    return F.pandas_udf(run, kind)(text_or_empty(text))

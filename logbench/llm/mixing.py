@@ -126,3 +126,14 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     rest = F.greatest(F.lit(0), F.least(F.col("size"), F.coalesce("extra", F.lit(0)) - F.col("before")))
     taken = F.coalesce("passes", F.lit(0)) * F.col("size") + rest
     return joined.select(F.col("key").alias(key), "size", "source_size", "target", taken.cast("long").alias("taken"))
+
+
+def apply(docs: DataFrame, key: str = "doc_id", **options) -> DataFrame:
+    """docs as the mix takes them: each document as many times as its taken words fill it, to the nearest whole.
+
+    At most one document of a shard is taken in part, so whole documents keep the targets. Ids must be unique; documents
+    without words are not taken.
+    """
+    taken = mix(docs, key, **options).filter("size > 0").select(F.col(key).alias("_key"), F.floor(F.col("taken") / F.col("size") + 0.5).cast("int").alias("_copies")).filter("_copies > 0")
+    kept = docs.join(taken, F.col(key).cast("long") == F.col("_key")).select(*(docs[f"`{c}`"] for c in docs.columns), "_copies")
+    return kept.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).drop("_copy", "_copies")

@@ -18,7 +18,7 @@ import ahocorasick
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from logbench.llm.common import map_rows, text_or_empty
+from logbench.llm.common import map_rows, text_column, text_or_empty
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 KINDS = (*BASE_KINDS, "login", "account")
@@ -149,25 +149,21 @@ def digest(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     return map_rows(docs.select(F.col(key).cast("long"), text_or_empty(text)), make, ddl)
 
 
+def masked(text: str, anchors: ahocorasick.Automaton) -> str:
+    parts, at = [], 0
+    for a, k, b in find(text, anchors):
+        if a >= at:
+            parts += [text[at:a], f"[{KINDS[k]}]"]
+        at = max(at, b)
+    return "".join(parts) + text[at:]
+
+
 def mask(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with each span replaced by its kind in brackets; spans that overlap are replaced as one. Null texts stay null."""
 
     def make():
         anchors = automaton()
-        place = docs.columns.index(text)
-
-        def work(rows) -> Iterator[tuple]:
-            for row in rows:
-                words = row[place]
-                if words:
-                    parts, at = [], 0
-                    for a, k, b in find(words, anchors):
-                        if a >= at:
-                            parts += [words[at:a], f"[{KINDS[k]}]"]
-                        at = max(at, b)
-                    words = "".join(parts) + words[at:]
-                yield *row[:place], words, *row[place + 1 :]
-
-        return work
+        return lambda words: masked(words, anchors)
 
-    return map_rows(docs, make, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields))
+    cleaned = F.when(F.col(text).isNotNull(), text_column(docs.sparkSession, make, "string", text))
+    return docs.select(*(cleaned.alias(c) if c == text else F.col(f"`{c}`") for c in docs.columns))

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from logbench.llm import labelled
-from logbench.llm.common import map_rows, text_or_empty
+from logbench.llm.common import map_rows, text_column, text_or_empty
 
 SAMPLE = 1500
 THRESHOLD = 0.3
@@ -224,13 +224,9 @@ def train(docs: DataFrame, labels: DataFrame, column: str = "quality", per_class
 
 
 def score(docs: DataFrame, field: Field, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """key and score of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(field)
-
-    def make():
-        own = shared.value
-        return lambda rows: ((k, own.score(words)) for k, words in rows)
-
-    return map_rows(docs.select(F.col(key).cast("long"), text_or_empty(text)), make, f"{key} long, score double")
+    return docs.select(F.col(key).cast("long").alias(key), text_column(docs.sparkSession, lambda: shared.value.score, "double", text).alias("score"))
 
 
 def line_marginals(docs: DataFrame, field: Field, text: str = "text", key: str = "doc_id") -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from logbench.llm import gif, mixing, packing, pii, quality, secrets, secrets_sql, simhash, toxicity, warc
+from logbench.llm import covertree, gif, mixing, packing, pii, quality, secrets, secrets_sql, simhash, toxicity, warc
 from logbench.llm.common import table
 
 
@@ -46,8 +46,12 @@ def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op10_cover_tree_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return covertree.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op4_simhash_bktree, op5_toxicity, op6_best_fit_packing, op7_pii_anchors, op8_quality_crf, op9_source_mix)}
+    return {f.__name__: f for f in (op1_warc_transactions, op2_secret_scan, op3_gif_media, op4_simhash_bktree, op5_toxicity, op6_best_fit_packing, op7_pii_anchors, op8_quality_crf, op9_source_mix, op10_cover_tree_pairs)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -15,14 +15,13 @@ import math
 import re
 import zlib
 from collections import Counter
-from collections.abc import Iterator
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.llm import labelled
-from logbench.llm.common import map_rows, text_or_empty
+from logbench.llm.common import map_rows, text_column
 
 BUCKETS = 1 << 17
 DIM = 8
@@ -147,8 +146,7 @@ def train(docs: DataFrame, labels: DataFrame, column: str = "toxic", per_class:
     return fit(bags, rows.column("label").to_pylist())
 
 
-def score(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text", key: str = "doc_id") -> DataFrame:
-    """key and score of every row."""
+def score_column(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text") -> Column:
     values, bias = model
     shared = docs.sparkSession.sparkContext.broadcast((f"{zlib.crc32(values.tobytes()):x}-{bias!r}", values.astype(np.float32), bias))
 
@@ -157,17 +155,22 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text",
         if name not in _SCORERS:
             _SCORERS.clear()
             _SCORERS[name] = _Scorer(numbers, base)
-        scorer = _SCORERS[name]
+        return _SCORERS[name].score
 
-        def work(rows) -> Iterator[tuple]:
-            return ((k, scorer.score(words)) for k, words in rows)
+    return text_column(docs.sparkSession, make, "double", text)
 
-        return work
 
-    return map_rows(docs.select(F.col(key).cast("long"), text_or_empty(text)), make, f"{key} long, score double")
+def score(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text", key: str = "doc_id") -> DataFrame:
+    """key and score of every row."""
+    return docs.select(F.col(key).cast("long").alias(key), score_column(docs, model, text).alias("score"))
 
 
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, text: str = "text", key: str = "doc_id") -> DataFrame:
     """key, held_out, score, predicted."""
     scored = score(docs, train(docs, labels, text=text, key=key), text, key)
     return scored.select(key, labelled.held_out(key).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def reject(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """docs without those scored at or over threshold by a model fitted on labels that are not held out."""
+    return docs.filter(score_column(docs, train(docs, labels, text=text, key=key), text) < threshold)
