@@ -119,8 +119,8 @@ ALL: dict[str, Workload] = {
             "SELECT 'part/' || p_partkey AS res, p_name AS name FROM part WHERE p_name = 'small ring' UNION ALL SELECT 'nation/' || n_nationkey, n_name FROM nation WHERE n_name = 'NATION_3'",
         ),
         Workload(
-            "w22", "SELECT ?cust ?supp ?nation WHERE { <order/{{v}}> d:customer ?cust . ?cust d:nation ?nation . ?line d:inOrder <order/{{v}}> . ?line d:bySupplier ?supp . ?supp d:basedIn ?nation }", {"v": "9"},
-            "SELECT 'customer/' || c_custkey AS cust, 'supplier/' || s_suppkey AS supp, 'nation/' || s_nationkey AS nation FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderkey = 9 AND c_nationkey = s_nationkey",
+            "w22", "SELECT ?cust ?supp ?nation WHERE { <order/{{v}}> d:customer ?cust . ?cust d:nation ?nation . ?line d:inOrder <order/{{v}}> . ?line d:bySupplier ?supp . ?supp d:basedIn ?nation }", {"v": "11"},
+            "SELECT 'customer/' || c_custkey AS cust, 'supplier/' || s_suppkey AS supp, 'nation/' || s_nationkey AS nation FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_orderkey = 11 AND c_nationkey = s_nationkey",
         ),
         Workload(
             "w23", "SELECT ?doc ?chars WHERE { ?doc d:source <source/{{v}}> . ?doc d:chars ?chars . OPTIONAL { ?doc d:quality ?q } FILTER (!BOUND(?q) && ?chars > {{w}}) }", {"v": "src5", "w": "1000"},
