@@ -189,4 +189,4 @@ def sql_points(min_freq: int = MIN_FREQ) -> str:
     fixed = "(starts_with(t, '<') AND ends_with(t, '>') AND length(t) > 1)"
     clean = f"CASE WHEN starts_with(t, '\"') THEN t WHEN {fixed} THEN replace(t, '{NAMESPACE}', '') ELSE regexp_replace(regexp_replace(t, '\\b({words})\\b', '', 'g'), '\\b(d:|c:)', '', 'g') END"
     txt = f"trim(regexp_replace(array_to_string(list_transform(regexp_extract_all(canon, '{TOKEN}'), lambda t: {clean}), ''), '  +', ' ', 'g'))"
-    return f"SELECT *, length(txt) AS len FROM (SELECT qid, canon, freq, {txt} AS txt FROM ({sql_frequent(min_freq)}))"
+    return f"SELECT *, length(txt)::INT AS len FROM (SELECT qid, canon, freq, {txt} AS txt FROM ({sql_frequent(min_freq)}))"

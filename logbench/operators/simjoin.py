@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.functions import distance as D
+from logbench.session import settle
 
 #: Exemplars are held as literals of every plan that assigns to them.
 MOST_EXEMPLARS = 4096
@@ -38,8 +39,8 @@ def _longest(points: DataFrame) -> int:
 
 def brute(points: DataFrame, theta: tuple[int, int] = D.THETA, norm: str = "max") -> DataFrame:
     """Baseline: every pair is compared. Quadratic by intent; for measuring the others on small inputs."""
-    a, b = _sides(points)
-    return _verified(a.join(b, F.col("a") < F.col("b")), theta, norm, _longest(points))
+    b = _sides(points)[1]
+    return _verified(spread(points).transform(lambda p: _sides(p)[0]).join(b, F.col("a") < F.col("b")), theta, norm, _longest(points))
 
 
 # Exemplars
@@ -75,7 +76,7 @@ def pick_exemplars(points: DataFrame, m: int | None = None, strategy: str = "far
 
 def edit_distances(text: str, codes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """Levenshtein distances from text to many texts at once: codes has a row of code points each, sizes their lengths."""
-    steps = np.arange(codes.shape[1] + 1)
+    steps = np.arange(codes.shape[1] + 1, dtype=np.int32)
     row = np.broadcast_to(steps, (len(codes), len(steps))).copy()
     for k, c in enumerate(text, 1):
         new = np.empty_like(row)
@@ -89,17 +90,25 @@ def edit_distance(a: str, b: str) -> int:
     return int(edit_distances(a, np.array([[ord(c) for c in b]], np.uint32).reshape(1, -1), np.array([len(b)]))[0])
 
 
-def assign(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
-    """points with eid and de: the nearest exemplar (least id of equals) and its distance, without a shuffle."""
+def distances(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
+    """points with away: array of (d, eid), the distance to every exemplar. Each distance is worked out once here."""
     known = F.array(*(F.struct(F.lit(e).cast("long").alias("eid"), F.lit(t).alias("etxt")) for e, t in exemplars))
-    near = F.array_min(F.transform(known, lambda e: F.struct(F.levenshtein(F.col("txt"), e["etxt"]).alias("d"), e["eid"].alias("eid"))))
-    return points.withColumn("_near", near).select(*points.columns, F.col("_near.eid").alias("eid"), F.col("_near.d").alias("de"))
+    away = F.transform(known, lambda e: F.struct(F.levenshtein(F.col("txt"), e["etxt"]).alias("d"), e["eid"].alias("eid")))
+    return spread(points).withColumn("away", away)
 
 
-def _probes(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
-    """One row for each point and exemplar: a, eid, da."""
-    known = F.array(*(F.struct(F.lit(e).cast("long").alias("eid"), F.lit(t).alias("etxt")) for e, t in exemplars))
-    return points.select(F.col("qid").alias("a"), F.col("txt").alias("txt_a"), F.col("len").alias("len_a"), F.explode(known).alias("e")).select("a", "txt_a", "len_a", F.col("e.eid").alias("eid"), F.levenshtein("txt_a", "e.etxt").alias("da"))
+def spread(points: DataFrame) -> DataFrame:
+    """Texts are dear to compare: dealt over all cores, however few bytes they are."""
+    return points.repartition(max(2, points.sparkSession.sparkContext.defaultParallelism), "qid")
+
+
+def assign(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
+    """points with eid and de: the nearest exemplar (least id of equals) and its distance."""
+    return _nearest(distances(points, exemplars), points.columns)
+
+
+def _nearest(away: DataFrame, columns: list[str]) -> DataFrame:
+    return away.withColumn("_near", F.array_min("away")).select(*columns, F.col("_near.eid").alias("eid"), F.col("_near.d").alias("de"))
 
 
 def candidates(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int] = D.THETA, norm: str = "max", bounds: str = "one", length_filter: bool = False, both: bool = False) -> DataFrame:
@@ -109,12 +118,14 @@ def candidates(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple
     The range on d(e,b) is an equality join on bins of d(e,b) as wide as the least tau allows; an exemplar whose farthest member
     is too near for a is not asked.
     """
-    lists = assign(points, exemplars).select("eid", F.col("qid").alias("b"), F.col("txt").alias("txt_b"), F.col("len").alias("len_b"), "de")
+    away = settle(distances(points, exemplars))
+    lists = _nearest(away, points.columns).select("eid", F.col("qid").alias("b"), F.col("txt").alias("txt_b"), F.col("len").alias("len_b"), "de")
     width = 8
     lists = lists.withColumn("bin", F.floor(F.col("de") / width).cast("int"))
     radius = lists.groupBy("eid").agg(F.max("de").alias("radius"))
     t = D.tau_query(F.col("len_a"), theta, norm)
-    probes = _probes(points, exemplars).withColumn("t", t).join(F.broadcast(radius), "eid").filter("da - t <= radius")
+    probes = away.select(F.col("qid").alias("a"), F.col("txt").alias("txt_a"), F.col("len").alias("len_a"), F.explode("away").alias("e")).select("a", "txt_a", "len_a", F.col("e.eid").alias("eid"), F.col("e.d").alias("da"))
+    probes = probes.withColumn("t", t).join(F.broadcast(radius), "eid").filter("da - t <= radius")
     low = F.greatest(F.lit(0), F.floor((F.col("da") - F.col("t")) / width)).cast("int")
     high = F.floor((F.least(F.col("da") + F.col("t"), F.col("radius")) if bounds == "two" else F.col("radius")) / width).cast("int")
     probes = probes.withColumn("bin", F.explode(F.sequence(low, F.greatest(low, high))))
@@ -141,9 +152,10 @@ def cost_report(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int | No
     n = points.count()
     rows = []
     for bounds in ("one", "two"):
-        left = candidates(points, exemplars, theta, norm, bounds, both=True).count()
-        matches = _verified(candidates(points, exemplars, theta, norm, bounds), theta, norm, _longest(points)).count()
-        rows.append((bounds, n * n, n * len(exemplars), left, matches, left / (n * n), (left + n * len(exemplars)) / (n * n)))
+        left = settle(candidates(points, exemplars, theta, norm, bounds, both=True))
+        matches = _verified(left.filter("a < b"), theta, norm, _longest(points)).count()
+        made = left.count()
+        rows.append((bounds, n * n, n * len(exemplars), made, matches, made / (n * n), (made + n * len(exemplars)) / (n * n)))
     return spark.createDataFrame(rows, "bounds string, cartesian long, exemplar_distances long, comparisons long, matches long, ratio double, ratio_with_exemplars double")
 
 
@@ -254,4 +266,4 @@ def to_graph(pairs: DataFrame, points: DataFrame) -> tuple[DataFrame, DataFrame]
 def sql_pairs(points: str, theta: tuple[int, int] = D.THETA) -> str:
     """DuckDB: every pair compared; points: SELECT of qid, txt, len. Texts must be ASCII, as DuckDB counts bytes."""
     num, den = theta
-    return f"WITH q AS MATERIALIZED ({points}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d, greatest(x.len, y.len) AS m FROM q x JOIN q y ON x.qid < y.qid AND abs(x.len - y.len) * {den} <= greatest(x.len, y.len) * {den - num}) SELECT a, b, d, CASE WHEN m = 0 THEN 1.0 ELSE round(1 - d::DOUBLE / m, 9) END AS sim FROM p WHERE d * {den} <= m * {den - num}"
+    return f"WITH q AS MATERIALIZED ({points}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d, greatest(x.len, y.len) AS m FROM q x JOIN q y ON x.qid < y.qid AND abs(x.len - y.len) * {den} <= greatest(x.len, y.len) * {den - num}) SELECT a, b, d::INT AS d, CASE WHEN m = 0 THEN 1.0 ELSE round(1 - d::DOUBLE / m, 9) END AS sim FROM p WHERE d * {den} <= m * {den - num}"

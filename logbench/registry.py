@@ -135,9 +135,9 @@ def _similarity() -> dict[str, Query]:
         return simjoin.assign(p, simjoin.pick_exemplars(p, 12, "random")).select("qid", "eid", "de")
 
     def natural(s: SparkSession, d: str) -> DataFrame:
-        """Near copies among short ASCII documents, by segments."""
+        """Near copies among short ASCII documents."""
         docs = tables.read(s, d, "documents").filter("length(text) between 50 and 1000 and not rlike(text, '[^\\\\x00-\\\\x7F]')")
-        return simjoin.segment_join(docs.select(F.col("doc_id").alias("qid"), F.col("text").alias("txt"), F.length("text").alias("len")))
+        return simjoin.exemplar_join(docs.select(F.col("doc_id").alias("qid"), F.col("text").alias("txt"), F.length("text").alias("len")), bounds="two", length_filter=True)
 
     return {
         "sim_brute": lambda s, d: simjoin.brute(points(s, d)),
