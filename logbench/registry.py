@@ -9,11 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from logbench import measures, workload
-from logbench.operators import components, features, flowcluster, graph, querylog, scale, simjoin
+from logbench.operators import components, features, flowcluster, graph, querylog, relational, scale, simjoin, templates
 from logbench.plans import layouts
 from logbench.session import scratch, settle
 from logbench.sources import tables
 from logbench.sources import triples as T
+from logbench.streaming import stream
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -201,8 +202,149 @@ def _workloads() -> dict[str, Query]:
     return out
 
 
+def _templates() -> dict[str, Query]:
+    def pool(wid: str) -> Query:
+        return lambda s, d: templates.auxiliary(workload.ALL[wid].text, layouts.Lazy(s, d), None)
+
+    def check(s: SparkSession, d: str) -> DataFrame:
+        """Number of values of some templates and whether they are enough."""
+        out = None
+        for wid in ("w02", "w08", "w14"):
+            one = templates.variability(pool(wid)(s, d)).select(F.lit(wid).alias("template"), "values", "enough")
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    def disjoint(s: SparkSession, d: str) -> DataFrame:
+        """Values that both phases would use: none."""
+        warm, hot = templates.split_pool(pool("w08")(s, d))
+        return warm.intersect(hot)
+
+    return {
+        "pool_w02": pool("w02"), "pool_w08": pool("w08"), "pool_w10": pool("w10"), "pool_w14": pool("w14"), "pool_check": check, "pool_disjoint": disjoint,
+        "template_slots": lambda s, d: templates.propose(parts(s, d), points(s, d)),
+    }
+
+
+def _streams() -> dict[str, Query]:
+    def log(s: SparkSession, d: str) -> DataFrame:
+        """The landed log as a stream, its files in several batches, with the client's remainder as a key."""
+        path = held("landed", s, d, lambda: stream.land_log(s, d))
+        return stream.read_log(s, path, 2).withColumn("shape", (F.col("client") % 5).cast("int"))
+
+    def plain(df: DataFrame) -> DataFrame:
+        return df.select(*(F.col(c).cast("timestamp_ntz").alias(c) if t == "timestamp" else F.col(c) for c, t in df.dtypes))
+
+    def promoted(s: SparkSession, d: str) -> DataFrame:
+        return stream.finished(stream.promote(querylog.canonicalize(log(s, d)), min_freq(d)))
+
+    def twice(s: SparkSession, d: str) -> DataFrame:
+        """Every entry sent twice; the stream lets one through."""
+        both = log(s, d).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2)))).drop("copy")
+        return stream.finished(stream.dedupe(both)).select("log_id", "client")
+
+    def classified(s: SparkSession, d: str) -> DataFrame:
+        known = points(s, d).orderBy(F.desc("freq"), "canon").limit(10).select(F.col("qid").alias("pid"), "txt", "len")
+        texts = querylog.strip(querylog.canonicalize(log(s, d)))
+        return stream.finished(stream.classify(texts, known)).groupBy("pid").agg(F.count("*").alias("n"))
+
+    def updated(s: SparkSession, d: str) -> DataFrame:
+        """Edges of events streamed into a graph, every tenth taken out again later."""
+        import uuid
+
+        t = T.build(s, d, ("events",), schema=False).filter("p = 'value'")
+        base = t.limit(0)
+        path = f"{scratch(s)}/updates-{uuid.uuid4().hex}"
+        adds = t.withColumn("op", F.lit("add")).withColumn("ts", F.lit("2024-01-01 00:00:00").cast("timestamp"))
+        dels = t.filter("cast(split_part(s, '/', 2) as long) % 10 = 0").withColumn("op", F.lit("del")).withColumn("ts", F.lit("2024-01-02 00:00:00").cast("timestamp"))
+        # Two writes, so that the files' times tell the order that the stream takes them in.
+        adds.coalesce(1).write.parquet(f"{path}/in")
+        dels.coalesce(1).write.mode("append").parquet(f"{path}/in")
+        updates = s.readStream.schema(s.read.parquet(f"{path}/in").schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+        return stream.stream_updates(s, updates, base, f"{path}/graph")().select("s", "o")
+
+    return {
+        "stream_tumbling": lambda s, d: plain(stream.finished(stream.frequency(log(s, d)), "complete")),
+        "stream_sliding": lambda s, d: plain(stream.finished(stream.frequency(log(s, d), "2 hours", "1 hour"), "complete")),
+        "stream_session": lambda s, d: plain(stream.finished(stream.frequency(log(s, d), gap="2 hours", by="client"), "complete")).select("start", "client", "n"),
+        "stream_promote": promoted,
+        "stream_dedupe": twice,
+        "stream_classify": classified,
+        "stream_follow_ups": lambda s, d: stream.finished(stream.follow_ups(log(s, d))),
+        "stream_updates": updated,
+    }
+
+
+def _sql_more() -> dict[str, str]:
+    low = "CAST(CAST({} - 1 AS DECIMAL(20,2)) AS VARCHAR)"
+    canon = querylog.sql_canon()
+    pools = {
+        "w02": f"SELECT DISTINCT {low.format('o_totalprice')} AS v FROM orders",
+        "w08": "SELECT DISTINCT replace(p_brand, '#', '') AS v, p_size::VARCHAR AS w FROM part",
+        "w14": "SELECT DISTINCT o_custkey::VARCHAR AS v FROM orders WHERE o_orderdate >= DATE '1994-01-01' AND o_orderdate < DATE '2000-01-01'",
+    }
+    return {
+        **{f"pool_{w}": q for w, q in pools.items()},
+        "pool_w10": f"SELECT DISTINCT source AS v, {low.format('n_chars')} AS w FROM documents",
+        "pool_check": " UNION ALL ".join(f"SELECT '{w}' AS template, count(*) AS values, count(*) >= 1000 AS enough FROM ({q})" for w, q in pools.items()).replace(" AS values", ' AS "values"'),
+        "pool_disjoint": "SELECT '' AS v, '' AS w WHERE false",
+        "stream_tumbling": "SELECT date_trunc('day', ts) AS start, date_trunc('day', ts) + INTERVAL 1 DAY AS \"end\", (user_id % 5)::INT AS shape, count(*) AS n FROM events GROUP BY ALL",
+        "stream_sliding": "SELECT s AS start, s + INTERVAL 2 HOUR AS \"end\", (user_id % 5)::INT AS shape, count(*) AS n FROM (SELECT user_id, unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS s FROM events) GROUP BY ALL",
+        "stream_session": "SELECT min(ts) AS start, user_id AS client, count(*) AS n FROM (SELECT *, sum(b) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS b FROM events)) GROUP BY user_id, k",
+        "stream_promote": f"SELECT canon, {querylog.MIN_FREQ}::BIGINT AS freq FROM ({querylog.sql_frequent()})",
+        "stream_dedupe": "SELECT event_id AS log_id, user_id AS client FROM events",
+        "stream_follow_ups": "SELECT a.event_id AS first, b.event_id AS second, a.user_id AS client FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE",
+        "stream_updates": "SELECT 'event/' || event_id AS s, CAST(CAST(value AS DECIMAL(18,2)) AS VARCHAR) AS o FROM events WHERE event_id % 10 <> 0",
+        "sample_seeded_size": f"SELECT (count(*) * 10 // 100)::BIGINT AS triples, true AS subset FROM ({T.oracle()})",
+        "sql_features": f"SELECT qid, gp, uon, opt, dst, flt, lng, reg, str FROM ({features.sql_features(querylog.sql_points())})",
+        "sql_ngrams": f"SELECT substr(txt, i, 3) AS gram, count(*) AS n FROM (SELECT txt, unnest(range(1, length(txt) - 1)) AS i FROM ({querylog.sql_points()})) GROUP BY 1",
+        "sql_geomean": "SELECT event_type AS store, round(exp(avg(ln(value))), 6) AS g FROM events GROUP BY 1",
+        "log_normal": f"SELECT canon, min(log_id) AS first_id, count(DISTINCT client) AS clients FROM ({canon}) GROUP BY canon",
+    } | relational.sql()
+
+
+def _surface() -> dict[str, Query]:
+    """Functions and table functions called from SQL texts over views."""
+    from logbench.functions import surface
+
+    def setup(s: SparkSession, d: str) -> None:
+        surface.register(s)
+        surface.views(s, canon=points(s, d), runs=measures.synth_runs(s, d))
+
+    def parsed(s: SparkSession, d: str) -> DataFrame:
+        setup(s, d)
+        return s.sql("SELECT qid, f.* FROM (SELECT qid, gb_features(canon) AS f FROM canon)").select("qid", *features.NAMES)
+
+    def patterns(s: SparkSession, d: str) -> DataFrame:
+        setup(s, d)
+        return s.sql("SELECT p, count(*) AS n FROM canon, LATERAL gb_patterns(canon) GROUP BY p")
+
+    def grams(s: SparkSession, d: str) -> DataFrame:
+        setup(s, d)
+        return s.sql("SELECT gram, count(*) AS n FROM canon, LATERAL gb_ngrams(txt, 3) GROUP BY gram")
+
+    def mean(s: SparkSession, d: str) -> DataFrame:
+        setup(s, d)
+        return s.sql("SELECT store, round(gb_geomean(runtime_s), 6) AS g FROM runs GROUP BY store")
+
+    return {"sql_features": parsed, "sql_patterns": patterns, "sql_ngrams": grams, "sql_geomean": mean}
+
+
+def _more() -> dict[str, Query]:
+    def size(s: SparkSession, d: str) -> DataFrame:
+        """The seeded sample has exactly its size, and nothing that the graph has not."""
+        t = settle(triples(s, d))
+        got = settle(scale.sample_seeded(t, 10)[0])
+        keys = ["s", "p", "o", "o_kind"]
+        return got.agg(F.count("*").alias("triples")).crossJoin(got.join(t, keys, "left_anti").agg((F.count("*") == 0).alias("subset")))
+
+    return {
+        "sample_seeded_size": size,
+        "log_normal": lambda s, d: canonical(s, d).groupBy("canon").agg(F.min("log_id").alias("first_id"), F.countDistinct("client").alias("clients")),
+    } | {k: v[0] for k, v in relational.ALL.items()}
+
+
 def queries() -> dict[str, Query]:
-    out = _log() | _graph() | _similarity() | _clusters() | _workloads()
+    out = _log() | _graph() | _similarity() | _clusters() | _templates() | _streams() | _more() | _surface() | _workloads()
     out |= {n: (lambda s, d, f=f: f(measures.synth_runs(s, d))) for n, f in measures.FUNCTIONS.items()}
     return out
 
@@ -288,4 +430,4 @@ def oracle_sql() -> dict[str, str]:
         out[wid] = out[f"{wid}_wide"] = sql
         if wid in ON_STORED:
             out |= {f"{wid}_{p}": sql for p in STORED}
-    return out | _sql_log() | _sql_scale() | _sql_similar() | measures.sql()
+    return out | _sql_log() | _sql_scale() | _sql_similar() | _sql_more() | measures.sql()
