@@ -63,8 +63,9 @@ def dedupe(log: DataFrame, within: str = "1 hour") -> DataFrame:
     return log.withWatermark("ts", within).dropDuplicatesWithinWatermark(["log_id"])
 
 
-def promote(canonical: DataFrame, min_freq: int = querylog.MIN_FREQ, keep: str = "30 days") -> DataFrame:
-    """canon and freq once when a query has been met min_freq times; a query's count is dropped after keep without it."""
+def promote(canonical: DataFrame, min_freq: int = querylog.MIN_FREQ, keep: str = "30 days", watermark: str = "1 day") -> DataFrame:
+    """canon and freq once when a query has been met min_freq times; a query's count is dropped once event time is keep
+    past its last entry."""
     millis = int(pd.Timedelta(keep).total_seconds() * 1000)
 
     def count(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -72,13 +73,16 @@ def promote(canonical: DataFrame, min_freq: int = querylog.MIN_FREQ, keep: str =
             state.remove()
             return
         before = state.get[0] if state.exists else 0
-        now = before + sum(len(p) for p in parts)
+        now, last = before, state.getCurrentWatermarkMs()
+        for p in parts:
+            now += len(p)
+            last = max(last, int(p["ts"].max().timestamp() * 1000))
         state.update((now,))
-        state.setTimeoutDuration(millis)
+        state.setTimeoutTimestamp(last + millis)
         if before < min_freq <= now:
             yield pd.DataFrame({"canon": [key[0]], "freq": [min_freq]})
 
-    return canonical.groupBy("canon").applyInPandasWithState(count, "canon string, freq long", "n long", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return canonical.withWatermark("ts", watermark).groupBy("canon").applyInPandasWithState(count, "canon string, freq long", "n long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def classify(stripped: DataFrame, prototypes: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
