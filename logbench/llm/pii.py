@@ -30,7 +30,7 @@ NETWORK = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 LOGIN = re.compile(r"([A-Za-z0-9._~%+-]+):([^\s/@:]+)@")
-ACCOUNT = re.compile(r"[\x20:#=.]{0,4}(?:(?:no|nr|number)[.:\x20#]{1,3})?([A-Za-z]{2}[0-9]{2}(?:[\x20]?[A-Za-z0-9]){10,30}|[0-9](?:[\x20-]?[0-9]){7,16})(?![A-Za-z0-9])")
+ACCOUNT = re.compile(r"[\x20:#=.]{0,4}(?:(?:no|nr|number)[.:\x20#]{1,3})?([A-Z]{2}[0-9]{2}(?:[\x20]?[A-Z0-9]){10,30}|[0-9](?:[\x20-]?[0-9]){7,16})(?![A-Za-z0-9])")
 SCHEMES = ("http://", "https://", "ftp://", "ssh://", "postgres://", "mysql://", "redis://", "amqp://", "mongodb://")
 CUES = ("iban", "IBAN", "Iban", "account", "Account", "ACCOUNT", "acct", "Acct", "Konto", "konto", "compte", "cuenta")
 

@@ -1,0 +1,25 @@
+"""The pipeline's stages against what each must do to its own input."""
+
+import corpus_pipeline
+from logbench.llm import mixing, packing, secrets, simhash, toxicity
+from logbench.llm.common import table
+
+
+def test_stages(spark, sf):
+    docs, names = table(spark, sf, "documents"), table(spark, sf, "documents").columns
+    steps = dict(corpus_pipeline.STAGES)
+    assert list(steps) == ["toxicity", "near_duplicates", "secrets", "mixing", "packing"]
+    scored = {r["doc_id"]: r["predicted"] for r in toxicity.classify(docs, table(spark, sf, "labels")).collect()}
+    a = steps["toxicity"](spark, docs, sf)
+    assert a.columns == names and sorted(r["doc_id"] for r in a.collect()) == sorted(k for k, p in scored.items() if not p)
+    b = steps["near_duplicates"](spark, a, sf)
+    assert b.columns == names and sorted(r["doc_id"] for r in b.collect()) == sorted({r["component_id"] for r in simhash.cluster(a).collect()})
+    c = steps["secrets"](spark, b, sf)
+    assert c.columns == names and c.count() == b.count()
+    assert all(r["base"] == [] for r in secrets.scan(c).collect()) and all(r["n_chars"] == len(r["text"]) for r in c.collect())
+    d = steps["mixing"](spark, c, sf)
+    copies = {r["doc_id"]: int(r["taken"] / r["size"] + 0.5) for r in mixing.mix(c).collect() if r["size"]}
+    assert d.columns == names and sorted(r["doc_id"] for r in d.collect()) == sorted(k for k, n in copies.items() for _ in range(n))
+    e = steps["packing"](spark, d, sf)
+    assert e.count() == packing.pieces(d).count()
+    assert corpus_pipeline.run(spark, sf).count() == e.count()
