@@ -23,9 +23,10 @@ WEIGHTS = (5.0, 2.0, 1.0)
 REPEATS = 3
 BLOCK = 64
 SEED = 20240
-#: Documents that one shard has on average at most, until a source has MAX_SHARDS of them.
-SHARD_DOCS = 20_000
-MAX_SHARDS = 2048
+#: Documents that a shard has on average, so that no source lands in one task; more of them once there would be more than
+#: MAX_SHARDS shards in all, a row of which each reaches the driver.
+SHARD_DOCS = 1024
+MAX_SHARDS = 32_768
 #: Sources are a configured list, not data: the driver holds one row for each. More than this is an error, not a cut.
 MAX_SOURCES = 4096
 
@@ -84,8 +85,9 @@ def plan(sources: list[tuple[str | None, int, int]], weights: tuple[float, ...]
     ordered = sorted(sources, key=lambda s: (s[0] is None, s[0] or ""))
     aims = targets([s[1] for s in ordered], weights, repeats)
     seats = sainte_lague(aims, round(sum(aims) / block))
+    per_shard = max(shard_docs, -(-sum(s[2] for s in ordered) // MAX_SHARDS))
     return [
-        {"sid": k, "source": name, "source_size": size, "target": aim, "blocks": q, "shards": max(1, min(MAX_SHARDS, -(-n // shard_docs)))}
+        {"sid": k, "source": name, "source_size": size, "target": aim, "blocks": q, "shards": max(1, -(-n // per_shard))}
         for k, ((name, size, n), aim, q) in enumerate(zip(ordered, aims, seats, strict=True))
     ]
 
@@ -116,7 +118,7 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
         T.StructType.fromDDL("sid int, name string, source_size long, target double, shards int"),
     )
     dealt = sized.join(F.broadcast(known), F.col("source").eqNullSafe(F.col("name"))).withColumn("shard", F.pmod(F.xxhash64("key", F.lit(seed)), F.col("shards").cast("long")).cast("int"))
-    # At most MAX_SOURCES * MAX_SHARDS rows by construction, in practice one for every SHARD_DOCS documents.
+    # At most MAX_SOURCES + MAX_SHARDS rows by construction.
     cells = dealt.groupBy("sid", "shard").agg(F.sum("size").alias("size")).collect()
     quotas = shard_quotas(sources, {(r["sid"], r["shard"]): r["size"] for r in cells}, block, repeats)
     passes = spark.createDataFrame(quotas, T.StructType.fromDDL("sid int, shard int, passes int, extra long"))
