@@ -12,7 +12,9 @@ A null text counts as empty and gives the end mark alone; repeated rows are pack
 from __future__ import annotations
 
 import functools
+import sys
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,8 +28,8 @@ SEQUENCE = 2048
 GROUP = 4096
 END_ID = 0
 TOKENIZER = "word_bpe_49k.json"
-#: Chunks and words kept with their ids by one worker process, and the longest that are kept.
-CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 300_000, 600_000, 48
+#: Chunks and words kept with their ids by one worker process, twice at most, and the longest that are kept.
+CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 300_000, 500_000, 48
 #: Signs that end a word: after a letter or digit they are tokens of their own.
 SIGNS = b".,!?;:)\"*#$%&"
 
@@ -45,31 +47,45 @@ class _Ids(dict):
 
         super().__init__()
         self.tokenizer, self.words = Tokenizer.from_file(file), {}
+        # What was known when a cache was last full: what is met again comes back from there, the rest is forgotten.
+        self.old_chunks: dict[bytes, bytes] = {}
+        self.old_words: dict[bytes, bytes] = {}
 
     def __missing__(self, chunk: bytes) -> bytes:
-        if b"<|" in chunk:
-            return self.encode(chunk)
-        lower = chunk.lower()
-        stem = lower.rstrip(SIGNS)
-        ids = self.word(stem) + self.word(lower[len(stem) :]) if len(stem) < len(lower) and stem[-1:].isalnum() else self.word(lower)
+        ids = self.old_chunks.get(chunk)
+        if ids is None:
+            ids = self.made(chunk)
         if len(chunk) <= CACHE_CHARS:
             if len(self) >= CACHE_CHUNKS:
+                self.old_chunks = dict(self)
                 self.clear()
             self[chunk] = ids
         return ids
 
+    def made(self, chunk: bytes) -> bytes:
+        if b"<|" in chunk:
+            return self.encode(chunk)
+        lower = chunk.lower()
+        stem = lower.rstrip(SIGNS)
+        return self.word(stem) + self.word(lower[len(stem) :]) if len(stem) < len(lower) and stem[-1:].isalnum() else self.word(lower)
+
     def word(self, word: bytes) -> bytes:
         ids = self.words.get(word)
         if ids is None:
-            ids = self.encode(word)
+            ids = self.old_words.get(word)
+            if ids is None:
+                ids = self.encode(word)
             if len(word) <= CACHE_CHARS:
                 if len(self.words) >= CACHE_WORDS:
-                    self.words.clear()
+                    self.old_words, self.words = self.words, {}
                 self.words[word] = ids
         return ids
 
     def encode(self, chunk: bytes) -> bytes:
-        return np.array(self.tokenizer.encode(chunk.decode(), add_special_tokens=False).ids, "<u4").tobytes()
+        ids = array("I", self.tokenizer.encode(chunk.decode(), add_special_tokens=False).ids)
+        if sys.byteorder == "big":
+            ids.byteswap()
+        return ids.tobytes()
 
 
 @functools.cache
