@@ -18,8 +18,8 @@ KEYWORDS = (
 NAMESPACE = "http://data.example/"
 TYPES = ("click", "error", "purchase", "signup", "view")
 SPELLINGS = ("?a", "?x_", "$q", "?var", "?v", "?node", "?Z")
-#: Resources, literals, variables, other text, and any sign left.
-TOKEN = '<[^<>" ]*>|"[^"]*"|[?$][A-Za-z0-9_]+|[^?$<"]+|.'
+#: Resources, literals, variables, words (with a prefix label), other text, and any sign left.
+TOKEN = '<[^<>" ]*>|"[^"]*"|[?$][A-Za-z0-9_]+|[A-Za-z_][A-Za-z0-9_:/]*|[^?$<"A-Za-z_]+|.'
 #: Prefix declarations at the head of a query: which ones a client sends is one of the slight variations.
 PROLOGUE = "^([ \t\r\n]*[Pp][Rr][Ee][Ff][Ii][Xx][ \t\r\n]+[A-Za-z0-9_]*:[ \t\r\n]*<[^>]*>)+"
 K = "regexp_extract(props, '\"k\": *([0-9]+)', 1)"
@@ -89,10 +89,8 @@ def normalize(text: Column, keywords: tuple[str, ...] = KEYWORDS, prologue: str
     """One space for white space and upper-case keywords, outside resources and literals; no prefix declarations."""
 
     def clean(t: Column) -> Column:
-        out = F.regexp_replace(t, r"[ \t\r\n]+", " ")
-        for word in keywords:
-            out = F.regexp_replace(out, rf"(?i)\b{word}\b", word)
-        return F.when(_fixed(t), t).otherwise(out)
+        # A keyword is a token of its own; what isn't fixed and no word may hold white space.
+        return F.when(F.upper(t).isin(*keywords), F.upper(t)).when(_fixed(t), t).otherwise(F.regexp_replace(t, r"[ \t\r\n]+", " "))
 
     return F.trim(F.array_join(F.transform(_tokens(F.regexp_replace(text, PROLOGUE, "") if prologue == "drop" else text), clean), ""))
 
@@ -110,14 +108,20 @@ def canonicalize(log: DataFrame, col: str = "query") -> DataFrame:
     return log.withColumn("_n", normalize(F.col(col))).withColumn("canon", rename_variables(F.col("_n"))).drop("_n")
 
 
+def counted(log: DataFrame, col: str = "query") -> DataFrame:
+    """canon and n: entries by canonical form. Equal texts are counted first, so that each is rewritten once."""
+    texts = log.groupBy(col).agg(F.count("*").alias("n"))
+    return canonicalize(texts, col).groupBy("canon").agg(F.sum("n").alias("n"))
+
+
 def query_id(text: Column) -> Column:
     """Sixty bits of MD5: stable and the same in every engine."""
     return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long")
 
 
-def frequent(canonical: DataFrame, min_freq: int = MIN_FREQ) -> DataFrame:
-    """qid, canon, freq of queries met at least min_freq times."""
-    return canonical.groupBy("canon").agg(F.count("*").alias("freq")).filter(F.col("freq") >= min_freq).select(query_id(F.col("canon")).alias("qid"), "canon", "freq")
+def frequent(log: DataFrame, min_freq: int = MIN_FREQ) -> DataFrame:
+    """qid, canon, freq of a log's queries met at least min_freq times."""
+    return counted(log).filter(F.col("n") >= min_freq).select(query_id(F.col("canon")).alias("qid"), "canon", F.col("n").alias("freq"))
 
 
 def frequent_approx(canonical: DataFrame, k: int = 20, items: int = 10_000) -> DataFrame:
@@ -125,9 +129,9 @@ def frequent_approx(canonical: DataFrame, k: int = 20, items: int = 10_000) -> D
     return canonical.agg(F.expr(f"approx_top_k(canon, {k}, {items})").alias("top")).select(F.explode("top").alias("t")).select(F.col("t.item").alias("canon"), F.col("t.count").alias("freq"))
 
 
-def reduction(canonical: DataFrame, min_freq: int = MIN_FREQ) -> DataFrame:
+def reduction(log: DataFrame, min_freq: int = MIN_FREQ) -> DataFrame:
     """Entries, distinct queries, kept queries, entries they cover, entries per kept query."""
-    counts = canonical.groupBy("canon").agg(F.count("*").alias("n"))
+    counts = counted(log)
     kept = F.col("n") >= min_freq
     return counts.agg(F.sum("n").alias("entries"), F.count("*").alias("distinct_queries"), F.count_if(kept).alias("kept"), F.coalesce(F.sum(F.when(kept, F.col("n"))), F.lit(0)).alias("covered")).withColumn("ratio", F.round(F.try_divide("entries", "kept"), 6))
 
@@ -142,18 +146,17 @@ def common_prefixes(canonical: DataFrame, min_share: float = 0.1, col: str = "ca
 
 def strip(queries: DataFrame, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"), keywords: tuple[str, ...] = KEYWORDS, col: str = "canon") -> DataFrame:
     """queries with txt (without keywords and prefixes) and len. Literals stay; in resources only prefixes go."""
-    words = rf"\b({'|'.join(keywords)})\b"
-    labels = "|".join(re.escape(p) for p in prefixes if p.endswith(":"))
+    labels = [p for p in prefixes if p.endswith(":")]
     spaces = [p for p in prefixes if not p.endswith(":")]
 
     def clean(t: Column) -> Column:
         resource = t
         for p in spaces:
             resource = F.replace(resource, F.lit(p), F.lit(""))
-        plain = F.regexp_replace(t, words, "")
-        if labels:
-            plain = F.regexp_replace(plain, rf"\b({labels})", "")
-        return F.when(t.startswith('"'), t).when(_fixed(t), resource).otherwise(plain)
+        plain = F.when(t.isin(*keywords), F.lit(""))
+        for p in labels:
+            plain = plain.when(t.startswith(p), F.substring(t, len(p) + 1, 1 << 30))
+        return F.when(t.startswith('"'), t).when(_fixed(t), resource).otherwise(plain.otherwise(t))
 
     txt = F.trim(F.regexp_replace(F.array_join(F.transform(_tokens(F.col(col)), clean), ""), "  +", " "))
     return queries.withColumn("txt", txt).withColumn("len", F.length("txt"))
@@ -168,9 +171,8 @@ def sql_log() -> str:
 
 def sql_canon() -> str:
     fixed = "(starts_with(t, '\"') OR (starts_with(t, '<') AND ends_with(t, '>') AND length(t) > 1))"
-    clean = "regexp_replace(t, '[ \\t\\r\\n]+', ' ', 'g')"
-    for word in KEYWORDS:
-        clean = f"regexp_replace({clean}, '(?i)\\b{word}\\b', '{word}', 'g')"
+    words = ", ".join(f"'{w}'" for w in KEYWORDS)
+    clean = f"CASE WHEN upper(t) IN ({words}) THEN upper(t) ELSE regexp_replace(t, '[ \\t\\r\\n]+', ' ', 'g') END"
     normal = f"trim(array_to_string(list_transform(regexp_extract_all(regexp_replace(query, '{PROLOGUE}', ''), '{TOKEN}'), lambda t: CASE WHEN {fixed} THEN t ELSE {clean} END), ''))"
     var = "regexp_full_match(t, '[?$][A-Za-z0-9_]+')"
     names = f"list_transform(list_filter(toks, lambda t: {var}), lambda t: substr(t, 2))"
@@ -185,8 +187,8 @@ def sql_frequent(min_freq: int = MIN_FREQ) -> str:
 
 
 def sql_points(min_freq: int = MIN_FREQ) -> str:
-    words = "|".join(KEYWORDS)
+    words = ", ".join(f"'{w}'" for w in KEYWORDS)
     fixed = "(starts_with(t, '<') AND ends_with(t, '>') AND length(t) > 1)"
-    clean = f"CASE WHEN starts_with(t, '\"') THEN t WHEN {fixed} THEN replace(t, '{NAMESPACE}', '') ELSE regexp_replace(regexp_replace(t, '\\b({words})\\b', '', 'g'), '\\b(d:|c:)', '', 'g') END"
+    clean = f"CASE WHEN starts_with(t, '\"') THEN t WHEN {fixed} THEN replace(t, '{NAMESPACE}', '') WHEN t IN ({words}) THEN '' WHEN starts_with(t, 'd:') OR starts_with(t, 'c:') THEN substr(t, 3) ELSE t END"
     txt = f"trim(regexp_replace(array_to_string(list_transform(regexp_extract_all(canon, '{TOKEN}'), lambda t: {clean}), ''), '  +', ' ', 'g'))"
     return f"SELECT *, length(txt)::INT AS len FROM (SELECT qid, canon, freq, {txt} AS txt FROM ({sql_frequent(min_freq)}))"

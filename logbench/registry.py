@@ -40,7 +40,7 @@ def canonical(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def points(spark: SparkSession, sf_dir: str) -> DataFrame:
     """qid, canon, freq, txt, len of the frequent queries."""
-    return held("points", spark, sf_dir, lambda: settle(querylog.strip(querylog.frequent(canonical(spark, sf_dir), min_freq(sf_dir)))))
+    return held("points", spark, sf_dir, lambda: settle(querylog.strip(querylog.frequent(querylog.synth_log(spark, sf_dir), min_freq(sf_dir)))))
 
 
 def similar(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,13 +71,13 @@ def queries_with_features(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The log in canonical form, its frequent queries and how often each was asked."""
-    return querylog.frequent(canonical(spark, sf_dir), min_freq(sf_dir)).select("canon", "freq")
+    return querylog.frequent(querylog.synth_log(spark, sf_dir), min_freq(sf_dir)).select("canon", "freq")
 
 
 def _log() -> dict[str, Query]:
     return {
         "log_canonical_freq": flagship,
-        "log_reduction": lambda s, d: querylog.reduction(canonical(s, d)),
+        "log_reduction": lambda s, d: querylog.reduction(querylog.synth_log(s, d)),
         "log_strip": lambda s, d: points(s, d).select("qid", "txt", "len"),
         "log_prefixes": lambda s, d: querylog.common_prefixes(canonical(s, d)),
         "log_days": lambda s, d: querylog.between(querylog.synth_log(s, d), "2024-01-05", "2024-01-12").select("log_id", "client"),

@@ -29,11 +29,11 @@ def test_log_matches_sql(spark, sf):
     con = connect(sf)
     log = querylog.canonicalize(querylog.synth_log(spark, sf))
     same(log.select("log_id", "canon"), con, f"select log_id, canon from ({querylog.sql_canon()})")
-    same(querylog.frequent(log, 2).select("qid", "canon", "freq"), con, querylog.sql_frequent(2))
+    same(querylog.frequent(querylog.synth_log(spark, sf), 2).select("qid", "canon", "freq"), con, querylog.sql_frequent(2))
 
 
 def test_features_agree_with_the_parser(spark, sf):
-    queries = querylog.frequent(querylog.canonicalize(querylog.synth_log(spark, sf)), 1)
+    queries = querylog.frequent(querylog.synth_log(spark, sf), 1)
     for r in features.extract(queries).collect():
         assert {n: r[n] for n in features.NAMES} == sparql.features(r["canon"])
 
