@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 from pathlib import Path
 
@@ -14,35 +11,17 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from logbench.session import scratch as scratch_dir
+from logbench.session import settle as materialize
+
+__all__ = ["arrow_type", "map_rows", "materialize", "parse_schema", "scratch_dir", "WORD", "ship", "table", "text_column", "text_or_empty"]
+
 #: Rows turned into Python objects at a time; texts of one slice are all that a worker holds beside the Arrow batch.
 SLICE = 128
-#: ASCII white space, the only separators of words in this package.
-SPACE = r"[\x20\x09-\x0D]"
+#: A word: what stands between ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder of spark.checkpoint.dir; a folder of our own only where that is unset (local tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = os.path.join(tempfile.gettempdir(), "checkpoints")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
-def materialize(df: DataFrame, partition_by: list[str] | None = None) -> DataFrame:
-    """Write df into the shared scratch folder and read it back: lineage ends there, lost executors cost nothing."""
-    spark = df.sparkSession
-    path = f"{scratch_dir(spark)}/table-{uuid.uuid4().hex}"
-    writer = df.write
-    if partition_by:
-        writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

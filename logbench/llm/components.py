@@ -1,44 +1,5 @@
-"""Connected components of an edge table, all in DataFrames.
+"""Connected components, as the rest of the library has them."""
 
-Two kinds of rounds alternate until nothing changes: every node points its larger neighbours at the least node it knows,
-then every node points itself and its smaller neighbours there. Paths fold in a logarithmic number of rounds. Least
-neighbours are partial aggregates, so that hubs cost no task more than others; edges meet them in joins that adaptive
-execution splits. Each round's edges go to the shared scratch folder.
-"""
+from logbench.operators.components import connected
 
-from __future__ import annotations
-
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
-from logbench.llm.common import materialize
-
-ROUNDS = 60
-
-
-def _star(edges: DataFrame, large: bool) -> DataFrame:
-    """edges: u, v. Large: over all neighbours, emit those above u; small: over neighbours below u, emit these and u."""
-    if large:
-        around = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    else:
-        around = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = around.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    if large:
-        met = around.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-    else:
-        met = around.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
-    return met.filter("u <> v").distinct()
-
-
-def connected(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """id and component (least id reachable) of every node that has an edge to another."""
-    held = materialize(edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).filter("u <> v").distinct())
-    before = None
-    for _ in range(ROUNDS):
-        held = materialize(_star(_star(held, large=True), large=False))
-        now = held.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if now == before:
-            nodes = held.select(F.col("u").alias("id"), F.col("v").alias("component"))
-            return nodes.unionByName(held.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct())
-        before = now
-    raise RuntimeError(f"no end after {ROUNDS} rounds")
+__all__ = ["connected"]
