@@ -228,3 +228,17 @@ def near_duplicates(vectors: DataFrame, key: str = "vec_id", label: str = "label
     linked = checked.filter("digest is not null").select("key", "label", "digest").join(known, ["label", "digest"]).select("key", "n_links", "component_id")
     alone = checked.filter("digest is null").select("key", F.lit(0).cast("long").alias("n_links"), F.col("key").alias("component_id"))
     return linked.unionByName(alone).select(F.col("key").alias(key), "n_links", "component_id", (F.col("key") == F.col("component_id")).alias("kept"))
+
+
+def oracle(threshold: float = THRESHOLD) -> str:
+    """DuckDB SQL of near_duplicates over embeddings: every pair of a label compared, components by recursion."""
+    good = "embedding IS NOT NULL AND label IS NOT NULL AND vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0"
+    return f"""
+WITH RECURSIVE v AS MATERIALIZED (SELECT vec_id, label, embedding::DOUBLE[] AS e, sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])) AS n FROM embeddings WHERE {good}),
+links AS MATERIALIZED (
+  SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.label = b.label AND len(a.e) = len(b.e) AND a.vec_id <> b.vec_id
+  WHERE a.n > 0 AND b.n > 0 AND list_dot_product(a.e, b.e) / (a.n * b.n) >= {threshold}),
+reach AS (SELECT vec_id, vec_id AS r FROM embeddings UNION SELECT reach.vec_id, y FROM reach JOIN links ON r = x)
+SELECT e.vec_id, (SELECT count(*) FROM links WHERE x = e.vec_id) AS n_links, c.m AS component_id, e.vec_id = c.m AS kept
+FROM embeddings e JOIN (SELECT vec_id, min(r) AS m FROM reach GROUP BY vec_id) c ON e.vec_id = c.vec_id
+"""

@@ -55,4 +55,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_warc_transactions": warc.oracle(), "op2_secret_scan": secrets_sql.oracle()}
+    return {"op1_warc_transactions": warc.oracle(), "op2_secret_scan": secrets_sql.oracle(), "op10_cover_tree_pairs": covertree.oracle()}

@@ -40,7 +40,7 @@ def empty(spark):
     return docs(spark, HARD).limit(0)
 
 
-@pytest.mark.parametrize("name", ["op1_warc_transactions", "op2_secret_scan"])
+@pytest.mark.parametrize("name", ["op1_warc_transactions", "op2_secret_scan", "op10_cover_tree_pairs"])
 def test_sql(spark, sf, name):
     same(queries()[name](spark, sf), connect(sf), oracle_sql()[name])
 
