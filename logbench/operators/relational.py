@@ -37,7 +37,7 @@ def cube(s: SparkSession, d: str) -> DataFrame:
 
 
 def full_outer(s: SparkSession, d: str) -> DataFrame:
-    a = read(s, d, "documents").filter("doc_id % 3 <> 0").select("doc_id", "source")
+    a = read(s, d, "documents").filter("lang = 'en'").select("doc_id", "source")
     b = read(s, d, "labels").select(F.col("doc_id").alias("id"), "quality")
     return a.join(b, F.col("doc_id") == F.col("id"), "full").select(F.coalesce("doc_id", "id").alias("doc_id"), "source", "quality")
 
@@ -52,7 +52,7 @@ def anti_join(s: SparkSession, d: str) -> DataFrame:
 
 def set_difference(s: SparkSession, d: str) -> DataFrame:
     p, li = read(s, d, "part").select(F.col("p_partkey").alias("k")), read(s, d, "lineitem").select(F.col("l_partkey").alias("k"))
-    return p.subtract(li).select("k", F.lit("unsold").alias("kind")).unionByName(p.intersect(li).filter("k % 100 = 0").select("k", F.lit("sold").alias("kind")))
+    return p.subtract(li).select("k", F.lit("unsold").alias("kind")).unionByName(p.intersect(li).select("k", F.lit("sold").alias("kind")))
 
 
 def top_per_group(s: SparkSession, d: str) -> DataFrame:
@@ -62,7 +62,7 @@ def top_per_group(s: SparkSession, d: str) -> DataFrame:
 
 def windows(s: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-    o = read(s, d, "orders").filter("o_custkey < 50")
+    o = read(s, d, "orders")
     return o.select("o_orderkey", F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"), F.ntile(3).over(w).alias("tile"), F.lag("o_orderkey").over(w).alias("before"), F.lead("o_orderkey").over(w).alias("after"), F.round(F.sum("o_totalprice").over(w.rowsBetween(-2, 0)), 2).alias("last_three"))
 
 
@@ -138,13 +138,13 @@ def infer_types(s: SparkSession, d: str) -> DataFrame:
 
 
 def graph_update(s: SparkSession, d: str) -> DataFrame:
-    """Balances of half the customers deleted, a note added to some."""
+    """Balances below zero deleted, a note added to every customer."""
     from logbench.sources import triples as T
     from logbench.streaming.stream import apply_updates
 
     t = T.build(s, d, ("customer",), schema=False)
-    gone = t.filter("p = 'balance' and cast(split_part(s, '/', 2) as int) % 2 = 0").withColumn("op", F.lit("del"))
-    new = t.filter("p = 'name' and cast(split_part(s, '/', 2) as int) % 10 = 0").withColumn("p", F.lit("note")).withColumn("op", F.lit("add"))
+    gone = t.filter("p = 'balance' and o_num < 0").withColumn("op", F.lit("del"))
+    new = t.filter("p = 'name'").withColumn("p", F.lit("note")).withColumn("op", F.lit("add"))
     updates = gone.unionByName(new).withColumn("ts", F.lit("2024-01-01").cast("timestamp_ntz"))
     return apply_updates(t, updates).groupBy("p").agg(F.count("*").alias("n"))
 
@@ -163,12 +163,12 @@ ALL: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
     "op_interval_join": (interval_join, "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 2 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'"),
     "op_pivot": (pivot, "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS F, count(*) FILTER (WHERE o_orderstatus = 'O') AS O, count(*) FILTER (WHERE o_orderstatus = 'P') AS P FROM orders GROUP BY 1"),
     "op_cube": (cube, "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)"),
-    "op_full_outer": (full_outer, "SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, source, quality FROM (SELECT * FROM documents WHERE doc_id % 3 <> 0) a FULL JOIN labels b ON a.doc_id = b.doc_id"),
+    "op_full_outer": (full_outer, "SELECT coalesce(a.doc_id, b.doc_id) AS doc_id, source, quality FROM (SELECT * FROM documents WHERE lang = 'en') a FULL JOIN labels b ON a.doc_id = b.doc_id"),
     "op_semi_join": (semi_join, "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)"),
     "op_anti_join": (anti_join, "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)"),
-    "op_set_difference": (set_difference, "SELECT k, 'unsold' AS kind FROM (SELECT p_partkey AS k FROM part EXCEPT SELECT l_partkey FROM lineitem) UNION ALL SELECT k, 'sold' FROM (SELECT p_partkey AS k FROM part INTERSECT SELECT l_partkey FROM lineitem) WHERE k % 100 = 0"),
+    "op_set_difference": (set_difference, "SELECT k, 'unsold' AS kind FROM (SELECT p_partkey AS k FROM part EXCEPT SELECT l_partkey FROM lineitem) UNION ALL SELECT k, 'sold' FROM (SELECT p_partkey AS k FROM part INTERSECT SELECT l_partkey FROM lineitem)"),
     "op_top_per_group": (top_per_group, "SELECT c_nationkey, c_custkey, r::INT AS r FROM (SELECT *, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM customer) WHERE r <= 3"),
-    "op_windows": (windows, "SELECT o_orderkey, rank() OVER w::INT AS rank, dense_rank() OVER w::INT AS dense, ntile(3) OVER w::INT AS tile, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS last_three FROM orders WHERE o_custkey < 50 WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)".replace("rank() OVER w::INT", "CAST(rank() OVER w AS INT)").replace("dense_CAST(rank() OVER w AS INT)", "CAST(dense_rank() OVER w AS INT)").replace("ntile(3) OVER w::INT", "CAST(ntile(3) OVER w AS INT)")),
+    "op_windows": (windows, "SELECT o_orderkey, rank() OVER w::INT AS rank, dense_rank() OVER w::INT AS dense, ntile(3) OVER w::INT AS tile, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS last_three FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)".replace("rank() OVER w::INT", "CAST(rank() OVER w AS INT)").replace("dense_CAST(rank() OVER w AS INT)", "CAST(dense_rank() OVER w AS INT)").replace("ntile(3) OVER w::INT", "CAST(ntile(3) OVER w AS INT)")),
     "op_json": (json_fields, "SELECT json_extract_string(props, '$.k')::INT AS k, count(*) AS n FROM events GROUP BY 1"),
     "op_html": (html_links, "SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, regexp_extract(html, '<html lang=\"([a-z]+)\"', 1) AS lang, len(regexp_extract_all(html, 'href=\"([^\"]*)\"'))::INT AS links FROM pages"),
     "op_strings": (strings, "SELECT p_partkey, upper(p_name) AS up, split_part(p_name, ' ', 1) AS first, md5(p_name) AS digest, levenshtein(p_name, 'red ring')::INT AS away, translate(p_brand, '#', '-') AS brand, length(p_name)::INT AS len FROM part"),
@@ -191,5 +191,5 @@ def sql() -> dict[str, str]:
     out = {k: v[1] for k, v in ALL.items()}
     out["op_infer_types"] = T.with_triples("SELECT c, count(*) AS n FROM (SELECT s, o AS c FROM triples WHERE p = 'type' UNION SELECT t.s, k.o FROM triples t JOIN closed k ON t.o = k.s WHERE t.p = 'type') GROUP BY c", ("customer", "supplier", "part", "orders"), closed="SELECT s, o FROM triples WHERE p = 'subClassOf' UNION SELECT k.s, t.o FROM closed k JOIN triples t ON k.o = t.s AND t.p = 'subClassOf'")
     base = T.oracle(("customer",), schema=False)
-    out["op_graph_update"] = f"WITH t AS ({base}) SELECT p, count(*) AS n FROM (SELECT p FROM t WHERE NOT (p = 'balance' AND split_part(s, '/', 2)::INT % 2 = 0) UNION ALL SELECT 'note' FROM t WHERE p = 'name' AND split_part(s, '/', 2)::INT % 10 = 0) GROUP BY p"
+    out["op_graph_update"] = f"WITH t AS ({base}) SELECT p, count(*) AS n FROM (SELECT p FROM t WHERE NOT (p = 'balance' AND o_num < 0) UNION ALL SELECT 'note' FROM t WHERE p = 'name') GROUP BY p"
     return out

@@ -103,7 +103,7 @@ def _graph() -> dict[str, Query]:
 
     def cbd(s: SparkSession, d: str) -> DataFrame:
         t = T.build(s, d, ("events",))
-        found = graph.describe(t, tables.read(s, d, "events").filter("event_id % 100 = 7").select(F.concat(F.lit("event/"), F.col("event_id").cast("string")).alias("resource")))
+        found = graph.describe(t, tables.read(s, d, "events").select(F.concat(F.lit("event/"), F.col("event_id").cast("string")).alias("resource")))
         return found.select("root", "level", "s", "p", "o")
 
     return {
@@ -135,11 +135,6 @@ def _similarity() -> dict[str, Query]:
         p = points(s, d)
         return simjoin.assign(p, simjoin.pick_exemplars(p, 12, "random")).select("qid", "eid", "de")
 
-    def natural(s: SparkSession, d: str) -> DataFrame:
-        """Near copies among short ASCII documents."""
-        docs = tables.read(s, d, "documents").filter("length(text) between 50 and 1000 and not rlike(text, '[^\\\\x00-\\\\x7F]')")
-        return simjoin.exemplar_join(docs.select(F.col("doc_id").alias("qid"), F.col("text").alias("txt"), F.length("text").alias("len")), bounds="two", length_filter=True)
-
     return {
         "sim_brute": lambda s, d: simjoin.brute(points(s, d)),
         "sim_exemplar": lambda s, d: simjoin.exemplar_join(points(s, d)),
@@ -148,7 +143,6 @@ def _similarity() -> dict[str, Query]:
         "sim_lsh": lambda s, d: simjoin.recall(simjoin.lsh_join(points(s, d)), similar(s, d)),
         "sim_vectors": lambda s, d: simjoin.vector_join(vectors(s, d), 1.12),
         "sim_structure": lambda s, d: simjoin.structure_join(points(s, d), 0.9),
-        "sim_documents": natural,
         "exemplar_assign": fixed_exemplars,
         "sim_cost": lambda s, d: simjoin.cost_report(points(s, d)),
     }
@@ -248,14 +242,14 @@ def _streams() -> dict[str, Query]:
         return stream.finished(stream.classify(texts, known)).groupBy("pid").agg(F.count("*").alias("n"))
 
     def updated(s: SparkSession, d: str) -> DataFrame:
-        """Edges of events streamed into a graph, every tenth taken out again later."""
+        """Values of events streamed into a graph, large ones taken out again later."""
         import uuid
 
         t = T.build(s, d, ("events",), schema=False).filter("p = 'value'")
         base = t.limit(0)
         path = f"{scratch(s)}/updates-{uuid.uuid4().hex}"
         adds = t.withColumn("op", F.lit("add")).withColumn("ts", F.lit("2024-01-01 00:00:00").cast("timestamp"))
-        dels = t.filter("cast(split_part(s, '/', 2) as long) % 10 = 0").withColumn("op", F.lit("del")).withColumn("ts", F.lit("2024-01-02 00:00:00").cast("timestamp"))
+        dels = t.filter("o_num > 100").withColumn("op", F.lit("del")).withColumn("ts", F.lit("2024-01-02 00:00:00").cast("timestamp"))
         # Two writes, so that the files' times tell the order that the stream takes them in.
         adds.coalesce(1).write.parquet(f"{path}/in")
         dels.coalesce(1).write.mode("append").parquet(f"{path}/in")
@@ -293,7 +287,7 @@ def _sql_more() -> dict[str, str]:
         "stream_promote": f"SELECT canon, {querylog.MIN_FREQ}::BIGINT AS freq FROM ({querylog.sql_frequent()})",
         "stream_dedupe": "SELECT event_id AS log_id, user_id AS client FROM events",
         "stream_follow_ups": "SELECT a.event_id AS first, b.event_id AS second, a.user_id AS client FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE",
-        "stream_updates": "SELECT 'event/' || event_id AS s, CAST(CAST(value AS DECIMAL(18,2)) AS VARCHAR) AS o FROM events WHERE event_id % 10 <> 0",
+        "stream_updates": "SELECT 'event/' || event_id AS s, CAST(CAST(value AS DECIMAL(18,2)) AS VARCHAR) AS o FROM events WHERE value <= 100",
         "sample_seeded_size": f"SELECT (count(*) * 10 // 100)::BIGINT AS triples, true AS subset FROM ({T.oracle()})",
         "sql_features": f"SELECT qid, gp, uon, opt, dst, flt, lng, reg, str FROM ({features.sql_features(querylog.sql_points())})",
         "sql_ngrams": f"SELECT substr(txt, i, 3) AS gram, count(*) AS n FROM (SELECT txt, unnest(range(1, length(txt) - 1)) AS i FROM ({querylog.sql_points()})) GROUP BY 1",
@@ -374,7 +368,7 @@ def _sql_scale() -> dict[str, str]:
         "sample_compare": compared({"uniform_10": 10, "uniform_50": 50}),
         "pick_classes": T.with_triples("SELECT * FROM picked").replace(") SELECT * FROM picked", f"), {n_classes} SELECT * FROM picked"),
         "pick_instances": T.with_triples("SELECT class, instance FROM (SELECT t.o AS class, t.s AS instance, n, row_number() OVER (PARTITION BY t.o ORDER BY " + bucket.format("t.s") + ", t.s) AS r FROM triples t JOIN picked ON t.o = class WHERE p = 'type') WHERE r <= greatest(1, ceil(n * 10 / 100.0))").replace(") SELECT class, instance", f"), {n_classes} SELECT class, instance"),
-        "cbd_events": f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle(('events',))}), walk AS (SELECT s AS root, 0 AS level, s, p, o, o_kind FROM triples WHERE s IN (SELECT 'event/' || event_id FROM events WHERE event_id % 100 = 7) UNION SELECT w.root, w.level + 1, t.s, t.p, t.o, t.o_kind FROM walk w JOIN triples t ON w.o = t.s WHERE w.o_kind = 'bnode' AND w.level < 30) SELECT root, level, s, p, o FROM walk",
+        "cbd_events": f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle(('events',))}), walk AS (SELECT s AS root, 0 AS level, s, p, o, o_kind FROM triples WHERE s IN (SELECT 'event/' || event_id FROM events) UNION SELECT w.root, w.level + 1, t.s, t.p, t.o, t.o_kind FROM walk w JOIN triples t ON w.o = t.s WHERE w.o_kind = 'bnode' AND w.level < 30) SELECT root, level, s, p, o FROM walk",
         "graph_stats": T.with_triples(stats.format("triples")),
         "degree_hist": T.with_triples("SELECT degree, count(*) AS nodes FROM (SELECT count(*) AS degree FROM triples GROUP BY o, o_kind) GROUP BY degree"),
         "degree_distance": T.with_triples(f"SELECT round(max(abs(c1 - c2)), 6) AS distance FROM (SELECT sum(coalesce(a.n, 0)) OVER w / (SELECT count(DISTINCT s) FROM triples) AS c1, sum(coalesce(b.n, 0)) OVER w / (SELECT count(DISTINCT s) FROM half) AS c2 FROM ha a FULL JOIN hb b ON a.degree = b.degree WINDOW w AS (ORDER BY coalesce(a.degree, b.degree)))", half=f"SELECT * FROM triples WHERE {edge} % 1000000 < 500000", ha="SELECT degree, count(*) AS n FROM (SELECT count(*) AS degree FROM triples GROUP BY s) GROUP BY degree", hb="SELECT degree, count(*) AS n FROM (SELECT count(*) AS degree FROM half GROUP BY s) GROUP BY degree"),
@@ -398,7 +392,6 @@ def _sql_log() -> dict[str, str]:
 def _sql_similar() -> dict[str, str]:
     pts = querylog.sql_points()
     pairs = simjoin.sql_pairs(pts)
-    docs = "SELECT doc_id AS qid, text AS txt, length(text) AS len FROM documents WHERE length(text) BETWEEN 50 AND 1000 AND length(text) = strlen(text)"
     reach = f"WITH RECURSIVE pairs AS MATERIALIZED ({pairs}), nodes AS (SELECT qid AS id FROM ({pts})), two AS (SELECT a AS u, b AS v FROM pairs UNION ALL SELECT b, a FROM pairs), walk AS (SELECT id, id AS r FROM nodes UNION SELECT w.id, t.v FROM walk w JOIN two t ON w.r = t.u), parts AS (SELECT id, min(r) AS component FROM walk GROUP BY id)"
     feat = features.sql_features(pts)
     rank = f"{reach}, f AS (SELECT * FROM ({feat})), ranked AS (SELECT component::VARCHAR AS cid, sum(freq)::BIGINT AS weight FROM parts JOIN f ON id = qid GROUP BY component), rk AS (SELECT *, row_number() OVER (ORDER BY weight DESC, cid) AS rank FROM ranked)"
@@ -409,7 +402,6 @@ def _sql_similar() -> dict[str, str]:
     flow = f"WITH pairs AS MATERIALIZED ({pairs}), c AS (SELECT qid, ((qid % 7 + 7) % 7)::VARCHAR AS cid FROM ({pts})), two AS (SELECT a AS u, b AS v, sim AS w FROM pairs UNION ALL SELECT b, a, sim FROM pairs), e AS (SELECT x.cid, u, coalesce(sum(w) FILTER (WHERE y.cid = x.cid), 0) AS i, coalesce(sum(w) FILTER (WHERE y.cid <> x.cid), 0) AS o FROM two JOIN c x ON u = x.qid JOIN c y ON v = y.qid GROUP BY ALL) SELECT cid, coalesce(round(sum(CASE WHEN o > 0 THEN i ELSE 0 END), 6), 0.0) AS inner_w, coalesce(round(sum(o), 6), 0.0) AS outer_w FROM (SELECT DISTINCT cid FROM c) LEFT JOIN e USING (cid) GROUP BY cid"
     return {
         **dict.fromkeys(("sim_brute", "sim_exemplar", "sim_exemplar_two", "sim_segment"), pairs),
-        "sim_documents": simjoin.sql_pairs(docs),
         "sim_vectors": "SELECT x.vec_id AS a, y.vec_id AS b, round(list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 6) AS d FROM embeddings x JOIN embeddings y ON x.vec_id < y.vec_id AND list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]) <= 1.12",
         "exemplar_assign": f"WITH q AS MATERIALIZED ({pts}), e AS (SELECT qid AS eid, txt AS etxt FROM q ORDER BY md5(concat(qid::VARCHAR, ':42')), qid LIMIT 12) SELECT qid, min_by(eid, (d, eid)) AS eid, min(d) AS de FROM (SELECT q.qid, eid, levenshtein(txt, etxt)::INT AS d FROM q, e) GROUP BY qid",
         "components": f"{reach} SELECT * FROM parts",

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from logbench import harness, measures, registry, session, workload
 from logbench.operators import features, flowcluster, querylog, simjoin
+from logbench.sources import tables
 
 PARTS = ("sizes", "mining", "joins", "matrix", "relative")
 
@@ -41,7 +42,9 @@ def joins(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
         n = join(points).count()
         rows.append((name, n, round(time.time() - start, 2)))
     truth = simjoin.brute(points)
-    return {"comparisons": simjoin.cost_report(points), "pairs and seconds": spark.createDataFrame(rows, "join string, pairs long, seconds double"), "recall of minhash": simjoin.recall(simjoin.lsh_join(points), truth)}
+    # Natural near copies: short documents, as the cost of an edit distance grows with the square of the length.
+    docs = tables.read(spark, sf_dir, "documents").filter("length(text) between 50 and 1000 and length(text) = octet_length(text)").select(F.col("doc_id").alias("qid"), F.col("text").alias("txt"), F.length("text").alias("len"))
+    return {"comparisons among short documents": simjoin.cost_report(docs), "comparisons": simjoin.cost_report(points), "pairs and seconds": spark.createDataFrame(rows, "join string, pairs long, seconds double"), "recall of minhash": simjoin.recall(simjoin.lsh_join(points), truth)}
 
 
 def matrix(spark: SparkSession, sf_dir: str, mixes: int = 1, names: list[str] | None = None) -> tuple[dict[str, DataFrame], DataFrame]:
@@ -72,15 +75,15 @@ def main(args: list[str]) -> None:
     mixes = int(args[1]) if len(args) > 1 else 1
     parts = args[2:] or PARTS
     spark = session.local(8)
-    tables: dict[str, DataFrame] = {}
+    shown: dict[str, DataFrame] = {}
     for name, make in (("sizes", sizes), ("mining", mining), ("joins", joins)):
         if name in parts:
-            tables |= make(spark, sf_dir)
+            shown |= make(spark, sf_dir)
     if "matrix" in parts or "relative" in parts:
         some, hot = matrix(spark, sf_dir, mixes)
-        tables |= some if "matrix" in parts else {}
-        tables |= relative(hot) if "relative" in parts else {}
-    for title, df in tables.items():
+        shown |= some if "matrix" in parts else {}
+        shown |= relative(hot) if "relative" in parts else {}
+    for title, df in shown.items():
         print(f"\n## {title}", flush=True)
         df.show(100, 120)
 
