@@ -29,7 +29,7 @@ GROUP = 4096
 END_ID = 0
 TOKENIZER = "word_bpe_49k.json"
 #: Chunks and words kept with their ids by one worker process, twice at most, and the longest that are kept.
-CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 300_000, 500_000, 48
+CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 450_000, 800_000, 48
 #: Signs that end a word: after a letter or digit they are tokens of their own.
 SIGNS = b".,!?;:)\"*#$%&"
 
@@ -125,37 +125,39 @@ def best_fit(lengths: np.ndarray, sequence: int = SEQUENCE, max_docs: int | None
     max_docs = max_docs or sequence
     max_attention = float(max_attention or sequence * sequence)
     n = len(lengths)
-    left = np.zeros((3, max(n, 1)))
     used = np.zeros(max(n, 1), np.int64)
     bins, offsets, made = np.zeros(n, np.int64), np.zeros(n, np.int64), 0
-    open_bins = np.zeros(0, np.int64)
+    # Residual capacities of the open bins, side by side, and which bins they are.
+    left, names, opened = np.zeros((3, max(n, 1))), np.zeros(max(n, 1), np.int64), 0
     w = np.array(weights)[:, None]
-    stale = 0
     smallest = np.minimum.accumulate(lengths[::-1])[::-1] if n else lengths
     for k in range(n):
         size = float(lengths[k])
-        need = np.array([size / sequence, 1 / max_docs, size * size / max_attention])
-        at = -1
-        if size < sequence and len(open_bins):
-            rest = left[:, open_bins] - need[:, None]
-            fits = (rest >= -1e-12).all(0)
-            if fits.any():
-                value = (w * rest * rest).sum(0) if score == "norm" else -(w * need[:, None] * left[:, open_bins]).sum(0)
-                at = int(open_bins[int(np.argmin(np.where(fits, value, np.inf)))])
-        if at < 0:
+        need = np.array([[size / sequence], [1 / max_docs], [size * size / max_attention]])
+        place = -1
+        if size < sequence and opened:
+            rest = left[:, :opened] - need
+            short = rest.min(0) < -1e-12
+            value = (w * rest * rest).sum(0) if score == "norm" else -(w * need * left[:, :opened]).sum(0)
+            value[short] = np.inf
+            best = int(value.argmin())
+            place = best if value[best] < np.inf else -1
+        if place < 0:
             at, made = made, made + 1
-            left[:, at] = 1.0
             if size < sequence:
-                open_bins = np.append(open_bins, at)
-        left[:, at] -= need
+                place, opened = opened, opened + 1
+                left[:, place], names[place] = 1.0, at
+        else:
+            at = int(names[place])
+        if place >= 0:
+            left[:, place] -= need[:, 0]
         bins[k], offsets[k] = at, used[at]
         used[at] += int(lengths[k])
-        stale += 1
-        if stale >= 64:
+        if k % 64 == 63:
             # Bins too full for every piece still to come are closed.
             least = float(smallest[k + 1]) / sequence if k + 1 < n else 2.0
-            open_bins = open_bins[(left[0, open_bins] >= least - 1e-12) & (left[1, open_bins] >= 1 / max_docs - 1e-12)]
-            stale = 0
+            stay = np.flatnonzero((left[0, :opened] >= least - 1e-12) & (left[1, :opened] >= 1 / max_docs - 1e-12))
+            left[:, : len(stay)], names[: len(stay)], opened = left[:, stay], names[stay], len(stay)
     return bins, offsets
 
 
