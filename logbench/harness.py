@@ -47,7 +47,7 @@ def load(triples: DataFrame, profile: str, percent: int) -> Store:
     """Write a profile's layout of a scaled graph; loading time counts too."""
     start = time.time()
     path = f"{scratch(triples.sparkSession)}/store-{uuid.uuid4().hex}"
-    layout = layouts.materialize(dataset(triples, percent), "plain" if profile == "wide" else profile, path)
+    layout = layouts.materialize(dataset(triples, percent), "plain" if profile == "wide" else profile, path, keep=False)
     return Store(profile, percent, layout, time.time() - start)
 
 

@@ -12,6 +12,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from logbench.session import expire
 from logbench.sources import tables
 from logbench.sources import triples as T
 from logbench.sources.mapping import TABLE_MAP, facts
@@ -59,8 +60,15 @@ def catalogue(triples: DataFrame) -> dict[str, tuple[int, int, int]]:
     return {r["p"]: (r["n"], r["s"], r["o"]) for r in rows}
 
 
-def materialize(triples: DataFrame, profile: str, path: str, files: int = 8) -> Layout:
-    """Write the graph under path in the profile's layout and open it."""
+def materialize(triples: DataFrame, profile: str, path: str, files: int = 8, keep: bool = True) -> Layout:
+    """Write the graph under path in the profile's layout and open it; without keep it goes when the application ends."""
+    layout = _written(triples, profile, path, files)
+    if not keep:
+        expire(triples.sparkSession, path)
+    return layout
+
+
+def _written(triples: DataFrame, profile: str, path: str, files: int) -> Layout:
     spark = triples.sparkSession
     if profile == "permuted":
         for name, order in (("spo", ("s", "p", "o")), ("pos", ("p", "o", "s")), ("ops", ("o", "p", "s"))):

@@ -182,7 +182,7 @@ def stored(spark: SparkSession, sf_dir: str, profile: str) -> layouts.Layout:
     """A layout written to the scratch folder once for a session and input."""
     import uuid
 
-    return held(f"layout-{profile}", spark, sf_dir, lambda: layouts.materialize(triples(spark, sf_dir), profile, f"{scratch(spark)}/layout-{profile}-{uuid.uuid4().hex}"))
+    return held(f"layout-{profile}", spark, sf_dir, lambda: layouts.materialize(triples(spark, sf_dir), profile, f"{scratch(spark)}/layout-{profile}-{uuid.uuid4().hex}", keep=False))
 
 
 def _workloads() -> dict[str, Query]:

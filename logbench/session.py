@@ -29,8 +29,15 @@ def scratch(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def expire(spark: SparkSession, path: str) -> None:
+    """Have path, which exists, deleted when the application ends."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)
+
+
 def settle(df: DataFrame) -> DataFrame:
-    """Write df to the scratch folder and read it back, which ends its lineage."""
+    """Write df to the scratch folder and read it back, which ends its lineage; the files last as long as the application."""
     path = f"{scratch(df.sparkSession)}/settled-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    expire(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

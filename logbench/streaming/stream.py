@@ -12,7 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from logbench.functions import distance as D
 from logbench.operators import querylog
-from logbench.session import scratch
+from logbench.session import expire, scratch
 
 LOG_SCHEMA = "log_id bigint, ts timestamp, client bigint, query string"
 
@@ -30,6 +30,7 @@ def land_log(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
     path = f"{scratch(spark)}/log-{uuid.uuid4().hex}"
     log = querylog.synth_log(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
     log.select("log_id", "ts", "client", "query").repartitionByRange(files, "ts").write.parquet(path)
+    expire(spark, path)
     return path
 
 
@@ -44,6 +45,8 @@ def finished(df: DataFrame, mode: str = "append") -> DataFrame:
         writer = df.writeStream.outputMode(mode).foreachBatch(lambda batch, n: batch.write.mode("overwrite").parquet(f"{out}/batch={n}"))
     query = writer.option("checkpointLocation", check).trigger(availableNow=True).start()
     query.awaitTermination()
+    for path in (out, check):
+        expire(spark, path)
     rows = spark.read.schema(df.schema if mode == "append" else df.schema.add("batch", "long")).parquet(out)
     if mode == "append":
         return rows
