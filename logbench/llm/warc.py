@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from logbench.llm.common import map_rows, materialize, scratch_dir
+from logbench.session import expire
 
 #: Fixed values of the format.
 VERSION = "WARC/1.1\r\n"
@@ -178,6 +179,7 @@ def round_trip(pages: DataFrame, **options) -> DataFrame:
     spark = pages.sparkSession
     path = f"{scratch_dir(spark)}/warc-{uuid.uuid4().hex}"
     store(pages, path, **options)
+    expire(spark, path)
     return resolved(spark, path)
 
 
