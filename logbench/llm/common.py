@@ -14,7 +14,7 @@ from pyspark.sql import types as T
 from logbench.session import scratch as scratch_dir
 from logbench.session import settle as materialize
 
-__all__ = ["arrow_type", "map_rows", "materialize", "parse_schema", "scratch_dir", "WORD", "ship", "table", "text_column", "text_or_empty"]
+__all__ = ["arrow_type", "kept", "map_rows", "materialize", "parse_schema", "scratch_dir", "WORD", "ship", "table", "text_column", "text_or_empty"]
 
 #: Rows turned into Python objects at a time; texts of one slice are all that a worker holds beside the Arrow batch.
 SLICE = 128
@@ -54,6 +54,28 @@ def parse_schema(ddl: str) -> T.StructType:
     return T.StructType.fromDDL(ddl)
 
 
+#: What tasks of one operator leave to each other in a worker process, and which of it the task that starts has asked for.
+_KEPT: dict[str, object] = {}
+_ASKED: set[str] = set()
+
+
+def kept(name: str, make: Callable[[], object]):
+    """The worker process's own object of this name; make() gives it if it isn't there."""
+    _ASKED.add(name)
+    if name not in _KEPT:
+        _KEPT[name] = make()
+    return _KEPT[name]
+
+
+def started(make: Callable[[], Callable]) -> Callable:
+    """make() for a task; what other operators have left in this process goes, as its memory is needed now."""
+    _ASKED.clear()
+    work = make()
+    for name in [n for n in _KEPT if n not in _ASKED]:
+        del _KEPT[name]
+    return work
+
+
 def map_rows(df: DataFrame, make: Callable[[], Callable[[list[tuple]], Iterable[tuple]]], ddl: str) -> DataFrame:
     """Map slices of rows (tuples in df's column order) to output tuples of the schema ddl.
 
@@ -71,7 +93,7 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[list[tuple]], Iterable[
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(cols, fields, strict=True)], names=[n for n, _ in fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        work = make()
+        work = started(make)
         for batch in batches:
             for at in range(0, batch.num_rows, SLICE):
                 part = batch.slice(at, SLICE)
@@ -87,7 +109,7 @@ def text_column(spark: SparkSession, make: Callable[[], Callable[[str], object]]
     ship(spark)
 
     def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        work = make()
+        work = started(make)
         for texts in batches:
             yield pd.Series([work(t) for t in texts])
 

@@ -11,7 +11,6 @@ A null text counts as empty and gives the end mark alone; repeated rows are pack
 
 from __future__ import annotations
 
-import functools
 import sys
 import zlib
 from array import array
@@ -22,14 +21,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from logbench.llm.common import map_rows, materialize, ship, text_or_empty
+from logbench.llm.common import kept, map_rows, materialize, ship, text_or_empty
 
 SEQUENCE = 2048
 GROUP = 4096
 END_ID = 0
 TOKENIZER = "word_bpe_49k.json"
 #: Chunks and words kept with their ids by one worker process, twice at most, and the longest that are kept.
-CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 450_000, 800_000, 48
+CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 250_000, 300_000, 48
 #: Signs that end a word: after a letter or digit they are tokens of their own.
 SIGNS = b".,!?;:)\"*#$%&"
 
@@ -88,12 +87,6 @@ class _Ids(dict):
         return ids.tobytes()
 
 
-@functools.cache
-def ids_of(file: str) -> _Ids:
-    """One for each worker process: tasks that follow each other in it share what it knows."""
-    return _Ids(file)
-
-
 def tokenizer_file(name: str = TOKENIZER) -> str:
     from logbench import _tokenizer_assets
 
@@ -104,7 +97,8 @@ def pieces(docs: DataFrame, text: str = "text", key: str = "doc_id", sequence: i
     """key, piece, start, length, ids_crc32 of every piece. tokenizer: a file, by default found on each executor."""
 
     def make():
-        known = ids_of(tokenizer or tokenizer_file())
+        file = tokenizer or tokenizer_file()
+        known = kept(f"ids of {file}", lambda: _Ids(file))
         end, step = END_ID.to_bytes(4, "little"), 4 * sequence
 
         def work(rows) -> Iterator[tuple]:

@@ -21,13 +21,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.llm import labelled
-from logbench.llm.common import map_rows, text_column
+from logbench.llm.common import kept, map_rows, text_column
 
 BUCKETS = 1 << 17
 DIM = 8
 NGRAMS = (3, 4, 5)
 #: Labelled documents of each class that the model is fitted on at most.
-SAMPLE = 1500
+SAMPLE = 1000
 #: Buckets met in fewer documents of the sample have no vector.
 LEAST_DOCS = 3
 #: Passes over the sample: as many as make about UPDATES steps, within these bounds.
@@ -36,7 +36,7 @@ RATE = 0.3
 #: Buckets of zero vectors added to each average: a few words prove little.
 STEADY = 400
 WORDS = re.compile(r"[^\W\d_]+")
-CACHE_WORDS = 500_000
+CACHE_WORDS = 200_000
 
 
 def buckets(word: str) -> list[int]:
@@ -131,18 +131,15 @@ def _sigmoid(x: float) -> float:
     return 1 / (1 + math.exp(-max(-60.0, min(60.0, x))))
 
 
-_SCORERS: dict[str, _Scorer] = {}
-
-
 def train(docs: DataFrame, labels: DataFrame, column: str = "toxic", per_class: int = SAMPLE, text: str = "text", key: str = "doc_id") -> tuple[np.ndarray, float]:
     """Fit on a bounded labelled sample; executors make the bags, the driver holds at most 2 * per_class of them."""
 
     def make():
         return lambda rows: ((k, y, *bag(words)) for k, y, words in rows)
 
-    rows = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, ids array<int>, n array<double>").toArrow().sort_by([("k", "ascending")])
+    rows = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, ids array<int>, n array<float>").toArrow().sort_by([("k", "ascending")])
     ids, n = rows.column("ids").combine_chunks(), rows.column("n").combine_chunks()
-    bags = [(np.asarray(ids[k].values), np.asarray(n[k].values)) for k in range(len(rows))]
+    bags = [(np.asarray(ids[k].values), np.asarray(n[k].values, np.float64)) for k in range(len(rows))]
     return fit(bags, rows.column("label").to_pylist())
 
 
@@ -152,10 +149,7 @@ def score_column(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "
 
     def make():
         name, numbers, base = shared.value
-        if name not in _SCORERS:
-            _SCORERS.clear()
-            _SCORERS[name] = _Scorer(numbers, base)
-        return _SCORERS[name].score
+        return kept(f"toxicity {name}", lambda: _Scorer(numbers, base)).score
 
     return text_column(docs.sparkSession, make, "double", text)
 
