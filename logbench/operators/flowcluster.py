@@ -9,13 +9,14 @@ the rest of the neighbourhood, then the smaller id.
 from __future__ import annotations
 
 from collections import defaultdict
+from itertools import count
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from logbench.operators.components import connected
-from logbench.session import settle
+from logbench.session import release, settle
 
 MIN_SIZE = 5
 #: Values closer than this count as equal.
@@ -112,11 +113,12 @@ def _grow_all(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"seed": seeds, "members": [grow(graph, s) for s in seeds]})
 
 
-def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None, method: str = "auto", max_rounds: int = 200) -> DataFrame:
+def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None, method: str = "auto", max_rounds: int | None = None) -> DataFrame:
     """Raw clusters (seed, members) for every node or for the seeds (id) given.
 
     edges: a, b, w; nodes: id. local: each connected component is one group. iterative: the state of all seeds is a table,
-    and each round adds a node to every cluster that still grows. auto: components over LOCAL_NODES iterate, others don't.
+    and each round adds a node to every cluster that still grows, until none does. auto: components over LOCAL_NODES
+    iterate, others don't. max_rounds: more rounds than this are an error.
     """
     edges = settle(edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b"), F.col("w").cast("double").alias("w")))
     parts = settle(connected(edges))
@@ -134,14 +136,16 @@ def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None,
     return out
 
 
-def _iterate(links: DataFrame, seeds: DataFrame, max_rounds: int) -> DataFrame:
-    """Rounds over the table (seed, qid, live) of all clusters at once."""
+def _iterate(links: DataFrame, seeds: DataFrame, max_rounds: int | None = None) -> DataFrame:
+    """Rounds over the table (seed, qid, live) of all clusters at once; what a round wrote goes after the next."""
     state = settle(seeds.select("seed", F.col("seed").alias("qid"), F.lit(True).alias("live")))
     total = settle(links.groupBy("u").agg(F.sum("w").alias("all")))
-    for _ in range(max_rounds):
+    for done in count():
         live = state.filter("live").select("seed", "qid")
         if not live.limit(1).count():
             break
+        if done == max_rounds:
+            raise RuntimeError(f"clusters still grow after {max_rounds} rounds")
         met = live.join(links, F.col("qid") == F.col("u")).select("seed", F.col("u").alias("m"), F.col("v").alias("n"), "w")
         within = live.select("seed", F.col("qid").alias("n"), F.lit(1).alias("in"))
         met = settle(met.join(within, ["seed", "n"], "left"))
@@ -165,7 +169,9 @@ def _iterate(links: DataFrame, seeds: DataFrame, max_rounds: int) -> DataFrame:
         chosen = settle(cand.withColumn("r", F.row_number().over(order)).filter(F.col("r") == 1).filter(F.col("f") >= F.col("was") - EPS).select("seed", F.col("n").alias("qid")))
         grows = chosen.select("seed", F.lit(True).alias("more"))
         kept = state.select("seed", "qid").join(grows, "seed", "left").select("seed", "qid", F.coalesce("more", F.lit(False)).alias("live"))
-        state = settle(kept.unionByName(chosen.select("seed", "qid", F.lit(True).alias("live"))))
+        before, state = state, settle(kept.unionByName(chosen.select("seed", "qid", F.lit(True).alias("live"))))
+        for old in (before, met, chosen):
+            release(old)
     return state.groupBy("seed").agg(F.array_sort(F.collect_list("qid")).alias("members"))
 
 

@@ -41,3 +41,11 @@ def settle(df: DataFrame) -> DataFrame:
     df.write.parquet(path)
     expire(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def release(df: DataFrame) -> None:
+    """Delete the files of a DataFrame that settle gave, which nothing may read any more."""
+    files = df.inputFiles()
+    if files:
+        at = df.sparkSession._jvm.org.apache.hadoop.fs.Path(files[0]).getParent()
+        at.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(at, True)

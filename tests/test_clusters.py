@@ -1,5 +1,8 @@
+import inspect
 import random
 
+import pytest
+
 from logbench.operators import components, flowcluster
 
 
@@ -64,3 +67,12 @@ def test_components_of_a_path_and_a_hub(spark):
     edges = [(k, k + 1, 1) for k in range(100, 160)] + [(5, k, 1) for k in range(6, 60)]
     found = {r["id"]: r["component"] for r in components.connected(graph(spark, edges), nodes=spark.range(3).toDF("id")).collect()}
     assert found == {**{k: 100 for k in range(100, 161)}, **{k: 5 for k in range(5, 60)}, 0: 0, 1: 1, 2: 2}
+
+
+def test_growth_has_no_limit_and_one_that_is_given_raises(spark):
+    e, one = graph(spark, [(k, k + 1, 1) for k in range(5)]), spark.range(1).toDF("id")
+    for method in ("local", "iterative"):
+        assert [r["members"] for r in flowcluster.cluster(e, one, method=method).collect()] == [list(range(6))]
+    assert inspect.signature(flowcluster.cluster).parameters["max_rounds"].default is None
+    with pytest.raises(RuntimeError):
+        flowcluster.cluster(e, one, method="iterative", max_rounds=3)
