@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import heapq
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -104,11 +104,14 @@ def shard_quotas(sources: list[dict], sizes: dict[tuple[int, int], int], block:
     return out
 
 
-def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", seed: int = SEED, block: int = BLOCK, weights: tuple[float, ...] = WEIGHTS, repeats: int = REPEATS, shard_docs: int = SHARD_DOCS) -> DataFrame:
-    """key, size, source_size, target, taken (words of the document that the mix takes, repeats counted)."""
-    spark = docs.sparkSession
+def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", seed: int = SEED, block: int = BLOCK, weights: tuple[float, ...] = WEIGHTS, repeats: int = REPEATS, shard_docs: int = SHARD_DOCS, carry: dict[str, Column] | None = None) -> DataFrame:
+    """key, size, source_size, target, taken (words of the document that the mix takes, repeats counted).
+
+    carry: more output columns; rows of one id and size then stand in the order of a hash of them.
+    """
+    spark, carry = docs.sparkSession, carry or {}
     size = F.regexp_count(text_or_empty(text), F.lit(WORD)).cast("long")
-    sized = materialize(docs.select(F.col(key).cast("long").alias("key"), F.col(source).cast("string").alias("source"), size.alias("size")))
+    sized = materialize(docs.select(F.col(key).cast("long").alias("key"), F.col(source).cast("string").alias("source"), size.alias("size"), *(c.alias(n) for n, c in carry.items())))
     totals = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count("*").alias("n")).limit(MAX_SOURCES + 1).collect()
     if len(totals) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources; give a coarser source column")
@@ -122,20 +125,24 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     cells = dealt.groupBy("sid", "shard").agg(F.sum("size").alias("size")).collect()
     quotas = shard_quotas(sources, {(r["sid"], r["shard"]): r["size"] for r in cells}, block, repeats)
     passes = spark.createDataFrame(quotas, T.StructType.fromDDL("sid int, shard int, passes int, extra long"))
-    seeded = Window.partitionBy("sid", "shard").orderBy(F.xxhash64("key", F.lit(seed + 1)), "key", "size").rowsBetween(Window.unboundedPreceding, -1)
+    # Maps have no hash.
+    hashed = [f.name for f in sized.schema.fields if f.name in carry and "map<" not in f.dataType.simpleString()]
+    ties = [F.xxhash64(*hashed)] if hashed else []
+    seeded = Window.partitionBy("sid", "shard").orderBy(F.xxhash64("key", F.lit(seed + 1)), "key", "size", *ties).rowsBetween(Window.unboundedPreceding, -1)
     placed = dealt.withColumn("before", F.coalesce(F.sum("size").over(seeded), F.lit(0)))
     joined = placed.join(passes.hint("broadcast") if len(quotas) <= 100_000 else passes, ["sid", "shard"], "left")
     rest = F.greatest(F.lit(0), F.least(F.col("size"), F.coalesce("extra", F.lit(0)) - F.col("before")))
     taken = F.coalesce("passes", F.lit(0)) * F.col("size") + rest
-    return joined.select(F.col("key").alias(key), "size", "source_size", "target", taken.cast("long").alias("taken"))
+    return joined.select(F.col("key").alias(key), "size", "source_size", "target", taken.cast("long").alias("taken"), *carry)
 
 
 def apply(docs: DataFrame, key: str = "doc_id", **options) -> DataFrame:
     """docs as the mix takes them: each document as many times as its taken words fill it, to the nearest whole.
 
-    At most one document of a shard is taken in part, so whole documents keep the targets. Ids must be unique; documents
-    without words are not taken.
+    At most one document of a shard is taken in part, so whole documents keep the targets. Each row is a document of its
+    own, whether its id is null, repeated or neither; documents without words are not taken.
     """
-    taken = mix(docs, key, **options).filter("size > 0").select(F.col(key).alias("_key"), F.floor(F.col("taken") / F.col("size") + 0.5).cast("int").alias("_copies")).filter("_copies > 0")
-    kept = docs.join(taken, F.col(key).cast("long") == F.col("_key")).select(*(docs[f"`{c}`"] for c in docs.columns), "_copies")
-    return kept.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).drop("_copy", "_copies")
+    kept = {f"_keep{k}": F.col(f"`{c}`") for k, c in enumerate(docs.columns)}
+    taken = mix(docs, key, **options, carry=kept).filter("size > 0").withColumn("_copies", F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")).filter("_copies > 0")
+    each = taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
+    return each.select(*(F.col(f"_keep{k}").alias(c) for k, c in enumerate(docs.columns)))

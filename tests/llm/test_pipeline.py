@@ -1,8 +1,12 @@
 """The pipeline's stages against what each must do to its own input."""
 
+from collections import Counter
+
 import corpus_pipeline
 from logbench.llm import mixing, packing, secrets, simhash, toxicity
 from logbench.llm.common import table
+from tests.llm.test_operators import HARD
+from tests.llm.test_operators import docs as hard_docs
 
 
 def test_stages(spark, sf):
@@ -23,3 +27,28 @@ def test_stages(spark, sf):
     e = steps["packing"](spark, d, sf)
     assert e.count() == packing.pieces(d).count()
     assert corpus_pipeline.run(spark, sf).count() == e.count()
+
+
+def test_mixing_takes_rows_of_null_and_repeated_ids_each_on_its_own(spark):
+    rows = [(None, f"none{k} " * 32, "a") for k in range(30)] + [(7, f"seven{k} " * 32, "a") for k in range(30)]
+    out = Counter(r["text"] for r in mixing.apply(hard_docs(spark, rows)).collect())
+    # One source gets its own words, here whole blocks of them: each row once.
+    assert out == Counter(t for _, t, _ in rows)
+
+
+def test_stages_on_hard_rows(spark, sf):
+    docs, steps = hard_docs(spark, HARD), dict(corpus_pipeline.STAGES)
+    a = steps["toxicity"](spark, docs, sf)
+    assert a.columns == docs.columns and not Counter(r["text"] for r in a.collect()) - Counter(t for _, t, _ in HARD)
+    b = steps["near_duplicates"](spark, docs, sf)
+    ids = Counter(r["doc_id"] for r in b.collect())
+    assert b.columns == docs.columns and ids[None] == 1 and ids[4] == 2 and ids[5] == 0
+    c = steps["secrets"](spark, b, sf)
+    assert c.columns == docs.columns and Counter(r["doc_id"] for r in c.collect()) == ids
+    d = steps["mixing"](spark, c, sf)
+    copies = Counter()
+    for r in mixing.mix(c).filter("size > 0").collect():
+        copies[r["doc_id"]] += int(r["taken"] / r["size"] + 0.5)
+    assert d.columns == docs.columns and Counter(r["doc_id"] for r in d.collect()) == +copies
+    e = steps["packing"](spark, c, sf)
+    assert Counter(r["doc_id"] for r in e.filter("piece = 0").collect()) == ids
