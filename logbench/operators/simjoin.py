@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.functions import distance as D
+from logbench.operators import querylog
 from logbench.session import settle
 
 #: Exemplars are held as literals of every plan that assigns to them.
@@ -206,6 +207,15 @@ def segment_join(points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFra
     return _verified(_with_texts(segment_candidates(points, theta), points), theta, "max", _longest(points))
 
 
+def segment_join_between(texts: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
+    """txt and qid of each pair of a text (txt, len; distinct) and a point (qid of 0 and more) within the threshold."""
+    own = texts.select((-1 - querylog.query_id(F.col("txt"))).alias("qid"), "txt", "len")
+    both = own.unionByName(points.select("qid", "txt", "len"))
+    mixed = segment_candidates(both, theta).filter("a < 0 and b >= 0")
+    found = _verified(_with_texts(mixed, both), theta, "max", _longest(both)).select("a", F.col("b").alias("pid"))
+    return found.join(own.select(F.col("qid").alias("a"), "txt"), "a").select("txt", F.col("pid").alias("qid"))
+
+
 def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 16, rows: int = 4, q: int = 3) -> DataFrame:
     """Lossy: pairs whose q-gram MinHashes agree on a band, verified."""
     grams = D.qgrams(F.col("txt"), q)

@@ -237,9 +237,8 @@ def _streams() -> dict[str, Query]:
         return stream.finished(stream.dedupe(both)).select("log_id", "client")
 
     def classified(s: SparkSession, d: str) -> DataFrame:
-        known = points(s, d).orderBy(F.desc("freq"), "canon").limit(10).select(F.col("qid").alias("pid"), "txt", "len")
         texts = querylog.strip(querylog.canonicalize(log(s, d)))
-        return stream.finished(stream.classify(texts, known)).groupBy("pid").agg(F.count("*").alias("n"))
+        return stream.classify_all(texts, points(s, d)).groupBy("pid").agg(F.count("*").alias("n"))
 
     def updated(s: SparkSession, d: str) -> DataFrame:
         """Values of events streamed into a graph, large ones taken out again later."""

@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from logbench.functions import distance as D
-from logbench.operators import querylog
-from logbench.session import expire, scratch
+from logbench.operators import querylog, simjoin
+from logbench.session import expire, release, scratch, settle
 
 LOG_SCHEMA = "log_id bigint, ts timestamp, client bigint, query string"
 
@@ -100,6 +100,27 @@ def classify(stripped: DataFrame, prototypes: DataFrame, theta: tuple[int, int]
     return stripped.join(known, (F.abs(F.col("len") - F.col("plen")) <= limit) & (near <= limit)).select("log_id", "pid")
 
 
+def classify_all(stripped: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
+    """log_id and pid of each of any number of points (qid, txt, len) within the threshold of an entry's stripped text.
+
+    Runs the stream over all that is there now. A batch's distinct texts meet the points by equality joins on segments.
+    """
+    spark = stripped.sparkSession
+    out, check = f"{scratch(spark)}/tags-{uuid.uuid4().hex}", f"{scratch(spark)}/state-{uuid.uuid4().hex}"
+    spark.createDataFrame([], "log_id long, pid long").write.parquet(f"{out}/batch=-1")
+
+    def tag(batch: DataFrame, n: int) -> None:
+        held = settle(batch.select("log_id", "txt", "len"))
+        met = simjoin.segment_join_between(held.select("txt", "len").distinct(), points, theta)
+        held.join(met, "txt").select("log_id", F.col("qid").alias("pid")).write.mode("overwrite").parquet(f"{out}/batch={n}")
+        release(held)
+
+    stripped.writeStream.foreachBatch(tag).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
+    for path in (out, check):
+        expire(spark, path)
+    return spark.read.schema("log_id long, pid long").parquet(out).select("log_id", "pid")
+
+
 def follow_ups(log: DataFrame, gap: str = "10 minutes", watermark: str = "1 hour") -> DataFrame:
     """Pairs of entries of one client of which the second comes within gap of the first: first, second, client."""
     a = log.select(F.col("log_id").alias("first"), F.col("ts").alias("ts_a"), "client").withWatermark("ts_a", watermark)

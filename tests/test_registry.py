@@ -1,7 +1,10 @@
+from collections import Counter
+
 import pytest
 
 from logbench import registry
-from logbench.operators import relational
+from logbench.operators import querylog, relational
+from logbench.streaming import stream
 from tests.oracle import connect, same
 
 STREAMS = ("stream_tumbling", "stream_sliding", "stream_session", "stream_dedupe", "stream_follow_ups", "stream_updates")
@@ -32,3 +35,11 @@ def test_no_nested_loop_outside_the_baseline(spark, sf):
         assert "CartesianProduct" not in plan
         if name.startswith("sim"):
             assert "NestedLoop" not in plan or "empty" in name or name == "sim_segment"
+
+
+def test_stream_classify_tags_by_all_frequent_queries(spark, sf):
+    texts = querylog.strip(querylog.canonicalize(querylog.synth_log(spark, sf)))
+    known = registry.points(spark, sf).select("txt", "len", "qid").withColumnRenamed("qid", "pid")
+    want = Counter(r["pid"] for r in stream.classify(texts, known).collect())
+    got = {r["pid"]: r["n"] for r in registry.queries()["stream_classify"](spark, sf).collect()}
+    assert got == want and len(want) > 10
