@@ -5,7 +5,9 @@ identifier cues. A deterministic parser for each kind expands from the anchor, l
 at most, and validates what it has. Addresses, networks, cards and phones give the base spans; user names and passwords
 in URLs and account numbers after cues (IBAN with its checksum) are added. Positions are code points, ends exclusive.
 
-A null text counts as empty; repeated rows give repeated rows; a match that fails its check is consumed, not retried.
+A null text counts as empty; repeated rows give repeated rows; a match that fails its check is consumed, not retried. An
+empty table gives no rows; texts are scanned whole, and runs of digits of any length count. scan() and digest() read the
+key and the text alone, so other columns may have any name; mask() keeps them.
 """
 
 from __future__ import annotations
@@ -66,6 +68,12 @@ def iban(text: str) -> bool:
     return 15 <= len(plain) <= 34 and int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 == 1
 
 
+def byte(digits: str) -> bool:
+    """Whether a number of any length, zeros before it included, is 255 at most."""
+    plain = digits.lstrip("0")
+    return len(plain) <= 3 and int(plain or 0) <= 255
+
+
 def only_digits(text: str) -> str:
     return "".join(c for c in text if c in DIGITS)
 
@@ -98,7 +106,7 @@ def find(text: str, anchors: ahocorasick.Automaton) -> list[tuple[int, int, int]
             while start > done["ip"] and text[start - 1] in DIGITS:
                 start -= 1
             if start < at and (m := NETWORK.match(text, start)):
-                keep("ip", start, m.end(), all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")))
+                keep("ip", start, m.end(), all(byte(p) for p in m[0].split(".")))
         elif kind == "phone":
             if at >= done["phone"] and (m := PHONE.match(text, at)):
                 keep("phone", at, m.end(), 9 <= len(only_digits(m[0])) <= 15)
