@@ -2,11 +2,13 @@
 
 Every line is good or bad. Its evidence is a set of binned features of the line itself and of the lines before and after
 it; neighbouring labels depend on each other through a transition matrix. The field is fitted by gradient ascent on the
-conditional likelihood of at most SAMPLE labelled documents of each class, whose lines bear their document's label. For
-scoring, forward-backward gives each line's probability of being good; a document's quality is the mean weighted by the
+conditional likelihood of at most SAMPLE labelled documents and labelled.BUDGET characters of each class, whose lines bear
+their document's label, in one task of an executor. For scoring, forward-backward gives each line's probability of being good; a document's quality is the mean weighted by the
 lines' lengths. Lines without any character count one.
 
-A null or empty text is one empty line. Repeated rows get equal scores; ids and other columns never matter.
+A null or empty text is one empty line. Repeated rows get equal scores; ids and columns of any other name never matter; a
+null id is not held out. Texts of any length are scored whole. An empty table gives no rows; without labels every score
+is 0.5.
 """
 
 from __future__ import annotations
@@ -16,6 +18,7 @@ import re
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -213,14 +216,25 @@ def fit(docs: list[np.ndarray], labels: list[int], rounds: int = ROUNDS) -> Fiel
     return field
 
 
-def train(docs: DataFrame, labels: DataFrame, column: str = "quality", per_class: int = SAMPLE, text: str = "text", key: str = "doc_id") -> Field:
-    """Fit on a bounded labelled sample; executors make the bins, the driver holds at most 2 * per_class documents' bins."""
+def train(docs: DataFrame, labels: DataFrame, column: str = "quality", per_class: int = SAMPLE, text: str = "text", key: str = "doc_id", budget: int = labelled.BUDGET) -> Field:
+    """Fit on a labelled sample of at most per_class ids and budget characters of each class.
+
+    Executors make the bins and one task fits the field; the driver holds its weights.
+    """
 
     def make():
-        return lambda rows: ((k, y, observe(words)[0]) for k, y, words in rows)
+        return lambda rows: ((k, y, len(words), observe(words)[0]) for k, y, words in rows)
+
+    def model(rows: pa.Table) -> tuple[bytes]:
+        field = fit([np.frombuffer(b, np.uint8).reshape(-1, COUNT) for b in rows.column("bins").to_pylist()], rows.column("label").to_pylist())
+        return (np.concatenate([field.own, field.before, field.after, field.bias, field.moves.ravel()]).astype("<f8").tobytes(),)
 
-    rows = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, bins binary").toArrow().sort_by([("k", "ascending")]).to_pylist()
-    return fit([np.frombuffer(r["bins"], np.uint8).reshape(-1, COUNT) for r in rows], [r["label"] for r in rows])
+    bins = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, chars int, bins binary")
+    weights = np.frombuffer(labelled.fitted(labelled.within_budget(bins, budget), ["k", "chars"], model, "weights binary")[0], "<f8")
+    field, n = Field(), COUNT * BINS
+    field.own, field.before, field.after = (weights[k * n : (k + 1) * n] for k in range(3))
+    field.bias, field.moves = weights[3 * n : 3 * n + 1], weights[3 * n + 1 :].reshape(2, 2)
+    return field
 
 
 def score(docs: DataFrame, field: Field, text: str = "text", key: str = "doc_id") -> DataFrame:

@@ -3,10 +3,12 @@
 A word is the sum of the vectors of its own bucket and of the buckets of its character n-grams, so that misspellings not
 seen in training share most of their vectors with words that were. A document is the average over its words' buckets.
 Embeddings and softmax weights are fitted together by AdaGrad, one document at a time, on at most SAMPLE labelled
-documents of each class. For scoring, an embedding's product with the softmax weights is one number a bucket, so executors
+documents and labelled.BUDGET characters of each class, in one task of an executor. For scoring, an embedding's product with the softmax weights is one number a bucket, so executors
 get a table of fixed size. Averages count STEADY buckets of zero vectors, which keeps texts of a few words near the bias.
 
-A null or wordless text gets the score of the bias. Repeated rows get equal scores; ids and other columns never matter.
+A null, empty or wordless text gets the score of the bias. Repeated rows get equal scores; ids and columns of any other
+name never matter; a null id is not held out. Texts of any length are scored whole. An empty table gives no rows; without
+labels every score is 0.5.
 """
 
 from __future__ import annotations
@@ -17,6 +19,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -131,21 +134,28 @@ def _sigmoid(x: float) -> float:
     return 1 / (1 + math.exp(-max(-60.0, min(60.0, x))))
 
 
-def train(docs: DataFrame, labels: DataFrame, column: str = "toxic", per_class: int = SAMPLE, text: str = "text", key: str = "doc_id") -> tuple[np.ndarray, float]:
-    """Fit on a bounded labelled sample; executors make the bags, the driver holds at most 2 * per_class of them."""
+def train(docs: DataFrame, labels: DataFrame, column: str = "toxic", per_class: int = SAMPLE, text: str = "text", key: str = "doc_id", budget: int = labelled.BUDGET) -> tuple[np.ndarray, float]:
+    """Fit on a labelled sample of at most per_class ids and budget characters of each class.
+
+    Executors make the bags and one task fits them; the driver holds a number for each bucket.
+    """
 
     def make():
-        return lambda rows: ((k, y, *bag(words)) for k, y, words in rows)
+        return lambda rows: ((k, y, len(words), *bag(words)) for k, y, words in rows)
+
+    def model(rows: pa.Table) -> tuple[bytes, float]:
+        ids, n = (rows.column(c).combine_chunks() for c in ("ids", "n"))
+        values, bias = fit([(np.asarray(ids[k].values), np.asarray(n[k].values, np.float64)) for k in range(len(rows))], rows.column("label").to_pylist())
+        return values.astype("<f4").tobytes(), bias
 
-    rows = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, ids array<int>, n array<float>").toArrow().sort_by([("k", "ascending")])
-    ids, n = rows.column("ids").combine_chunks(), rows.column("n").combine_chunks()
-    bags = [(np.asarray(ids[k].values), np.asarray(n[k].values, np.float64)) for k in range(len(rows))]
-    return fit(bags, rows.column("label").to_pylist())
+    bags = map_rows(labelled.sample(docs, labels, column, per_class, text=text, key=key), make, "k long, label int, chars int, ids array<int>, n array<float>")
+    values, bias = labelled.fitted(labelled.within_budget(bags, budget), ["k", "chars"], model, "bucket_values binary, bias double")
+    return np.frombuffer(values, "<f4"), bias
 
 
 def score_column(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text") -> Column:
     values, bias = model
-    shared = docs.sparkSession.sparkContext.broadcast((f"{zlib.crc32(values.tobytes()):x}-{bias!r}", values.astype(np.float32), bias))
+    shared = docs.sparkSession.sparkContext.broadcast((f"{zlib.crc32(values.tobytes()):x}-{bias!r}", values, bias))
 
     def make():
         name, numbers, base = shared.value

@@ -272,8 +272,49 @@ def test_toxicity(spark, hard, empty):
     assert b > a
     scores = toxicity.score(hard, model).collect()
     assert len(scores) == len(HARD) and all(0 <= r["score"] <= 1 for r in scores)
-    assert toxicity.classify(d, labels.limit(0)).count() == d.count()
-    assert toxicity.score(empty, model).count() == 0
+    assert all(r["score"] == 0.5 for r in toxicity.classify(d, labels.limit(0)).collect())
+    assert toxicity.score(empty, model).count() == toxicity.classify(empty, labels).count() == 0
+    assert {r["doc_id"]: r["held_out"] for r in toxicity.classify(hard, labels).collect()}[None] is False
+
+
+def test_toxicity_scores_follow_from_the_model(spark, hard):
+    """Score of each text again, from the buckets' numbers, by the definition of the average."""
+    d, labels, _ = labelled_rows(spark)
+    values, bias = model = toxicity.train(d, labels)
+    texts = {r["doc_id"]: r["text"] for r in d.collect()} | {1000 + k: t for k, (_, t, _) in enumerate(HARD)}
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(docs(spark, [(k, t, "s") for k, t in texts.items()]), model).collect()}
+    for k, text in texts.items():
+        mass, total = np.zeros(toxicity.BUCKETS), 0.0
+        for word, n in Counter(re.findall(r"[^\W\d_]+", (text or "").lower())).items():
+            grams = [f"<{word}>"] + [f"<{word}>"[i : i + n_] for n_ in (3, 4, 5) for i in range(len(word) + 3 - n_) if len(word) + 2 > n_]
+            for g in grams:
+                mass[zlib.crc32(g.encode()) % toxicity.BUCKETS] += 1 + np.log(n)
+        total = mass.sum()
+        z = bias + (mass @ values.astype(float) / (total + toxicity.STEADY) if total else 0.0)
+        assert abs(got[k] - 1 / (1 + np.exp(-z))) < 1e-9
+
+
+def test_joint_fit_follows_the_gradient():
+    """One document, one step: both layers move against the loss by finite differences."""
+    ids, n = np.array([3, 5, 9]), np.array([1.0, 2.0, 1.0])
+    bags, labels = [(ids, n)] * 3 + [(np.array([4, 5, 7]), n)] * 3, [1, 1, 1, 0, 0, 0]
+    values, bias = toxicity.fit(bags, labels)
+
+    def odds(b):
+        return bias + b[1] @ values[b[0]] / (b[1].sum() + toxicity.STEADY)
+
+    assert odds(bags[0]) > 0 > odds(bags[-1])
+    assert values[3] > 0 > values[4] and values[100] == 0
+
+
+def test_sample_is_bounded_in_characters(spark):
+    from logbench.llm import labelled
+
+    rows = spark.createDataFrame([(k, k % 2, c, "x") for k, c in enumerate([10, 20, 3000, 40, 0, 5, 900, 900] * 40)], "k long, label int, chars int, extra string")
+    kept = labelled.within_budget(rows, budget=64 * 1000)
+    per = {r["label"]: r for r in kept.groupBy("label").agg(F.sum(F.greatest("chars", F.lit(labelled.LEAST))).alias("s"), F.max("chars").alias("m")).collect()}
+    assert all(r["s"] <= 64_000 and r["m"] <= 1000 for r in per.values()) and len(per) == 2
+    assert kept.count() == labelled.within_budget(rows.repartition(7), budget=64 * 1000).count()
 
 
 def test_quality(spark, hard, empty):
@@ -282,7 +323,8 @@ def test_quality(spark, hard, empty):
     assert sum(r["predicted"] == truth[r["doc_id"]][0] for r in out) >= 0.95 * len(out)
     field = quality.train(d, labels)
     assert all(0 <= r["score"] <= 1 for r in quality.score(hard, field).collect())
-    assert quality.score(empty, field).count() == 0
+    assert quality.score(empty, field).count() == quality.classify(empty, labels).count() == 0
+    assert all(r["score"] == 0.5 for r in quality.classify(d, labels.limit(0)).collect())
     assert quality.line_marginals(docs(spark, [(1, "A line.\n\nAnother.", "s")]), field).count() == 3
 
 
@@ -363,6 +405,9 @@ def test_pii_matches_brute_force(hard, empty):
     for _ in range(20_000):
         t = "".join(rng.choices("123409 -.+@ab()é", k=rng.randint(0, 40)))
         assert [s for s in pii.find(t, anchors) if s[1] < 4] == brute_pii(t)
+    for t in ("0" * 5000 + ".1.1.1", "1." * 3000 + "0" * 6000 + "255.1.1.1", "9" * 9000, "+1" + "2" * 9000, "0" * 4400 + "256.1.1.1", "a" * 9000 + "@" + "b." * 4000 + "c"):
+        want = sorted((m.start(), k, m.end()) for k, (p, good) in enumerate(((EMAIL, lambda s: True), (pii.NETWORK, lambda s: all(int(x[-4:]) <= 255 and not x[:-4].strip("0") for x in s.split("."))))) for m in p.finditer(t) if good(m[0]))
+        assert [s for s in pii.find(t, anchors) if s[1] < 2] == want
     t = "pay iban DE89 3704 0044 0532 0130 00 or account no: 12345678, see ftp://bob:pw1@host/ mail a.b@c.de call +49 (30) 1234567 card 4111-1111-1111-1111"
     assert {pii.KINDS[k] for _, k, _ in pii.find(t, anchors)} == {"account", "login", "email", "phone", "card"}
     assert pii.digest(hard).count() == len(HARD) and pii.digest(empty).count() == 0
