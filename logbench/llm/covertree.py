@@ -9,8 +9,10 @@ centres and their covering radii, and leaves are compared by one matrix product
 Tasks give each class its number of links and a spanning star of its links, never pairs. Where vectors of a label have no
 structure nothing can be dropped exactly, and the work is that of all blocks against all; the README says so.
 
-Vectors that are null, zero, or hold null or non-finite components, rows without label or id, link with nothing. Repeats
-of an id with the same vector are copies that link; ids are taken as unique otherwise.
+Vectors that are null, empty, zero, or hold null or non-finite components, rows without label or id, link with nothing.
+Any other finite vector counts, however large or small its components: it is scaled by a power of two first. Repeats of an
+id with the same vector are copies that link; ids are taken as unique otherwise. Vectors of different lengths don't link.
+An empty table gives no rows. Only key, label and embedding are read, so other columns may have any name.
 """
 
 from __future__ import annotations
@@ -28,8 +30,12 @@ from logbench.llm.components import connected
 
 THRESHOLD = 0.98
 PIVOTS = 4
-BLOCK = 512
+BLOCK = 2048
 LEAF = 64
+#: Rows of a leaf that one matrix product takes at most.
+STRIP = 512
+#: Once so many centres in a row have covered nothing but themselves, a node's members have no structure and are a leaf.
+ALONE = 32
 #: Distances of unit vectors are exact to less than this; bounds leave it as a margin.
 MARGIN = 1e-6
 
@@ -46,7 +52,10 @@ def _apart(points: np.ndarray, center: np.ndarray) -> np.ndarray:
 
 
 def cover_tree(points: np.ndarray, members: np.ndarray | None = None, leaf: int = LEAF) -> Node:
-    """Tree over unit vectors: children of a node cover its members with half its radius; lone members share a leaf."""
+    """Tree over unit vectors: children of a node cover its members with half its radius; lone members share a leaf.
+
+    A node whose first ALONE centres are all lone is a leaf itself.
+    """
     at = np.arange(len(points)) if members is None else members
     far = _apart(points[at], points[at[0]])
     radius = float(far.max())
@@ -59,6 +68,8 @@ def cover_tree(points: np.ndarray, members: np.ndarray | None = None, leaf: int
         inside, rest = rest[near], rest[~near]
         if len(inside) == 1:
             alone.append(inside)
+            if not children and len(alone) == ALONE:
+                return Node(int(at[0]), radius, at, None)
         else:
             children.append(cover_tree(points, inside, leaf))
     if alone:
@@ -94,16 +105,18 @@ class Links:
             self.join(np.concatenate([a, b]))
 
     def leaves(self, a: np.ndarray, b: np.ndarray, same: bool) -> None:
-        near = self.points[a] @ self.points[b].T >= self.threshold
-        self.compared += near.size
-        if same:
-            np.fill_diagonal(near, False)
-            self.count[a] += near @ self.copies[a]
-        else:
-            self.count[a] += near @ self.copies[b]
-            self.count[b] += self.copies[a] @ near
-        for row in np.flatnonzero(near.any(1)):
-            self.join(np.append(b[near[row]], a[row]))
+        for k in range(0, len(a), STRIP):
+            some = a[k : k + STRIP]
+            near = self.points[some] @ self.points[b].T >= self.threshold
+            self.compared += near.size
+            if same:
+                near[np.arange(len(some)), np.arange(k, k + len(some))] = False
+                self.count[some] += near @ self.copies[b]
+            else:
+                self.count[some] += near @ self.copies[b]
+                self.count[b] += self.copies[some] @ near
+            for row in np.flatnonzero(near.any(1)):
+                self.join(np.append(b[near[row]], some[row]))
 
     def walk(self, first: Node, second: Node, same: bool) -> None:
         stack = [(first, second, same)]
@@ -130,6 +143,12 @@ class Links:
                 stack += [(a, k, False) for k in b.children]
 
 
+def scaled(x: np.ndarray) -> np.ndarray:
+    """x times the power of two that brings its largest component to between a half and one, so that no square overflows
+    or vanishes that counts; cosines stay as they are."""
+    return np.ldexp(x, -int(np.frexp(np.abs(x).max())[1]))
+
+
 def unit(vec: bytes) -> np.ndarray:
     x = np.frombuffer(vec, "<f8")
     return x / np.sqrt(x @ x)
@@ -141,9 +160,8 @@ def _prepare(rows: list[tuple]) -> Iterator[tuple]:
         vec = None
         if key is not None and label is not None and values and None not in values:
             x = np.array(values, "<f8") + 0.0
-            with np.errstate(over="ignore"):
-                if np.isfinite(x).all() and np.isfinite(x @ x) and x @ x > 0:
-                    vec = x.tobytes()
+            if np.isfinite(x).all() and x.any():
+                vec = scaled(x).astype("<f8").tobytes()
         yield key, label, None if vec is None else hashlib.sha256(vec).hexdigest()[:40], vec
 
 
@@ -234,7 +252,9 @@ def oracle(threshold: float = THRESHOLD) -> str:
     """DuckDB SQL of near_duplicates over embeddings: every pair of a label compared, components by recursion."""
     good = "embedding IS NOT NULL AND label IS NOT NULL AND vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0"
     return f"""
-WITH RECURSIVE v AS MATERIALIZED (SELECT vec_id, label, embedding::DOUBLE[] AS e, sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])) AS n FROM embeddings WHERE {good}),
+WITH RECURSIVE g AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings WHERE {good}),
+u AS (SELECT vec_id, label, CASE WHEN m > 0 THEN list_transform(e, lambda x: x / m) ELSE e END AS e FROM (SELECT *, 2.0 ** floor(log2(nullif(list_max(list_transform(e, lambda x: abs(x))), 0))) AS m FROM g)),
+v AS MATERIALIZED (SELECT *, sqrt(list_dot_product(e, e)) AS n FROM u),
 links AS MATERIALIZED (
   SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.label = b.label AND len(a.e) = len(b.e) AND a.vec_id <> b.vec_id
   WHERE a.n > 0 AND b.n > 0 AND list_dot_product(a.e, b.e) / (a.n * b.n) >= {threshold}),
