@@ -1,10 +1,14 @@
 """Secret scans with DataFrame functions only.
 
 Three patterns give the base spans. On top, every long token is slid over by a window of WINDOW characters whose Shannon
-entropy is kept by incremental counts: moving one character on changes the counts of the leaving and the entering
-character only. Tokens whose windows pass the threshold of their character class add an entropy span from the first to
-the last such window, unless the allow-list or a base span covers them. Positions are code points, ends exclusive.
-A null text counts as empty; repeated rows give repeated rows; other columns of the input play no part.
+entropy is kept by incremental counts: a count for each character of the alphabet goes along, and moving one character on
+changes those of the leaving and the entering character only. Tokens whose windows pass the threshold of their character
+class add an entropy span from the first to the last such window, unless the allow-list or a base span covers them.
+Positions are code points, ends exclusive.
+
+A null text counts as empty, and stays null when redacted; repeated rows give repeated rows; an empty table gives no rows.
+Texts are scanned whole: matches are gathered GROUP at a time, so that the work grows with the text, not its square. Other
+columns of the input play no part and may have any name.
 """
 
 from __future__ import annotations
@@ -27,6 +31,9 @@ MIN_ASSIGN, MIN_ACCESS, MIN_HEX = 8, 16, 32
 #: Characters that a candidate token is made of, and its least length, which is also the window.
 WINDOW = 20
 TOKEN = rf"[A-Za-z0-9+/_=-]{{{WINDOW},}}"
+ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
+#: The sign of no occurrence, from which counts go up, and the unit of the sums of the entropy.
+ZERO, UNIT = "0", 1 << 32
 #: Bits a character that a window must reach, by class: hexadecimal, letters and digits, with signs.
 LIMITS = {"hex": 3.03, "alnum": 3.73, "signs": 3.87}
 #: Tokens that are no secrets whatever their entropy: identifiers, paths, alphabets, placeholders, words without digits.
@@ -39,10 +46,13 @@ ALLOWED = (
     "[Ee][Xx][Aa][Mm][Pp][Ll][Ee]|[Xx]{6}|[Cc][Hh][Aa][Nn][Gg][Ee][Mm][Ee]",
 )
 
+#: Matches or spans that are gathered at a time.
+GROUP = 256
+
 
 def located(pieces: Column, matches: Column) -> Column:
     """Array of (start, end, match) from the texts between matches and the matches themselves."""
-    # Schema of the state: position reached, spans so far.
+    # An array that grows is copied for each member, so a walk fills short arrays and puts them into a longer one.
     empty = F.array().cast("array<struct<start:int,end:int,match:string>>")
 
     def step(state: Column, i: Column) -> Column:
@@ -51,48 +61,62 @@ def located(pieces: Column, matches: Column) -> Column:
         end = start + F.length(match)
         return F.struct(end.alias("at"), F.array_append(state["spans"], F.struct(start.alias("start"), end.alias("end"), match.alias("match"))).alias("spans"))
 
-    walked = F.aggregate(F.sequence(F.lit(1), F.size(matches)), F.struct(F.lit(0).alias("at"), empty.alias("spans")), step)
-    return F.when(F.size(matches) == 0, empty).otherwise(walked["spans"])
+    def group(state: Column, first: Column) -> Column:
+        some = F.aggregate(F.sequence(first, F.least(first + (GROUP - 1), F.size(matches))), F.struct(state["at"].alias("at"), empty.alias("spans")), step, lambda s: F.struct(s["at"].alias("at"), s["spans"].alias("spans")))
+        return F.aggregate(F.array(some), state, lambda held, s: F.struct(s["at"].alias("at"), F.array_append(held["groups"], s["spans"]).alias("groups")))
+
+    none = F.array().cast("array<array<struct<start:int,end:int,match:string>>>")
+    walked = F.aggregate(F.sequence(F.lit(1), F.size(matches), F.lit(GROUP)), F.struct(F.lit(0).alias("at"), none.alias("groups")), group, lambda s: F.flatten(s["groups"]))
+    return F.when(F.size(matches) == 0, empty).otherwise(walked)
 
 
 def _weigh(count: Column, table: Column) -> Column:
-    """count * log2(count), looked up."""
+    """count * log2(count) in units of 1 / UNIT, looked up; whole numbers, so that sums don't drift."""
     return F.element_at(table, count + 1)
 
 
 def hot_windows(token: Column, limit: Column, window: int = WINDOW) -> Column:
-    """Struct of first start and last end (in characters of the token, null if none) of windows at or over limit bits."""
-    table = F.array(*(F.lit(k * math.log2(k) if k else 0.0) for k in range(window + 2)))
-    chars = F.split(token, "")
+    """Struct of first start and last end (in characters of the token, null if none) of windows at or over limit bits.
+
+    token: characters of ALPHABET, window of them at least.
+    """
+    table = F.array(*(F.lit(round(k * math.log2(k) * UNIT) if k else 0).cast("long") for k in range(window + 2)))
+
+    def places(text: Column) -> Column:
+        return F.transform(F.split(text, ""), lambda c: F.position(c, F.lit(ALPHABET)))
+
+    moves = F.greatest(F.lit(0), F.length(token) - window)
     # Windows of entropy >= limit have at most this sum of count * log2(count).
-    most = (F.lit(math.log2(window)) - limit) * window
+    most = ((F.lit(math.log2(window)) - limit) * (window * UNIT)).cast("long")
 
-    def among(begin: Column, size: Column, char: Column) -> Column:
-        return F.size(F.filter(F.slice(chars, begin, size), lambda c: c == char))
+    # A string holds the counts: its k-th sign stands for that of the alphabet's k-th character.
+    def count(counts: Column, place: Column) -> Column:
+        return F.ascii(F.substring(counts, place, F.lit(1))) - ord(ZERO)
 
-    def grow(total: Column, i: Column) -> Column:
-        n = among(F.lit(1), i - 1, F.element_at(chars, i))
-        return total + _weigh(n + 1, table) - _weigh(n, table)
+    def put(counts: Column, place: Column, n: Column) -> Column:
+        return F.overlay(counts, F.char(n + ord(ZERO)), place, 1)
 
-    def state(total: Column, first: Column, last: Column, i: Column) -> Column:
-        hot = total <= most
-        return F.struct(
-            total.alias("total"),
-            F.when(first.isNull() & hot, i - window).otherwise(first).alias("first"),
-            F.when(hot, i).otherwise(last).alias("last"),
-        )
+    def enter(state: Column, place: Column) -> Column:
+        n = count(state["counts"], place)
+        return F.struct((state["total"] + _weigh(n + 1, table) - _weigh(n, table)).alias("total"), put(state["counts"], place, n + 1).alias("counts"))
+
+    def leave(state: Column, place: Column) -> Column:
+        n = count(state["counts"], place)
+        return F.struct((state["total"] - _weigh(n, table) + _weigh(n - 1, table)).alias("total"), put(state["counts"], place, n - 1).alias("counts"))
+
+    def judged(state: Column, most: Column, end: Column, first: Column, last: Column) -> Column:
+        hot = state["total"] <= most
+        return F.struct(state.alias("window"), most.alias("most"), end.alias("end"), F.when(first.isNull() & hot, end - window).otherwise(first).alias("first"), F.when(hot, end).otherwise(last).alias("last"))
 
-    def move(held: Column, i: Column) -> Column:
-        out, new = F.element_at(chars, i - window), F.element_at(chars, i)
-        gone = among(i - window + 1, F.lit(window - 1), out)
-        had = among(i - window + 1, F.lit(window - 1), new)
-        total = held["total"] - _weigh(gone + 1, table) + _weigh(gone, table) + _weigh(had + 1, table) - _weigh(had, table)
-        return state(total, held["first"], held["last"], i)
+    def move(held: Column, pair: Column) -> Column:
+        # Arrays of one member bind a state to a name.
+        left = F.aggregate(F.array(pair["out"]), held["window"], leave)
+        return F.aggregate(F.array(F.aggregate(F.array(pair["new"]), left, enter)), held, lambda h, now: judged(now, h["most"], h["end"] + 1, h["first"], h["last"]))
 
     none = F.lit(None).cast("int")
-    begun = state(F.aggregate(F.sequence(F.lit(1), F.lit(window)), F.lit(0.0), grow), none, none, F.lit(window))
-    later = F.when(F.length(token) > window, F.sequence(F.lit(window + 1), F.length(token))).otherwise(F.array().cast("array<int>"))
-    return F.aggregate(later, begun, move)
+    begun = F.aggregate(F.slice(places(F.substring(token, 1, window)), 1, window), F.struct(F.lit(0).cast("long").alias("total"), F.lit(ZERO * len(ALPHABET)).alias("counts")), enter)
+    pairs = F.zip_with(F.slice(places(token), F.lit(1), moves), F.slice(places(token), F.lit(window + 1), moves), lambda out, new: F.struct(out.alias("out"), new.alias("new")))
+    return F.aggregate(pairs, judged(begun, most, F.lit(window), none, none), move, lambda h: F.struct(h["first"].alias("first"), h["last"].alias("last")))
 
 
 def _limit(token: Column, limits: dict[str, float]) -> Column:
@@ -156,7 +180,6 @@ def digest(found: DataFrame, key: str = "doc_id") -> DataFrame:
     return found.select(key, counts("assign"), counts("access"), counts("hex"), F.sha2(written(F.col("base")), 256).alias("base_sha256"), written(F.col("found")).alias("spans"))
 
 
-
 def redact(docs: DataFrame, text: str = "text", key: str = "doc_id", mark: str = "[secret]") -> DataFrame:
     """docs with each found secret replaced by mark; spans that overlap are replaced as one. Null texts stay null."""
     kept = {f"_keep{k}": F.col(f"`{c}`") for k, c in enumerate(docs.columns)}
@@ -164,10 +187,19 @@ def redact(docs: DataFrame, text: str = "text", key: str = "doc_id", mark: str =
     words = F.col(f"_keep{docs.columns.index(text)}")
 
     def step(state: Column, s: Column) -> Column:
-        fresh = s["start"] >= state["at"]
-        between = F.when(fresh, F.concat(F.substring(words, state["at"] + 1, s["start"] - state["at"]), F.lit(mark))).otherwise(F.lit(""))
-        return F.struct(F.greatest(state["at"], s["end"]).alias("at"), F.concat(state["out"], between).alias("out"))
-
-    done = F.aggregate(F.col("found"), F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda st: F.concat(st["out"], F.substring(words, st["at"] + 1, F.length(words))))
+        before = F.substring(state["part"], state["at"] - state["begin"] + 1, s["start"] - state["at"])
+        out = F.when(s["start"] >= state["at"], F.array_append(state["out"], F.concat(before, F.lit(mark)))).otherwise(state["out"])
+        return F.struct(F.greatest(state["at"], s["end"]).alias("at"), state["begin"].alias("begin"), state["part"].alias("part"), out.alias("out"))
+
+    # The part of the text that a group of spans is in is cut out once, as finding a place in a long text is dear.
+    def group(state: Column, first: Column) -> Column:
+        some = F.slice("found", first, GROUP)
+        size = F.greatest(F.lit(0), F.array_max(F.transform(some, lambda s: s["end"])) - state["at"])
+        begun = F.struct(state["at"].alias("at"), state["at"].alias("begin"), F.substring(words, state["at"] + 1, size).alias("part"), F.array().cast("array<string>").alias("out"))
+        done = F.aggregate(some, begun, step, lambda st: F.struct(st["at"].alias("at"), F.array_join(st["out"], "").alias("text")))
+        return F.aggregate(F.array(done), state, lambda held, d: F.struct(d["at"].alias("at"), F.array_append(held["texts"], d["text"]).alias("texts")))
+
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("texts"))
+    done = F.aggregate(F.sequence(F.lit(1), F.size("found"), F.lit(GROUP)), start, group, lambda st: F.concat(F.array_join(st["texts"], ""), F.substring(words, st["at"] + 1, F.length(words))))
     cleaned = F.when(words.isNull() | (F.size("found") == 0), words).otherwise(done)
     return found.select(*((cleaned if c == text else F.col(f"_keep{k}")).alias(c) for k, c in enumerate(docs.columns)))
