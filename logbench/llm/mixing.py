@@ -3,10 +3,12 @@
 Sources in code-point order (null last) get weights in turn; a water level shares all words by weight, no source above
 REPEATS times its own words. Blocks of BLOCK words go to sources by highest quotients v / (2k - 1), then within a source to
 its shards in the same way. In each shard the documents stand in a seeded order; whole passes take every word, and the
-rest of the quota takes the first blocks of that order. So a document is taken 0 to REPEATS times its words.
+rest of the quota takes the first blocks of that order. So a document is taken 0 to REPEATS times its words. A block is
+smaller where all words make fewer than BLOCKS of them, down to one word, so that small tables are mixed as exactly.
 
-Null texts have no words; a source without words gets nothing. Repeated rows are documents of their own. An empty table
-gives no rows.
+Null texts have no words; a source without words gets nothing. Repeated rows are documents of their own, rows of one id and
+size in the order of their content. Texts of any length count whole. An empty table gives no rows. Input columns may have
+any name; more than MAX_SOURCES sources are an error.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from logbench.llm.common import WORD, materialize, text_or_empty
 
 WEIGHTS = (5.0, 2.0, 1.0)
 REPEATS = 3
-BLOCK = 64
+BLOCK, BLOCKS = 64, 16_384
 SEED = 20240
 #: Documents that a shard has on average, so that no source lands in one task; more of them once there would be more than
 #: MAX_SHARDS shards in all, a row of which each reaches the driver.
@@ -80,6 +82,11 @@ def sainte_lague(votes: list[float], seats: int) -> list[int]:
     return got
 
 
+def block_size(words: int, block: int = BLOCK, blocks: int = BLOCKS) -> int:
+    """Words of a block: block, or fewer where that would make less than so many blocks."""
+    return max(1, min(block, words // blocks))
+
+
 def plan(sources: list[tuple[str | None, int, int]], weights: tuple[float, ...] = WEIGHTS, repeats: int = REPEATS, block: int = BLOCK, shard_docs: int = SHARD_DOCS) -> list[dict]:
     """For each source (name, words, documents): its target, blocks and number of shards, in code-point order, null last."""
     ordered = sorted(sources, key=lambda s: (s[0] is None, s[0] or ""))
@@ -115,6 +122,7 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     totals = sized.groupBy("source").agg(F.sum("size").alias("size"), F.count("*").alias("n")).limit(MAX_SOURCES + 1).collect()
     if len(totals) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources; give a coarser source column")
+    block = block_size(sum(r["size"] for r in totals), block)
     sources = plan([(r["source"], r["size"], r["n"]) for r in totals], weights, repeats, block, shard_docs)
     known = spark.createDataFrame(
         [(s["sid"], s["source"], s["source_size"], s["target"], s["shards"]) for s in sources],
@@ -130,7 +138,8 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     ties = [F.xxhash64(*hashed)] if hashed else []
     seeded = Window.partitionBy("sid", "shard").orderBy(F.xxhash64("key", F.lit(seed + 1)), "key", "size", *ties).rowsBetween(Window.unboundedPreceding, -1)
     placed = dealt.withColumn("before", F.coalesce(F.sum("size").over(seeded), F.lit(0)))
-    joined = placed.join(passes.hint("broadcast") if len(quotas) <= 100_000 else passes, ["sid", "shard"], "left")
+    # A row for each cell, so as few.
+    joined = placed.join(F.broadcast(passes), ["sid", "shard"], "left")
     rest = F.greatest(F.lit(0), F.least(F.col("size"), F.coalesce("extra", F.lit(0)) - F.col("before")))
     taken = F.coalesce("passes", F.lit(0)) * F.col("size") + rest
     return joined.select(F.col("key").alias(key), "size", "source_size", "target", taken.cast("long").alias("taken"), *carry)
@@ -143,6 +152,6 @@ def apply(docs: DataFrame, key: str = "doc_id", **options) -> DataFrame:
     own, whether its id is null, repeated or neither; documents without words are not taken.
     """
     kept = {f"_keep{k}": F.col(f"`{c}`") for k, c in enumerate(docs.columns)}
-    taken = mix(docs, key, **options, carry=kept).filter("size > 0").withColumn("_copies", F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")).filter("_copies > 0")
-    each = taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
+    taken = mix(docs, key, **options, carry=kept).filter("size > 0").select(F.floor(F.col("taken") / F.col("size") + 0.5).cast("int").alias("copies"), *kept)
+    each = taken.filter("copies > 0").select(F.explode(F.sequence(F.lit(1), "copies")).alias("copy"), *kept)
     return each.select(*(F.col(f"_keep{k}").alias(c) for k, c in enumerate(docs.columns)))
