@@ -14,7 +14,7 @@ from pyspark.sql import types as T
 from logbench.session import scratch as scratch_dir
 from logbench.session import settle as materialize
 
-__all__ = ["arrow_type", "kept", "map_rows", "materialize", "parse_schema", "scratch_dir", "WORD", "ship", "table", "text_column", "text_or_empty"]
+__all__ = ["arrow_type", "fresh", "kept", "map_rows", "materialize", "parse_schema", "scratch_dir", "WORD", "ship", "table", "text_column", "text_or_empty"]
 
 #: Rows turned into Python objects at a time; texts of one slice are all that a worker holds beside the Arrow batch.
 SLICE = 128
@@ -30,6 +30,14 @@ def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df has not, in either case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def ship(spark: SparkSession) -> None:
     """Let Python workers import this package also when the driver found it through sys.path alone."""
     root = str(Path(__file__).resolve().parents[2])

@@ -109,6 +109,32 @@ def test_entropy_windows(spark):
         assert (r["h"]["first"], r["h"]["last"]) == ((hot[0], hot[-1] + 20) if hot else (None, None))
 
 
+def test_many_spans_are_gathered_in_groups(spark):
+    """Over two groups of matches in a text, overlaps across the groups' ends, and characters of several bytes between."""
+    key = "aB3dE5fG7hJ9kL2mN4pQ6rS8t"
+    texts = ["".join(f"é{k} token={key}{k} AKIA{k:016d}X " for k in range(300)), "password=" * 700, "deadbeef" * 4 + "漢" + f"secret:{'0' * 40}" * 400, " ".join([key] * 600)]
+    got = {r["doc_id"]: r for r in secrets.digest(secrets.scan(docs(spark, [(k, t, "s") for k, t in enumerate(texts)]))).collect()}
+    clean = {r["doc_id"]: r["text"] for r in secrets.redact(docs(spark, [(k, t, "s") for k, t in enumerate(texts)])).collect()}
+    for k, t in enumerate(texts):
+        assert got[k]["base_sha256"] == hashlib.sha256(brute_secrets(t).encode()).hexdigest()
+        at, out = 0, []
+        for a, b in (map(int, x.split(":")[1:]) for x in got[k]["spans"].split(",") if x):
+            if a >= at:
+                out.append(t[at:a] + "[secret]")
+            at = max(at, b)
+        assert clean[k] == "".join(out) + t[at:]
+    assert got[0]["spans"].count(",") >= 599 and got[3]["spans"].count("entropy") == 600
+
+
+def test_secret_scan_of_a_megabyte(spark):
+    """Work in proportion: a long text of many matches and one of one endless token end soon."""
+    text = "x token=aB3dE5fG7hJ9kL2mN " * 40_000
+    rows = [(1, text, "s"), (2, "aB3dE5fG7hJ9kL2mN4pQ6rS8t" * 8000, "s")]
+    got = {r["doc_id"]: (r["n_assign"], r["spans"][:30]) for r in secrets.digest(secrets.scan(docs(spark, rows))).collect()}
+    assert got[1][0] == 40_000 and got[2] == (0, "entropy:0:200000")
+    assert sum(r["text"].count("[secret]") for r in secrets.redact(docs(spark, rows)).collect()) == 40_001
+
+
 def test_entropy_spans_and_allow_list(spark):
     key = "aB3dE5fG7hJ9kL2mN4pQ6rS8t"
     rows = [(1, f"see {key} now", "s"), (2, "id 123e4567-e89b-12d3-a456-426614174000 end", "s"), (3, "abcdefghijklmnopqrstuvwxyz0123456789", "s"), (4, f"token={key}", "s")]
@@ -219,8 +245,8 @@ def test_tree_search_and_spanning():
     assert len(set(zip(label.tolist(), want, strict=True))) == len(set(want)) == len(set(label.tolist()))
 
 
-@pytest.mark.parametrize("shard", [2048, 3])
-def test_links_lose_nothing_in_cut_shards(spark, shard):
+@pytest.mark.parametrize(("shard", "target"), [(2048, 512), (3, 512), (2048, 8), (2048, 0.001), (5, 2e-5)])
+def test_links_lose_nothing_in_cut_shards(spark, shard, target):
     from logbench.llm.components import connected
 
     points = near_points(random.Random(8), 250)
@@ -228,12 +254,53 @@ def test_links_lose_nothing_in_cut_shards(spark, shard):
     points = sorted({*points, *(base ^ (1 << a) ^ (1 << b) for a in range(8) for b in range(8))})
     signed = [p - (1 << 64) if p >> 63 else p for p in points]
     df = spark.createDataFrame([(p,) for p in signed], "fp long")
-    found = {r["id"]: r["component"] for r in connected(simhash.links(df, shard=shard)).collect()}
+    found = {r["id"]: r["component"] for r in connected(simhash.links(df, shard=shard, target=target)).collect()}
     got = [found.get(p, p) for p in signed]
     want = groups(points)
     assert len(set(zip(got, want, strict=True))) == len(set(want)) == len(set(got))
 
 
+def test_key_widths():
+    """Bits that part the fingerprints into shards of the target, by as few keys as have them."""
+    assert [simhash.scheme(n) for n in (0, 1, 512, 513, 10_000, 33_000_000, 10**9, 10**11, 10**14)] == [(4, 0), (4, 0), (4, 0), (4, 1), (4, 5), (4, 16), (5, 21), (6, 28), (6, 30)]
+
+
+def test_every_pair_within_the_radius_shares_a_key(spark):
+    rng = random.Random(10)
+    for blocks, bits in ((4, 16), (4, 3), (5, 24), (5, 17), (6, 30)):
+        rows = []
+        for _ in range(150):
+            a = rng.getrandbits(64)
+            b = a
+            for k in rng.sample(range(64), 3):
+                b ^= 1 << k
+            rows.append(tuple(x - (1 << 64) if x >> 63 else x for x in (a, b)))
+        df = spark.createDataFrame(rows, "a long, b long")
+        assert df.filter(F.arrays_overlap(simhash.shard_keys(F.col("a"), blocks, bits), simhash.shard_keys(F.col("b"), blocks, bits))).count() == len(rows)
+
+
+def test_trees_search_and_prune(spark):
+    """Trees have nodes, are searched, and compare far less than all with all; equal distances make paths, not depth."""
+    rng = random.Random(11)
+    points = sorted({rng.getrandbits(64) for _ in range(4000)})
+    df = spark.createDataFrame([(p - (1 << 64) if p >> 63 else p,) for p in points], "fp long")
+    cost = simhash.search_cost(df).first()
+    assert cost["tasks"] == 4 * 8 and cost["nodes"] > 2000 and cost["compared"] < cost["pairs"] / 3
+    units = np.array([1 << k for k in range(64)], np.uint64)
+    tree = simhash.BKTree(units, np.arange(64))
+    assert tree.nodes == 62 and len({i for i, _ in tree.search(units, 2)}) == 64
+
+
+def test_columns_named_as_the_stages_name_theirs(spark):
+    names = "doc_id long, text string, source string, _gone string, gone long, _key long, key string, _copies int, copies int, _copy int, copy int, size int, _t string, m_hex string, base string, found string, _keep0 int, component_id long, fp long"
+    rows = [(k, f"some words number {k} " * 40 if k else None, "s", "g", 1, 2, "k", 3, 3, 4, 4, 5, "t", "h", "b", "f", 6, 7, 8) for k in range(6)]
+    df = spark.createDataFrame(rows, names)
+    for out in (simhash.keep_first(df), secrets.redact(df), mixing.apply(df), pii.mask(df)):
+        assert out.columns == df.columns and {tuple(r)[3:] for r in out.collect()} == {r[3:] for r in rows}
+    for n in (simhash.digest(df).count(), pii.digest(df).count(), mixing.mix(df).count(), packing.pieces(df).select("doc_id").distinct().count(), gif.media_digest(gif.store_texts(df)).count()):
+        assert n == 6
+
+
 def test_keep_first(spark, empty):
     rows = [(3, "one two three four five", "a"), (1, "One two THREE four five", "a"), (2, "else entirely different words here", "b")]
     kept = simhash.keep_first(docs(spark, rows))
@@ -459,6 +526,10 @@ def test_mix(spark, hard, empty):
     assert all(abs(taken[s] - aim[s]) <= 0.03 * aim[s] + 64 for s in aim)
     assert sorted(map(tuple, mixing.mix(d.repartition(5), shard_docs=50).collect())) == sorted(map(tuple, out))
     assert mixing.mix(hard).count() == len(HARD) and mixing.mix(empty).count() == 0
+    # A few words are mixed word by word: one source gets just its own, two sources theirs by weight.
+    assert [r["taken"] for r in mixing.mix(docs(spark, [(1, "just eight words are in this small text", "a")])).collect()] == [8]
+    assert {r["doc_id"]: r["taken"] for r in mixing.mix(docs(spark, [(1, "w " * 10, "a"), (2, "w " * 11, "b")])).collect()} == {1: 15, 2: 6}
+    assert mixing.apply(docs(spark, [(1, "just eight words are in this small text", "a")])).count() == 1
     applied = mixing.apply(d)
     assert applied.columns == d.columns and 0 < applied.count()
 
@@ -473,9 +544,10 @@ def test_cover_tree_against_brute_force(spark):
         base = np.random.default_rng(k % 9).normal(size=8)
         x = rng.normal(size=8) if k % 3 == 0 else base + rng.normal(size=8) * rng.choice([0.0, 0.02, 0.06, 0.2])
         rows.append((k, k % 4 // 2, [float(v) for v in x]))
+    rows += [(310, 0, [1e200 * v for v in rows[1][2]]), (311, 0, [1e-200 * v for v in rows[1][2]]), (312, 1, [1.7e308] * 8), (313, 1, [5e-324] * 8), (314, 1, [float("inf")] + [1.0] * 7)]
     rows += [(300, 0, None), (301, 0, [0.0] * 8), (302, 0, [float("nan")] * 8), (303, None, rows[0][2]), (304, 0, [1.0, None] + [1.0] * 6), (305, 0, rows[1][2]), (306, 1, [2 * v for v in rows[1][2]]), (307, 0, []), (308, 0, [1.0, 2.0]), (309, 0, [1.0, 2.0])]
     df = spark.createDataFrame([(*r, "clash") for r in rows], "vec_id long, label int, embedding array<double>, node string")
-    good = [(i, lab, np.array(v)) for i, lab, v in rows if lab is not None and v and None not in v and np.isfinite(np.array(v, float)).all() and np.linalg.norm(v)]
+    good = [(i, lab, np.array(v) / np.abs(v).max()) for i, lab, v in rows if lab is not None and v and None not in v and np.isfinite(np.array(v, float)).all() and any(v)]
     links, label = Counter(), {i: i for i, *_ in rows}
     for a, (i, la, x) in enumerate(good):
         for j, lb, y in good[:a]:
