@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from logbench.session import settle
+from logbench.session import release, settle
 
 ROUNDS = 60
 
@@ -29,16 +29,24 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return met.filter("u <> v").distinct()
 
 
+def _stars(edges: DataFrame) -> bool:
+    """Whether every node has one edge to a smaller node, which has none itself."""
+    ends = edges.select(F.col("u").alias("id"), F.lit(1).alias("down"), F.lit(0).alias("up")).unionByName(edges.select(F.col("v").alias("id"), F.lit(0).alias("down"), F.lit(1).alias("up")))
+    odd = ends.groupBy("id").agg(F.sum("down").alias("down"), F.max("up").alias("up")).filter("down > 1 or (down > 0 and up > 0)")
+    return not odd.limit(1).count()
+
+
 def connected(edges: DataFrame, a: str = "a", b: str = "b", nodes: DataFrame | None = None) -> DataFrame:
-    """id and component (least id reachable) of every node that has an edge to another; with nodes (id), of lone ones too."""
-    held = settle(edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).filter("u <> v").distinct())
-    before = None
+    """id and component (least id reachable) of every node that has an edge to another; with nodes (id), of lone ones too.
+
+    What a round wrote goes after the next.
+    """
+    held = settle(edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).filter("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     for _ in range(ROUNDS):
-        held = settle(_star(_star(held, large=True), large=False))
-        now = held.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if now == before:
+        if _stars(held):
             break
-        before = now
+        before, held = held, settle(_star(_star(held, large=True), large=False))
+        release(before)
     else:
         raise RuntimeError(f"no end after {ROUNDS} rounds")
     out = held.select(F.col("u").alias("id"), F.col("v").alias("component"))
