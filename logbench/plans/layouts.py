@@ -12,15 +12,17 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from logbench.session import expire
+from logbench.session import expire, release, settle
 from logbench.sources import tables
 from logbench.sources import triples as T
-from logbench.sources.mapping import TABLE_MAP, facts
+from logbench.sources.mapping import TABLE_MAP
 
 PROFILES = ("plain", "permuted", "stats", "encoded", "wide")
 SIDECARS = ("o_num", "o_lang", "o_kind")
 #: Predicates with fewer edges share one partition, so that many rare ones don't make a folder each.
 RARE = 1000
+#: Edges of a file of a stored layout; about 100 MB.
+EDGES_PER_FILE = 4_000_000
 
 
 @dataclass
@@ -60,14 +62,23 @@ def catalogue(triples: DataFrame) -> dict[str, tuple[int, int, int]]:
     return {r["p"]: (r["n"], r["s"], r["o"]) for r in rows}
 
 
-def materialize(triples: DataFrame, profile: str, path: str, files: int = 8, keep: bool = True) -> Layout:
+def materialize(triples: DataFrame, profile: str, path: str, keep: bool = True) -> Layout:
     """Write the graph under path in the profile's layout and open it; without keep it goes when the application ends."""
-    layout = _written(triples, profile, path, files)
+    if profile not in PROFILES[:4]:
+        raise ValueError(f"{profile} is not a stored layout of edges")
+    held = settle(triples)
+    layout = _written(held, profile, path, files_for(triples.sparkSession, held.count()))
+    release(held)
     if not keep:
         expire(triples.sparkSession, path)
     return layout
 
 
+def files_for(spark: SparkSession, edges: int) -> int:
+    """Files of a layout: by size, but so many that all cores write."""
+    return max(spark.sparkContext.defaultParallelism, -(-edges // EDGES_PER_FILE))
+
+
 def _written(triples: DataFrame, profile: str, path: str, files: int) -> Layout:
     spark = triples.sparkSession
     if profile == "permuted":
@@ -77,9 +88,11 @@ def _written(triples: DataFrame, profile: str, path: str, files: int) -> Layout:
         return Layout(profile, copies["spo"], copies)
     if profile == "encoded":
         ids = triples.withColumn("s_id", term_id(F.col("s"))).withColumn("o_id", term_id(F.col("o")))
-        counts = triples.groupBy("p").agg((F.count("*") >= RARE).alias("own"))
-        placed = ids.join(F.broadcast(counts), "p").select(F.col("s_id").alias("s"), "p", F.col("o_id").alias("o"), *SIDECARS, F.when(F.col("own"), F.col("p")).otherwise(F.lit("rare")).alias("part"))
-        placed.repartition("part").sortWithinPartitions("p", "s").write.mode("overwrite").partitionBy("part").parquet(f"{path}/edges")
+        # A large predicate is dealt over as many tasks as it has files, by subject.
+        counts = triples.groupBy("p").agg(F.count("*").alias("n")).select("p", (F.col("n") >= RARE).alias("own"), F.ceil(F.col("n") / EDGES_PER_FILE).alias("shares"))
+        placed = ids.join(F.broadcast(counts), "p").withColumn("part", F.when(F.col("own"), F.col("p")).otherwise(F.lit("rare"))).withColumn("share", F.pmod(F.col("s_id"), F.col("shares")))
+        placed = placed.select(F.col("s_id").alias("s"), "p", F.col("o_id").alias("o"), *SIDECARS, "part", "share")
+        placed.repartition(files, "part", "share").drop("share").sortWithinPartitions("part", "p", "s").write.mode("overwrite").partitionBy("part").parquet(f"{path}/edges")
         terms = triples.select(F.col("s").alias("term")).unionByName(triples.select(F.col("o").alias("term"))).distinct()
         terms.select(term_id(F.col("term")).alias("id"), "term").repartitionByRange(files, "id").sortWithinPartitions("id").write.mode("overwrite").parquet(f"{path}/dictionary")
         edges, dictionary = spark.read.parquet(f"{path}/edges"), spark.read.parquet(f"{path}/dictionary")
@@ -87,7 +100,7 @@ def _written(triples: DataFrame, profile: str, path: str, files: int) -> Layout:
         if clash:
             raise ValueError("two terms share an id; choose another seed")
         return Layout(profile, edges, dictionary=dictionary)
-    triples.repartitionByRange(files, "p").write.mode("overwrite").parquet(f"{path}/edges")
+    triples.repartitionByRange(files, "p", "s").sortWithinPartitions("p", "s").write.mode("overwrite").parquet(f"{path}/edges")
     edges = spark.read.parquet(f"{path}/edges")
     return Layout(profile, edges, catalogue=catalogue(edges) if profile == "stats" else None)
 
@@ -101,37 +114,16 @@ def open_tables(spark: SparkSession, sf_dir: str, profile: str = "plain") -> Lay
 
 
 class Lazy(Layout):
-    """The plain graph over the tables where a pattern with a known predicate reads only tables that have it."""
+    """The plain graph over the tables, of which a pattern reads only the columns and rows that its terms ask for."""
 
     def __init__(self, spark: SparkSession, sf_dir: str):
         super().__init__("plain", None, spark=spark, sf_dir=sf_dir)
 
-    def bound(self, s: str | None, p: str | None, o: str | None) -> DataFrame:
-        names = tuple(TABLE_MAP)
-        if p is not None and p != "subClassOf":
-            names = tuple(n for n in names if any(f.pred == p for f in facts(n)))
-            if p == "type" and o is not None:
-                names = tuple(n for n in names if any(f.pred == "type" and _may_be(f.value, o) for f in facts(n)))
-        if not names:
-            names = ("region",)
-        edges = T.build(self.spark, self.sf_dir, names, schema=p in (None, "subClassOf"))
-        for column, value in (("s", s), ("p", p), ("o", o)):
-            if value is not None:
-                edges = edges.filter(F.col(column) == value)
-        return edges
-
-
-def _may_be(expression: str, o: str) -> bool:
-    """Whether a class expression can give o: by its constant beginning."""
-    import re
+    def bound(self, s: str | None, p: str | None, o: str | None, s_in: set[str] | None = None, o_in: set[str] | None = None) -> DataFrame:
+        return T.matching(self.spark, self.sf_dir, s, p, o, s_in, o_in)
 
-    parts = re.findall(r"'([^']*)'", expression)
-    start = "".join(parts[: 2 if len(parts) > 1 and "concat('class/', concat(" in expression else 1])
-    if "concat('class/', '" in expression:
-        return o == "class/" + parts[1] if len(parts) > 1 else False
-    if expression.startswith("'class/"):
-        return o == parts[0]
-    return o.startswith(start)
+    def domains(self, s: str | None, p: str | None, o: str | None) -> tuple[set[str], set[str]]:
+        return T.domains(s, p, o)
 
 
 def star_table(predicates: list[str]) -> str | None:
@@ -141,12 +133,16 @@ def star_table(predicates: list[str]) -> str | None:
     return names[0] if len(names) == 1 and set(others) <= set(names) else None
 
 
-def star_rows(layout: Layout, name: str, predicates: list[str]) -> DataFrame:
-    """Subject and the objects of the predicates, one scan of a star table: s, o0, o0_num, ..."""
-    rule = TABLE_MAP[name]
+def star_rows(layout: Layout, name: str, predicates: list[str], subject: str | None = None, objects: dict[int, str] | None = None) -> DataFrame:
+    """Subject and the objects of the predicates, one scan of a star table: s, o0, o0_num, ... Terms given for the subject
+    and for some objects are conditions of the scan."""
+    rule, rows = TABLE_MAP[name], tables.read(layout.spark, layout.sf_dir, name)
+    found = [next(f for f in rule.props if f.pred == p and f.subject is None) for p in predicates]
+    tests = [T.equals(rows, rule.subject, subject)] if subject is not None else []
+    tests += [T.equals(rows, found[k].value, term) for k, term in (objects or {}).items()]
+    for test in tests:
+        rows = rows.filter(F.lit(False) if test is None else test)
     columns = [F.expr(rule.subject).alias("s")]
-    for k, p in enumerate(predicates):
-        f = next(f for f in rule.props if f.pred == p and f.subject is None)
+    for k, f in enumerate(found):
         columns += [F.expr(f.value).alias(f"o{k}"), F.expr(f.num or "cast(null as double)").cast("double").alias(f"o{k}_num"), F.expr(f.lang or "cast(null as string)").cast("string").alias(f"o{k}_lang"), F.lit(f.kind).alias(f"o{k}_kind")]
-    rows = tables.read(layout.spark, layout.sf_dir, name).select(*columns)
-    return rows.filter(" and ".join(f"o{k} is not null" for k in range(len(predicates))))
+    return rows.select(*columns).filter(" and ".join(f"o{k} is not null" for k in range(len(predicates))))

@@ -31,17 +31,32 @@ def columns_of(v: str) -> list[str]:
     return [v, *(f"{v}__{k}" for k in SIDE)]
 
 
+def terms(t: Q.Pattern) -> tuple[str | None, str | None, str | None]:
+    """What a pattern's places are bound to; None for variables."""
+    return tuple(x.value if x.kind != "var" else None for x in (t.s, t.p, t.o))
+
+
 class Lowering:
     def __init__(self, layout: Layout, order: str = "stats"):
         self.layout, self.order = layout, order if layout.catalogue else "fixed" if order == "stats" else order
 
     # Patterns
 
-    def scan(self, t: Q.Pattern) -> Solutions:
-        value = {k: x.value if x.kind != "var" else None for k, x in (("s", t.s), ("p", t.p), ("o", t.o))}
+    def domains(self, some: list[Q.Pattern]) -> dict[str, set[str]]:
+        """Where the layout knows it, the domains that all patterns leave to each variable at an end of an edge."""
+        out: dict[str, set[str]] = {}
+        if hasattr(self.layout, "domains"):
+            for t in some:
+                for x, found in zip((t.s, t.o), self.layout.domains(*terms(t)), strict=True):
+                    if x.kind == "var":
+                        out[x.value] = out.get(x.value, found) & found
+        return out
+
+    def scan(self, t: Q.Pattern, domains: dict[str, set[str]] | None = None) -> Solutions:
         if any(x.kind == "slot" for x in (t.s, t.p, t.o)):
             raise Q.QueryError("a slot is not filled")
-        rows = self.layout.bound(value["s"], value["p"], value["o"])
+        ends = [domains.get(x.value) if domains and x.kind == "var" else None for x in (t.s, t.o)]
+        rows = self.layout.bound(*terms(t), *(ends if hasattr(self.layout, "domains") else ()))
         if t.o.kind == "lit" and not t.o.number:
             rows = rows.filter(F.col("o_kind") == "lit")
             if t.o.lang:
@@ -68,18 +83,14 @@ class Lowering:
         name = star_table(predicates)
         if name is None or len(set(objects)) < len(objects) or some[0].s.value in objects:
             return None
-        rows = star_rows(self.layout, name, predicates)
         s = some[0].s
+        rows = star_rows(self.layout, name, predicates, s.value if s.kind != "var" else None, {k: t.o.value for k, t in enumerate(some) if t.o.kind != "var"})
         out: list[Column] = []
         if s.kind == "var":
             out += [F.col("s").alias(s.value), *(F.lit("iri" if k == "kind" else None).cast(t).alias(f"{s.value}__{k}") for k, t in SIDE.items())]
-        else:
-            rows = rows.filter(F.col("s") == s.value)
         for k, t in enumerate(some):
             if t.o.kind == "var":
                 out += [F.col(f"o{k}").alias(t.o.value), *(F.col(f"o{k}_{c}").alias(f"{t.o.value}__{c}") for c in SIDE)]
-            else:
-                rows = rows.filter(F.col(f"o{k}") == t.o.value)
         names = ([s.value] if s.kind == "var" else []) + objects
         return Solutions(rows.select(*out) if out else rows.select(F.lit(1).alias("__one")), set(names), names, set())
 
@@ -103,6 +114,7 @@ class Lowering:
 
     def bgp(self, some: list[Q.Pattern]) -> Solutions:
         parts: list[Solutions] = []
+        known_ends = self.domains(some)
         if self.layout.name == "wide":
             by_subject: dict[Q.Term, list[Q.Pattern]] = {}
             for t in some:
@@ -114,10 +126,10 @@ class Lowering:
                     by_table.setdefault(star_table([t.p.value]), []).append(t)
                 for same in by_table.values():
                     merged = self.star(same)
-                    parts += [merged] if merged else [self.star([t]) or self.scan(t) for t in same]
-                parts += [self.scan(t) for t in group if t not in known]
+                    parts += [merged] if merged else [self.star([t]) or self.scan(t, known_ends) for t in same]
+                parts += [self.scan(t, known_ends) for t in group if t not in known]
         else:
-            parts = [self.scan(t) for t in self.ordered(some)]
+            parts = [self.scan(t, known_ends) for t in self.ordered(some)]
         return self.connected(parts)
 
     def connected(self, parts: list[Solutions]) -> Solutions:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass, field
 
 
@@ -120,3 +121,54 @@ def facts(table: str) -> list[Prop]:
     """Class and property facts of one row of a table."""
     rule = TABLE_MAP[table]
     return [Prop("type", "iri", f"concat('class/', {c})") for c in rule.classes] + list(rule.props)
+
+
+@dataclass(frozen=True)
+class Form:
+    """What is known of the terms that an expression gives: how they begin, and that nothing (fixed) or a column follows."""
+
+    prefix: str
+    column: str | None = None
+    fixed: bool = False
+
+
+def _arguments(inside: str) -> list[str]:
+    """Arguments of a call: the text between its brackets, cut at commas that are in no bracket or literal."""
+    out, depth, quoted = [""], 0, False
+    for c in inside:
+        quoted ^= c == "'"
+        depth += 0 if quoted else (c == "(") - (c == ")")
+        if c == "," and not depth and not quoted:
+            out.append("")
+        else:
+            out[-1] += c
+    return [a.strip() for a in out]
+
+
+def form(expression: str) -> Form:
+    """Form of a concatenation of literals and one column in the end; of anything else, no more than its beginning."""
+    if re.fullmatch(r"'[^']*'", expression):
+        return Form(expression[1:-1], fixed=True)
+    plain = re.fullmatch(r"cast\((\w+) as string\)|([a-z]\w*)", expression)
+    if plain and (plain[1] or plain[2]) != "null":
+        return Form("", plain[1] or plain[2])
+    if expression.startswith("concat("):
+        first, *rest = _arguments(expression[7:-1])
+        begin = form(first)
+        if begin.fixed and len(rest) == 1:
+            end = form(rest[0])
+            return Form(begin.prefix + end.prefix, end.column, end.fixed)
+        return Form(begin.prefix if begin.fixed else "")
+    return Form("")
+
+
+#: Domain of all literals.
+LITERAL = "lit"
+
+
+def domain(p: Prop, expression: str, kind: str) -> str:
+    """Terms of different domains are never equal: literals, or resources whose names begin with this."""
+    if kind == "lit":
+        return LITERAL
+    name = "path/" if p.many else form(expression).prefix
+    return name[: name.index("/") + 1] if "/" in name else name

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from logbench.sources import tables
-from logbench.sources.mapping import COLUMNS, TABLE_MAP, TAXONOMY, TYPES, Prop, facts
+from logbench.sources.mapping import COLUMNS, LITERAL, TABLE_MAP, TAXONOMY, TYPES, Prop, domain, facts, form
 
 ALL = tuple(TABLE_MAP)
 
@@ -26,16 +26,99 @@ def _struct(table: str, p: Prop) -> Column:
     return F.struct(*(F.expr(f"cast({e} as {kinds[c]})").alias(c) for c, e in _cells(table, p).items()))
 
 
-def of_table(df: DataFrame, table: str) -> tuple[DataFrame, DataFrame | None]:
+def equals(df: DataFrame, expression: str, term: str) -> Column | None:
+    """Condition that the expression gives this term, on a column itself where that can be, so that a scan filters by it;
+    None if it never does."""
+    f = form(expression)
+    if f.fixed or not term.startswith(f.prefix):
+        return F.lit(True) if f.prefix == term else None
+    kind, rest = df.schema[f.column].dataType.simpleString() if f.column else "", term[len(f.prefix) :]
+    if kind == "string":
+        return F.col(f.column) == rest
+    if kind in ("int", "bigint"):
+        # Other spellings of a number are other terms; a number that the column can't hold is in no row.
+        whole = rest.lstrip("-").isdecimal() and str(int(rest[:20])) == rest and abs(int(rest)) < 1 << (31 if kind == "int" else 63)
+        return F.col(f.column) == int(rest) if whole else None
+    return F.expr(expression) == term
+
+
+def _of_fact(df: DataFrame, table: str, p: Prop) -> DataFrame:
+    """Edges of one fact, each by an expression of its own, so that only its columns are read."""
+    cells = _cells(table, p)
+    kinds = {c: t[0] if isinstance(t, tuple) else t for c, t in TYPES.items()}
+    if p.many:
+        each = df.select(F.expr(cells["s"]).alias("s"), F.explode(F.expr(p.value)).alias("e")).filter("e <> ''")
+        cells = {c: c if c == "s" else "concat('path/', regexp_replace(e, '^/+', ''))" if c == "o" else e for c, e in cells.items()}
+        df = each
+    return df.select(*(F.expr(f"cast({e} as {kinds[c]})").alias(c) for c, e in cells.items())).filter("o is not null")
+
+
+def of_table(df: DataFrame, table: str) -> tuple[DataFrame | None, DataFrame | None]:
     """Edges of a table's own subjects, which its key makes distinct, and edges that may repeat."""
     one = [p for p in facts(table) if not p.many and p.subject is None]
     own = df.select(F.explode(F.array(*(_struct(table, p) for p in one))).alias("t")).select("t.*").filter("o is not null") if one else None
-    rest = [df.select(F.explode(F.array(*(_struct(table, p) for p in facts(table) if p.subject and not p.many))).alias("t")).select("t.*")] if any(p.subject for p in facts(table)) else []
-    for p in (p for p in facts(table) if p.many):
-        cells = _cells(table, p)
-        each = df.select(F.expr(cells["s"]).alias("s"), F.explode(F.expr(p.value)).alias("e")).filter("e <> ''")
-        rest.append(each.select("s", F.lit(p.pred).alias("p"), F.concat(F.lit("path/"), F.regexp_replace("e", "^/+", "")).alias("o"), F.lit(p.kind).alias("o_kind"), *(F.lit(None).cast(TYPES[c] if c != "o_ts" else "timestamp_ntz").alias(c) for c in COLUMNS[4:])))
-    return own, reduce(DataFrame.unionByName, rest).filter("o is not null") if rest else None
+    rest = [_of_fact(df, table, p) for p in facts(table) if p.many or p.subject]
+    return own, reduce(DataFrame.unionByName, rest) if rest else None
+
+
+def domains(s: str | None, p: str | None, o: str | None) -> tuple[set[str], set[str]]:
+    """Domains of subjects and objects of the edges that may match these terms."""
+    subjects, objects = set(), set()
+    for table in ALL:
+        for f in facts(table):
+            if p in (None, f.pred):
+                at, to = domain(f, f.subject or TABLE_MAP[table].subject, "iri"), domain(f, f.value, f.kind)
+                if (s is None or s.startswith(at)) and (o is None or to == LITERAL or o.startswith(to)):
+                    subjects.add(at)
+                    objects.add(to)
+    if p in (None, "subClassOf"):
+        subjects.add("class/")
+        objects.add("class/")
+    return subjects, objects
+
+
+def matching(spark: SparkSession, sf_dir: str, s: str | None = None, p: str | None = None, o: str | None = None, s_in: set[str] | None = None, o_in: set[str] | None = None) -> DataFrame:
+    """Edges of the graph over all tables that match the terms given, and whose ends are of the domains given, if any.
+
+    Only facts that may match are built, and terms become conditions on key columns, so that scans read little: what
+    build() gives, filtered by the terms, without building it.
+    """
+    own, again = [], []
+    at, to = domains(s, p, o)
+    at, to = at & s_in if s_in is not None else at, to & o_in if o_in is not None else to
+    for table in ALL:
+        some_facts = [f for f in facts(table) if p in (None, f.pred) and domain(f, f.subject or TABLE_MAP[table].subject, "iri") in at and domain(f, f.value, f.kind) in to]
+        if not some_facts:
+            continue
+        df, whole = tables.read(spark, sf_dir, table), []
+        for f in some_facts:
+            subject = f.subject or TABLE_MAP[table].subject
+            tests = [equals(df, subject, s)] if s is not None else []
+            tests += [equals(df, f.value, o)] if o is not None and not f.many else []
+            if any(t is None for t in tests):
+                continue
+            some = reduce(DataFrame.filter, tests, df)
+            if f.many or f.subject:
+                again.append(_of_fact(some, table, f))
+            elif o is None and p is None:
+                whole.append(f)
+            else:
+                own.append(_of_fact(some, table, f))
+        if whole:
+            # Several facts of the same rows come from one scan.
+            rows = df if s is None else df.filter(equals(df, TABLE_MAP[table].subject, s))
+            own.append(rows.select(F.explode(F.array(*(_struct(table, f) for f in whole))).alias("t")).select("t.*").filter("o is not null"))
+    parts = own + ([reduce(DataFrame.unionByName, again).distinct()] if again else [])
+    schema = p in (None, "subClassOf") and "class/" in at and "class/" in to and (s is None or s.startswith("class/"))
+    if schema:
+        parts.append(taxonomy(matching(spark, sf_dir, p="type")))
+    if not parts:
+        return of_table(tables.read(spark, sf_dir, "region").limit(0), "region")[0]
+    out = reduce(DataFrame.unionByName, parts)
+    # What many-valued facts and the taxonomy leave, and terms that no condition stands for.
+    for column, value in (("s", s if schema or again else None), ("o", o if schema or again else None)):
+        out = out.filter(F.col(column) == value) if value is not None else out
+    return out
 
 
 def taxonomy(triples: DataFrame) -> DataFrame:

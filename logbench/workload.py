@@ -149,12 +149,9 @@ def query(spark: SparkSession, sf_dir: str, wid: str, profile: str = "plain", va
     return lower.run(w.filled(values), layout, order, w.numbers)
 
 
-class _Wide(layouts.Layout):
+class _Wide(layouts.Lazy):
     """Star tables for star patterns; other patterns read the tables that have their predicate."""
 
     def __init__(self, spark: SparkSession, sf_dir: str):
-        super().__init__("wide", None, spark=spark, sf_dir=sf_dir)
-        self.lazy = layouts.Lazy(spark, sf_dir)
-
-    def bound(self, s: str | None, p: str | None, o: str | None) -> DataFrame:
-        return self.lazy.bound(s, p, o)
+        super().__init__(spark, sf_dir)
+        self.name = "wide"
