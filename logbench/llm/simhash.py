@@ -33,6 +33,8 @@ SEED = 42
 RADIUS = 3
 #: Fingerprints that a shard has on average, and of which more are cut into blocks.
 TARGET, SHARD = 512, 2048
+#: Fingerprints that one task is sent on average, each for one key.
+TASK = 16_384
 #: Points of a tree's end that a search compares one by one.
 LEAF = 2
 #: Shingles hashed before their bits are counted.
@@ -189,12 +191,16 @@ class _Costs(_Runs):
 def dealt(nodes: DataFrame, radius: int = RADIUS, shard: int = SHARD, target: int = TARGET) -> DataFrame:
     """key, pair, block, fp: the fingerprints (distinct fp) of every task, a shard or a pair of a large shard's blocks."""
     ship(nodes.sparkSession)
-    keyed = nodes.select("fp", F.explode(shard_keys(F.col("fp"), *scheme(nodes.count(), target, radius), radius)).alias("key"))
+    n = nodes.count()
+    blocks, bits = scheme(n, target, radius)
+    # The work is Python's and goes with the fingerprints, so tasks follow their number, not their few bytes.
+    tasks = max(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")), n * (math.comb(blocks, radius) if bits else 1) // TASK)
+    keyed = nodes.select("fp", F.explode(shard_keys(F.col("fp"), blocks, bits, radius)).alias("key"))
     sizes = keyed.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key", F.ceil(F.col("n") / shard).cast("int").alias("blocks"))
     met = keyed.join(sizes, "key").withColumn("block", F.pmod(F.xxhash64("fp"), F.col("blocks").cast("long")).cast("int"))
     other = met.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pair = F.least("block", "other") * F.col("blocks") + F.greatest("block", "other")
-    return other.select("key", pair.alias("pair"), "block", "fp").repartition("key", "pair").sortWithinPartitions("key", "pair", "fp")
+    return other.select("key", pair.alias("pair"), "block", "fp").repartition(tasks, "key", "pair").sortWithinPartitions("key", "pair", "fp")
 
 
 def links(nodes: DataFrame, radius: int = RADIUS, shard: int = SHARD, target: int = TARGET) -> DataFrame:
