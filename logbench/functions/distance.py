@@ -66,3 +66,23 @@ def hamming(a: Column, b: Column) -> Column:
 def qgrams(text: Column, q: int = 3) -> Column:
     """Distinct substrings of length q; the text itself if shorter."""
     return F.when(F.length(text) < q, F.array(text)).otherwise(F.array_distinct(F.transform(F.sequence(F.lit(1), F.length(text) - q + 1), lambda i: F.substring(text, i, F.lit(q)))))
+
+
+#: Signs that words become, from the first on.
+FIRST_SIGN, SIGNS = 0x4E00, 20_000
+
+
+def words_as_signs(text: Column) -> Column:
+    """A sign for each word of a text, by hash, so that an edit distance counts words and not characters.
+
+    Two words share a sign once in SIGNS pairs, which makes a distance less by one, never more.
+    """
+    words = F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(r"\S+"), F.lit(0))
+    return F.array_join(F.transform(words, lambda w: F.decode(F.unhex(_three_bytes(F.pmod(F.xxhash64(w), F.lit(SIGNS)) + FIRST_SIGN)), "UTF-8")), "")
+
+
+def _three_bytes(point: Column) -> Column:
+    """UTF-8 of a code point from 0x0800 to 0xFFFF, as hexadecimal digits."""
+    high = F.shiftright(point, 12) + 0xE0
+    middle = F.shiftright(point, 6).bitwiseAND(F.lit(63).cast("long")) + 0x80
+    return F.hex(high * 65536 + middle * 256 + point.bitwiseAND(F.lit(63).cast("long")) + 0x80)

@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from logbench import measures
+from logbench.operators import querylog
 from logbench.plans import sparql
 
 
@@ -32,6 +34,12 @@ def geometric_mean(values: pd.Series) -> float:
     return float(np.exp(np.log(v).mean())) if len(v) else float("nan")
 
 
+def mixes_per_hour(seconds: pd.Series) -> float:
+    """Query mixes per hour of a group of runtimes; measures.qmph is the native way."""
+    r = seconds.fillna(measures.CAP).clip(upper=measures.CAP)
+    return float(len(r) / measures.MIX * 3600 / r.sum()) if r.sum() else float("nan")
+
+
 class Patterns:
     """One row per triple pattern of a query text."""
 
@@ -50,12 +58,18 @@ class Ngrams:
 
 
 def register(spark: SparkSession) -> None:
-    """gb_features and gb_geomean as functions, gb_patterns and gb_ngrams as table functions."""
+    """gb_features, gb_geomean, gb_qmph as functions, gb_patterns and gb_ngrams as table functions; gb_canon and gb_strip are
+    expressions of the engine, so that SQL texts stay in it."""
     features = f"{', '.join(f'{n} int' for n in FEATURES)}"
     parsed_features.__annotations__ = {"texts": pd.Series, "return": pd.DataFrame}
     geometric_mean.__annotations__ = {"values": pd.Series, "return": float}
     spark.udf.register("gb_features", F.pandas_udf(parsed_features, features))
     spark.udf.register("gb_geomean", F.pandas_udf(geometric_mean, "double"))
+    mixes_per_hour.__annotations__ = {"seconds": pd.Series, "return": float}
+    spark.udf.register("gb_qmph", F.pandas_udf(mixes_per_hour, "double"))
+    one = spark.range(0).select(F.lit("").alias("q"))
+    for name, column in (("gb_canon", querylog.rename_variables(querylog.normalize(F.col("q")))), ("gb_strip", querylog.stripped(F.col("q")))):
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(q STRING) RETURNS STRING RETURN {one.select(column.alias('x'))._jdf.queryExecution().analyzed().expressions().head().child().sql()}")
     spark.udtf.register("gb_patterns", F.udtf(Patterns, returnType="pos int, s string, p string, o string"))
     spark.udtf.register("gb_ngrams", F.udtf(Ngrams, returnType="pos int, gram string"))
 

@@ -95,14 +95,15 @@ def dispersion(runs: DataFrame) -> DataFrame:
     return penalised(runs).groupBy("store", "scale").agg(F.round(F.stddev("r"), 6).alias("sd"), F.round(F.expr("percentile(r, 0.5)"), 6).alias("p50"), F.round(F.expr("percentile(r, 0.95)"), 6).alias("p95"))
 
 
-FLAGS = ("uon", "opt", "dst", "flt")
+FLAGS = ("gp", "uon", "opt", "dst", "flt", "lng", "reg", "str")
 
 
 def query_flags(spark: SparkSession) -> DataFrame:
-    """query and whether its template has each of four features, from the parse trees of the 25 templates."""
+    """query and whether its template has each feature, more than one triple pattern for the first, from the parse trees
+    of the 25 templates."""
     rows = []
     for k, f in enumerate(_flags().values(), 1):
-        rows.append((k, *(int(f[x] > 0) for x in FLAGS)))
+        rows.append((k, *(int(f[x] > (x == "gp")) for x in FLAGS)))
     return spark.createDataFrame(rows, "query int, " + ", ".join(f"{x} int" for x in FLAGS))
 
 
@@ -114,9 +115,21 @@ def _flags() -> dict[str, dict[str, int]]:
 
 
 def feature_impact(runs: DataFrame) -> DataFrame:
-    """Mean log runtime by presence of features and all their combinations (null: either)."""
+    """Mean log runtime by presence of features and all their combinations (null: either).
+
+    Runs are summed by query first, so that the cube has a row for each of the templates.
+    """
+    summed = penalised(runs).groupBy("query").agg(F.sum(F.log("r")).alias("log_s"), F.count("*").alias("n"))
+    flagged = summed.join(F.broadcast(query_flags(runs.sparkSession)), "query")
+    return flagged.cube(*FLAGS).agg(F.round(F.sum("log_s") / F.sum("n"), 6).alias("mean_log_s"), F.sum("n").alias("runs"))
+
+
+def single_impact(runs: DataFrame) -> DataFrame:
+    """store, feature, mean log runtime of queries with and without it, and the factor between them."""
     flagged = penalised(runs).join(F.broadcast(query_flags(runs.sparkSession)), "query")
-    return flagged.cube(*FLAGS).agg(F.round(F.avg(F.log("r")), 6).alias("mean_log_s"), F.count("*").alias("runs"))
+    each = flagged.select("store", F.log("r").alias("x"), F.explode(F.array(*(F.struct(F.lit(f).alias("feature"), F.col(f).alias("has")) for f in FLAGS))).alias("f")).select("store", "x", "f.*")
+    sides = each.groupBy("store", "feature").agg(*(F.avg(F.when(F.col("has") == k, F.col("x"))).alias(n) for k, n in ((1, "with_s"), (0, "without_s"))))
+    return sides.select("store", "feature", F.round("with_s", 6).alias("with_s"), F.round("without_s", 6).alias("without_s"), F.round(F.exp(F.col("with_s") - F.col("without_s")), 4).alias("factor"))
 
 
 def _sql(body: str) -> str:
@@ -125,7 +138,8 @@ def _sql(body: str) -> str:
 
 def sql() -> dict[str, str]:
     """DuckDB SQL of every measure over the synthetic run log."""
-    flags = ", ".join("(" + ", ".join(str(x) for x in (k, *(int(f[n] > 0) for n in FLAGS))) + ")" for k, f in enumerate(_flags().values(), 1))
+    names = ", ".join(FLAGS)
+    flags = ", ".join("(" + ", ".join(str(x) for x in (k, *(int(f[n] > (n == "gp")) for n in FLAGS))) + ")" for k, f in enumerate(_flags().values(), 1))
     out = {
         "m_mean_runtime": "SELECT store, scale, query, round(avg(r), 6) AS mean_s, count(*) AS executions FROM r GROUP BY ALL",
         "m_qmph": "SELECT * FROM m",
@@ -139,12 +153,13 @@ def sql() -> dict[str, str]:
         "m_timeouts": "SELECT *, CASE WHEN rate = 1 THEN 'always' WHEN timeouts > 0 THEN 'sometimes' ELSE 'never' END AS kind FROM (SELECT store, query, count(*) FILTER (WHERE timed_out) AS timeouts, round(avg(timed_out::INT), 6) AS rate FROM r GROUP BY ALL)",
         "m_spread": "SELECT *, CASE WHEN ratio > 1000 THEN 'dramatic' WHEN ratio < 10 THEN 'even' ELSE 'between' END AS kind FROM (SELECT query, round(max(a) / min(a), 4) AS ratio FROM (SELECT store, query, avg(r) AS a FROM r GROUP BY ALL) GROUP BY query)",
         "m_dispersion": "SELECT store, scale, round(stddev(r), 6) AS sd, round(quantile_cont(r, 0.5), 6) AS p50, round(quantile_cont(r, 0.95), 6) AS p95 FROM r GROUP BY ALL",
-        "m_feature_impact": f"SELECT uon, opt, dst, flt, round(avg(ln(r)), 6) AS mean_log_s, count(*) AS runs FROM r JOIN (VALUES {flags}) f(query, uon, opt, dst, flt) USING (query) GROUP BY CUBE (uon, opt, dst, flt)",
+        "m_feature_impact": f"SELECT {names}, round(avg(ln(r)), 6) AS mean_log_s, count(*) AS runs FROM r JOIN (VALUES {flags}) f(query, {names}) USING (query) GROUP BY CUBE ({names})",
+        "m_single_impact": " UNION ALL ".join(f"SELECT store, '{n}' AS feature, round(avg(ln(r)) FILTER (WHERE \"{n}\" = 1), 6) AS with_s, round(avg(ln(r)) FILTER (WHERE \"{n}\" = 0), 6) AS without_s, round(exp(avg(ln(r)) FILTER (WHERE \"{n}\" = 1) - avg(ln(r)) FILTER (WHERE \"{n}\" = 0)), 4) AS factor FROM r JOIN (VALUES {flags}) f(query, {names}) USING (query) GROUP BY store" for n in FLAGS),
     }
     return {k: _sql(v) for k, v in out.items()}
 
 
 FUNCTIONS = {
     "m_mean_runtime": mean_runtime, "m_qmph": qmph, "m_qps": qps, "m_qps_as_printed": qps_as_printed, "m_geomean": geometric_mean, "m_ratio": fastest_to_slowest, "m_degradation": degradation,
-    "m_linearity": linearity, "m_relative": relative, "m_timeouts": timeouts, "m_spread": spread, "m_dispersion": dispersion, "m_feature_impact": feature_impact,
+    "m_linearity": linearity, "m_relative": relative, "m_timeouts": timeouts, "m_spread": spread, "m_dispersion": dispersion, "m_feature_impact": feature_impact, "m_single_impact": single_impact,
 }

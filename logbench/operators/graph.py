@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -78,16 +80,31 @@ def datatypes(triples: DataFrame) -> DataFrame:
     return triples.filter("o_kind = 'lit'").rollup("p", F.coalesce("o_dtype", F.lit("lang")).alias("dtype")).agg(F.count("*").alias("edges"))
 
 
-def describe(triples: DataFrame, resources: DataFrame, max_depth: int = 32) -> DataFrame:
-    """Concise bounded descriptions: root, level and edges of each resource, following blank nodes until none is new."""
+def reified(triples: DataFrame) -> DataFrame:
+    """statement and subj, pred, obj of the edge that it is about, from the edges that say so."""
+    role = {p: F.max(F.when(F.col("p") == p, F.col("o"))).alias(n) for p, n in (("subject", "subj"), ("predicate", "pred"), ("object", "obj"))}
+    return triples.filter(F.col("p").isin(*role)).groupBy(F.col("s").alias("statement")).agg(*role.values()).filter("subj is not null and pred is not null and obj is not null")
+
+
+def describe(triples: DataFrame, resources: DataFrame, max_depth: int | None = None, reify: bool = False) -> DataFrame:
+    """Concise bounded descriptions: root, level and edges of each resource, following blank nodes until none is new.
+
+    reify: statements about an edge that is in a description belong to it too. max_depth: a level beyond it is an error.
+    """
     frontier = resources.select(F.col("resource").alias("root"), F.col("resource").alias("s")).distinct()
     seen = settle(frontier)
     edges = triples.select(F.col("s").alias("subj"), "p", "o", "o_kind")
+    about = settle(reified(triples)) if reify else None
     out = None
-    for level in range(max_depth):
+    for level in count():
+        if level == max_depth:
+            raise RuntimeError(f"descriptions are deeper than {max_depth} levels")
         found = settle(frontier.join(edges, F.col("s") == F.col("subj")).select("root", F.lit(level).alias("level"), F.col("subj").alias("s"), "p", "o", "o_kind"))
         out = found if out is None else out.unionByName(found)
-        frontier = settle(found.filter("o_kind = 'bnode'").select("root", F.col("o").alias("s")).distinct().join(seen, ["root", "s"], "left_anti"))
+        new = found.filter("o_kind = 'bnode'").select("root", F.col("o").alias("s"))
+        if about is not None:
+            new = new.unionByName(found.join(about, (F.col("s") == F.col("subj")) & (F.col("p") == F.col("pred")) & (F.col("o") == F.col("obj"))).select("root", F.col("statement").alias("s")))
+        frontier = settle(new.distinct().join(seen, ["root", "s"], "left_anti"))
         if not frontier.limit(1).count():
             break
         seen = seen.unionByName(frontier)

@@ -119,6 +119,11 @@ def query_id(text: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long")
 
 
+def identified(texts: DataFrame) -> DataFrame:
+    """qid, txt, len of the distinct texts (txt) of any source."""
+    return texts.filter("txt is not null").distinct().select(query_id(F.col("txt")).alias("qid"), "txt", F.length("txt").alias("len"))
+
+
 def frequent(log: DataFrame, min_freq: int = MIN_FREQ) -> DataFrame:
     """qid, canon, freq of a log's queries met at least min_freq times."""
     return counted(log).filter(F.col("n") >= min_freq).select(query_id(F.col("canon")).alias("qid"), "canon", F.col("n").alias("freq"))
@@ -144,8 +149,8 @@ def common_prefixes(canonical: DataFrame, min_share: float = 0.1, col: str = "ca
     return each.crossJoin(F.broadcast(total)).filter(F.col("n") >= min_share * F.col("total")).select("prefix", "n")
 
 
-def strip(queries: DataFrame, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"), keywords: tuple[str, ...] = KEYWORDS, col: str = "canon") -> DataFrame:
-    """queries with txt (without keywords and prefixes) and len. Literals stay; in resources only prefixes go."""
+def stripped(text: Column, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"), keywords: tuple[str, ...] = KEYWORDS) -> Column:
+    """A canonical text without keywords and prefixes. Literals stay; in resources only prefixes go."""
     labels = [p for p in prefixes if p.endswith(":")]
     spaces = [p for p in prefixes if not p.endswith(":")]
 
@@ -158,8 +163,12 @@ def strip(queries: DataFrame, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"
             plain = plain.when(t.startswith(p), F.substring(t, len(p) + 1, 1 << 30))
         return F.when(t.startswith('"'), t).when(_fixed(t), resource).otherwise(plain.otherwise(t))
 
-    txt = F.trim(F.regexp_replace(F.array_join(F.transform(_tokens(F.col(col)), clean), ""), "  +", " "))
-    return queries.withColumn("txt", txt).withColumn("len", F.length("txt"))
+    return F.trim(F.regexp_replace(F.array_join(F.transform(_tokens(text), clean), ""), "  +", " "))
+
+
+def strip(queries: DataFrame, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"), keywords: tuple[str, ...] = KEYWORDS, col: str = "canon") -> DataFrame:
+    """queries with txt, the stripped text, and len."""
+    return queries.withColumn("txt", stripped(F.col(col), prefixes, keywords)).withColumn("len", F.length("txt"))
 
 
 # SQL of the same for DuckDB

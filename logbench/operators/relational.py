@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from logbench.functions.surface import as_of
+from logbench.session import settle
 from logbench.sources.tables import read
 
 
@@ -123,32 +124,164 @@ def sessions(s: SparkSession, d: str) -> DataFrame:
     return sessions_batch(e, 7200, "u").select("u", "n", F.col("start").cast("timestamp_ntz").alias("start"))
 
 
+def closure(up: DataFrame) -> DataFrame:
+    """c and every super above it, from edges (c, super) of a taxonomy, in rounds until none is new."""
+    found = frontier = settle(up.select("c", "super").distinct())
+    while frontier.limit(1).count():
+        step = frontier.join(up.select(F.col("c").alias("super"), F.col("super").alias("next")), "super").select("c", F.col("next").alias("super")).distinct()
+        frontier = settle(step.join(found, ["c", "super"], "left_anti"))
+        found = found.unionByName(frontier)
+    return found
+
+
 def infer_types(s: SparkSession, d: str) -> DataFrame:
     """Instances by class with superclasses: the taxonomy's closure is a few rows and broadcast."""
     from logbench.sources import triples as T
 
-    t = T.build(s, d, ("customer", "supplier", "part", "orders"))
-    up = t.filter("p = 'subClassOf'").select(F.col("s").alias("c"), F.col("o").alias("super"))
-    closed = up
-    for _ in range(4):
-        closed = closed.unionByName(closed.join(up.select(F.col("c").alias("super"), F.col("super").alias("next")), "super").select("c", F.col("next").alias("super"))).distinct()
-    types = t.filter("p = 'type'").select("s", F.col("o").alias("c"))
+    closed = closure(T.matching(s, d, p="subClassOf").select(F.col("s").alias("c"), F.col("o").alias("super")))
+    types = T.matching(s, d, p="type").select("s", F.col("o").alias("c"))
     all_types = types.unionByName(types.join(F.broadcast(closed), "c").select("s", F.col("super").alias("c"))).distinct()
     return all_types.groupBy("c").agg(F.count("*").alias("n"))
 
 
+def infer_query(s: SparkSession, d: str) -> DataFrame:
+    """The same by a graph query whose executor infers types."""
+    from logbench.plans import lower
+    from logbench.plans.layouts import Lazy
+
+    return lower.run("SELECT ?c (COUNT(*) AS ?n) WHERE { ?x a ?c } GROUP BY ?c", Lazy(s, d), numbers=("n",), infer=True).select("c", F.col("n").cast("long").alias("n"))
+
+
+def infer_bound(s: SparkSession, d: str) -> DataFrame:
+    """Instances of one class, of which all but none are instances of its subclasses."""
+    from logbench.plans import lower
+    from logbench.plans.layouts import Lazy
+
+    return lower.run("SELECT ?x WHERE { ?x a c:Party }", Lazy(s, d), infer=True)
+
+
 def graph_update(s: SparkSession, d: str) -> DataFrame:
-    """Balances below zero deleted, a note added to every customer."""
+    """Balances below zero deleted from the whole graph, a note added to every customer."""
     from logbench.sources import triples as T
     from logbench.streaming.stream import apply_updates
 
-    t = T.build(s, d, ("customer",), schema=False)
-    gone = t.filter("p = 'balance' and o_num < 0").withColumn("op", F.lit("del"))
-    new = t.filter("p = 'name'").withColumn("p", F.lit("note")).withColumn("op", F.lit("add"))
+    t = T.build(s, d)
+    gone = T.matching(s, d, p="balance").filter("o_num < 0").withColumn("op", F.lit("del"))
+    new = T.matching(s, d, p="name", s_in={"customer/"}).withColumn("p", F.lit("note")).withColumn("op", F.lit("add"))
     updates = gone.unionByName(new).withColumn("ts", F.lit("2024-01-01").cast("timestamp_ntz"))
     return apply_updates(t, updates).groupBy("p").agg(F.count("*").alias("n"))
 
 
+def filters(s: SparkSession, d: str) -> DataFrame:
+    """IN, BETWEEN, LIKE, a pattern and equality that takes nulls as equal."""
+    p = read(s, d, "part")
+    kind = F.when(F.col("p_size") > 25, F.col("p_type"))
+    rows = p.filter(F.col("p_size").between(5, 40) & F.col("p_type").isin("SMALL", "LARGE", "ECONOMY") & (F.col("p_name").like("%ring%") | F.col("p_name").rlike("^[a-d]")))
+    return rows.select("p_partkey", kind.eqNullSafe(F.lit("SMALL")).alias("small"), kind.eqNullSafe(F.lit(None).cast("string")).alias("none"))
+
+
+def hinted_joins(s: SparkSession, d: str) -> DataFrame:
+    """The same join by hash of a broadcast side, by sort and merge, and by hash of shuffled sides."""
+    o = read(s, d, "orders").select(F.col("o_custkey").alias("k"), "o_totalprice")
+    c = read(s, d, "customer").select(F.col("c_custkey").alias("k"), "c_mktsegment")
+    parts = [o.join(c.hint(h), "k").groupBy("c_mktsegment").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total")).withColumn("way", F.lit(h)) for h in ("broadcast", "merge", "shuffle_hash")]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+def cross_join(s: SparkSession, d: str) -> DataFrame:
+    """Regions by order statuses: two small tables."""
+    return read(s, d, "region").select("r_name").crossJoin(F.broadcast(read(s, d, "orders").select("o_orderstatus").distinct()))
+
+
+def lists(s: SparkSession, d: str) -> DataFrame:
+    """Texts of a group as one, approximate distinct values, grouping sets and a slope."""
+    n = read(s, d, "nation").join(read(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    return n.groupBy("r_name").agg(F.listagg("n_name", ",").alias("_any"), F.array_join(F.array_sort(F.collect_list("n_name")), ",").alias("nations"), F.count("*").alias("n")).select("r_name", "nations", "n", F.length("_any").alias("len"))
+
+
+def grouping_sets(s: SparkSession, d: str) -> DataFrame:
+    li = read(s, d, "lineitem")
+    return li.groupingSets([["l_returnflag"], ["l_linestatus"], []], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.round(F.regr_slope("l_extendedprice", "l_quantity"), 6).alias("slope"), F.countDistinct("l_suppkey").alias("suppliers"))
+
+
+def multisets(s: SparkSession, d: str) -> DataFrame:
+    """Customers' keys by orders, with repeats: shared with and missing from a later period."""
+    o = read(s, d, "orders")
+    early, late = (o.filter(f"o_orderdate {sign} timestamp_ntz'1997-01-01'").select("o_custkey") for sign in ("<", ">="))
+    both, only = early.intersectAll(late).withColumn("kind", F.lit("both")), early.exceptAll(late).withColumn("kind", F.lit("early"))
+    return both.unionByName(only).groupBy("kind", "o_custkey").agg(F.count("*").alias("n"))
+
+
+def percent_ranks(s: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("c_mktsegment").orderBy("c_acctbal", "c_custkey")
+    near = Window.partitionBy("c_mktsegment").orderBy("c_custkey").rangeBetween(-5, 5)
+    return read(s, d, "customer").select("c_custkey", F.round(F.percent_rank().over(w), 9).alias("place"), F.round(F.cume_dist().over(w), 9).alias("share"), F.count("*").over(near).alias("near"))
+
+
+def more_strings(s: SparkSession, d: str) -> DataFrame:
+    p = read(s, d, "part")
+    return p.select(
+        "p_partkey", F.sha2("p_name", 256).alias("sha"), F.regexp_count("p_name", F.lit("[aeiou]")).alias("vowels"), F.regexp_replace("p_name", "[aeiou]", "_").alias("bare"), F.substring("p_name", 2, 3).alias("part"),
+        F.format_string("%05d-%s", "p_partkey", "p_brand").alias("tag"), F.initcap("p_name").alias("title"), F.soundex(F.split_part("p_name", F.lit(" "), F.lit(2))).isNotNull().alias("sounds"), F.reverse("p_name").alias("back"), F.lpad("p_brand", 9, ".").alias("padded"),
+    )
+
+
+def numbers(s: SparkSession, d: str) -> DataFrame:
+    """Logarithms, powers, rounding, bits and hash buckets."""
+    p = read(s, d, "part")
+    return p.select(
+        "p_partkey", F.round(F.ln("p_retailprice"), 9).alias("ln"), F.round(F.exp(F.col("p_size") / 10), 6).alias("exp"), F.ceil("p_retailprice").cast("long").alias("up"), F.floor(-F.col("p_retailprice")).cast("long").alias("down"), F.round(F.sqrt("p_size"), 9).alias("root"),
+        F.bit_count("p_size").cast("int").alias("bits"), F.col("p_size").bitwiseXOR(21).alias("xor"), F.shiftleft("p_size", 2).alias("shifted"), F.pmod(F.col("p_partkey") - 1000, F.lit(7)).alias("slot"), F.round(F.pow(F.col("p_size").cast("double"), F.lit(1.5)), 6).alias("power"), F.signum(F.col("p_size") - 25).alias("sign"),
+    )
+
+
+def maps_and_structs(s: SparkSession, d: str) -> DataFrame:
+    """A map of statuses to counts and a struct of the largest order, of each customer."""
+    o = read(s, d, "orders")
+    by = o.groupBy("o_custkey", "o_orderstatus").agg(F.count("*").alias("n"), F.max(F.struct("o_totalprice", "o_orderkey")).alias("top"))
+    m = by.groupBy("o_custkey").agg(F.map_from_entries(F.collect_list(F.struct("o_orderstatus", "n"))).alias("m"), F.max("top").alias("top"))
+    return m.select("o_custkey", F.coalesce(F.col("m")["O"], F.lit(0)).alias("open"), F.size(F.map_keys("m")).alias("kinds"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda a, x: a + x).alias("orders"), F.col("top.o_orderkey").alias("largest"), F.array_join(F.array_sort(F.map_keys(F.map_filter("m", lambda k, v: v > 1))), "").alias("many"))
+
+
+def higher_order(s: SparkSession, d: str) -> DataFrame:
+    """Arrays of a part's words: union, overlap, what both have, pairs, places."""
+    w = read(s, d, "part").select("p_partkey", F.split("p_name", " ").alias("w"), F.split(F.lit("red ring small"), " ").alias("v"))
+    return w.select(
+        "p_partkey", F.array_join(F.array_sort(F.array_union("w", "v")), ",").alias("all"), F.array_join(F.array_sort(F.array_intersect("w", "v")), ",").alias("both"), F.arrays_overlap("w", "v").alias("meet"), F.array_join(F.array_sort(F.array_except("w", "v")), ",").alias("own"),
+        F.aggregate(F.transform("w", lambda x: F.length(x)), F.lit(0), lambda a, x: a + x).alias("letters"), F.array_join(F.zip_with("w", "v", lambda x, y: F.concat(F.coalesce(x, F.lit("-")), F.coalesce(y, F.lit("-")))), ",").alias("zipped"), F.array_join(F.filter("w", lambda x: F.length(x) > 4), ",").alias("long"), F.array_position("w", "ring").alias("at"),
+    )
+
+
+def positions(s: SparkSession, d: str) -> DataFrame:
+    """Words by place in the names of parts."""
+    return read(s, d, "part").select(F.posexplode(F.split("p_name", " ")).alias("pos", "word")).groupBy("pos", "word").agg(F.count("*").alias("n"))
+
+
+def json_schema(s: SparkSession, d: str) -> DataFrame:
+    """Fields read through a variant, texts of JSON made, and the schema of a document."""
+    e = read(s, d, "events")
+    rows = e.select("event_id", F.variant_get(F.parse_json("props"), "$.k", "int").alias("k"), F.to_json(F.struct(F.col("event_type").alias("t"))).alias("j"), F.schema_of_json(F.lit('{"k": 1}')).alias("schema"))
+    return rows.groupBy("j", "schema").agg(F.sum("k").alias("k"), F.count("*").alias("n"))
+
+
+def time_parts(s: SparkSession, d: str) -> DataFrame:
+    """Entries by day of the week and hour, with seconds since the epoch."""
+    e = read(s, d, "events")
+    t = F.unix_timestamp(F.col("ts").cast("timestamp"))
+    return e.groupBy((F.weekday("ts") + 1).alias("weekday"), F.hour("ts").alias("hour")).agg(F.count("*").alias("n"), F.min(t).alias("first"), F.max(F.datediff("ts", F.lit("2024-01-01"))).alias("days"))
+
+
+def bucketed(s: SparkSession, d: str) -> DataFrame:
+    """A join of two tables in the same buckets, which neither side is shuffled for."""
+    import uuid
+
+    n = uuid.uuid4().hex[:12]
+    for name, key in (("orders", "o_custkey"), ("customer", "c_custkey")):
+        read(s, d, name).write.bucketBy(8, key).sortBy(key).mode("overwrite").saveAsTable(f"bucketed_{name}_{n}")
+    o, c = (s.table(f"bucketed_{t}_{n}") for t in ("orders", "customer"))
+    return o.join(c.hint("merge"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_custkey").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+
 def aggregate_query(s: SparkSession, d: str) -> DataFrame:
     """A graph query with grouping and a sub-select."""
     from logbench.plans import lower
@@ -180,7 +313,24 @@ ALL: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
     "op_skew_join": (skew_join, "SELECT event_id, round(m, 9) AS mean FROM (SELECT *, avg(value) OVER (PARTITION BY user_id) AS m FROM events) WHERE value > 5 * m"),
     "op_sessions": (sessions, "SELECT user_id AS u, count(*) AS n, min(ts) AS start FROM (SELECT *, sum(b) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS b FROM events)) GROUP BY user_id, k"),
     "op_infer_types": (infer_types, "INFER"),
+    "op_infer_query": (infer_query, "INFER"),
+    "op_infer_bound": (infer_bound, "SELECT 'customer/' || c_custkey AS x FROM customer UNION ALL SELECT 'supplier/' || s_suppkey FROM supplier"),
     "op_graph_update": (graph_update, "UPDATE"),
+    "op_filters": (filters, "SELECT p_partkey, (CASE WHEN p_size > 25 THEN p_type END) IS NOT DISTINCT FROM 'SMALL' AS small, (CASE WHEN p_size > 25 THEN p_type END) IS NULL AS none FROM part WHERE p_size BETWEEN 5 AND 40 AND p_type IN ('SMALL', 'LARGE', 'ECONOMY') AND (p_name LIKE '%ring%' OR regexp_matches(p_name, '^[a-d]'))"),
+    "op_hinted_joins": (hinted_joins, "SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) AS total, way FROM orders JOIN customer ON o_custkey = c_custkey, (VALUES ('broadcast'), ('merge'), ('shuffle_hash')) v(way) GROUP BY ALL"),
+    "op_cross_join": (cross_join, "SELECT r_name, o_orderstatus FROM region, (SELECT DISTINCT o_orderstatus FROM orders)"),
+    "op_lists": (lists, "SELECT r_name, string_agg(n_name, ',' ORDER BY n_name) AS nations, count(*) AS n, length(string_agg(n_name, ','))::INT AS len FROM nation JOIN region ON n_regionkey = r_regionkey GROUP BY r_name"),
+    "op_grouping_sets": (grouping_sets, "SELECT l_returnflag, l_linestatus, count(*) AS n, round(regr_slope(l_extendedprice, l_quantity), 6) AS slope, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())"),
+    "op_multisets": (multisets, "SELECT kind, o_custkey, count(*) AS n FROM (SELECT 'both' AS kind, o_custkey FROM (SELECT o_custkey FROM orders WHERE o_orderdate < DATE '1997-01-01' INTERSECT ALL SELECT o_custkey FROM orders WHERE o_orderdate >= DATE '1997-01-01') UNION ALL SELECT 'early', o_custkey FROM (SELECT o_custkey FROM orders WHERE o_orderdate < DATE '1997-01-01' EXCEPT ALL SELECT o_custkey FROM orders WHERE o_orderdate >= DATE '1997-01-01')) GROUP BY ALL"),
+    "op_percent_ranks": (percent_ranks, "SELECT c_custkey, round(percent_rank() OVER w, 9) AS place, round(cume_dist() OVER w, 9) AS share, count(*) OVER (PARTITION BY c_mktsegment ORDER BY c_custkey RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING) AS near FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey)"),
+    "op_more_strings": (more_strings, "SELECT p_partkey, sha256(p_name) AS sha, len(regexp_extract_all(p_name, '[aeiou]'))::INT AS vowels, regexp_replace(p_name, '[aeiou]', '_', 'g') AS bare, substr(p_name, 2, 3) AS part, printf('%05d-%s', p_partkey, p_brand) AS tag, array_to_string(list_transform(string_split(p_name, ' '), lambda w: upper(w[1]) || w[2:]), ' ') AS title, true AS sounds, reverse(p_name) AS back, lpad(p_brand, 9, '.') AS padded FROM part"),
+    "op_numbers": (numbers, "SELECT p_partkey, round(ln(p_retailprice), 9) AS ln, round(exp(p_size / 10.0::DOUBLE), 6) AS exp, ceil(p_retailprice)::BIGINT AS up, floor(-p_retailprice)::BIGINT AS down, round(sqrt(p_size), 9) AS root, bit_count(p_size)::INT AS bits, xor(p_size, 21) AS xor, p_size << 2 AS shifted, ((p_partkey - 1000) % 7 + 7) % 7 AS slot, round(p_size::DOUBLE ** 1.5, 6) AS power, sign(p_size - 25)::DOUBLE AS sign FROM part"),
+    "op_maps": (maps_and_structs, "SELECT o_custkey, coalesce(sum(n) FILTER (WHERE s = 'O'), 0)::BIGINT AS open, count(*)::INT AS kinds, sum(n)::BIGINT AS orders, max_by(k, (p, k)) AS largest, coalesce(string_agg(s, '' ORDER BY s) FILTER (WHERE n > 1), '') AS many FROM (SELECT o_custkey, o_orderstatus AS s, count(*) AS n, max(o_totalprice) AS p, max_by(o_orderkey, (o_totalprice, o_orderkey)) AS k FROM orders GROUP BY ALL) GROUP BY o_custkey"),
+    "op_higher_order": (higher_order, "SELECT p_partkey, array_to_string(list_sort(list_distinct(list_concat(w, v))), ',') AS all, array_to_string(list_sort(list_intersect(w, v)), ',') AS both, list_has_any(w, v) AS meet, array_to_string(list_sort(list_distinct(list_filter(w, lambda x: NOT list_contains(v, x)))), ',') AS own, list_sum(list_transform(w, lambda x: length(x)))::INT AS letters, array_to_string(list_transform(range(1, greatest(len(w), len(v)) + 1), lambda i: coalesce(w[i], '-') || coalesce(v[i], '-')), ',') AS zipped, array_to_string(list_filter(w, lambda x: length(x) > 4), ',') AS long, coalesce(list_position(w, 'ring'), 0)::BIGINT AS at FROM (SELECT p_partkey, string_split(p_name, ' ') AS w, ['red', 'ring', 'small'] AS v FROM part)".replace(" AS all,", ' AS "all",').replace(" AS both,", ' AS "both",')),
+    "op_positions": (positions, "SELECT (i - 1)::INT AS pos, w[i] AS word, count(*) AS n FROM (SELECT w, unnest(range(1, len(w) + 1)) AS i FROM (SELECT string_split(p_name, ' ') AS w FROM part)) GROUP BY ALL"),
+    "op_json_variant": (json_schema, "SELECT '{\"t\":\"' || event_type || '\"}' AS j, 'STRUCT<k: BIGINT>' AS schema, sum(json_extract_string(props, '$.k')::INT)::BIGINT AS k, count(*) AS n FROM events GROUP BY 1"),
+    "op_time_parts": (time_parts, "SELECT isodow(ts)::INT AS weekday, hour(ts)::INT AS hour, count(*) AS n, min(epoch(date_trunc('second', ts)))::BIGINT AS first, max(date_diff('day', DATE '2024-01-01', ts::DATE))::INT AS days FROM events GROUP BY 1, 2"),
+    "op_bucketed": (bucketed, "SELECT o_custkey, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1"),
     "op_aggregate_query": (aggregate_query, "SELECT 'nation/' || c_nationkey AS n, count(*)::DOUBLE AS k, round(avg(c_acctbal), 6) AS mean FROM customer WHERE c_acctbal > 5000 GROUP BY 1"),
 }
 
@@ -189,7 +339,6 @@ def sql() -> dict[str, str]:
     from logbench.sources import triples as T
 
     out = {k: v[1] for k, v in ALL.items()}
-    out["op_infer_types"] = T.with_triples("SELECT c, count(*) AS n FROM (SELECT s, o AS c FROM triples WHERE p = 'type' UNION SELECT t.s, k.o FROM triples t JOIN closed k ON t.o = k.s WHERE t.p = 'type') GROUP BY c", ("customer", "supplier", "part", "orders"), closed="SELECT s, o FROM triples WHERE p = 'subClassOf' UNION SELECT k.s, t.o FROM closed k JOIN triples t ON k.o = t.s AND t.p = 'subClassOf'")
-    base = T.oracle(("customer",), schema=False)
-    out["op_graph_update"] = f"WITH t AS ({base}) SELECT p, count(*) AS n FROM (SELECT p FROM t WHERE NOT (p = 'balance' AND o_num < 0) UNION ALL SELECT 'note' FROM t WHERE p = 'name') GROUP BY p"
+    out["op_infer_types"] = out["op_infer_query"] = T.with_triples("SELECT c, count(*) AS n FROM (SELECT s, o AS c FROM triples WHERE p = 'type' UNION SELECT t.s, k.o FROM triples t JOIN closed k ON t.o = k.s WHERE t.p = 'type') GROUP BY c", closed="SELECT s, o FROM triples WHERE p = 'subClassOf' UNION SELECT k.s, t.o FROM closed k JOIN triples t ON k.o = t.s AND t.p = 'subClassOf'")
+    out["op_graph_update"] = T.with_triples("SELECT p, count(*) AS n FROM (SELECT p FROM triples WHERE NOT (p = 'balance' AND o_num < 0) UNION ALL SELECT 'note' FROM customer) GROUP BY p")
     return out

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from itertools import count
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -13,7 +14,9 @@ from logbench.session import settle
 #: Hash buckets of edge sampling: millionths.
 FINE = 1_000_000
 #: Hash buckets by which a level is trimmed to size; the driver sees one row for each.
-COARSE = 4096
+COARSE = 65_536
+#: Width of a slice of the 32-bit hashes, of which there are COARSE.
+SLICE = (1 << 32) // COARSE
 
 
 def bucket(*key: Column, seed: int = 42) -> Column:
@@ -57,7 +60,8 @@ def sample_edges(triples: DataFrame, pct: float, seed: int = 42, mode: str = "ha
         return triples.sample(False, pct / 100, seed)
     order = bucket(F.col("s"), F.col("p"), F.col("o"), seed=seed)
     if mode == "exact":
-        return triples.orderBy(order, "s", "p", "o").limit(math.floor(triples.count() * pct / 100))
+        marked = triples.withColumn("_h", order)
+        return _first(marked, math.floor(triples.count() * pct / 100), ["_h", "s", "p", "o"]).select(*triples.columns)
     return triples.filter(order % FINE < int(pct * FINE / 100))
 
 
@@ -70,30 +74,41 @@ def pick_classes(triples: DataFrame, pct: float, seed: int = 42) -> DataFrame:
 def pick_instances(triples: DataFrame, classes: DataFrame, pct: float = 10, seed: int = 42, exact: bool = True) -> DataFrame:
     """class and instance: of each class pct percent of its instances, one at least, by hash order.
 
-    exact ranks within each class; without it a hash threshold takes about the same share without a window.
+    exact ranks within each class; without it a hash threshold takes about the same share.
     """
     rows = triples.filter("p = 'type'").select(F.col("o").alias("class"), F.col("s").alias("instance")).join(classes.select("class", "n"), "class")
     order = bucket(F.col("instance"), seed=seed)
     if not exact:
         return rows.filter(order % FINE < int(pct * FINE / 100)).select("class", "instance")
-    w = Window.partitionBy("class").orderBy(order, "instance")
-    return rows.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= F.greatest(F.lit(1), F.ceil(F.col("n") * pct / 100))).select("class", "instance")
-
-
-def sample_seeded(triples: DataFrame, pct: float, instance_pct: float = 10, target: int | None = None, trim: str = "triple", on_exhausted: str = "resample", seed: int = 42, max_levels: int = 50) -> tuple[DataFrame, list[dict]]:
+    # A class may hold most of the graph: slices of the hash are counted, those below the one where the share ends are taken
+    # whole, and only that slice is ranked.
+    want = F.greatest(F.lit(1), F.ceil(F.col("n") * pct / 100))
+    marked = rows.withColumn("h", order).withColumn("slice", F.floor(F.col("h") / SLICE).cast("int"))
+    counts = marked.groupBy("class", "slice").agg(F.count("*").alias("k"), F.max("n").alias("n"))
+    up = Window.partitionBy("class").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
+    room = counts.withColumn("below", F.coalesce(F.sum("k").over(up), F.lit(0))).withColumn("room", want - F.col("below")).filter("room > 0").select("class", "slice", "k", "room")
+    near = marked.join(room, ["class", "slice"])
+    ranked = near.filter("k > room").withColumn("r", F.row_number().over(Window.partitionBy("class", "slice").orderBy("h", "instance"))).filter("r <= room")
+    return near.filter("k <= room").select("class", "instance").unionByName(ranked.select("class", "instance"))
+
+
+def sample_seeded(triples: DataFrame, pct: float, instance_pct: float = 10, target: int | None = None, trim: str = "triple", on_exhausted: str = "resample", seed: int = 42, max_levels: int | None = None) -> tuple[DataFrame, list[dict]]:
     """Edges of a class-seeded walk, and a report row per level.
 
     pct percent of the classes, of each instance_pct percent of the instances, then level by level the descriptions of
     all resources queued, whose new resources queue for the next level, until target edges (pct percent of the graph) are
     there. trim: cut the last level at an edge, at a whole resource, or not (level). on_exhausted: when the queue is empty
-    too early, resample queues resources not yet seen in hash order, stop reports the shortfall.
+    too early, resample queues resources not yet seen in hash order, stop reports the shortfall. More levels than
+    max_levels are an error.
     """
     triples = settle(triples)
     goal = target if target is not None else math.floor(triples.count() * pct / 100)
     classes = pick_classes(triples, pct, seed)
     queue = settle(pick_instances(triples, classes, instance_pct, seed).select(F.col("instance").alias("resource")).distinct())
     seen, parts, have, report = queue, [], 0, []
-    for level in range(max_levels):
+    for level in count():
+        if level == max_levels:
+            raise RuntimeError(f"{have} of {goal} edges after {max_levels} levels")
         described = graph.describe(triples, queue).select("root", "s", "p", "o", "o_kind").distinct()
         fresh = triples.join(described.select("root", "s", "p", "o", "o_kind"), ["s", "p", "o", "o_kind"])
         if parts:
@@ -123,7 +138,7 @@ def sample_seeded(triples: DataFrame, pct: float, instance_pct: float = 10, targ
             rest = triples.select(F.col("s").alias("resource")).filter("not startswith(resource, '_:')").distinct().join(seen, "resource", "left_anti")
             # About as many resources as the missing edges ask for, at the mean description so far.
             share = max(1, math.ceil((goal - have) / max(1.0, have / max(1, sum(r["resources"] for r in report)))))
-            queue = settle(rest.orderBy(bucket(F.col("resource"), seed=seed), "resource").limit(share))
+            queue = settle(_first(rest.withColumn("_h", bucket(F.col("resource"), seed=seed)), share, ["_h", "resource"]).select("resource"))
             if not queue.limit(1).count():
                 break
         seen = settle(seen.unionByName(queue))
@@ -133,38 +148,54 @@ def sample_seeded(triples: DataFrame, pct: float, instance_pct: float = 10, targ
     return out, report
 
 
-def _trim(fresh: DataFrame, room: int, trim: str, seed: int) -> DataFrame:
-    """The first room edges of a level in hash order of their resources: whole buckets of the hash by a histogram, then an
-    exact order within the one bucket where the limit falls."""
-    marked = fresh.withColumn("_h", bucket(F.col("root"), seed=seed)).withColumn("_b", (F.col("_h") % COARSE).cast("int"))
-    counts = {r["_b"]: r["n"] for r in marked.groupBy("_b").agg(F.count("*").alias("n")).collect()}
+def _slices(marked: DataFrame, room: int) -> tuple[DataFrame, DataFrame, int]:
+    """By the 32-bit hash _h: rows of the slices that fit into room whole, those of the slice where it ends, and what is
+    left for these. The driver sees a count for each slice."""
+    sliced = marked.withColumn("_b", F.floor(F.col("_h") / SLICE).cast("int"))
+    counts = {r["_b"]: r["n"] for r in sliced.groupBy("_b").agg(F.count("*").alias("n")).collect()}
     at, cut = 0, COARSE
     for b in range(COARSE):
         if at + counts.get(b, 0) > room:
             cut = b
             break
         at += counts.get(b, 0)
-    order = Window.partitionBy("_b").orderBy("_h", "root", "s", "p", "o")
-    edge = marked.filter(F.col("_b") == cut).withColumn("_r", F.row_number().over(order))
-    if trim == "resource":
-        last = edge.groupBy("root").agg(F.max("_r").alias("_last"))
-        edge = edge.join(last, "root").filter(F.col("_last") <= room - at).drop("_last")
-    else:
-        edge = edge.filter(F.col("_r") <= room - at)
-    return marked.filter(F.col("_b") < cut).select(*fresh.columns).unionByName(edge.select(*fresh.columns))
+    return sliced.filter(F.col("_b") < cut).drop("_b"), sliced.filter(F.col("_b") == cut), room - at
+
+
+def _first(marked: DataFrame, room: int, order: list[str]) -> DataFrame:
+    """The first room rows by order, which begins with the hash _h: one slice of it is sorted, never all."""
+    whole, edge, left = _slices(marked, room)
+    ranked = edge.withColumn("_r", F.row_number().over(Window.partitionBy("_b").orderBy(*order))).filter(F.col("_r") <= left)
+    return whole.unionByName(ranked.drop("_b", "_r"))
 
 
-MEASURES = ("indegree", "outdegree", "indegree_links", "outdegree_links")
+def _trim(fresh: DataFrame, room: int, trim: str, seed: int) -> DataFrame:
+    """The first room edges of a level in hash order of their resources, or their resources as far as they fit whole."""
+    marked, order = fresh.withColumn("_h", bucket(F.col("root"), seed=seed)), ["_h", "root", "s", "p", "o"]
+    if trim != "resource":
+        return _first(marked, room, order).select(*fresh.columns)
+    whole, edge, left = _slices(marked, room)
+    ranked = edge.withColumn("_r", F.row_number().over(Window.partitionBy("_b").orderBy(*order)))
+    last = ranked.groupBy("root").agg(F.max("_r").alias("_last")).filter(F.col("_last") <= left)
+    return whole.select(*fresh.columns).unionByName(ranked.join(last, "root").select(*fresh.columns))
+
+
+AVERAGES = ("indegree", "outdegree", "indegree_links", "outdegree_links")
+#: What samples are judged by: the averages, and how many nodes and triples are there.
+MEASURES = (*AVERAGES, "nodes", "triples")
 
 
 def compare(samples: dict[str, DataFrame], full: DataFrame) -> DataFrame:
-    """sample, measure, full, value, deviation (relative), and mean_deviation over the sample's four averages."""
+    """sample, measure, full, value, deviation (relative), and mean_deviation over the sample's four averages.
+
+    For nodes and triples the deviation is from the whole graph too: a sample of a tenth has about -0.9.
+    """
     base = graph.stats(full)
     out = None
     for name, t in samples.items():
         one = graph.stats(t).select(*(F.col(m).alias(f"v_{m}") for m in MEASURES)).crossJoin(base)
-        rows = one.select(F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), F.col(m).alias("full"), F.col(f"v_{m}").alias("value")) for m in MEASURES))).alias("x")).select(F.lit(name).alias("sample"), "x.*")
+        rows = one.select(F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), F.col(m).cast("double").alias("full"), F.col(f"v_{m}").cast("double").alias("value")) for m in MEASURES))).alias("x")).select(F.lit(name).alias("sample"), "x.*")
         rows = rows.withColumn("deviation", F.round(F.try_divide(F.col("value") - F.col("full"), F.col("full")), 6))
         out = rows if out is None else out.unionByName(rows)
-    mean = F.round(F.avg(F.abs("deviation")).over(Window.partitionBy("sample")), 6)
+    mean = F.round(F.avg(F.when(F.col("measure").isin(*AVERAGES), F.abs("deviation"))).over(Window.partitionBy("sample")), 6)
     return out.withColumn("mean_deviation", mean)

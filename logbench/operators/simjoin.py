@@ -11,10 +11,12 @@ from pyspark.sql import functions as F
 
 from logbench.functions import distance as D
 from logbench.operators import querylog
-from logbench.session import settle
+from logbench.session import release, settle
 
-#: Exemplars are held as literals of every plan that assigns to them.
+#: Exemplars are one broadcast row. More are refused: points times exemplars is too much then, and segments are the way.
 MOST_EXEMPLARS = 4096
+#: Members of a list that one task compares with what asks for it; longer lists are cut.
+LIST = 2048
 #: Farthest-first selection runs on a sample of this many points for every exemplar asked for.
 SAMPLE_PER_EXEMPLAR = 20
 
@@ -54,7 +56,9 @@ def pick_exemplars(points: DataFrame, m: int | None = None, strategy: str = "far
     smaller id, among a sample of SAMPLE_PER_EXEMPLAR points each. random: the first m by hash.
     """
     n = points.count()
-    m = min(n, MOST_EXEMPLARS, m or max(1, round(n**0.5)))
+    m = min(n, m or max(1, round(n**0.5)))
+    if m > MOST_EXEMPLARS:
+        raise ValueError(f"{m} exemplars are more than {MOST_EXEMPLARS}; use segment_join or fewer exemplars")
     order = F.md5(F.concat(F.col("qid").cast("string"), F.lit(f":{seed}")))
     take = m if strategy == "random" else min(n, m * SAMPLE_PER_EXEMPLAR)
     rows = [(r["qid"], r["txt"]) for r in points.orderBy(order, "qid").limit(take).select("qid", "txt").collect()]
@@ -93,9 +97,10 @@ def edit_distance(a: str, b: str) -> int:
 
 def distances(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
     """points with away: array of (d, eid), the distance to every exemplar. Each distance is worked out once here."""
-    known = F.array(*(F.struct(F.lit(e).cast("long").alias("eid"), F.lit(t).alias("etxt")) for e, t in exemplars))
-    away = F.transform(known, lambda e: F.struct(F.levenshtein(F.col("txt"), e["etxt"]).alias("d"), e["eid"].alias("eid")))
-    return spread(points).withColumn("away", away)
+    # One row of at most MOST_EXEMPLARS texts.
+    known = points.sparkSession.createDataFrame([(exemplars,)], "_known array<struct<eid:long,etxt:string>>")
+    away = F.transform("_known", lambda e: F.struct(F.levenshtein(F.col("txt"), e["etxt"]).alias("d"), e["eid"].alias("eid")))
+    return spread(points).crossJoin(F.broadcast(known)).withColumn("away", away).drop("_known")
 
 
 def spread(points: DataFrame) -> DataFrame:
@@ -103,6 +108,15 @@ def spread(points: DataFrame) -> DataFrame:
     return points.repartition(max(2, points.sparkSession.sparkContext.defaultParallelism), "qid")
 
 
+def meet(asking: DataFrame, lists: DataFrame, keys: list[str], member: str, size: int = LIST) -> DataFrame:
+    """Equality join of asking rows with the members of lists, in which a list longer than size is cut into parts by a hash
+    of the member and whoever asks for it is sent to each part, so that a common key is no single task."""
+    parts = lists.groupBy(*keys).agg(F.ceil(F.count("*") / size).cast("int").alias("_parts"))
+    cut = lists.join(parts, keys).withColumn("_part", F.pmod(F.xxhash64(member), F.col("_parts").cast("long")).cast("int")).drop("_parts")
+    sent = asking.join(parts, keys).withColumn("_part", F.explode(F.sequence(F.lit(0), F.col("_parts") - 1))).drop("_parts")
+    return sent.join(cut, [*keys, "_part"]).drop("_part")
+
+
 def assign(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
     """points with eid and de: the nearest exemplar (least id of equals) and its distance."""
     return _nearest(distances(points, exemplars), points.columns)
@@ -113,29 +127,30 @@ def _nearest(away: DataFrame, columns: list[str]) -> DataFrame:
 
 
 def candidates(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int] = D.THETA, norm: str = "max", bounds: str = "one", length_filter: bool = False, both: bool = False) -> DataFrame:
-    """Pairs that the triangle inequality leaves: (a, b) with d(a,e) - d(e,b) <= tau, and with bounds='two' also
+    """Ids of the pairs that the triangle inequality leaves: (a, b) with d(a,e) - d(e,b) <= tau, and with bounds='two' also
     d(e,b) - d(a,e) <= tau, for b's exemplar e. Each pair once (a < b), or as often as it is met with both.
 
     The range on d(e,b) is an equality join on bins of d(e,b) as wide as the least tau allows; an exemplar whose farthest member
     is too near for a is not asked.
     """
-    away = settle(distances(points, exemplars))
-    lists = _nearest(away, points.columns).select("eid", F.col("qid").alias("b"), F.col("txt").alias("txt_b"), F.col("len").alias("len_b"), "de")
+    away = settle(distances(points, exemplars).select("qid", "len", "away"))
+    lists = _nearest(away, ["qid", "len"]).select("eid", F.col("qid").alias("b"), F.col("len").alias("len_b"), "de")
     width = 8
     lists = lists.withColumn("bin", F.floor(F.col("de") / width).cast("int"))
     radius = lists.groupBy("eid").agg(F.max("de").alias("radius"))
     t = D.tau_query(F.col("len_a"), theta, norm)
-    probes = away.select(F.col("qid").alias("a"), F.col("txt").alias("txt_a"), F.col("len").alias("len_a"), F.explode("away").alias("e")).select("a", "txt_a", "len_a", F.col("e.eid").alias("eid"), F.col("e.d").alias("da"))
+    probes = away.select(F.col("qid").alias("a"), F.col("len").alias("len_a"), F.explode("away").alias("e")).select("a", "len_a", F.col("e.eid").alias("eid"), F.col("e.d").alias("da"))
+    # One row for each exemplar.
     probes = probes.withColumn("t", t).join(F.broadcast(radius), "eid").filter("da - t <= radius")
     low = F.greatest(F.lit(0), F.floor((F.col("da") - F.col("t")) / width)).cast("int")
     high = F.floor((F.least(F.col("da") + F.col("t"), F.col("radius")) if bounds == "two" else F.col("radius")) / width).cast("int")
     probes = probes.withColumn("bin", F.explode(F.sequence(low, F.greatest(low, high))))
-    met = probes.join(lists, ["eid", "bin"]).filter("da - de <= t")
+    met = meet(probes, lists, ["eid", "bin"], "b").filter("da - de <= t")
     if bounds == "two":
         met = met.filter("de - da <= t")
     if length_filter:
         met = met.filter("abs(len_a - len_b) <= t")
-    return met.filter("a <> b" if both else "a < b").select("a", "b", "txt_a", "txt_b", "len_a", "len_b")
+    return met.filter("a <> b" if both else "a < b").select("a", "b")
 
 
 def exemplar_join(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, bounds: str = "one", norm: str = "max", length_filter: bool = False, strategy: str = "farthest", seed: int = 42) -> DataFrame:
@@ -143,21 +158,23 @@ def exemplar_join(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int |
     exemplars = pick_exemplars(points, m, strategy, seed)
     if not exemplars:
         return brute(points, theta, norm)
-    return _verified(candidates(points, exemplars, theta, norm, bounds, length_filter), theta, norm, _longest(points))
+    return _verified(_with_texts(candidates(points, exemplars, theta, norm, bounds, length_filter), points), theta, norm, _longest(points))
 
 
-def cost_report(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, norm: str = "max", strategy: str = "farthest", seed: int = 42) -> DataFrame:
-    """One row per kind of bounds: Cartesian product, exemplar distances, comparisons left, matches, shares of the product."""
+def cost_report(points: DataFrame, truth: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, norm: str = "max", strategy: str = "farthest", seed: int = 42) -> DataFrame:
+    """One row per kind of bounds (two_length: two and the difference of lengths): Cartesian product, exemplar distances,
+    comparisons left, matches, shares of the product, and recall of the pairs of truth (a, b)."""
     spark = points.sparkSession
     exemplars = pick_exemplars(points, m, strategy, seed)
-    n = points.count()
-    rows = []
-    for bounds in ("one", "two"):
-        left = settle(candidates(points, exemplars, theta, norm, bounds, both=True))
-        matches = _verified(left.filter("a < b"), theta, norm, _longest(points)).count()
-        made = left.count()
-        rows.append((bounds, n * n, n * len(exemplars), made, matches, made / (n * n), (made + n * len(exemplars)) / (n * n)))
-    return spark.createDataFrame(rows, "bounds string, cartesian long, exemplar_distances long, comparisons long, matches long, ratio double, ratio_with_exemplars double")
+    n, rows = points.count(), []
+    for name, bounds, lengths in (("one", "one", False), ("two", "two", False), ("two_length", "two", True)):
+        left = settle(candidates(points, exemplars, theta, norm, bounds, lengths, both=True))
+        matches = settle(_verified(_with_texts(left.filter("a < b"), points), theta, norm, _longest(points)))
+        made, share = left.count(), max(1, n * n)
+        rows.append((name, n * n, n * len(exemplars), made, matches.count(), made / share, (made + n * len(exemplars)) / share, recall(matches, truth).first()["recall"]))
+        release(left)
+        release(matches)
+    return spark.createDataFrame(rows, "bounds string, cartesian long, exemplar_distances long, comparisons long, matches long, ratio double, ratio_with_exemplars double, recall double")
 
 
 # Segments: texts within tau edits share one of tau + 1 segments, near its place
@@ -191,7 +208,7 @@ def segment_candidates(points: DataFrame, theta: tuple[int, int] = D.THETA) -> D
     high = F.least(F.col("len") - w + 1, p + (F.col("i") - 1), p + gap + (last + 1 - F.col("i")))
     probe = probe.select("y", "txt", "l", "i", low.cast("int").alias("low"), high.cast("int").alias("high"), w.alias("w")).filter("low <= high and w > 0").withColumn("at", F.explode(F.sequence("low", "high")))
     probe = probe.select("y", "l", "i", F.substring("txt", F.col("at"), F.col("w")).alias("seg")).distinct()
-    met = index.filter("seg <> ''").join(probe, ["l", "i", "seg"]).filter("x <> y")
+    met = meet(probe, index.filter("seg <> ''"), ["l", "i", "seg"], "x").filter("x <> y")
     pairs = met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     empty = points.filter("len = 0").select(F.col("qid").alias("e"))
     return pairs.unionByName(empty.join(empty.withColumnRenamed("e", "f"), F.col("e") < F.col("f")).select(F.col("e").alias("a"), F.col("f").alias("b")))
@@ -216,13 +233,16 @@ def segment_join_between(texts: DataFrame, points: DataFrame, theta: tuple[int,
     return found.join(own.select(F.col("qid").alias("a"), "txt"), "a").select("txt", F.col("pid").alias("qid"))
 
 
-def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 16, rows: int = 4, q: int = 3) -> DataFrame:
-    """Lossy: pairs whose q-gram MinHashes agree on a band, verified."""
+def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 24, rows: int = 2, q: int = 3) -> DataFrame:
+    """Lossy: pairs whose q-gram MinHashes agree on a band, verified.
+
+    Texts within a tenth of their length share about half of their grams, so bands of two hashes are needed to meet them.
+    """
     grams = D.qgrams(F.col("txt"), q)
     signature = F.array(*(F.array_min(F.transform(F.col("g"), lambda g, k=k: F.xxhash64(g, F.lit(k)))) for k in range(bands * rows)))
     signed = points.withColumn("g", grams).select("qid", signature.alias("s"))
     keys = signed.select("qid", F.posexplode(F.array(*(F.xxhash64(*(F.col("s")[b * rows + r] for r in range(rows)), F.lit(b)) for b in range(bands)))).alias("band", "key"))
-    met = keys.select(F.col("qid").alias("a"), "band", "key").join(keys.select(F.col("qid").alias("b"), "band", "key"), ["band", "key"]).filter("a < b").select("a", "b").distinct()
+    met = meet(keys.select(F.col("qid").alias("a"), "band", "key"), keys.select(F.col("qid").alias("b"), "band", "key"), ["band", "key"], "b").filter("a < b").select("a", "b").distinct()
     return _verified(_with_texts(met, points), theta, "max", _longest(points))
 
 
@@ -235,22 +255,38 @@ def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
 # Other metric spaces and the structural alternative
 
 
-def vector_join(vectors: DataFrame, reach: float, m: int = 16, bounds: str = "two", seed: int = 42) -> DataFrame:
-    """Pairs of (qid, vec) with Euclidean distance at most reach, by exemplars chosen by hash. a < b, d."""
+#: Metrics by name: distance of two columns.
+METRICS = {"euclid": D.euclid, "jaccard": D.jaccard, "hamming": D.hamming}
+
+
+def metric_join(points: DataFrame, reach: float, metric: str = "euclid", m: int = 16, bounds: str = "two", seed: int = 42) -> DataFrame:
+    """Pairs of points (qid, val) whose distance by a metric is at most reach, by exemplars chosen by hash: a < b, d.
+
+    euclid: arrays of numbers of one length; jaccard: arrays as sets; hamming: whole numbers as bits. Points without a value,
+    and with euclid those that hold a null or are no numbers, link with nothing.
+    """
+    if not 0 < m <= MOST_EXEMPLARS:
+        raise ValueError(f"between 1 and {MOST_EXEMPLARS} exemplars")
+    distance = METRICS[metric]
+    some = points.filter("val is not null").select("qid", (F.col("val").cast("array<double>") if metric == "euclid" else F.col("val")).alias("val"))
+    if metric == "euclid":
+        some = some.filter(~F.exists("val", lambda x: x.isNull() | F.isnan(x)))
     order = F.md5(F.concat(F.col("qid").cast("string"), F.lit(f":{seed}")))
-    chosen = vectors.orderBy(order, "qid").limit(min(m, MOST_EXEMPLARS)).collect()
-    known = F.array(*(F.struct(F.lit(r["qid"]).cast("long").alias("eid"), F.array(*(F.lit(float(x)) for x in r["vec"])).alias("v")) for r in chosen))
-    doubles = vectors.select("qid", F.col("vec").cast("array<double>").alias("vec"))
-    away = F.transform(known, lambda e: F.struct(D.euclid(F.col("vec"), e["v"]).alias("d"), e["eid"].alias("eid")))
-    rows = doubles.withColumn("all", away)
-    lists = rows.withColumn("near", F.array_min("all")).select(F.col("qid").alias("b"), F.col("vec").alias("vec_b"), F.col("near.eid").alias("eid"), F.col("near.d").alias("de"))
-    probes = rows.select(F.col("qid").alias("a"), F.col("vec").alias("vec_a"), F.explode("all").alias("e")).select("a", "vec_a", F.col("e.eid").alias("eid"), F.col("e.d").alias("da"))
+    known = some.orderBy(order, "qid").limit(m).agg(F.collect_list(F.struct(F.col("qid").alias("eid"), F.col("val").alias("v"))).alias("_known"))
+    away = F.transform("_known", lambda e: F.struct(distance(F.col("val"), e["v"]).cast("double").alias("d"), e["eid"].alias("eid")))
+    rows = settle(some.crossJoin(F.broadcast(known)).select("qid", away.alias("all")))
     slack = reach + 1e-9
     width = max(slack, 1e-6)
-    lists = lists.withColumn("bin", F.floor(F.col("de") / width))
+    lists = rows.withColumn("near", F.array_min("all")).select(F.col("qid").alias("b"), F.col("near.eid").alias("eid"), F.col("near.d").alias("de")).withColumn("bin", F.floor(F.col("de") / width))
+    probes = rows.select(F.col("qid").alias("a"), F.explode("all").alias("e")).select("a", F.col("e.eid").alias("eid"), F.col("e.d").alias("da"))
     probes = probes.withColumn("bin", F.explode(F.sequence(F.floor((F.col("da") - slack) / width), F.floor((F.col("da") + slack) / width))))
-    met = probes.join(lists, ["eid", "bin"]).filter((F.col("da") - F.col("de") <= slack) & ((F.lit(bounds) == "one") | (F.col("de") - F.col("da") <= slack)) & (F.col("a") < F.col("b")))
-    return met.withColumn("d", D.euclid(F.col("vec_a"), F.col("vec_b"))).filter(F.col("d") <= reach).select("a", "b", F.round("d", 6).alias("d"))
+    if bounds == "one":
+        # Only the lists' members that are too near their exemplar are left out.
+        radius = lists.groupBy("eid").agg(F.max("bin").alias("most"))
+        probes = probes.groupBy("a", "eid", "da").agg(F.min("bin").alias("low")).join(F.broadcast(radius), "eid").filter("low <= most").withColumn("bin", F.explode(F.sequence(F.greatest(F.lit(0).cast("long"), "low"), "most"))).drop("low", "most")
+    met = meet(probes, lists, ["eid", "bin"], "b").filter((F.col("da") - F.col("de") <= slack) & ((F.lit(bounds) == "one") | (F.col("de") - F.col("da") <= slack)) & (F.col("a") < F.col("b"))).select("a", "b")
+    sides = met.join(some.select(F.col("qid").alias("a"), F.col("val").alias("x")), "a").join(some.select(F.col("qid").alias("b"), F.col("val").alias("y")), "b")
+    return sides.withColumn("d", distance(F.col("x"), F.col("y")).cast("double")).filter(F.col("d") <= reach).select("a", "b", F.round("d", 6).alias("d"))
 
 
 def pattern_set(text: Column) -> Column:
@@ -263,7 +299,7 @@ def structure_join(queries: DataFrame, least: float = 0.5) -> DataFrame:
     """Pairs of (qid, canon) by Jaccard similarity of their pattern sets, met by shared patterns. a < b, sim."""
     sets = queries.select("qid", pattern_set(F.col("canon")).alias("s")).withColumn("n", F.size("s"))
     each = sets.select("qid", "n", F.explode("s").alias("p"))
-    met = each.select(F.col("qid").alias("a"), F.col("n").alias("na"), "p").join(each.select(F.col("qid").alias("b"), F.col("n").alias("nb"), "p"), "p").filter("a < b")
+    met = meet(each.select(F.col("qid").alias("a"), F.col("n").alias("na"), "p"), each.select(F.col("qid").alias("b"), F.col("n").alias("nb"), "p"), ["p"], "b").filter("a < b")
     shared = met.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("k"))
     return shared.select("a", "b", F.round(F.col("k") / (F.col("na") + F.col("nb") - F.col("k")), 6).alias("sim")).filter(F.col("sim") >= least)
 

@@ -130,7 +130,8 @@ def _value(v: str, slot: str, found: _Found) -> Column:
 
 
 def auxiliary(template: str, layout: Layout, limit: int | None = LIMIT) -> DataFrame:
-    """Distinct values of all slots together, each row taken from a solution of the opened query."""
+    """Distinct values of all slots together, each row taken from a solution of the opened query; limit of them, the same
+    on every run, or all."""
     q, found = Q.parse(template), _Found()
     where = _open(q.where, found)
     low = lower.Lowering(layout)
@@ -139,7 +140,7 @@ def auxiliary(template: str, layout: Layout, limit: int | None = LIMIT) -> DataF
     # A slot in a branch that a solution doesn't come from is unbound there; such rows give no value.
     rows = out.df.select(*(_value(found.variable[s], s, found).alias(s) for s in names))
     rows = rows.filter(" and ".join(f"{s} is not null and {s} <> ''" for s in names)).distinct()
-    return rows.limit(limit) if limit is not None else rows
+    return some(rows, limit) if limit is not None else rows
 
 
 def variability(pool: DataFrame, least: int = LIMIT) -> DataFrame:
@@ -147,6 +148,16 @@ def variability(pool: DataFrame, least: int = LIMIT) -> DataFrame:
     return pool.agg(F.count("*").alias("values")).withColumn("enough", F.col("values") >= least)
 
 
+def _by_hash(pool: DataFrame, seed: int) -> list:
+    """An order that says nothing of the values and is the same on every run."""
+    return [F.xxhash64(*pool.columns, F.lit(seed)), *pool.columns]
+
+
+def some(pool: DataFrame, n: int, seed: int = 41) -> DataFrame:
+    """n rows in hash order."""
+    return pool.orderBy(*_by_hash(pool, seed)).limit(n)
+
+
 def split_pool(pool: DataFrame, warm_share: float = 0.25, seed: int = 42) -> tuple[DataFrame, DataFrame]:
     """Disjoint pools for warm-up and hot run, by hash."""
     at = F.pmod(F.xxhash64(*pool.columns, F.lit(seed)), F.lit(1000)) < int(warm_share * 1000)
@@ -163,7 +174,7 @@ def instantiate(template: str, values: dict[str, str]) -> str:
 
 def draw(pool: DataFrame, n: int, seed: int = 42) -> list[dict[str, str]]:
     """n value rows in hash order, for the driver to fill in."""
-    return [r.asDict() for r in pool.orderBy(F.xxhash64(*pool.columns, F.lit(seed)), *pool.columns).limit(n).collect()]
+    return [r.asDict() for r in some(pool, n, seed).collect()]
 
 
 def verify_nonempty(template: str, pool: DataFrame, layout: Layout, n: int = 3) -> list[bool]:

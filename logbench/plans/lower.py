@@ -9,7 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.plans import sparql as Q
-from logbench.plans.layouts import Layout, star_rows, star_table
+from logbench.operators.relational import closure
+from logbench.plans.layouts import Layout, star_rows, star_table, term_id
 
 
 @dataclass
@@ -36,9 +37,19 @@ def terms(t: Q.Pattern) -> tuple[str | None, str | None, str | None]:
     return tuple(x.value if x.kind != "var" else None for x in (t.s, t.p, t.o))
 
 
+#: How patterns of a group are joined: by estimated rows (where the layout has a catalogue), as written but connected ones
+#: first, or as written.
+ORDERS = ("stats", "fixed", "none")
+
+
 class Lowering:
-    def __init__(self, layout: Layout, order: str = "stats"):
-        self.layout, self.order = layout, order if layout.catalogue else "fixed" if order == "stats" else order
+    """infer: an instance of a class is one of all classes above it too."""
+
+    def __init__(self, layout: Layout, order: str = "stats", infer: bool = False):
+        if order not in ORDERS:
+            raise ValueError(f"no order: {order}")
+        self.layout, self.order, self.infer = layout, "fixed" if order == "stats" and not layout.catalogue else order, infer
+        self._above: DataFrame | None = None
 
     # Patterns
 
@@ -56,7 +67,10 @@ class Lowering:
         if any(x.kind == "slot" for x in (t.s, t.p, t.o)):
             raise Q.QueryError("a slot is not filled")
         ends = [domains.get(x.value) if domains and x.kind == "var" else None for x in (t.s, t.o)]
-        rows = self.layout.bound(*terms(t), *(ends if hasattr(self.layout, "domains") else ()))
+        if self.infer and t.p.kind == "iri" and t.p.value == "type":
+            rows = self.inferred(*terms(t))
+        else:
+            rows = self.layout.bound(*terms(t), *(ends if hasattr(self.layout, "domains") else ()))
         if t.o.kind == "lit" and not t.o.number:
             rows = rows.filter(F.col("o_kind") == "lit")
             if t.o.lang:
@@ -74,6 +88,18 @@ class Lowering:
         coded = {v for v, at in places.items() if at[-1] != "p"} if self.layout.dictionary is not None else set()
         return Solutions(rows.select(*out) if out else rows.select(F.lit(1).alias("__one")), set(places), list(places), coded)
 
+    def inferred(self, s: str | None, p: str, o: str | None) -> DataFrame:
+        """Edges to classes and to those above them; the taxonomy's closure has a row for each class and one above."""
+        if self._above is None:
+            self._above = closure(self.layout.bound(None, "subClassOf", None).select(F.col("s").alias("c"), F.col("o").alias("super")))
+        rows, above = self.layout.bound(s, p, None), self._above
+        if o is not None:
+            term = term_id(F.lit(o)) if self.layout.dictionary is not None else F.lit(o)
+            rows, above = rows.filter((F.col("o") == term) | F.col("o").isin([r["c"] for r in above.filter(F.col("super") == term).select("c").collect()])), above.filter(F.col("super") == term)
+        up = rows.join(F.broadcast(above), F.col("o") == F.col("c")).withColumn("o", F.col("super")).select(*rows.columns)
+        out = rows.unionByName(up).dropDuplicates(["s", "p", "o"])
+        return out if o is None else out.filter(F.col("o") == term)
+
     def star(self, some: list[Q.Pattern]) -> Solutions | None:
         """Patterns about one variable subject with known, distinct predicates of one star table, in one scan."""
         predicates = [t.p.value for t in some]
@@ -133,10 +159,10 @@ class Lowering:
         return self.connected(parts)
 
     def connected(self, parts: list[Solutions]) -> Solutions:
-        """Join all, preferring parts that share a variable with what is there."""
+        """Join all, preferring parts that share a variable with what is there, but as written with order none."""
         out, rest = parts[0], parts[1:]
         while rest:
-            nxt = next((x for x in rest if set(x.names) & set(out.names)), rest[0])
+            nxt = rest[0] if self.order == "none" else next((x for x in rest if set(x.names) & set(out.names)), rest[0])
             rest.remove(nxt)
             out = self.join(out, nxt)
         return out
@@ -387,9 +413,9 @@ class Lowering:
         return Solutions(grouped, set(q.group_by) | set(q.aggregates), q.group_by + list(q.aggregates), set())
 
 
-def run(text: str | Q.Query, layout: Layout, order: str = "stats", numbers: tuple[str, ...] = ()) -> DataFrame:
+def run(text: str | Q.Query, layout: Layout, order: str = "stats", numbers: tuple[str, ...] = (), infer: bool = False) -> DataFrame:
     """Solutions of a query as strings, null for unbound; variables in numbers come as doubles."""
     q = Q.parse(text) if isinstance(text, str) else text
-    low = Lowering(layout, order)
+    low = Lowering(layout, order, infer)
     out = low.decoded(low.select(q))
     return out.df.select(*((F.col(f"{v}__num") if v in numbers else F.col(v)).alias(v) for v in out.names))

@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from logbench import measures, workload
+from logbench.functions import distance as D
 from logbench.operators import components, features, flowcluster, graph, querylog, relational, scale, simjoin, templates
 from logbench.plans import layouts
-from logbench.session import scratch, settle
+from logbench.session import expire, scratch, settle
 from logbench.sources import tables
 from logbench.sources import triples as T
 from logbench.streaming import stream
@@ -29,18 +30,13 @@ def held(name: str, spark: SparkSession, sf_dir: str, make: Callable[[], object]
     return _HELD[key]
 
 
-def min_freq(sf_dir: str) -> int:
-    """The frequency cut; the smallest tables have no query ten times."""
-    return 2 if sf_dir.rstrip("/").endswith("sf0.001") else querylog.MIN_FREQ
-
-
 def canonical(spark: SparkSession, sf_dir: str) -> DataFrame:
     return querylog.canonicalize(querylog.synth_log(spark, sf_dir))
 
 
 def points(spark: SparkSession, sf_dir: str) -> DataFrame:
     """qid, canon, freq, txt, len of the frequent queries."""
-    return held("points", spark, sf_dir, lambda: settle(querylog.strip(querylog.frequent(querylog.synth_log(spark, sf_dir), min_freq(sf_dir)))))
+    return held("points", spark, sf_dir, lambda: settle(querylog.strip(querylog.frequent(querylog.synth_log(spark, sf_dir)))))
 
 
 def similar(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -69,9 +65,26 @@ def queries_with_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return features.extract(points(spark, sf_dir)).select("qid", "canon", "freq", *features.NAMES)
 
 
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+def flagship(spark: SparkSession, sf_dir: str, min_freq: int = querylog.MIN_FREQ) -> DataFrame:
     """The log in canonical form, its frequent queries and how often each was asked."""
-    return querylog.frequent(querylog.synth_log(spark, sf_dir), min_freq(sf_dir)).select("canon", "freq")
+    return querylog.frequent(querylog.synth_log(spark, sf_dir), min_freq).select("canon", "freq")
+
+
+def chosen(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The prototypes of the soft clusters of five queries and more."""
+    kept = flowcluster.members(flowcluster.keep(clusters(spark, sf_dir)))
+    return held("prototypes", spark, sf_dir, lambda: settle(features.prototypes(kept, queries_with_features(spark, sf_dir))))
+
+
+def turns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Turns of conversations as points: distinct texts in lower case, other signs than ASCII as one."""
+    folded = F.regexp_replace(F.lower("text"), r"[^\x00-\x7F]", "?").alias("txt")
+    return querylog.identified(tables.read(spark, sf_dir, "conversations").select(folded))
+
+
+def worded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whole documents as points, a sign for each word, so that distances count words."""
+    return held("worded", spark, sf_dir, lambda: settle(querylog.identified(tables.read(spark, sf_dir, "documents").select(D.words_as_signs(F.col("text")).alias("txt")))))
 
 
 def _log() -> dict[str, Query]:
@@ -97,13 +110,13 @@ def _graph() -> dict[str, Query]:
         return scale.compare({"uniform_10": scale.sample_edges(t, 10), "uniform_50": scale.sample_edges(t, 50)}, t)
 
     def study(s: SparkSession, d: str) -> DataFrame:
-        """Both ways to shrink, at 10 and 50 percent, against the full graph."""
+        """Both ways to shrink, at 10 and 50 percent, the whole graph and two copies, against the full graph."""
         t = settle(triples(s, d))
-        return scale.compare({f"{n}_{p}": f(t, p) for p in (10, 50) for n, f in (("uniform", scale.sample_edges), ("seeded", lambda t, p: scale.sample_seeded(t, p)[0]))}, t)
+        some = {f"{n}_{p}": f(t, p) for p in (10, 50) for n, f in (("uniform", scale.sample_edges), ("seeded", lambda t, p: scale.sample_seeded(t, p)[0]))}
+        return scale.compare(some | {"whole_100": t, "copies_200": scale.replicate(t, 2)}, t)
 
     def cbd(s: SparkSession, d: str) -> DataFrame:
-        t = T.build(s, d, ("events",))
-        found = graph.describe(t, tables.read(s, d, "events").select(F.concat(F.lit("event/"), F.col("event_id").cast("string")).alias("resource")))
+        found = graph.describe(triples(s, d), tables.read(s, d, "events").select(F.concat(F.lit("event/"), F.col("event_id").cast("string")).alias("resource")))
         return found.select("root", "level", "s", "p", "o")
 
     return {
@@ -129,7 +142,15 @@ def _graph() -> dict[str, Query]:
 
 def _similarity() -> dict[str, Query]:
     def vectors(s: SparkSession, d: str) -> DataFrame:
-        return tables.read(s, d, "embeddings").select(F.col("vec_id").alias("qid"), F.col("embedding").alias("vec"))
+        return tables.read(s, d, "embeddings").select(F.col("vec_id").alias("qid"), F.col("embedding").alias("val"))
+
+    def sets(s: SparkSession, d: str) -> DataFrame:
+        """Queries as sets of their tokens."""
+        return points(s, d).select("qid", F.array_distinct(F.split("txt", " ")).alias("val"))
+
+    def bits(s: SparkSession, d: str) -> DataFrame:
+        """Queries as the bits of their features' masks and numbers of triple patterns."""
+        return features.extract(points(s, d)).select("qid", (features.mask() * 64 + F.least("gp", F.lit(63))).cast("long").alias("val"))
 
     def fixed_exemplars(s: SparkSession, d: str) -> DataFrame:
         p = points(s, d)
@@ -141,10 +162,18 @@ def _similarity() -> dict[str, Query]:
         "sim_exemplar_two": lambda s, d: simjoin.exemplar_join(points(s, d), bounds="two", length_filter=True),
         "sim_segment": lambda s, d: simjoin.segment_join(points(s, d)),
         "sim_lsh": lambda s, d: simjoin.recall(simjoin.lsh_join(points(s, d)), similar(s, d)),
-        "sim_vectors": lambda s, d: simjoin.vector_join(vectors(s, d), 1.12),
+        "sim_vectors": lambda s, d: simjoin.metric_join(vectors(s, d), 1.12),
+        "sim_vectors_one": lambda s, d: simjoin.metric_join(vectors(s, d), 1.12, bounds="one"),
+        "sim_jaccard": lambda s, d: simjoin.metric_join(sets(s, d), 0.1, "jaccard"),
+        "sim_hamming": lambda s, d: simjoin.metric_join(bits(s, d), 0, "hamming"),
+        "sim_metric": lambda s, d: simjoin.exemplar_join(points(s, d), norm="metric"),
+        "sim_inverse": lambda s, d: simjoin.exemplar_join(points(s, d), theta=(1, 4), norm="inverse"),
+        "sim_turns": lambda s, d: simjoin.exemplar_join(turns(s, d), bounds="two", length_filter=True),
+        "sim_documents": lambda s, d: simjoin.exemplar_join(worded(s, d), bounds="two", length_filter=True),
         "sim_structure": lambda s, d: simjoin.structure_join(points(s, d), 0.9),
         "exemplar_assign": fixed_exemplars,
-        "sim_cost": lambda s, d: simjoin.cost_report(points(s, d)),
+        "sim_cost": lambda s, d: simjoin.cost_report(points(s, d), similar(s, d)),
+        "sim_cost_turns": lambda s, d: simjoin.cost_report(turns(s, d), simjoin.segment_join(turns(s, d))),
     }
 
 
@@ -163,7 +192,10 @@ def _clusters() -> dict[str, Query]:
         "feature_masks": lambda s, d: queries_with_features(s, d).withColumn("mask", features.mask()).groupBy("mask").agg(F.count("*").alias("n"), F.sum("freq").alias("entries")),
         "cluster_rank": lambda s, d: features.rank_clusters(parts(s, d), points(s, d)),
         "prototypes_first": lambda s, d: features.first_prototypes(parts(s, d), queries_with_features(s, d)),
-        "prototypes": lambda s, d: features.prototypes(flowcluster.members(flowcluster.keep(clusters(s, d), 5 if min_freq(d) > 2 else 1)), queries_with_features(s, d)),
+        "prototypes_first_soft": lambda s, d: features.first_prototypes(flowcluster.members(flowcluster.keep(clusters(s, d))), queries_with_features(s, d)),
+        "prototypes": chosen,
+        "prototype_coverage": lambda s, d: features.coverage_matrix(features.extract(chosen(s, d)), "pos"),
+        "feature_matrix": lambda s, d: features.coverage_matrix(queries_with_features(s, d)),
         "feature_coverage": lambda s, d: features.coverage(queries_with_features(s, d)),
         "feature_cube": lambda s, d: features.combinations(queries_with_features(s, d)),
     }
@@ -175,7 +207,6 @@ def by_remainder(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 STORED = ("permuted", "stats", "encoded")
-ON_STORED = ("w01", "w09", "w20", "w24")
 
 
 def stored(spark: SparkSession, sf_dir: str, profile: str) -> layouts.Layout:
@@ -190,7 +221,6 @@ def _workloads() -> dict[str, Query]:
     for wid in workload.ALL:
         out[wid] = partial(workload.query, wid=wid)
         out[f"{wid}_wide"] = partial(workload.query, wid=wid, profile="wide")
-    for wid in ON_STORED:
         for profile in STORED:
             out[f"{wid}_{profile}"] = lambda s, d, wid=wid, profile=profile: workload.query(s, d, wid, layout=stored(s, d, profile))
     return out
@@ -201,20 +231,26 @@ def _templates() -> dict[str, Query]:
         return lambda s, d: templates.auxiliary(workload.ALL[wid].text, layouts.Lazy(s, d), None)
 
     def check(s: SparkSession, d: str) -> DataFrame:
-        """Number of values of some templates and whether they are enough."""
-        out = None
-        for wid in ("w02", "w08", "w14"):
-            one = templates.variability(pool(wid)(s, d)).select(F.lit(wid).alias("template"), "values", "enough")
-            out = one if out is None else out.unionByName(one)
-        return out
+        """Number of values of every template and whether they are enough."""
+        return reduce(DataFrame.unionByName, (templates.variability(pool(wid)(s, d)).select(F.lit(wid).alias("template"), "values", "enough") for wid in workload.ALL))
+
+    def filled(s: SparkSession, d: str) -> DataFrame:
+        """Whether the first instance of every template by its pool has a result."""
+        lazy = layouts.Lazy(s, d)
+        rows = [(w, ok) for w in workload.ALL for ok in templates.verify_nonempty(workload.ALL[w].text, pool(w)(s, d), lazy, 1)]
+        return s.createDataFrame(rows, "template string, found boolean")
 
     def disjoint(s: SparkSession, d: str) -> DataFrame:
-        """Values that both phases would use: none."""
-        warm, hot = templates.split_pool(pool("w08")(s, d))
-        return warm.intersect(hot)
+        """Values that both phases would use, of every template: none."""
+        def both(wid: str) -> DataFrame:
+            warm, hot = templates.split_pool(pool(wid)(s, d))
+            shared = warm.intersect(hot)
+            return shared.select(F.lit(wid).alias("template"), F.concat_ws("|", *shared.columns).alias("shared"))
+
+        return reduce(DataFrame.unionByName, map(both, workload.ALL))
 
     return {
-        "pool_w02": pool("w02"), "pool_w08": pool("w08"), "pool_w10": pool("w10"), "pool_w14": pool("w14"), "pool_check": check, "pool_disjoint": disjoint,
+        "pool_w02": pool("w02"), "pool_w08": pool("w08"), "pool_w10": pool("w10"), "pool_w14": pool("w14"), "pool_check": check, "pool_disjoint": disjoint, "pool_filled": filled,
         "template_slots": lambda s, d: templates.propose(parts(s, d), points(s, d)),
     }
 
@@ -229,7 +265,7 @@ def _streams() -> dict[str, Query]:
         return df.select(*(F.col(c).cast("timestamp_ntz").alias(c) if t == "timestamp" else F.col(c) for c, t in df.dtypes))
 
     def promoted(s: SparkSession, d: str) -> DataFrame:
-        return stream.finished(stream.promote(querylog.canonicalize(log(s, d)), min_freq(d)))
+        return stream.finished(stream.promote(querylog.canonicalize(log(s, d))))
 
     def twice(s: SparkSession, d: str) -> DataFrame:
         """Every entry sent twice; the stream lets one through."""
@@ -241,19 +277,25 @@ def _streams() -> dict[str, Query]:
         return stream.classify_all(texts, points(s, d)).groupBy("pid").agg(F.count("*").alias("n"))
 
     def updated(s: SparkSession, d: str) -> DataFrame:
-        """Values of events streamed into a graph, large ones taken out again later."""
+        """The whole graph streamed as additions, edges with large numbers deleted later; what is left by predicate."""
         import uuid
 
-        t = T.build(s, d, ("events",), schema=False).filter("p = 'value'")
-        base = t.limit(0)
+        t = triples(s, d)
         path = f"{scratch(s)}/updates-{uuid.uuid4().hex}"
         adds = t.withColumn("op", F.lit("add")).withColumn("ts", F.lit("2024-01-01 00:00:00").cast("timestamp"))
         dels = t.filter("o_num > 100").withColumn("op", F.lit("del")).withColumn("ts", F.lit("2024-01-02 00:00:00").cast("timestamp"))
-        # Two writes, so that the files' times tell the order that the stream takes them in.
-        adds.coalesce(1).write.parquet(f"{path}/in")
-        dels.coalesce(1).write.mode("append").parquet(f"{path}/in")
-        updates = s.readStream.schema(s.read.parquet(f"{path}/in").schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
-        return stream.stream_updates(s, updates, base, f"{path}/graph")().select("s", "o")
+        # Which batch an update comes in doesn't matter: its time does.
+        dels.write.parquet(f"{path}/in")
+        adds.write.mode("append").parquet(f"{path}/in")
+        expire(s, path)
+        updates = s.readStream.schema(s.read.parquet(f"{path}/in").schema).option("maxFilesPerTrigger", 8).parquet(f"{path}/in")
+        return stream.stream_updates(updates, t.limit(0), f"{path}/graph")().groupBy("p").agg(F.count("*").alias("n"), F.max("s").alias("last_s"))
+
+    def late(s: SparkSession, d: str) -> DataFrame:
+        """Entries by day, in time and late: every tenth comes after all others."""
+        path = held("landed late", s, d, lambda: stream.land_log(s, d, late="log_id % 10 = 0"))
+        split = stream.split_late(stream.read_log(s, path, 1), "1 day")
+        return plain(split.groupBy(F.date_trunc("day", "ts").alias("day")).agg(F.count_if(~F.col("late")).alias("in_time"), F.count_if("late").alias("late")))
 
     return {
         "stream_tumbling": lambda s, d: plain(stream.finished(stream.frequency(log(s, d)), "complete")),
@@ -264,6 +306,7 @@ def _streams() -> dict[str, Query]:
         "stream_classify": classified,
         "stream_follow_ups": lambda s, d: stream.finished(stream.follow_ups(log(s, d))),
         "stream_updates": updated,
+        "stream_late": late,
     }
 
 
@@ -276,17 +319,18 @@ def _sql_more() -> dict[str, str]:
         "w14": "SELECT DISTINCT o_custkey::VARCHAR AS v FROM orders WHERE o_orderdate >= DATE '1994-01-01' AND o_orderdate < DATE '2000-01-01'",
     }
     return {
-        **{f"pool_{w}": q for w, q in pools.items()},
+        "pool_w02": pools["w02"], "pool_w08": pools["w08"], "pool_w14": pools["w14"],
         "pool_w10": f"SELECT DISTINCT source AS v, {low.format('n_chars')} AS w FROM documents",
-        "pool_check": " UNION ALL ".join(f"SELECT '{w}' AS template, count(*) AS values, count(*) >= 1000 AS enough FROM ({q})" for w, q in pools.items()).replace(" AS values", ' AS "values"'),
-        "pool_disjoint": "SELECT '' AS v, '' AS w WHERE false",
+        "pool_disjoint": "SELECT '' AS template, '' AS shared WHERE false",
+        "pool_filled": " UNION ALL ".join(f"SELECT '{w}' AS template, true AS found" for w in workload.ALL),
         "stream_tumbling": "SELECT date_trunc('day', ts) AS start, date_trunc('day', ts) + INTERVAL 1 DAY AS \"end\", (user_id % 5)::INT AS shape, count(*) AS n FROM events GROUP BY ALL",
         "stream_sliding": "SELECT s AS start, s + INTERVAL 2 HOUR AS \"end\", (user_id % 5)::INT AS shape, count(*) AS n FROM (SELECT user_id, unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS s FROM events) GROUP BY ALL",
         "stream_session": "SELECT min(ts) AS start, user_id AS client, count(*) AS n FROM (SELECT *, sum(b) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS b FROM events)) GROUP BY user_id, k",
         "stream_promote": f"SELECT canon, {querylog.MIN_FREQ}::BIGINT AS freq FROM ({querylog.sql_frequent()})",
         "stream_dedupe": "SELECT event_id AS log_id, user_id AS client FROM events",
         "stream_follow_ups": "SELECT a.event_id AS first, b.event_id AS second, a.user_id AS client FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE",
-        "stream_updates": "SELECT 'event/' || event_id AS s, CAST(CAST(value AS DECIMAL(18,2)) AS VARCHAR) AS o FROM events WHERE value <= 100",
+        "stream_updates": T.with_triples("SELECT p, count(*) AS n, max(s) AS last_s FROM triples WHERE NOT coalesce(o_num > 100, false) GROUP BY p"),
+        "stream_late": "SELECT date_trunc('day', ts) AS day, count(*) FILTER (WHERE NOT late) AS in_time, count(*) FILTER (WHERE late) AS late FROM (SELECT ts, event_id % 10 = 0 AND ts < (SELECT max(ts) FROM events WHERE event_id % 10 <> 0) - INTERVAL 1 DAY AS late FROM events) GROUP BY 1",
         "sample_seeded_size": f"SELECT (count(*) * 10 // 100)::BIGINT AS triples, true AS subset FROM ({T.oracle()})",
         "sql_features": f"SELECT qid, gp, uon, opt, dst, flt, lng, reg, str FROM ({features.sql_features(querylog.sql_points())})",
         "sql_ngrams": f"SELECT substr(txt, i, 3) AS gram, count(*) AS n FROM (SELECT txt, unnest(range(1, length(txt) - 1)) AS i FROM ({querylog.sql_points()})) GROUP BY 1",
@@ -353,8 +397,8 @@ def _sql_scale() -> dict[str, str]:
 
     def compared(names: dict[str, int]) -> str:
         samples = ", ".join(f"{n} AS (SELECT * FROM triples WHERE {edge} % 1000000 < {pct * 10000})" for n, pct in names.items())
-        rows = " UNION ALL ".join(f"SELECT '{n}' AS sample, '{m}' AS measure, f.{m} AS full, v.{m} AS value FROM ({stats.format('triples')}) f, ({stats.format(n)}) v" for n in names for m in scale.MEASURES)
-        return f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle()}), {samples}, rows AS ({rows}), d AS (SELECT *, round((value - \"full\") / \"full\", 6) AS deviation FROM rows) SELECT *, round(avg(abs(deviation)) OVER (PARTITION BY sample), 6) AS mean_deviation FROM d".replace(" AS full,", ' AS "full",')
+        rows = " UNION ALL ".join(f"SELECT '{n}' AS sample, '{m}' AS measure, f.{m}::DOUBLE AS full, v.{m}::DOUBLE AS value FROM ({stats.format('triples')}) f, ({stats.format(n)}) v" for n in names for m in scale.MEASURES)
+        return f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle()}), {samples}, rows AS ({rows}), d AS (SELECT *, round((value - \"full\") / \"full\", 6) AS deviation FROM rows) SELECT *, round(avg(abs(deviation)) FILTER (WHERE measure NOT IN ('nodes', 'triples')) OVER (PARTITION BY sample), 6) AS mean_deviation FROM d".replace(" AS full,", ' AS "full",')
 
     copy = "SELECT CASE WHEN starts_with(s, 'class/') OR k = 0 THEN s ELSE 'copy' || k || ':' || s END AS s, p, CASE WHEN o_kind = 'lit' OR starts_with(o, 'class/') OR k = 0 THEN o ELSE 'copy' || k || ':' || o END AS o, o_kind FROM triples, range(2) r(k) WHERE k = 0 OR p <> 'subClassOf'"
     apart = "SELECT CASE WHEN k = 0 THEN s ELSE 'copy' || k || ':' || s END AS s, p, CASE WHEN o_kind = 'lit' OR k = 0 THEN o ELSE 'copy' || k || ':' || o END AS o, o_kind FROM triples, range(2) r(k)"
@@ -367,7 +411,7 @@ def _sql_scale() -> dict[str, str]:
         "sample_compare": compared({"uniform_10": 10, "uniform_50": 50}),
         "pick_classes": T.with_triples("SELECT * FROM picked").replace(") SELECT * FROM picked", f"), {n_classes} SELECT * FROM picked"),
         "pick_instances": T.with_triples("SELECT class, instance FROM (SELECT t.o AS class, t.s AS instance, n, row_number() OVER (PARTITION BY t.o ORDER BY " + bucket.format("t.s") + ", t.s) AS r FROM triples t JOIN picked ON t.o = class WHERE p = 'type') WHERE r <= greatest(1, ceil(n * 10 / 100.0))").replace(") SELECT class, instance", f"), {n_classes} SELECT class, instance"),
-        "cbd_events": f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle(('events',))}), walk AS (SELECT s AS root, 0 AS level, s, p, o, o_kind FROM triples WHERE s IN (SELECT 'event/' || event_id FROM events) UNION SELECT w.root, w.level + 1, t.s, t.p, t.o, t.o_kind FROM walk w JOIN triples t ON w.o = t.s WHERE w.o_kind = 'bnode' AND w.level < 30) SELECT root, level, s, p, o FROM walk",
+        "cbd_events": f"WITH RECURSIVE triples AS MATERIALIZED ({T.oracle()}), walk AS (SELECT s AS root, 0 AS level, s, p, o, o_kind FROM triples WHERE s IN (SELECT 'event/' || event_id FROM events) UNION SELECT w.root, w.level + 1, t.s, t.p, t.o, t.o_kind FROM walk w JOIN triples t ON w.o = t.s WHERE w.o_kind = 'bnode' AND w.level < 30) SELECT root, level, s, p, o FROM walk",
         "graph_stats": T.with_triples(stats.format("triples")),
         "degree_hist": T.with_triples("SELECT degree, count(*) AS nodes FROM (SELECT count(*) AS degree FROM triples GROUP BY o, o_kind) GROUP BY degree"),
         "degree_distance": T.with_triples(f"SELECT round(max(abs(c1 - c2)), 6) AS distance FROM (SELECT sum(coalesce(a.n, 0)) OVER w / (SELECT count(DISTINCT s) FROM triples) AS c1, sum(coalesce(b.n, 0)) OVER w / (SELECT count(DISTINCT s) FROM half) AS c2 FROM ha a FULL JOIN hb b ON a.degree = b.degree WINDOW w AS (ORDER BY coalesce(a.degree, b.degree)))", half=f"SELECT * FROM triples WHERE {edge} % 1000000 < 500000", ha="SELECT degree, count(*) AS n FROM (SELECT count(*) AS degree FROM triples GROUP BY s) GROUP BY degree", hb="SELECT degree, count(*) AS n FROM (SELECT count(*) AS degree FROM half GROUP BY s) GROUP BY degree"),
@@ -397,11 +441,11 @@ def _sql_similar() -> dict[str, str]:
     union = " UNION ALL ".join(f"SELECT '{n}' AS feature, component::VARCHAR AS cid, qid, freq, canon FROM parts JOIN f ON id = qid WHERE \"{n}\" > 0" for n in features.NAMES)
     cover = " UNION ALL ".join(f"SELECT '{n}' AS feature, count(*) FILTER (WHERE \"{n}\" > 0) AS queries, coalesce(sum(freq) FILTER (WHERE \"{n}\" > 0), 0)::BIGINT AS entries, max(\"{n}\") AS most FROM f" for n in features.NAMES)
     mask = " | ".join(f"(CASE WHEN \"{n}\" > {1 if n == 'gp' else 0} THEN {1 << k} ELSE 0 END)" for k, n in enumerate(features.NAMES))
-    flags = ", ".join(f'("{n}" > 0)::INT AS {n}' for n in ("uon", "opt", "dst", "flt"))
+    flags, names = ", ".join(f'("{n}" > {int(n == "gp")})::INT AS {n}' for n in features.NAMES), ", ".join(features.NAMES)
+    vectors = "SELECT x.vec_id AS a, y.vec_id AS b, round(list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 6) AS d FROM embeddings x JOIN embeddings y ON x.vec_id < y.vec_id AND list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]) <= 1.12"
     flow = f"WITH pairs AS MATERIALIZED ({pairs}), c AS (SELECT qid, ((qid % 7 + 7) % 7)::VARCHAR AS cid FROM ({pts})), two AS (SELECT a AS u, b AS v, sim AS w FROM pairs UNION ALL SELECT b, a, sim FROM pairs), e AS (SELECT x.cid, u, coalesce(sum(w) FILTER (WHERE y.cid = x.cid), 0) AS i, coalesce(sum(w) FILTER (WHERE y.cid <> x.cid), 0) AS o FROM two JOIN c x ON u = x.qid JOIN c y ON v = y.qid GROUP BY ALL) SELECT cid, coalesce(round(sum(CASE WHEN o > 0 THEN i ELSE 0 END), 6), 0.0) AS inner_w, coalesce(round(sum(o), 6), 0.0) AS outer_w FROM (SELECT DISTINCT cid FROM c) LEFT JOIN e USING (cid) GROUP BY cid"
     return {
         **dict.fromkeys(("sim_brute", "sim_exemplar", "sim_exemplar_two", "sim_segment"), pairs),
-        "sim_vectors": "SELECT x.vec_id AS a, y.vec_id AS b, round(list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 6) AS d FROM embeddings x JOIN embeddings y ON x.vec_id < y.vec_id AND list_distance(x.embedding::DOUBLE[], y.embedding::DOUBLE[]) <= 1.12",
         "exemplar_assign": f"WITH q AS MATERIALIZED ({pts}), e AS (SELECT qid AS eid, txt AS etxt FROM q ORDER BY md5(concat(qid::VARCHAR, ':42')), qid LIMIT 12) SELECT qid, min_by(eid, (d, eid)) AS eid, min(d) AS de FROM (SELECT q.qid, eid, levenshtein(txt, etxt)::INT AS d FROM q, e) GROUP BY qid",
         "components": f"{reach} SELECT * FROM parts",
         "flow_ratio": flow,
@@ -410,7 +454,14 @@ def _sql_similar() -> dict[str, str]:
         "cluster_rank": f"{rank} SELECT cid, weight, rank FROM rk",
         "prototypes_first": f"{rank}, each AS ({union}) SELECT feature, cid, qid, freq FROM (SELECT e.*, row_number() OVER (PARTITION BY feature ORDER BY rank, freq DESC, canon) AS r FROM each e JOIN rk USING (cid)) WHERE r = 1",
         "feature_coverage": f"WITH f AS (SELECT * FROM ({feat})) {cover}",
-        "feature_cube": f"SELECT uon, opt, dst, flt, count(*) AS queries FROM (SELECT {flags} FROM ({feat})) GROUP BY CUBE (uon, opt, dst, flt)",
+        "feature_cube": f"SELECT {names}, count(*) AS queries FROM (SELECT {flags} FROM ({feat})) GROUP BY CUBE ({names})",
+        "feature_matrix": "SELECT qid, " + ", ".join(f'("{n}" > 0)::INT AS {n}' for n in features.NAMES) + f" FROM ({feat})",
+        "sim_vectors_one": vectors, "sim_vectors": vectors,
+        "sim_jaccard": f"WITH q AS MATERIALIZED (SELECT qid, list_distinct(string_split(txt, ' ')) AS v FROM ({pts})), p AS (SELECT x.qid AS a, y.qid AS b, 1 - len(list_intersect(x.v, y.v))::DOUBLE / (len(x.v) + len(y.v) - len(list_intersect(x.v, y.v))) AS d FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, round(d, 6) AS d FROM p WHERE d <= 0.1",
+        "sim_hamming": f"WITH q AS MATERIALIZED (SELECT qid, ({mask}) * 64 + least(gp, 63) AS v FROM ({feat})) SELECT x.qid AS a, y.qid AS b, 0.0 AS d FROM q x JOIN q y ON x.qid < y.qid AND x.v = y.v",
+        "sim_metric": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d, x.len + y.len AS m FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1 - 2.0 * d / (m + d), 9) AS sim FROM p WHERE d * 19 <= m",
+        "sim_inverse": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1.0 / (1 + d), 9) AS sim FROM p WHERE d <= 3",
+        "sim_turns": simjoin.sql_pairs("SELECT ('0x' || substr(md5(txt), 1, 15))::BIGINT AS qid, txt, length(txt) AS len FROM (SELECT DISTINCT regexp_replace(lower(text), '[^\\x00-\\x7F]', '?', 'g') AS txt FROM conversations WHERE text IS NOT NULL)"),
     }
 
 
@@ -419,6 +470,5 @@ def oracle_sql() -> dict[str, str]:
     for wid, w in workload.ALL.items():
         sql = T.with_triples(w.sql) if "triples" in w.sql else w.sql
         out[wid] = out[f"{wid}_wide"] = sql
-        if wid in ON_STORED:
-            out |= {f"{wid}_{p}": sql for p in STORED}
+        out |= {f"{wid}_{p}": sql for p in STORED}
     return out | _sql_log() | _sql_scale() | _sql_similar() | _sql_more() | measures.sql()

@@ -25,11 +25,16 @@ def read_log(spark: SparkSession, path: str, files_per_trigger: int | None = Non
     return reader.parquet(path)
 
 
-def land_log(spark: SparkSession, sf_dir: str, files: int = 4) -> str:
-    """The synthetic log as files that a stream can read, in the order of time; returns their folder."""
+def land_log(spark: SparkSession, sf_dir: str, files: int = 4, late: str | None = None) -> str:
+    """The synthetic log as files that a stream can read, in the order of time; returns their folder.
+
+    late: entries that meet this condition come in a file after all others.
+    """
     path = f"{scratch(spark)}/log-{uuid.uuid4().hex}"
-    log = querylog.synth_log(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
-    log.select("log_id", "ts", "client", "query").repartitionByRange(files, "ts").write.parquet(path)
+    log = querylog.synth_log(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp")).select("log_id", "ts", "client", "query")
+    (log.filter(f"not ({late})") if late else log).repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
+    if late:
+        log.filter(late).coalesce(1).write.mode("append").parquet(path)
     expire(spark, path)
     return path
 
@@ -128,36 +133,94 @@ def follow_ups(log: DataFrame, gap: str = "10 minutes", watermark: str = "1 hour
     return a.join(b, F.expr(f"client = client_b and ts_b > ts_a and ts_b <= ts_a + interval {gap}")).select("first", "second", "client")
 
 
+def split_late(log: DataFrame, delay: str = "1 day") -> DataFrame:
+    """Run a stream over all that is there now; its rows and whether each was late: older by more than delay than the newest
+    of the batches before its own.
+
+    Nothing is lost: late rows can be counted, or added to what was told before. Each batch leaves its newest time beside
+    its rows, so that a stream that starts again knows what it had seen.
+    """
+    spark = log.sparkSession
+    out, check = f"{scratch(spark)}/late-{uuid.uuid4().hex}", f"{scratch(spark)}/state-{uuid.uuid4().hex}"
+    schema = log.schema.add("late", "boolean")
+
+    def mark(batch: DataFrame, n: int) -> None:
+        held = settle(batch)
+        held.agg(F.max("ts").alias("newest")).write.mode("overwrite").parquet(f"{out}/marks/batch={n}")
+        before = spark.read.schema("newest timestamp, batch long").parquet(f"{out}/marks").filter(F.col("batch") < n).agg(F.max("newest").alias("newest"))
+        late = F.coalesce(F.col("ts") < F.col("newest") - F.expr(f"interval {delay}"), F.lit(False))
+        held.crossJoin(F.broadcast(before)).withColumn("late", late).drop("newest").write.mode("overwrite").parquet(f"{out}/rows/batch={n}")
+        release(held)
+
+    log.writeStream.foreachBatch(mark).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
+    for path in (out, check):
+        expire(spark, path)
+    return spark.read.schema(schema.add("batch", "long")).parquet(f"{out}/rows").drop("batch")
+
+
+KEYS = ("s", "p", "o", "o_kind")
+
+
+def last_updates(updates: DataFrame) -> DataFrame:
+    """Of each edge's updates (ts, op add or del, s, p, o, ...) the last by time; of equal times a deletion."""
+    return updates.groupBy(*KEYS).agg(F.max_by(F.struct(*updates.columns), F.struct("ts", "op")).alias("u")).select("u.*")
+
+
 def apply_updates(triples: DataFrame, updates: DataFrame) -> DataFrame:
-    """The graph after updates (ts, op add or del, s, p, o, ...): each edge's last operation counts."""
-    names = ["s", "p", "o", "o_kind"]
-    last = updates.groupBy(*names).agg(F.max_by(F.struct(*updates.columns), F.struct("ts", "op")).alias("u")).select("u.*")
-    left = triples.join(last.select(*names), names, "left_anti")
+    """The graph after updates: each edge's last operation counts."""
+    last = last_updates(updates)
+    left = triples.join(last.select(*KEYS), list(KEYS), "left_anti")
     return left.unionByName(last.filter("op = 'add'").select(*triples.columns))
 
 
-def stream_updates(spark: SparkSession, updates: DataFrame, triples: DataFrame, path: str) -> Callable[[], DataFrame]:
-    """Start applying a stream of updates to the graph under path, a new version for each batch; returns how to read it.
+#: Batches after which what they have written is brought together.
+COMPACT = 16
+
+
+def _parts(spark: SparkSession, path: str) -> list[str]:
+    """Folders under path that hold the updates so far: the newest that brings batches together, and the batches after it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/*/_SUCCESS")
+    found = at.getFileSystem(spark._jsc.hadoopConfiguration()).globStatus(at) or []
+    names = [f.getPath().getParent().getName().split("=") for f in found]
+    done = max((int(n) for kind, n in names if kind == "until"), default=None)
+    return ([f"{path}/until={done}"] if done is not None else []) + sorted(f"{path}/{kind}={n}" for kind, n in names if kind == "batch" and (done is None or int(n) > done))
+
 
-    Versions are folders; a batch that runs again writes its folder again.
+def updated_graph(spark: SparkSession, triples: DataFrame, path: str) -> DataFrame:
+    """The graph after the updates that a stream has left under path so far, also after a restart."""
+    parts = _parts(spark, path)
+    return apply_updates(triples, spark.read.parquet(*parts)) if parts else triples
+
+
+def stream_updates(updates: DataFrame, triples: DataFrame, path: str, compact: int = COMPACT) -> Callable[[], DataFrame]:
+    """Start a stream of updates to a graph, all that is there now; returns how to read the graph after them.
+
+    The graph itself stays as it is: a batch writes each edge's last update, and every compact batches these are brought
+    together. What is read is the graph with the last update of each edge, whatever batches they came in. A batch that
+    runs again writes its folder again.
     """
-    triples.write.mode("overwrite").parquet(f"{path}/version=-1")
+    spark = updates.sparkSession
 
     def merge(batch: DataFrame, n: int) -> None:
-        before = spark.read.schema(triples.schema).parquet(f"{path}/version={n - 1}")
-        apply_updates(before, batch).write.mode("overwrite").parquet(f"{path}/version={n}")
-        latest[0] = n
+        last_updates(batch).write.mode("overwrite").parquet(f"{path}/batch={n}")
+        if n % compact == compact - 1:
+            last_updates(spark.read.parquet(*_parts(spark, path))).write.mode("overwrite").parquet(f"{path}/until={n}")
 
-    latest = [-1]
-    query = updates.writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start()
+    query = updates.writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start()
 
     def read() -> DataFrame:
         query.awaitTermination()
-        return spark.read.schema(triples.schema).parquet(f"{path}/version={latest[0]}")
+        return updated_graph(spark, triples, path)
 
     return read
 
 
+def in_memory(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
+    """Run a stream over all that is there now into a table in the driver's memory: for results known to be small."""
+    df.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.table(name)
+
+
 def sessions_batch(log: DataFrame, gap_seconds: int, by: str) -> DataFrame:
     """What session windows give, by windows over sorted rows: for checking the stream."""
     w = Window.partitionBy(by).orderBy("ts")

@@ -145,11 +145,11 @@ def query(spark: SparkSession, sf_dir: str, wid: str, profile: str = "plain", va
     """Solutions of a workload query over the tables of sf_dir, or over a layout already made."""
     w = ALL[wid]
     if layout is None:
-        layout = _Wide(spark, sf_dir) if profile == "wide" else layouts.Lazy(spark, sf_dir) if profile == "plain" else layouts.open_tables(spark, sf_dir, profile)
+        layout = Wide(spark, sf_dir) if profile == "wide" else layouts.Lazy(spark, sf_dir) if profile == "plain" else layouts.open_tables(spark, sf_dir, profile)
     return lower.run(w.filled(values), layout, order, w.numbers)
 
 
-class _Wide(layouts.Lazy):
+class Wide(layouts.Lazy):
     """Star tables for star patterns; other patterns read the tables that have their predicate."""
 
     def __init__(self, spark: SparkSession, sf_dir: str):
