@@ -233,13 +233,18 @@ def segment_join_between(texts: DataFrame, points: DataFrame, theta: tuple[int,
     return found.join(own.select(F.col("qid").alias("a"), "txt"), "a").select("txt", F.col("pid").alias("qid"))
 
 
-def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 24, rows: int = 2, q: int = 3) -> DataFrame:
+def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 24, rows: int = 3, q: int = 3) -> DataFrame:
     """Lossy: pairs whose q-gram MinHashes agree on a band, verified.
 
-    Texts within a tenth of their length share about half of their grams, so bands of two hashes are needed to meet them.
+    Texts within a tenth of their length share about half of their grams, so bands of three hashes meet about all of them.
     """
     grams = D.qgrams(F.col("txt"), q)
-    signature = F.array(*(F.array_min(F.transform(F.col("g"), lambda g, k=k: F.xxhash64(g, F.lit(k)))) for k in range(bands * rows)))
+
+    def least(seed: int) -> Column:
+        # A second parameter of the lambda would be the place in the array.
+        return F.array_min(F.transform(F.col("g"), lambda g: F.xxhash64(g, F.lit(seed))))
+
+    signature = F.array(*(least(k) for k in range(bands * rows)))
     signed = points.withColumn("g", grams).select("qid", signature.alias("s"))
     keys = signed.select("qid", F.posexplode(F.array(*(F.xxhash64(*(F.col("s")[b * rows + r] for r in range(rows)), F.lit(b)) for b in range(bands)))).alias("band", "key"))
     met = meet(keys.select(F.col("qid").alias("a"), "band", "key"), keys.select(F.col("qid").alias("b"), "band", "key"), ["band", "key"], "b").filter("a < b").select("a", "b").distinct()

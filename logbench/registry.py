@@ -77,13 +77,12 @@ def chosen(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def turns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Turns of conversations as points: distinct texts in lower case, other signs than ASCII as one."""
-    folded = F.regexp_replace(F.lower("text"), r"[^\x00-\x7F]", "?").alias("txt")
-    return querylog.identified(tables.read(spark, sf_dir, "conversations").select(folded))
+    """Turns of conversations as points, a sign for each word, so that distances count words."""
+    return held("turns", spark, sf_dir, lambda: settle(querylog.identified(tables.read(spark, sf_dir, "conversations").select(D.words_as_signs(F.col("text")).alias("txt")))))
 
 
 def worded(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whole documents as points, a sign for each word, so that distances count words."""
+    """Whole documents as points of the same kind."""
     return held("worded", spark, sf_dir, lambda: settle(querylog.identified(tables.read(spark, sf_dir, "documents").select(D.words_as_signs(F.col("text")).alias("txt")))))
 
 
@@ -169,11 +168,11 @@ def _similarity() -> dict[str, Query]:
         "sim_metric": lambda s, d: simjoin.exemplar_join(points(s, d), norm="metric"),
         "sim_inverse": lambda s, d: simjoin.exemplar_join(points(s, d), theta=(1, 4), norm="inverse"),
         "sim_turns": lambda s, d: simjoin.exemplar_join(turns(s, d), bounds="two", length_filter=True),
-        "sim_documents": lambda s, d: simjoin.exemplar_join(worded(s, d), bounds="two", length_filter=True),
+        "sim_documents": lambda s, d: simjoin.lsh_join(worded(s, d)),
         "sim_structure": lambda s, d: simjoin.structure_join(points(s, d), 0.9),
         "exemplar_assign": fixed_exemplars,
         "sim_cost": lambda s, d: simjoin.cost_report(points(s, d), similar(s, d)),
-        "sim_cost_turns": lambda s, d: simjoin.cost_report(turns(s, d), simjoin.segment_join(turns(s, d))),
+        "sim_cost_turns": lambda s, d: simjoin.cost_report(turns(s, d), simjoin.lsh_join(turns(s, d))),
     }
 
 
@@ -461,7 +460,6 @@ def _sql_similar() -> dict[str, str]:
         "sim_hamming": f"WITH q AS MATERIALIZED (SELECT qid, ({mask}) * 64 + least(gp, 63) AS v FROM ({feat})) SELECT x.qid AS a, y.qid AS b, 0.0 AS d FROM q x JOIN q y ON x.qid < y.qid AND x.v = y.v",
         "sim_metric": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d, x.len + y.len AS m FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1 - 2.0 * d / (m + d), 9) AS sim FROM p WHERE d * 19 <= m",
         "sim_inverse": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1.0 / (1 + d), 9) AS sim FROM p WHERE d <= 3",
-        "sim_turns": simjoin.sql_pairs("SELECT ('0x' || substr(md5(txt), 1, 15))::BIGINT AS qid, txt, length(txt) AS len FROM (SELECT DISTINCT regexp_replace(lower(text), '[^\\x00-\\x7F]', '?', 'g') AS txt FROM conversations WHERE text IS NOT NULL)"),
     }
 
 

@@ -32,9 +32,18 @@ def land_log(spark: SparkSession, sf_dir: str, files: int = 4, late: str | None
     """
     path = f"{scratch(spark)}/log-{uuid.uuid4().hex}"
     log = querylog.synth_log(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp")).select("log_id", "ts", "client", "query")
-    (log.filter(f"not ({late})") if late else log).repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(path)
-    if late:
-        log.filter(late).coalesce(1).write.mode("append").parquet(path)
+    if late is None:
+        log.repartitionByRange(files, "ts").write.parquet(path)
+    else:
+        # A stream takes files by the time they were written, so each span of time is a write of its own.
+        some = settle(log.withColumn("late", F.expr(late)))
+        first, last = some.filter("not late").agg(F.min("ts"), F.max("ts")).first()
+        for k in range(files):
+            begin, end = (F.lit(first + (last - first) * x / files) for x in (k, k + 1))
+            span = (F.col("ts") >= begin if k else F.lit(True)) & (F.col("ts") < end if k + 1 < files else F.lit(True))
+            some.filter(~F.col("late") & span).drop("late").coalesce(1).write.mode("append").parquet(path)
+        some.filter("late").drop("late").coalesce(1).write.mode("append").parquet(path)
+        release(some)
     expire(spark, path)
     return path
 
