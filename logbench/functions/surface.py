@@ -67,9 +67,8 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("gb_geomean", F.pandas_udf(geometric_mean, "double"))
     mixes_per_hour.__annotations__ = {"seconds": pd.Series, "return": float}
     spark.udf.register("gb_qmph", F.pandas_udf(mixes_per_hour, "double"))
-    one = spark.range(0).select(F.lit("").alias("q"))
-    for name, column in (("gb_canon", querylog.rename_variables(querylog.normalize(F.col("q")))), ("gb_strip", querylog.stripped(F.col("q")))):
-        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(q STRING) RETURNS STRING RETURN {one.select(column.alias('x'))._jdf.queryExecution().analyzed().expressions().head().child().sql()}")
+    for name, sql in (("gb_canon", querylog.sql_canonical), ("gb_strip", querylog.sql_stripped)):
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(q STRING) RETURNS STRING RETURN {sql('q')}")
     spark.udtf.register("gb_patterns", F.udtf(Patterns, returnType="pos int, s string, p string, o string"))
     spark.udtf.register("gb_ngrams", F.udtf(Ngrams, returnType="pos int, gram string"))
 

@@ -1,4 +1,4 @@
-"""Hard baselines for clustering: connected components and label propagation, in DataFrames.
+"""Hard baselines for clustering: connected components and label propagation, in DataFrames; closure of a taxonomy.
 
 Components: two kinds of rounds alternate until nothing changes: every node points its larger neighbours at the least node
 it knows, then every node points itself and its smaller neighbours there. Paths fold in a logarithmic number of rounds.
@@ -57,6 +57,16 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", nodes: DataFrame | N
     return out
 
 
+def closure(up: DataFrame) -> DataFrame:
+    """c and every super above it, from edges (c, super) of a taxonomy, in rounds until none is new."""
+    found = frontier = settle(up.select("c", "super").distinct())
+    while frontier.limit(1).count():
+        step = frontier.join(up.select(F.col("c").alias("super"), F.col("super").alias("next")), "super").select("c", F.col("next").alias("super")).distinct()
+        frontier = settle(step.join(found, ["c", "super"], "left_anti"))
+        found = found.unionByName(frontier)
+    return found
+
+
 def label_propagation(edges: DataFrame, rounds: int = 5, a: str = "a", b: str = "b", w: str = "w") -> DataFrame:
     """id and label after some rounds in which every node takes its neighbours' heaviest label, the least of equals."""
     both = settle(edges.select(F.col(a).alias("id"), F.col(b).alias("other"), F.col(w).alias("w")).unionByName(edges.select(F.col(b).alias("id"), F.col(a).alias("other"), F.col(w).alias("w"))))

@@ -171,7 +171,32 @@ def strip(queries: DataFrame, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"
     return queries.withColumn("txt", stripped(F.col(col), prefixes, keywords)).withColumn("len", F.length("txt"))
 
 
-# SQL of the same for DuckDB
+# The same in SQL: for functions of SQL texts, and for DuckDB
+
+
+def _sql_tokens(text: str) -> str:
+    return f"regexp_extract_all({text}, r'{TOKEN}', 0)"
+
+
+SQL_FIXED = "(startswith(t, '\"') OR (startswith(t, '<') AND endswith(t, '>') AND length(t) > 1))"
+
+
+def sql_canonical(text: str) -> str:
+    """Spark SQL of the canonical form of a text."""
+    words = ", ".join(f"'{w}'" for w in KEYWORDS)
+    plain = f"regexp_replace({text}, r'{PROLOGUE}', '')"
+    normal = f"trim(array_join(transform({_sql_tokens(plain)}, t -> CASE WHEN upper(t) IN ({words}) THEN upper(t) WHEN {SQL_FIXED} THEN t ELSE regexp_replace(t, r'[ \t\r\n]+', ' ') END), ''))"
+    variable = "t RLIKE r'^[?$][A-Za-z0-9_]+$'"
+    names = f"array_distinct(transform(filter({_sql_tokens(normal)}, t -> {variable}), t -> substring(t, 2)))"
+    return f"array_join(transform({_sql_tokens(normal)}, t -> CASE WHEN {variable} THEN concat('?var', array_position({names}, substring(t, 2)) - 1) ELSE t END), '')"
+
+
+def sql_stripped(text: str) -> str:
+    """Spark SQL of a canonical text without keywords and prefixes."""
+    words = ", ".join(f"'{w}'" for w in KEYWORDS)
+    clean = f"CASE WHEN startswith(t, '\"') THEN t WHEN {SQL_FIXED} THEN replace(t, '{NAMESPACE}', '') WHEN t IN ({words}) THEN '' WHEN startswith(t, 'd:') OR startswith(t, 'c:') THEN substring(t, 3) ELSE t END"
+    return f"trim(regexp_replace(array_join(transform({_sql_tokens(text)}, t -> {clean}), ''), '  +', ' '))"
+
 
 
 def sql_log() -> str:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from logbench.functions.surface import as_of
-from logbench.session import settle
+from logbench.operators.components import closure
 from logbench.sources.tables import read
 
 
@@ -124,16 +124,6 @@ def sessions(s: SparkSession, d: str) -> DataFrame:
     return sessions_batch(e, 7200, "u").select("u", "n", F.col("start").cast("timestamp_ntz").alias("start"))
 
 
-def closure(up: DataFrame) -> DataFrame:
-    """c and every super above it, from edges (c, super) of a taxonomy, in rounds until none is new."""
-    found = frontier = settle(up.select("c", "super").distinct())
-    while frontier.limit(1).count():
-        step = frontier.join(up.select(F.col("c").alias("super"), F.col("super").alias("next")), "super").select("c", F.col("next").alias("super")).distinct()
-        frontier = settle(step.join(found, ["c", "super"], "left_anti"))
-        found = found.unionByName(frontier)
-    return found
-
-
 def infer_types(s: SparkSession, d: str) -> DataFrame:
     """Instances by class with superclasses: the taxonomy's closure is a few rows and broadcast."""
     from logbench.sources import triples as T

@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.plans import sparql as Q
-from logbench.operators.relational import closure
+from logbench.operators.components import closure
 from logbench.plans.layouts import Layout, star_rows, star_table, term_id
 
 

@@ -81,3 +81,35 @@ def test_ntriples_round_trip(spark, tmp_path):
     back = T.read_ntriples(spark, str(tmp_path / "nt"))
     key = lambda df: sorted(map(str, df.select("s", "p", "o", "o_kind", "o_dtype", "o_lang", "o_num").collect()))
     assert key(back) == key(t)
+
+
+def test_deep_chains_end_and_a_limit_raises(spark):
+    import pytest
+
+    rows = [("a", "p", "_:0", "bnode")] + [(f"_:{k}", "p", f"_:{k + 1}", "bnode") for k in range(40)]
+    one = spark.createDataFrame([("a",)], "resource string")
+    assert graph.describe(tiny(spark, rows), one).count() == 41
+    with pytest.raises(RuntimeError):
+        graph.describe(tiny(spark, rows), one, max_depth=5)
+
+
+def test_statements_about_edges_belong_to_a_description(spark):
+    about = [("_:r", "subject", "a", "iri"), ("_:r", "predicate", "p", "iri"), ("_:r", "object", "b", "iri"), ("_:r", "source", "x", "iri")]
+    t = tiny(spark, [("a", "p", "b", "iri"), ("a", "p", "c", "iri"), *about])
+    one = spark.createDataFrame([("a",)], "resource string")
+    assert graph.describe(t, one).count() == 2
+    assert {r["s"] for r in graph.describe(t, one, reify=True).collect()} == {"a", "_:r"} and graph.describe(t, one, reify=True).count() == 6
+
+
+def test_exact_samples_rank_one_slice(spark, sf):
+    t = T.build(spark, sf, NAMES)
+    some = scale.sample_edges(t, 10, mode="exact")
+    order = lambda df: [tuple(r) for r in df.orderBy(scale.bucket(F.col("s"), F.col("p"), F.col("o")), "s", "p", "o").select("s", "p", "o").collect()]
+    assert order(some) == order(t)[: t.count() // 10]
+
+
+def test_walk_with_a_level_limit_raises(spark, sf):
+    import pytest
+
+    with pytest.raises(RuntimeError):
+        scale.sample_seeded(T.build(spark, sf, NAMES), 90, max_levels=1)

@@ -1,4 +1,5 @@
 import pytest
+from pyspark.sql import functions as F
 
 from logbench import harness, measures, registry, workload
 from logbench.operators import templates
@@ -56,13 +57,52 @@ def test_workload_matches_sql(spark, sf, wid):
     same(workload.query(spark, sf, wid), connect(sf), registry.oracle_sql()[wid])
 
 
-def test_layouts_agree(spark, sf, tmp_path):
-    t = T.build(spark, sf)
-    made = [layouts.materialize(t, p, str(tmp_path / p)) for p in ("plain", "permuted", "stats", "encoded")]
-    for wid in ("w01", "w09", "w13", "w20", "w22"):
-        results = [sorted(map(str, workload.query(spark, sf, wid, layout=x).collect())) for x in made]
-        results.append(sorted(map(str, workload.query(spark, sf, wid, profile="wide").collect())))
-        assert all(r == results[0] for r in results)
+@pytest.mark.parametrize("profile", ["plain", "permuted", "stats", "encoded"])
+def test_stored_layouts_match_sql(spark, sf, tmp_path, profile):
+    made, con = layouts.materialize(T.build(spark, sf), profile, str(tmp_path / profile)), connect(sf)
+    for wid in workload.ALL:
+        same(workload.query(spark, sf, wid, layout=made), con, registry.oracle_sql()[wid])
+    with pytest.raises(ValueError):
+        layouts.materialize(T.build(spark, sf), "wide", str(tmp_path / "wide"))
+
+
+def test_orders_of_patterns_agree(spark, sf):
+    made = layouts.open_tables(spark, sf, "stats")
+    for wid in ("w06", "w16", "w22"):
+        results = [sorted(map(str, workload.query(spark, sf, wid, layout=made, order=o).collect())) for o in lower.ORDERS]
+        assert results[0] == results[1] == results[2] and (results[0] or wid == "w22")
+    with pytest.raises(ValueError):
+        lower.Lowering(made, "best")
+
+
+def test_terms_reach_the_scans(spark, sf):
+    """Bound resources are conditions on key columns, and only tables that may match are read."""
+    for wid, wanted in (("w01", "EqualTo(l_orderkey,7)"), ("w05", "EqualTo(o_orderkey,7)"), ("w16", "EqualTo(l_orderkey,7)"), ("w04", "EqualTo(l_partkey,7)"), ("w10", "EqualTo(source,src3)"), ("w14", "EqualTo(o_custkey,7)")):
+        for profile in ("plain", "wide"):
+            plan = workload.query(spark, sf, wid, profile)._jdf.queryExecution().executedPlan().toString()
+            assert wanted in plan, (wid, profile)
+    plan = workload.query(spark, sf, "w05")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("FileScan") == 1 and "lineitem" not in plan
+
+
+def test_matching_equals_the_filtered_graph(spark, sf):
+    t = T.build(spark, sf).cache()
+    picks = [("order/7", None, None), ("order/07", None, None), ("doc/3", "quality", None), (None, "customer", "customer/7"), (None, "type", "class/Brand/Brand3"), (None, "type", "class/User"), (None, None, "nation/3"), (None, "name", "NATION_3"), (None, "href", None), ("class/Customer", None, None), (None, "subClassOf", "class/Party"), (None, None, "class/Party"), ("user/7", None, None), (None, "k", "7"), ("_:e7", None, None), ("order/99999999999999999999", None, None), ("nowhere", None, None), (None, "type", None)]
+    for s, p, o in picks:
+        want = t
+        for c, v in (("s", s), ("p", p), ("o", o)):
+            want = want.filter(F.col(c) == v) if v is not None else want
+        names = ["s", "p", "o", "o_kind", "o_num"]
+        key = lambda df: sorted(map(str, df.select(*names).collect()))
+        assert key(T.matching(spark, sf, s, p, o)) == key(want), (s, p, o)
+    t.unpersist()
+
+
+def test_inference_in_stored_layouts(spark, sf, tmp_path):
+    want = sorted(r["x"] for r in registry.queries()["op_infer_bound"](spark, sf).collect())
+    made = layouts.materialize(T.build(spark, sf, ("customer", "supplier", "nation")), "encoded", str(tmp_path / "e"))
+    assert sorted(r["x"] for r in lower.run("SELECT ?x WHERE { ?x a c:Party }", made, infer=True).collect()) == want
+    assert lower.run("SELECT ?x WHERE { ?x a c:Customer }", made, infer=True).count() == 150
 
 
 def test_instances_return_rows_and_pools_are_disjoint(spark, sf):
@@ -77,8 +117,31 @@ def test_instances_return_rows_and_pools_are_disjoint(spark, sf):
 def test_cap_and_mixes(spark, sf):
     took, capped = harness.run_one(spark, lambda: spark.range(0, 10**13, 1, 4).selectExpr("sum(hash(id))"), 1.5)
     assert (took, capped) == (1.5, True)
-    runs = harness.benchmark(spark, T.build(spark, sf, ("customer", "nation", "region", "orders")), ("plain",), (100,), ["w06", "w14"], None, None, 1, 2)
-    assert {(r["phase"], r["count"]) for r in runs.groupBy("phase").count().collect()} == {("warm", 2), ("hot", 4)}
+    graph = T.build(spark, sf, ("customer", "nation", "region", "orders"))
+    found = harness.measure(spark, graph, ("plain", "wide"), (100,), ["w06", "w14"], None, None, 1, 2, order="hashed", sf_dir=sf)
+    runs = found.frame(spark)
+    # w06 asks for lines, which this graph has not: no value, no run, and the shortfall is told.
+    assert {(r["store"], r["phase"], r["count"]) for r in runs.groupBy("store", "phase").count().collect()} == {(s, p, n) for s in ("plain", "wide") for p, n in (("warm", 1), ("hot", 2))}
+    assert {(n, w + h) for _, n, w, h in found.pools if n == "w06"} == {("w06", 0)} and [s[0] for s in found.stores] == ["plain", "wide"]
+    with pytest.raises(ValueError):
+        harness.load(graph, "wide", 50, sf_dir=sf)
+
+
+def test_measures_of_a_real_run_match_sql(spark, sf, tmp_path):
+    runs = harness.benchmark(spark, T.build(spark, sf, ("customer", "nation", "region", "orders")), ("plain", "permuted"), (100, 200), ["w02", "w07", "w14", "w17"], None, None, 1, 1)
+    runs.coalesce(1).write.parquet(str(tmp_path / "runs"))
+    con, hot = connect(sf), spark.read.parquet(str(tmp_path / "runs")).filter("phase = 'hot'")
+    for name, f in measures.FUNCTIONS.items():
+        sql = measures.sql()[name].replace(measures.SQL_RUNS, f"SELECT store, scale, query, mix, runtime_s FROM '{tmp_path}/runs/*.parquet' WHERE phase = 'hot'")
+        same(f(hot), con, sql)
+
+
+def test_values_of_phases_are_disjoint_and_none_stands_in(spark, sf):
+    values = harness.pools(layouts.Lazy(spark, sf), ["w08", "w02", "w19"])
+    for v in values.values():
+        assert not {tuple(x.items()) for x in v["warm"]} & {tuple(x.items()) for x in v["hot"]} and v["hot"]
+    assert harness.shortfall(values) and {n for n, _, _ in harness.shortfall(values)} >= {"w19"}
+    assert harness.shuffled(["a", "b", "c", "d"], 1) != harness.shuffled(["a", "b", "c", "d"], 3) or harness.shuffled(["a", "b", "c", "d"], 2) != harness.shuffled(["a", "b", "c", "d"], 4)
 
 
 def test_measures_by_hand(spark):

@@ -1,13 +1,14 @@
 from collections import Counter
 
 import pytest
+from pyspark.sql import functions as F
 
 from logbench import registry
 from logbench.operators import querylog, relational
 from logbench.streaming import stream
 from tests.oracle import connect, same
 
-STREAMS = ("stream_tumbling", "stream_sliding", "stream_session", "stream_dedupe", "stream_follow_ups", "stream_updates")
+STREAMS = ("stream_tumbling", "stream_sliding", "stream_session", "stream_dedupe", "stream_follow_ups", "stream_updates", "stream_late")
 
 
 @pytest.mark.parametrize("name", list(relational.ALL))
@@ -25,7 +26,45 @@ def test_every_sql_belongs_to_a_query():
 
 
 def test_flagship(spark, sf):
-    assert registry.flagship(spark, sf).count() > 0
+    assert registry.flagship(spark, sf, 2).count() > 0
+
+
+def test_queries_do_not_depend_on_the_folders_name(spark, sf, tmp_path):
+    (tmp_path / "other").symlink_to(sf)
+    for name in ("log_canonical_freq", "log_reduction", "feature_masks"):
+        a, b = (sorted(map(str, registry.queries()[name](spark, d).collect())) for d in (sf, str(tmp_path / "other")))
+        assert a == b
+
+
+def test_updates_outlast_a_restart(spark, tmp_path):
+    """Deltas, what compaction made of them, and a stream that starts again with nothing new."""
+    kinds = "s string, p string, o string, o_kind string"
+    base = spark.createDataFrame([(f"r{k}", "p", "x", "iri") for k in range(5)], kinds)
+    path = str(tmp_path / "in")
+
+    def send(n, op, s):
+        spark.createDataFrame([(s, "p", "x", "iri", op, n)], f"{kinds}, op string, ts long").selectExpr("s", "p", "o", "o_kind", "op", "timestamp_seconds(ts) as ts").coalesce(1).write.mode("append").parquet(path)
+
+    for n, (op, s) in enumerate([("add", "new"), ("del", "r1"), ("add", "r1"), ("del", "r2"), ("del", "new")]):
+        send(n, op, s)
+    schema = spark.read.parquet(path).schema
+
+    def start():
+        return stream.stream_updates(spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path), base, str(tmp_path / "g"), compact=2)()
+
+    assert {r["s"] for r in start().collect()} == {"r0", "r1", "r3", "r4"}
+    assert {r["s"] for r in start().collect()} == {"r0", "r1", "r3", "r4"}
+    send(1, "add", "r2")
+    assert {r["s"] for r in start().collect()} == {"r0", "r1", "r3", "r4"}
+    send(9, "add", "r2")
+    assert {r["s"] for r in start().collect()} == {"r0", "r1", "r2", "r3", "r4"}
+    assert {r["s"] for r in stream.updated_graph(spark, base, str(tmp_path / "g")).collect()} == {"r0", "r1", "r2", "r3", "r4"}
+
+
+def test_memory_sink(spark, sf):
+    path = stream.land_log(spark, sf)
+    counted = stream.frequency(stream.read_log(spark, path).withColumn("shape", F.lit(1)))
+    assert stream.in_memory(counted, "days_in_memory", "complete").agg(F.sum("n")).first()[0] == 1000
 
 
 def test_no_nested_loop_outside_the_baseline(spark, sf):
@@ -39,7 +78,9 @@ def test_no_nested_loop_outside_the_baseline(spark, sf):
 
 def test_stream_classify_tags_by_all_frequent_queries(spark, sf):
     texts = querylog.strip(querylog.canonicalize(querylog.synth_log(spark, sf)))
-    known = registry.points(spark, sf).select("txt", "len", "qid").withColumnRenamed("qid", "pid")
+    points = querylog.strip(querylog.frequent(querylog.synth_log(spark, sf), 2))
+    known = points.select("txt", "len", F.col("qid").alias("pid"))
     want = Counter(r["pid"] for r in stream.classify(texts, known).collect())
-    got = {r["pid"]: r["n"] for r in registry.queries()["stream_classify"](spark, sf).collect()}
+    log = querylog.strip(querylog.canonicalize(stream.read_log(spark, stream.land_log(spark, sf), 2)))
+    got = {r["pid"]: r["n"] for r in stream.classify_all(log, points).groupBy("pid").agg(F.count("*").alias("n")).collect()}
     assert got == want and len(want) > 10

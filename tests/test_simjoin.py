@@ -2,6 +2,7 @@ import random
 
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from logbench.functions import distance as D
 from logbench.operators import simjoin
@@ -58,11 +59,41 @@ def test_threshold_is_integer_arithmetic(spark):
     assert pairs(simjoin.brute(p)) == {(0, 1, 1)}
 
 
-def test_two_bounds_compare_no_more(spark):
+def test_two_bounds_compare_no_more_and_lose_nothing(spark):
     p = points(spark, [f"{'ab' * (k % 7 + 3)}{k:03d}" for k in range(40)])
-    one, two = simjoin.cost_report(p).orderBy("bounds").collect()
-    assert two["comparisons"] <= one["comparisons"] <= one["cartesian"]
-    assert one["matches"] == two["matches"]
+    one, two, length = simjoin.cost_report(p, simjoin.brute(p)).orderBy("bounds").collect()
+    assert length["comparisons"] <= two["comparisons"] <= one["comparisons"] <= one["cartesian"]
+    assert one["matches"] == two["matches"] == length["matches"] > 0 and one["recall"] == two["recall"] == length["recall"] == 1
+
+
+def test_long_lists_are_cut(spark, monkeypatch):
+    """A key that all members share is sent to many tasks, and every pair still meets once."""
+    monkeypatch.setattr(simjoin, "LIST", 7)
+    rows = spark.createDataFrame([(k, 1) for k in range(50)], "m long, key int")
+    met = simjoin.meet(rows.withColumnRenamed("m", "a"), rows.withColumnRenamed("m", "b"), ["key"], "b", 7)
+    assert met.count() == 2500 == met.distinct().count()
+
+
+def test_too_many_exemplars_are_refused(spark):
+    import pytest
+
+    p = points(spark, ["a"] * 3)
+    with pytest.raises(ValueError):
+        simjoin.pick_exemplars(p.crossJoin(spark.range(2000).select("id")).select("qid", "txt", "len"), m=simjoin.MOST_EXEMPLARS + 1)
+
+
+def test_minhash_recall(spark):
+    rng = random.Random(6)
+    texts = ["".join(rng.choices("abcdefgh ", k=120)) for _ in range(40)]
+    texts += [t[:60] + "".join(rng.choices("xyz", k=6)) + t[66:] for t in texts]
+    p = points(spark, texts)
+    assert simjoin.recall(simjoin.lsh_join(p), simjoin.brute(p)).first()["recall"] >= 0.9
+
+
+def test_words_as_signs(spark):
+    df = spark.createDataFrame([("one two  three",), ("one TWO three",), ("",), (None,)], "t string").select(D.words_as_signs(F.col("t")).alias("w"))
+    a, b, c, d = (r["w"] for r in df.collect())
+    assert len(a) == len(b) == 3 and c == d == "" and lev(a, b) == 1 and all(0x4E00 <= ord(x) < 0x4E00 + D.SIGNS for x in a + b)
 
 
 def test_longest_normalisation_is_no_metric():
@@ -73,11 +104,20 @@ def test_longest_normalisation_is_no_metric():
     assert lev("ab", "ba") <= lev("ab", "aba") + lev("aba", "ba")
 
 
-def test_vector_join(spark):
-    rows = [(k, [float(k % 5), float(k // 5)]) for k in range(25)]
-    v = spark.createDataFrame(rows, "qid long, vec array<double>")
-    found = {(r["a"], r["b"]) for r in simjoin.vector_join(v, 1.0, m=4).collect()}
-    assert found == {(a, b) for a, x in rows for b, y in rows if a < b and sum((p - q) ** 2 for p, q in zip(x, y, strict=True)) <= 1}
+def test_joins_of_other_metrics(spark):
+    vectors = [(k, [float(k % 5), float(k // 5)]) for k in range(25)]
+    sets = [(k, [f"w{j}" for j in range(k % 6, k % 6 + 4 + k % 2)]) for k in range(30)]
+    bits = [(k, k * 37 % 256) for k in range(60)]
+    cases = (
+        ("euclid", vectors, "array<double>", 1.0, lambda x, y: sum((p - q) ** 2 for p, q in zip(x, y, strict=True)) ** 0.5),
+        ("jaccard", sets, "array<string>", 0.5, lambda x, y: 1 - len(set(x) & set(y)) / len(set(x) | set(y))),
+        ("hamming", bits, "long", 2, lambda x, y: bin(x ^ y).count("1")),
+    )
+    for metric, rows, kind, reach, distance in cases:
+        df = spark.createDataFrame([*rows, (99, None)], f"qid long, val {kind}")
+        want = {(a, b) for a, x in rows for b, y in rows if a < b and distance(x, y) <= reach}
+        for bounds in ("one", "two"):
+            assert {(r["a"], r["b"]) for r in simjoin.metric_join(df, reach, metric, m=4, bounds=bounds).collect()} == want
 
 
 def test_query_bound_covers_every_partner():
