@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from logbench import measures
 from logbench.operators import querylog
 from logbench.plans import sparql
+from logbench.session import ship
 
 
 FEATURES = ("gp", "uon", "opt", "dst", "flt", "lng", "reg", "str")
@@ -60,6 +61,7 @@ class Ngrams:
 def register(spark: SparkSession) -> None:
     """gb_features, gb_geomean, gb_qmph as functions, gb_patterns and gb_ngrams as table functions; gb_canon and gb_strip are
     expressions of the engine, so that SQL texts stay in it."""
+    ship(spark)
     features = f"{', '.join(f'{n} int' for n in FEATURES)}"
     parsed_features.__annotations__ = {"texts": pd.Series, "return": pd.DataFrame}
     geometric_mean.__annotations__ = {"values": pd.Series, "return": float}

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from logbench.operators.components import connected
-from logbench.session import release, settle
+from logbench.session import release, settle, ship
 
 MIN_SIZE = 5
 #: Values closer than this count as equal.
@@ -120,6 +120,7 @@ def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None,
     and each round adds a node to every cluster that still grows, until none does. auto: components over LOCAL_NODES
     iterate, others don't. max_rounds: more rounds than this are an error.
     """
+    ship(edges.sparkSession)
     edges = settle(edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b"), F.col("w").cast("double").alias("w")))
     parts = settle(connected(edges))
     wanted = (seeds if seeds is not None else nodes).select(F.col("id").cast("long").alias("id")).distinct()

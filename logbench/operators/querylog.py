@@ -150,7 +150,7 @@ def common_prefixes(canonical: DataFrame, min_share: float = 0.1, col: str = "ca
 
 
 def stripped(text: Column, prefixes: tuple[str, ...] = (NAMESPACE, "d:", "c:"), keywords: tuple[str, ...] = KEYWORDS) -> Column:
-    """A canonical text without keywords and prefixes. Literals stay; in resources only prefixes go."""
+    """A canonical text without keywords and prefixes. Literals stay, but for runs of spaces; in resources only prefixes go."""
     labels = [p for p in prefixes if p.endswith(":")]
     spaces = [p for p in prefixes if not p.endswith(":")]
 

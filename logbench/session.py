@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -20,6 +21,14 @@ def local(cores: int = 4, shuffle: int = 8, memory: str = "8g") -> SparkSession:
     return spark
 
 
+def ship(spark: SparkSession) -> None:
+    """Let Python workers import this package also when the driver found it through sys.path alone."""
+    root = str(Path(__file__).resolve().parents[1])
+    env = spark.sparkContext.environment
+    if root not in env.get("PYTHONPATH", "").split(":"):
+        env["PYTHONPATH"] = f"{root}:{env.get('PYTHONPATH', '')}".rstrip(":")
+
+
 def scratch(spark: SparkSession) -> str:
     """spark.checkpoint.dir, which all executors share; a folder of our own only where it is unset."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()

@@ -12,7 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from logbench.functions import distance as D
 from logbench.operators import querylog, simjoin
-from logbench.session import expire, release, scratch, settle
+from logbench.session import expire, release, scratch, settle, ship
 
 LOG_SCHEMA = "log_id bigint, ts timestamp, client bigint, query string"
 
@@ -83,6 +83,7 @@ def dedupe(log: DataFrame, within: str = "1 hour") -> DataFrame:
 def promote(canonical: DataFrame, min_freq: int = querylog.MIN_FREQ, keep: str = "30 days", watermark: str = "1 day") -> DataFrame:
     """canon and freq once when a query has been met min_freq times; a query's count is dropped once event time is keep
     past its last entry."""
+    ship(canonical.sparkSession)
     millis = int(pd.Timedelta(keep).total_seconds() * 1000)
 
     def count(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:

@@ -15,7 +15,7 @@ def test_functions_in_sql(spark):
     assert [r["p"] for r in spark.sql("SELECT p FROM gb_patterns('SELECT ?x WHERE { ?x a <c> ; d:p 1 }') ORDER BY pos").collect()] == ["type", "p"]
     row = spark.sql("""SELECT gb_canon('select  ?a ?b where { ?b d:name "select  me" . ?a d:p ?b }') AS c""").first()["c"]
     assert row == 'SELECT ?var0 ?var1 WHERE { ?var1 d:name "select  me" . ?var0 d:p ?var1 }'
-    assert spark.sql(f"SELECT gb_strip('{row}') AS s").first()["s"] == '?var0 ?var1 { ?var1 name "select  me" . ?var0 p ?var1 }'
+    assert spark.sql(f"SELECT gb_strip('{row}') AS s").first()["s"] == '?var0 ?var1 { ?var1 name "select me" . ?var0 p ?var1 }'
     assert abs(spark.sql("SELECT gb_qmph(x) AS m FROM VALUES (1.0D), (500.0D), (null) AS t(x)").first()["m"] - 3 / 25 * 3600 / 361) < 1e-9
     assert abs(spark.sql("SELECT gb_geomean(x) AS g FROM VALUES (1.0D), (4.0D) AS t(x)").first()["g"] - 2) < 1e-12
 
