@@ -1,4 +1,10 @@
-"""GIF media columns: LZW coding, palettes, disposal, transparency, timed frames with colour histograms."""
+"""GIF media columns: LZW coding, palettes, disposal, transparency, timed frames with colour histograms.
+
+A null text counts as empty, and an empty one is stored as 64 zero bytes; repeated rows are stored each, with equal values;
+an empty table gives no rows. Texts of any length are stored whole, in frames of FRAME_ROWS rows; of what is drawn only one
+canvas is held beside the samples. Null or broken media give a row that says so in frames(), and an error in media_digest().
+Only key and text, or key and media, are read, so other columns may have any name.
+"""
 
 from __future__ import annotations
 
@@ -145,8 +151,9 @@ class Frame:
     transparent: int | None = None
     palette: np.ndarray | None = None
     interlaced: bool = False
-    #: RGBA canvas after the frame is drawn.
+    #: RGBA canvas after the frame is drawn, if canvases are kept, and its histogram.
     canvas: np.ndarray | None = None
+    colours: np.ndarray | None = None
 
 
 @dataclass
@@ -169,12 +176,13 @@ def _chop(stream: bytes) -> bytes:
     return b"".join(bytes([len(p := stream[k : k + 255])]) + p for k in range(0, len(stream), 255)) + b"\0"
 
 
-def parse(data: bytes, render: bool = True) -> Gif:
-    """Decode a GIF87a or GIF89a. With render, every frame gets its canvas after palette, transparency and disposal."""
+def parse(data: bytes, render: bool = True, canvases: bool = False) -> Gif:
+    """Decode a GIF87a or GIF89a. With render, every frame gets the histogram of its canvas after palette, transparency and
+    disposal, and with canvases that itself."""
     if data[:6] not in (b"GIF87a", b"GIF89a"):
         raise GifError("no GIF header")
     try:
-        return _parse(data, render)
+        return _parse(data, render, canvases)
     except (IndexError, struct.error) as e:
         raise GifError("the file ends early") from e
 
@@ -188,7 +196,7 @@ def _palette(data: bytes, at: int, packed: int) -> tuple[np.ndarray | None, int]
     return np.frombuffer(data, np.uint8, 3 * n, at).reshape(n, 3), at + 3 * n
 
 
-def _parse(data: bytes, render: bool) -> Gif:
+def _parse(data: bytes, render: bool, canvases: bool) -> Gif:
     width, height, packed, _, _ = struct.unpack_from("<HHBBB", data, 6)
     palette, at = _palette(data, 13, packed)
     gif = Gif(width, height, palette)
@@ -215,6 +223,9 @@ def _parse(data: bytes, render: bool) -> Gif:
                 frame.indices = plain.tobytes()
             if canvas is not None:
                 canvas = _draw(gif, frame, canvas)
+                frame.colours = histogram(frame.canvas)
+                if not canvases:
+                    frame.canvas = None
             gif.frames.append(frame)
             control, at = (0, 0, None), after
         else:
@@ -292,7 +303,7 @@ def frames(gifs: DataFrame, media: str = "media", key: str = "doc_id") -> DataFr
                     yield (key_value, None, None, None, None, None, None, None, None, str(e))
                     continue
                 for n, f in enumerate(gif.frames):
-                    yield (key_value, n, start * 10, f.delay_cs * 10, f.left, f.top, f.width, f.height, histogram(f.canvas).tolist(), None)
+                    yield (key_value, n, start * 10, f.delay_cs * 10, f.left, f.top, f.width, f.height, f.colours.tolist(), None)
                     start += f.delay_cs
 
         return work
@@ -324,7 +335,7 @@ def media_digest(stored: DataFrame, key: str = "doc_id") -> DataFrame:
                 media = bytes(media)
                 gif = parse(media)
                 payload = b"".join(f.indices for f in gif.frames)
-                colours = sum(histogram(f.canvas) for f in gif.frames)
+                colours = sum(f.colours for f in gif.frames)
                 feature = f"{gif.width}x{gif.height};frames={len(gif.frames)};ms={sum(f.delay_cs for f in gif.frames) * 10};hist=" + ",".join(f"{k}:{n}" for k, n in enumerate(colours.tolist()) if n)
                 yield key_value, n_bytes, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature
 
