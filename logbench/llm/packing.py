@@ -6,7 +6,9 @@ feasible bin that is best by the weighted norm of what would remain, or by the w
 bin's residual; without a feasible bin it opens one. Pieces are dealt by hash into groups of about GROUP, each packed on its own: all
 groups have the same mix of lengths, so what splitting costs is a part of a bin per group.
 
-A null text counts as empty and gives the end mark alone; repeated rows are packed each; an empty table gives no rows.
+A null text counts as empty and gives the end mark alone; repeated rows are packed each; an empty table gives no rows. Texts
+of any length are cut, not dropped. Of equally good bins the one opened first takes a piece, and equal lengths go by key and
+piece, so reruns agree. Only key and text are read, so other columns may have any name.
 """
 
 from __future__ import annotations
@@ -32,6 +34,9 @@ CACHE_CHUNKS, CACHE_WORDS, CACHE_CHARS = 300_000, 500_000, 48
 #: Signs that end a word: after a letter or digit they are tokens of their own.
 SIGNS = b".,!?;:)\"*#$%&"
 
+#: Texts that tell whether a tokenizer drops white space, lower-cases and parts words from signs.
+PROBES = ("Two words", " lead, and  trail. ", "tab\tnew\nline", "Mixed CASE (signs)!?", "don't \"stop\" 3.14%", "a  b", "naïve Ünï 漢字 x")
+
 
 class _Ids(dict):
     """White-space-free chunk (UTF-8) to its ids as little-endian unsigned 32-bit numbers.
@@ -50,6 +55,10 @@ class _Ids(dict):
         self.old_chunks: dict[bytes, bytes] = {}
         self.old_words: dict[bytes, bytes] = {}
 
+    def sound(self) -> bool:
+        """Whether texts of PROBES come out as the tokenizer itself gives them; another tokenizer's may not."""
+        return all(b"".join(map(self.__getitem__, t.encode().split())) == self.encode(t.encode()) for t in PROBES)
+
     def __missing__(self, chunk: bytes) -> bytes:
         ids = self.old_chunks.get(chunk)
         if ids is None:
@@ -99,11 +108,13 @@ def pieces(docs: DataFrame, text: str = "text", key: str = "doc_id", sequence: i
     def make():
         file = tokenizer or tokenizer_file()
         known = kept(f"ids of {file}", lambda: _Ids(file))
+        # Whole texts go to a tokenizer whose ids don't follow from the words'.
+        whole = not known.sound()
         end, step = END_ID.to_bytes(4, "little"), 4 * sequence
 
         def work(rows) -> Iterator[tuple]:
             for key_value, words in rows:
-                ids = b"".join(map(known.__getitem__, words.encode().split())) + end
+                ids = (known.encode(words.encode()) if whole else b"".join(map(known.__getitem__, words.encode().split()))) + end
                 for k in range(0, len(ids), step):
                     part = ids[k : k + step]
                     yield key_value, k // step, k // 4, len(part) // 4, zlib.crc32(part)
