@@ -173,6 +173,77 @@ def test_gif_payloads(hard, empty):
     assert gif.media_digest(gif.store_texts(empty)).count() == 0
 
 
+def plain_gif(data):
+    """Samples of all frames by a decoder of its own, code by code and bit by bit: no palettes but the global one, no
+    interlacing; with them each frame's control block."""
+    at, out, controls = 13 + 3 * (2 << (data[10] & 7)), [], []
+
+    def body(at):
+        parts = b""
+        while data[at]:
+            parts, at = parts + data[at + 1 : at + 1 + data[at]], at + 1 + data[at]
+        return parts, at + 1
+
+    while data[at] != 0x3B:
+        if data[at] == 0x21:
+            block, after = body(at + 2)
+            controls.append(block)
+            at = after
+            continue
+        least = data[at + 10]
+        stream, at = body(at + 11)
+        bits, place, width = int.from_bytes(stream, "little"), 0, least + 1
+        table, last = [], None
+        while True:
+            code = bits >> place & (1 << width) - 1
+            place += width
+            if code == 1 << least:
+                table, last, width = [bytes([k]) for k in range(1 << least)] + [b"", b""], None, least + 1
+                continue
+            if code == (1 << least) + 1:
+                break
+            word = table[code] if code < len(table) else last + last[:1]
+            out.append(word)
+            if last is not None and len(table) < 4096:
+                table.append(last + word[:1])
+                if len(table) == 1 << width and width < 12:
+                    width += 1
+            last = word
+    return b"".join(out), controls
+
+
+#: A file of ten by ten pixels in four colours, as its bytes are explained in introductions to the format.
+SAMPLE = bytes.fromhex("47494638396 10a000a00910000ffffffff00000000ff00000021f90400000000002c000000000a000a00000216 8c2d99872a1cdc33a00275ec95faa8de608c04914c01003b".replace(" ", ""))
+
+
+def test_sample_file():
+    rows = ["1111122222"] * 3 + ["1110000222"] * 2 + ["2220000111"] * 2 + ["2222211111"] * 3
+    g = gif.parse(SAMPLE, canvases=True)
+    assert "".join(map(str, g.frames[0].indices)) == "".join(rows) == "".join(map(str, plain_gif(SAMPLE)[0]))
+    colour = {"0": (255, 255, 255, 255), "1": (255, 0, 0, 255), "2": (0, 0, 255, 255)}
+    assert [tuple(c) for c in g.frames[0].canvas.reshape(-1, 4).tolist()] == [colour[c] for c in "".join(rows)]
+    assert {k: n for k, n in enumerate(g.frames[0].colours.tolist()) if n} == {63: 8 * 2, 48: 42, 3: 42}
+
+
+def test_stored_media_by_another_decoder(spark, hard):
+    """The stored form holds the samples, and the feature says what is in it."""
+    stored = {(r["doc_id"], r["n_bytes"]): bytes(r["media"]) for r in gif.store_texts(hard).collect()}
+    found = {(r["doc_id"], r["n_bytes"]): r for r in gif.media_digest(gif.store_texts(hard)).collect()}
+    for i, t, _ in HARD:
+        raw = (t or "").encode()
+        payload = raw + b"\0" * ((-len(raw)) % 64 or (0 if raw else 64))
+        media, r = stored[(i, len(raw))], found[(i, len(raw))]
+        samples, controls = plain_gif(media)
+        assert samples == payload and r["media_sha256"] == hashlib.sha256(media).hexdigest() and r["media_bytes"] == len(media)
+        height, frames = min(1024, len(payload) // 64), -(-len(payload) // 65536)
+        counts, canvas = Counter(), bytearray(64 * height)
+        for k in range(frames):
+            part = payload[65536 * k : 65536 * (k + 1)]
+            canvas[: len(part)] = part
+            counts.update(21 * (b >> 6) for b in canvas)
+        assert len(controls) == frames and r["feature"] == f"64x{height};frames={frames};ms={100 * frames};hist=" + ",".join(f"{k}:{counts[k]}" for k in sorted(counts))
+
+
 def small_gif(frames, palette, size=(2, 2)):
     """GIF with local control: frames of (indices, left, top, w, h, disposal, transparent, delay)."""
     import struct
@@ -186,7 +257,7 @@ def small_gif(frames, palette, size=(2, 2)):
 def test_disposal_transparency_and_time(spark):
     palette = [255, 0, 0, 0, 0, 255]
     made = small_gif([([0, 0, 0, 0], 0, 0, 2, 2, 1, None, 5), ([1], 1, 1, 1, 1, 3, None, 7), ([1, 0], 0, 0, 2, 1, 2, 0, 1), ([1], 1, 1, 1, 1, 1, None, 1)], palette)
-    g = gif.parse(made)
+    g = gif.parse(made, canvases=True)
     red, blue, none = (255, 0, 0, 255), (0, 0, 255, 255), (0, 0, 0, 0)
     cells = [[tuple(c) for c in f.canvas.reshape(-1, 4).tolist()] for f in g.frames]
     assert cells == [[red] * 4, [red, red, red, blue], [blue, red, red, red], [none, none, red, blue]]
@@ -425,6 +496,42 @@ def test_tokens_equal_the_tokenizer():
         assert np.frombuffer(b"".join(map(ids.__getitem__, text.encode().split())), "<u4").tolist() == t.encode(text, add_special_tokens=False).ids
 
 
+def test_other_tokenizers_read_whole_texts(spark, tmp_path):
+    """A tokenizer that keeps white space is asked for whole texts, not for words."""
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    t = Tokenizer(models.WordLevel({"[UNK]": 1, "a": 2, "b": 3, "Ġ": 4, "Ġb": 5, "Ġa": 6}, unk_token="[UNK]"))
+    t.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False)
+    t.save(str(tmp_path / "t.json"))
+    assert not packing._Ids(str(tmp_path / "t.json")).sound() and packing._Ids(packing.tokenizer_file()).sound()
+    row = packing.pieces(docs(spark, [(1, "a b a", "s")]), tokenizer=str(tmp_path / "t.json")).first()
+    assert row["ids_crc32"] == zlib.crc32(np.array([*t.encode("a b a").ids, 0], "<u4").tobytes())
+
+
+def test_long_texts(spark):
+    """Texts of over a megabyte go through every operator whole."""
+    text = "Some words of a long text, number 12 and mail a.b@c.de here. " * 20_000
+    rows = [(1, text, "a"), (2, text, "b"), (3, "x" * 1_200_000, "a"), (4, text + " more", "a")]
+    d, words = docs(spark, rows), len(text.split())
+    assert {r["doc_id"]: r["n_email"] for r in pii.digest(d).collect()} == {1: 20_000, 2: 20_000, 3: 0, 4: 20_000}
+    assert {r["doc_id"]: r["component_id"] for r in simhash.digest(d).collect()}[2] == 1
+    assert {r["doc_id"]: r["size"] for r in mixing.mix(d).collect()} == {1: words, 2: words, 3: 1, 4: words + 1}
+    assert {r["doc_id"]: r["n_bytes"] for r in gif.media_digest(gif.store_texts(d)).collect()} == {i: len(t) for i, t, _ in rows}
+    assert packing.pieces(d).filter("piece > 100").select("doc_id").distinct().count() >= 3
+    _, labels, _ = labelled_rows(spark, 40)
+    small, _, _ = labelled_rows(spark, 40)
+    model, field = toxicity.train(small, labels), quality.train(small, labels)
+    a = {r["doc_id"]: r["score"] for r in toxicity.score(d, model).collect()}
+    b = {r["doc_id"]: r["score"] for r in quality.score(d, field).collect()}
+    assert a[1] == a[2] and b[1] == b[2] and all(0 <= x <= 1 for x in [*a.values(), *b.values()])
+
+
+def test_equal_bins_and_lengths_pack_alike(spark):
+    cut = packing.pieces(docs(spark, [(k, "word " * 511, "s") for k in range(40)]))
+    a, b = (sorted((r["doc_id"], r["sequence_id"], r["offset"]) for r in packing.pack(x).collect()) for x in (cut, cut.repartition(5)))
+    assert a == b and len({s for _, s, _ in a}) == 10
+
+
 def check_packing(rows, capacity):
     by = {}
     for r in rows:
