@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from logbench import registry
-from logbench.operators import querylog, relational
+from logbench.operators import querylog, relational, simjoin
 from logbench.streaming import stream
 from tests.oracle import connect, same
 
@@ -68,12 +68,16 @@ def test_memory_sink(spark, sf):
 
 
 def test_no_nested_loop_outside_the_baseline(spark, sf):
-    for name in ("sim_exemplar", "sim_segment", "w06", "w22", "graph_stats"):
-        df = registry.queries()[name](spark, sf)
+    """The smallest tables have no query ten times, so the joins get points of two and more: empty ones would fall back."""
+    points = querylog.strip(querylog.frequent(querylog.synth_log(spark, sf), 2))
+    assert points.count() > 10
+    frames = {"sim_exemplar": simjoin.exemplar_join(points), "sim_segment": simjoin.segment_join(points)}
+    frames |= {n: registry.queries()[n](spark, sf) for n in ("w06", "w22", "graph_stats")}
+    for name, df in frames.items():
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "CartesianProduct" not in plan
-        if name.startswith("sim"):
-            assert "NestedLoop" not in plan or "empty" in name or name == "sim_segment"
+        if name == "sim_exemplar":
+            assert "NestedLoop" not in plan
 
 
 def test_stream_classify_tags_by_all_frequent_queries(spark, sf):
