@@ -457,7 +457,7 @@ def _sql_similar() -> dict[str, str]:
         "feature_matrix": "SELECT qid, " + ", ".join(f'("{n}" > 0)::INT AS {n}' for n in features.NAMES) + f" FROM ({feat})",
         "sim_vectors_one": vectors, "sim_vectors": vectors,
         "sim_jaccard": f"WITH q AS MATERIALIZED (SELECT qid, list_distinct(string_split(txt, ' ')) AS v FROM ({pts})), p AS (SELECT x.qid AS a, y.qid AS b, 1 - len(list_intersect(x.v, y.v))::DOUBLE / (len(x.v) + len(y.v) - len(list_intersect(x.v, y.v))) AS d FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, round(d, 6) AS d FROM p WHERE d <= 0.1",
-        "sim_hamming": f"WITH q AS MATERIALIZED (SELECT qid, ({mask}) * 64 + least(gp, 63) AS v FROM ({feat})) SELECT x.qid AS a, y.qid AS b, 0.0 AS d FROM q x JOIN q y ON x.qid < y.qid AND x.v = y.v",
+        "sim_hamming": f"WITH q AS MATERIALIZED (SELECT qid, ({mask}) * 64 + least(gp, 63) AS v FROM ({feat})) SELECT x.qid AS a, y.qid AS b, 0.0::DOUBLE AS d FROM q x JOIN q y ON x.qid < y.qid AND x.v = y.v",
         "sim_metric": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d, x.len + y.len AS m FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1 - 2.0 * d / (m + d), 9) AS sim FROM p WHERE d * 19 <= m",
         "sim_inverse": f"WITH q AS MATERIALIZED ({pts}), p AS (SELECT x.qid AS a, y.qid AS b, levenshtein(x.txt, y.txt) AS d FROM q x JOIN q y ON x.qid < y.qid) SELECT a, b, d::INT AS d, round(1.0 / (1 + d), 9) AS sim FROM p WHERE d <= 3",
     }
