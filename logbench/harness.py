@@ -127,16 +127,17 @@ def shuffled(names: list[str], mix: int, seed: int = 42) -> list[str]:
     return sorted(names, key=lambda n: hashlib.md5(f"{seed}|{mix}|{n}".encode()).hexdigest())
 
 
-def phase(spark: SparkSession, store: Store, values: dict, name: str, out: Runs, seconds: float | None = None, mixes: int | None = None, cap_s: float = CAP_S, order: str = "fixed", join_order: str = "stats", sink: str = "noop") -> None:
+def phase(spark: SparkSession, store: Store, values: dict, name: str, out: Runs, seconds: float | None = None, mixes: int | None = None, cap_s: float = CAP_S, order: str = "fixed", join_order: str = "stats", sink: str = "noop", first: int = 0) -> None:
     """Mixes one after the other, each one instance of every template, until the time is up or so many are done.
 
-    order: fixed, or hashed for another order in each mix. A value comes again only after all of its pool.
+    order: fixed, or hashed for another order in each mix. A value comes again only after all of its pool. first: the first
+    mix's number, by which values are taken.
     """
     known = [n for n in values if values[n][name]]
     if not known:
         return
-    start, mix = time.time(), 0
-    while (mixes is None or mix < mixes) and (seconds is None or time.time() - start < seconds):
+    start, mix = time.time(), first
+    while (mixes is None or mix < first + mixes) and (seconds is None or time.time() - start < seconds):
         for wid in known if order == "fixed" else shuffled(known, mix):
             some = values[wid][name]
             text = templates.instantiate(workload.ALL[wid].text, some[mix % len(some)])
@@ -169,6 +170,24 @@ def measure(spark: SparkSession, triples: DataFrame, profiles: tuple[str, ...] =
     return out
 
 
+def in_turns(spark: SparkSession, stores: list[Store], values: dict, mixes: int, seconds: float | None = None, cap_s: float = CAP_S, out: Runs | None = None) -> Runs:
+    """A warm-up mix of each store, then hot mixes store by store in turns, so that what else slows the machine meets all alike.
+
+    Ends after so many turns, or after the first turn that passes seconds.
+    """
+    out = out or Runs()
+    for store in stores:
+        restart(spark)
+        phase(spark, store, values, "warm", out, mixes=1, cap_s=cap_s)
+    start = time.time()
+    for mix in range(mixes):
+        for store in stores:
+            phase(spark, store, values, "hot", out, mixes=1, cap_s=cap_s, first=mix)
+        if seconds is not None and time.time() - start > seconds:
+            break
+    return out
+
+
 def benchmark(spark: SparkSession, triples: DataFrame, *args, **options) -> DataFrame:
     """Run log (store, scale, query, mix, phase, runtime_s, timed_out, started) of measure()."""
     return measure(spark, triples, *args, **options).frame(spark)

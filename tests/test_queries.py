@@ -127,6 +127,15 @@ def test_cap_and_mixes(spark, sf):
         harness.load(graph, "wide", 50, sf_dir=sf)
 
 
+def test_stores_run_in_turns(spark, sf):
+    graph = T.build(spark, sf, ("customer", "nation", "region", "orders"))
+    stores = [harness.load(graph, p, 100, graph, sf) for p in ("plain", "wide")]
+    values = harness.pools(stores[0].layout, ["w14"])
+    found = harness.in_turns(spark, stores, values, 2).rows
+    assert [(r[0], r[3], r[4]) for r in found] == [("plain", 0, "warm"), ("wide", 0, "warm"), ("plain", 0, "hot"), ("wide", 0, "hot"), ("plain", 1, "hot"), ("wide", 1, "hot")]
+    assert len(harness.in_turns(spark, stores, values, 9, seconds=0).rows) == 4
+
+
 def test_measures_of_a_real_run_match_sql(spark, sf, tmp_path):
     runs = harness.benchmark(spark, T.build(spark, sf, ("customer", "nation", "region", "orders")), ("plain", "permuted"), (100, 200), ["w02", "w07", "w14", "w17"], None, None, 1, 1)
     runs.coalesce(1).write.parquet(str(tmp_path / "runs"))
