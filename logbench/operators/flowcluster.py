@@ -21,8 +21,8 @@ from logbench.session import release, settle, ship
 MIN_SIZE = 5
 #: Values closer than this count as equal.
 EPS = 1e-12
-#: Nodes of a component up to which one task holds its edges; larger ones take the iterative way.
-LOCAL_NODES = 50_000
+#: Nodes and edges of a component up to which one task holds it; larger ones take the iterative way.
+LOCAL_NODES, LOCAL_EDGES = 50_000, 2_000_000
 
 
 def both_ways(edges: DataFrame) -> DataFrame:
@@ -113,19 +113,21 @@ def _grow_all(rows: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"seed": seeds, "members": [grow(graph, s) for s in seeds]})
 
 
-def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None, method: str = "auto", max_rounds: int | None = None, local_nodes: int = LOCAL_NODES) -> DataFrame:
+def cluster(edges: DataFrame, nodes: DataFrame, seeds: DataFrame | None = None, method: str = "auto", max_rounds: int | None = None, local_nodes: int = LOCAL_NODES, local_edges: int = LOCAL_EDGES) -> DataFrame:
     """Raw clusters (seed, members) for every node or for the seeds (id) given.
 
     edges: a, b, w; nodes: id. local: each connected component is one group. iterative: the state of all seeds is a table,
     and each round adds a node to every cluster that still grows, until none does. auto: components over local_nodes
-    iterate, others don't; both give the same clusters. max_rounds: more rounds than this are an error.
+    or local_edges iterate, others don't; both give the same clusters. max_rounds: more rounds than this are an error.
     """
     ship(edges.sparkSession)
     edges = settle(edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b"), F.col("w").cast("double").alias("w")))
     parts = settle(connected(edges))
     wanted = (seeds if seeds is not None else nodes).select(F.col("id").cast("long").alias("id")).distinct()
     lone = wanted.join(parts, "id", "left_anti").select(F.col("id").alias("seed"), F.array("id").alias("members"))
-    big = parts.groupBy("component").agg(F.count("*").alias("n")).filter(F.col("n") > (local_nodes if method == "auto" else 0 if method == "iterative" else 1 << 60)).select("component")
+    links = edges.join(parts.withColumnRenamed("id", "a"), "a").groupBy("component").agg(F.count("*").alias("m"))
+    large = {"auto": (F.col("n") > local_nodes) | (F.col("m") > local_edges), "iterative": F.lit(True), "local": F.lit(False)}[method]
+    big = parts.groupBy("component").agg(F.count("*").alias("n")).join(links, "component").filter(large).select("component")
     small = parts.join(big, "component", "left_anti")
     rows = both_ways(edges).join(small.withColumnRenamed("id", "u"), "u").join(wanted.select(F.col("id").alias("u"), F.lit(True).alias("seeded")), "u", "left").withColumn("seeded", F.coalesce("seeded", F.lit(False)))
     out = lone.unionByName(rows.groupBy("component").applyInPandas(_grow_all, "seed long, members array<long>"))

@@ -106,6 +106,16 @@ def test_growth_matches_brute_force(spark, seed):
         assert {r["seed"]: r["members"] for r in flowcluster.cluster(e, nodes, method="iterative").collect()} == want
 
 
+def test_large_components_by_nodes_or_edges_iterate(spark):
+    e, nodes = graph(spark, TRIANGLES), spark.range(1, 7).toDF("id")
+    local = {r["seed"]: r["members"] for r in flowcluster.cluster(e, nodes, method="local").collect()}
+    assert {r["seed"]: r["members"] for r in flowcluster.cluster(e, nodes, max_rounds=0).collect()} == local
+    for bound in ({"local_nodes": 5}, {"local_edges": 6}):
+        assert {r["seed"]: r["members"] for r in flowcluster.cluster(e, nodes, **bound).collect()} == local
+        with pytest.raises(RuntimeError):
+            flowcluster.cluster(e, nodes, max_rounds=0, **bound)
+
+
 def test_clusters_of_more_than_two_hundred(spark):
     clique = [(a, b, 1) for a in range(215) for b in range(a + 1, 215)]
     adj = adjacency(clique)
