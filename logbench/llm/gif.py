@@ -53,30 +53,32 @@ def _schedule(min_size: int) -> tuple[np.ndarray, np.ndarray]:
 def lzw_encode(data: bytes, min_size: int = 8) -> bytes:
     """Greedy LZW with a clear code whenever the table of 4096 codes is full."""
     clear, end = 1 << min_size, (1 << min_size) + 1
-    codes: list[int] = [clear]
+    # Codes are held eight bits up, so that a code and the byte after it are one sum.
+    codes: list[int] = [clear << 8]
     put = codes.append
     if data:
         known: dict[int, int] = {}
-        find, free = known.get, clear + 2
+        first, full = (clear + 2) << 8, MAX_CODES << 8
+        find, free = known.get, first
         rest = iter(data)
-        held = next(rest)
+        held = next(rest) << 8
         for byte in rest:
-            pair = held << 8 | byte
+            pair = held + byte
             code = find(pair)
             if code is None:
                 put(held)
                 known[pair] = free
-                free += 1
-                held = byte
-                if free == MAX_CODES:
-                    put(clear)
+                free += 256
+                held = byte << 8
+                if free == full:
+                    put(clear << 8)
                     known.clear()
-                    free = clear + 2
+                    free = first
             else:
                 held = code
         put(held)
-    put(end)
-    values = np.array(codes, np.int64)
+    put(end << 8)
+    values = np.array(codes, np.int64) >> 8
     at = np.arange(len(values))
     last_clear = np.maximum.accumulate(np.where(values == clear, at, -1))
     since = np.concatenate([[0], (at - last_clear)[:-1]])
@@ -89,16 +91,15 @@ def lzw_encode(data: bytes, min_size: int = 8) -> bytes:
 
 
 def lzw_decode(stream: bytes, min_size: int, expected: int) -> bytes:
-    """Indices of an LZW stream. Codes of a segment are cut out at once; an entry of the table is a slice of the output."""
+    """Indices of an LZW stream. Codes between two clear codes are cut out and expanded together."""
     clear, end = 1 << min_size, (1 << min_size) + 1
     widths, offsets = _schedule(min_size)
     bits = np.frombuffer(stream + b"\0\0\0", np.uint8).astype(np.int64)
     limit, at, out = len(stream) * 8, 0, bytearray()
-    starts: list[int] = []
-    lengths: list[int] = []
-    ended = False
-    while not ended and at < limit and len(out) < expected:
-        seen = len(starts)
+    held: list[np.ndarray] = []
+    seen, ended = 0, False
+    # A code gives at least one index, so that no more are cut out than are asked for.
+    while not ended and at < limit and len(out) + seen < expected:
         if seen + 1 < MAX_CODES:
             w, o = widths[seen:], offsets[seen:-1] - offsets[seen]
         else:
@@ -111,34 +112,51 @@ def lzw_decode(stream: bytes, min_size: int, expected: int) -> bytes:
         codes = (bits[index] | bits[index + 1] << 8 | bits[index + 2] << 16) >> (pos & 7) & ((1 << w) - 1)
         stops = np.flatnonzero((codes == clear) | (codes == end))
         stop = int(stops[0]) if len(stops) else fit
-        first = clear + 2
-        for code in codes[:stop].tolist():
-            here = len(out)
-            if code < clear:
-                out.append(code)
-                size = 1
-            else:
-                entry = code - first
-                if entry >= len(starts):
-                    raise GifError("a code comes before its entry")
-                begin, size = starts[entry], lengths[entry] + 1
-                piece = out[begin : begin + size]
-                if len(piece) < size:
-                    piece.append(piece[0])
-                out += piece
-            starts.append(here)
-            lengths.append(size)
+        held.append(codes[:stop])
+        seen += stop
         if stop < fit:
             at = int(pos[stop] + w[stop])
-            ended = codes[stop] == end
-            starts, lengths = [], []
+            ended = bool(codes[stop] == end)
+            out += _expand(np.concatenate(held), clear, expected - len(out))
+            held, seen = [], 0
         else:
             at = int(pos[-1] + w[-1])
+    if held:
+        out += _expand(np.concatenate(held), clear, expected - len(out))
     if len(out) < expected:
         raise GifError("the stream has too few pixels")
     return bytes(out[:expected])
 
 
+def _expand(codes: np.ndarray, clear: int, room: int) -> bytes:
+    """Indices of the codes after a clear code, as far as the code that fills room.
+
+    An entry of the table is the output of the code that made it and one index more, so every index that is not a code
+    itself is a copy of an earlier one: chains of copies are shortened by half at each step until all end at such a code.
+    """
+    if not len(codes) or room <= 0:
+        return b""
+    own = np.arange(len(codes))
+    entry = np.where(codes < clear, own, codes - clear - 2)
+    if ((entry >= own) & (codes >= clear)).any():
+        raise GifError("a code comes before its entry")
+    sizes, up = np.where(codes < clear, 0, 1), entry
+    while (further := sizes[up]).any():
+        sizes, up = sizes + further, up[up]
+    sizes = sizes + 1
+    ends = np.cumsum(sizes)
+    most = int(np.searchsorted(ends, room)) + 1
+    sizes, ends, entry, codes = sizes[:most], ends[:most], entry[:most], codes[:most]
+    starts = ends - sizes
+    source = np.arange(ends[-1]) - np.repeat(starts - starts[entry], sizes)
+    while not np.array_equal(further := source[source], source):
+        source = further
+    out = np.zeros(ends[-1], np.uint8)
+    plain = codes < clear
+    out[starts[plain]] = codes[plain]
+    return out[source].tobytes()
+
+
 @dataclass
 class Frame:
     left: int
