@@ -13,6 +13,8 @@ piece, so reruns agree. Only key and text are read, so other columns may have an
 
 from __future__ import annotations
 
+import json
+import re
 import sys
 import zlib
 from array import array
@@ -38,6 +40,21 @@ SIGNS = b".,!?;:)\"*#$%&"
 PROBES = ("Two words", " lead, and  trail. ", "tab\tnew\nline", "Mixed CASE (signs)!?", "don't \"stop\" 3.14%", "a  b", "naïve Ünï 漢字 x")
 
 
+#: Lower-case words of ASCII and Latin-1 letters in UTF-8: normal form, one piece for PLAIN_STEPS, and no special token.
+LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+")
+#: Normalizers and pre-tokenizers that hand such a word to the model as it is, in the signs of BYTE_SIGNS.
+PLAIN_STEPS = (
+    {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    {"type": "Sequence", "pretokenizers": [
+        {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True},
+        {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+    ]},
+)
+#: Bytes to the signs that byte-level models have for them: printable ones stand for themselves.
+_SHOWN = [*range(33, 127), *range(161, 173), *range(174, 256)]
+BYTE_SIGNS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in _SHOWN)}
+
+
 class _Ids(dict):
     """White-space-free chunk (UTF-8) to its ids as little-endian unsigned 32-bit numbers.
 
@@ -51,6 +68,10 @@ class _Ids(dict):
 
         super().__init__()
         self.tokenizer, self.words = Tokenizer.from_file(file), {}
+        # Words of letters go to the model itself where no other step of the tokenizer would change them.
+        steps = tuple(json.loads(x.__getstate__()) if x is not None else None for x in (self.tokenizer.normalizer, self.tokenizer.pre_tokenizer))
+        plain = steps == PLAIN_STEPS and all("<|" in t.content for t in self.tokenizer.get_added_tokens_decoder().values()) and self.tokenizer.truncation is None and self.tokenizer.padding is None
+        self.model = self.tokenizer.model if plain else None
         # What was known when a cache was last full: what is met again comes back from there, the rest is forgotten.
         self.old_chunks: dict[bytes, bytes] = {}
         self.old_words: dict[bytes, bytes] = {}
@@ -90,7 +111,13 @@ class _Ids(dict):
         return ids
 
     def encode(self, chunk: bytes) -> bytes:
-        ids = array("I", self.tokenizer.encode(chunk.decode(), add_special_tokens=False).ids)
+        if self.model is not None and chunk.isalpha() and chunk.islower():
+            # bytes.isalpha() and islower() know ASCII only.
+            ids = array("I", [t.id for t in self.model.tokenize(chunk.decode())])
+        elif self.model is not None and LETTERS.fullmatch(chunk):
+            ids = array("I", [t.id for t in self.model.tokenize(chunk.decode("latin-1").translate(BYTE_SIGNS))])
+        else:
+            ids = array("I", self.tokenizer.encode(chunk.decode(), add_special_tokens=False).ids)
         if sys.byteorder == "big":
             ids.byteswap()
         return ids.tobytes()
