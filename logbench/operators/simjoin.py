@@ -5,13 +5,16 @@ All take points (qid, txt, len) and give pairs a < b with d and sim, except wher
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from logbench.functions import distance as D
 from logbench.operators import querylog
-from logbench.session import release, settle
+from logbench.session import release, settle, ship
 
 #: Exemplars are one broadcast row. More are refused: points times exemplars is too much then, and segments are the way.
 MOST_EXEMPLARS = 4096
@@ -277,6 +280,8 @@ def metric_join(points: DataFrame, reach: float, metric: str = "euclid", m: int
     if metric == "euclid":
         some = some.filter(~F.exists("val", lambda x: x.isNull() | F.isnan(x)))
     order = F.md5(F.concat(F.col("qid").cast("string"), F.lit(f":{seed}")))
+    if metric == "euclid":
+        return _vector_join(some, [r["val"] for r in some.orderBy(order, "qid").limit(m).select("val").collect()], reach, bounds)
     known = some.orderBy(order, "qid").limit(m).agg(F.collect_list(F.struct(F.col("qid").alias("eid"), F.col("val").alias("v"))).alias("_known"))
     away = F.transform("_known", lambda e: F.struct(distance(F.col("val"), e["v"]).cast("double").alias("d"), e["eid"].alias("eid")))
     rows = settle(some.crossJoin(F.broadcast(known)).select("qid", away.alias("all")))
@@ -294,6 +299,87 @@ def metric_join(points: DataFrame, reach: float, metric: str = "euclid", m: int
     return sides.withColumn("d", distance(F.col("x"), F.col("y")).cast("double")).filter(F.col("d") <= reach).select("a", "b", F.round("d", 6).alias("d"))
 
 
+#: Vectors of a block: two blocks are one task. A task compares PROBES vectors with LIST_STEP members of a list at a time, and
+#: gives EXACT pairs at a time.
+BLOCK, LEAST_BLOCKS, PROBES, LIST_STEP, EXACT = 32_768, 4, 2048, 512, 65_536
+
+
+def _vector_join(points: DataFrame, exemplars: list[list[float]], reach: float, bounds: str) -> DataFrame:
+    """metric_join of vectors (qid, val): every two blocks of them meet in a task, which leaves out by the exemplars' bounds what
+    is too far and compares the rest as matrices; what may be near is measured as D.euclid does."""
+    ship(points.sparkSession)
+    blocks = max(LEAST_BLOCKS, -(-points.count() // BLOCK))
+    placed = points.withColumn("g", F.pmod(F.xxhash64("qid"), F.lit(blocks)).cast("int")).withColumn("size", F.size("val"))
+    # Block g goes to each pair of blocks (least, greatest) that it is in.
+    sent = placed.withColumn("h", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select("size", F.least("g", "h").alias("one"), F.greatest("g", "h").alias("two"), "g", "qid", "val")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, vals, homes, pair = [], [], [], None
+        for batch in batches:
+            if batch.num_rows:
+                pair = batch.column("one")[0].as_py(), batch.column("two")[0].as_py()
+                ids.append(batch.column("qid").to_numpy(zero_copy_only=False))
+                homes.append(batch.column("g").to_numpy(zero_copy_only=False))
+                vals.append(batch.column("val").flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1))
+        if pair is None:
+            return
+        ids, vals, homes = np.concatenate(ids), np.concatenate(vals), np.concatenate(homes)
+        # Vectors without components are all alike; one that holds infinity is near none.
+        vals = vals if vals.shape[1] else np.zeros((len(ids), 1))
+        fine = np.isfinite(vals).all(1)
+        ids, vals, homes = ids[fine], vals[fine], homes[fine]
+        left, right = homes == pair[0], homes == pair[1]
+        known = [e for e in exemplars if len(e) == vals.shape[1] and np.isfinite(e).all()] or [vals[0]] if len(vals) else []
+        if known:
+            yield from near_vectors(ids[left], vals[left], ids[right], vals[right], np.array(known, np.float64), reach, bounds, pair[0] == pair[1])
+
+    work.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
+    met = sent.groupBy("size", "one", "two").applyInArrow(work, "a long, b long, d double")
+    return met.select("a", "b", F.round("d", 6).alias("d"))
+
+
+def _links(a: np.ndarray, b: np.ndarray, d: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64()), pa.array(d, pa.float64())], names=["a", "b", "d"])
+
+
+def _away(vals: np.ndarray, exemplars: np.ndarray) -> np.ndarray:
+    return np.stack([np.sqrt(((vals - e) ** 2).sum(1)) for e in exemplars], 1)
+
+
+def near_vectors(ids: np.ndarray, vals: np.ndarray, list_ids: np.ndarray, list_vals: np.ndarray, exemplars: np.ndarray, reach: float, bounds: str = "two", own: bool = False) -> Iterator[pa.RecordBatch]:
+    """Pairs of a vector and a list's member within reach; own: both are the same, and each pair is given once.
+
+    Members lie by their nearest exemplar and the distance from it, so that the bounds hold for steps of them."""
+    away, list_away = _away(vals, exemplars), _away(list_vals, exemplars)
+    nearest = list_away.argmin(1)
+    squares, list_squares = (vals**2).sum(1), (list_vals**2).sum(1)
+    # What rounding may add to a distance that is within reach.
+    slack = reach + 1e-9 * (1 + max(away.max(initial=0), list_away.max(initial=0)))
+    for e in range(len(exemplars)):
+        members = np.flatnonzero(nearest == e)
+        members = members[np.argsort(list_away[members, e], kind="stable")]
+        for at in range(0, len(members), LIST_STEP):
+            some = members[at : at + LIST_STEP]
+            asking = away[:, e] - list_away[some[-1], e] <= slack
+            if bounds == "two":
+                asking &= list_away[some[0], e] - away[:, e] <= slack
+            asking = np.flatnonzero(asking)
+            for k in range(0, len(asking), PROBES):
+                rows = asking[k : k + PROBES]
+                sums = squares[rows][:, None] + list_squares[some]
+                near = sums * (1 - 1e-9) - 2 * (vals[rows] @ list_vals[some].T) <= reach * reach * (1 + 1e-9)
+                if own:
+                    near &= ids[rows][:, None] < list_ids[some]
+                x, y = np.nonzero(near)
+                for j in range(0, len(x), EXACT):
+                    i, o = rows[x[j : j + EXACT]], some[y[j : j + EXACT]]
+                    # Component after component, as D.euclid adds them.
+                    d = np.sqrt(np.cumsum((vals[i] - list_vals[o]) ** 2, axis=1)[:, -1])
+                    keep = d <= reach
+                    if keep.any():
+                        yield _links(ids[i][keep], list_ids[o][keep], d[keep])
+
+
 def pattern_set(text: Column) -> Column:
     """Triple patterns of a canonical query as a set of texts, variables kept."""
     body = F.regexp_replace(F.regexp_replace(text, r"^[^{]*\{", ""), r"[{}]| UNION | OPTIONAL |FILTER[^.}]*", " . ")

@@ -125,3 +125,21 @@ def test_query_bound_covers_every_partner():
         for m in range(n, n * 10 // 9 + 1):
             assert m // 10 <= n // 9
     assert D.THETA == (9, 10)
+
+
+def test_vectors_meet_in_blocks(spark):
+    """No row for each pair that the bounds leave; every pair within reach, in several blocks, is found once."""
+    import numpy as np
+
+    rng = np.random.default_rng(4)
+    vals = np.concatenate([rng.normal(size=(600, 8)), np.repeat(rng.normal(size=(20, 8)), 15, axis=0) + rng.normal(size=(300, 8)) * 0.05])
+    rows = [(int(k) * 7, v.tolist()) for k, v in enumerate(vals)]
+    odd = [(-1, None), (-2, [float("nan")] * 8), (-3, [float("inf")] * 8), (-4, vals[0].tolist()[:7]), (-5, [None] * 8), (-6, []), (-8, [])]
+    df = spark.createDataFrame(rows + odd, "qid long, val array<double>")
+    d = np.sqrt(((vals[:, None] - vals[None]) ** 2).sum(2))
+    want = {(int(a) * 7, int(b) * 7): round(float(d[a, b]), 6) for a, b in zip(*np.nonzero(np.triu(d <= 1.1, 1)), strict=True)} | {(-8, -6): 0.0}
+    for bounds in ("one", "two"):
+        made = simjoin.metric_join(df, 1.1, bounds=bounds, m=5)
+        got = made.collect()
+        assert len(got) == len(want) > 2000 and all(abs(want[r["a"], r["b"]] - r["d"]) < 2e-6 for r in got)
+        assert "Join" not in made._jdf.queryExecution().executedPlan().toString()
