@@ -69,11 +69,7 @@ def pick_exemplars(points: DataFrame, m: int | None = None, strategy: str = "far
         return rows[:m]
     chosen, sums = [0], np.zeros(len(rows))
     ids = np.array([r[0] for r in rows])
-    texts = [np.array([ord(c) for c in r[1]], np.uint32) for r in rows]
-    padded = np.zeros((len(rows), max(map(len, texts))), np.uint32)
-    for k, t in enumerate(texts):
-        padded[k, : len(t)] = t
-    sizes = np.array([len(t) for t in texts])
+    padded, sizes = _codes([r[1] for r in rows])
     while len(chosen) < m:
         sums += edit_distances(rows[chosen[-1]][1], padded, sizes)
         sums[chosen] = -1
@@ -83,19 +79,60 @@ def pick_exemplars(points: DataFrame, m: int | None = None, strategy: str = "far
 
 
 def edit_distances(text: str, codes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-    """Levenshtein distances from text to many texts at once: codes has a row of code points each, sizes their lengths."""
-    steps = np.arange(codes.shape[1] + 1, dtype=np.int32)
-    row = np.broadcast_to(steps, (len(codes), len(steps))).copy()
-    for k, c in enumerate(text, 1):
-        new = np.empty_like(row)
-        new[:, 0] = k
-        np.minimum(row[:, 1:] + 1, row[:, :-1] + (codes != ord(c)), out=new[:, 1:])
-        row = np.minimum.accumulate(new - steps, axis=1) + steps
-    return row[np.arange(len(codes)), sizes]
+    """Levenshtein distances from text to many texts at once: codes has a row of code points each, sizes their lengths.
+
+    The differences down a column of the table are two bits for each letter of text, in words of 64 (Myers' columns).
+    """
+    m, words = len(text), -(-len(text) // 64)
+    if not m or not len(codes):
+        return np.asarray(sizes, np.int32).copy()
+    letters, at = np.unique(np.array([ord(c) for c in text], np.uint32), return_inverse=True)
+    # Where each letter of text stands; the last row is for all others.
+    marks = np.zeros((words, len(letters) + 1), np.uint64)
+    for k, c in enumerate(at):
+        marks[k // 64, c] |= np.uint64(1 << (k % 64))
+    order = np.argsort(-np.asarray(sizes), kind="stable")
+    longest = int(sizes[order[0]])
+    found = np.searchsorted(letters, codes[order, :longest]).clip(max=len(letters) - 1)
+    columns = np.ascontiguousarray(np.where(letters[found] == codes[order, :longest], found, len(letters)).T)
+    left = np.searchsorted(-np.asarray(sizes)[order], -np.arange(1, longest + 1), side="right")
+    up, down = np.full((words, len(codes)), ~np.uint64(0)), np.zeros((words, len(codes)), np.uint64)
+    score = np.full(len(codes), m, np.int32)
+    one, top, last = np.uint64(1), np.uint64(63), np.uint64((m - 1) % 64)
+    for j in range(longest):
+        n = left[j]
+        # What a word hands to the next: one more (the first row grows by one in each column) or one less.
+        more, less = one, np.uint64(0)
+        for w in range(words):
+            pv, mv = up[w, :n], down[w, :n]
+            eq = marks[w][columns[j, :n]]
+            xv = eq | mv
+            eq |= less
+            xh = (((eq & pv) + pv) ^ pv) | eq
+            ph, mh = mv | ~(xh | pv), pv & xh
+            if w == words - 1:
+                score[:n] += ((ph >> last) & one).astype(np.int32) - ((mh >> last) & one).astype(np.int32)
+            ph_out, mh_out = ph >> top, mh >> top
+            ph, mh = (ph << one) | more, (mh << one) | less
+            more, less = ph_out, mh_out
+            up[w, :n] = mh | ~(xv | ph)
+            down[w, :n] = ph & xv
+    out = np.empty_like(score)
+    out[order] = score
+    return out
+
+
+def _codes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of texts, a row each, and lengths."""
+    sizes = np.array([len(t) for t in texts], np.int64)
+    codes = np.zeros((len(texts), int(sizes.max(initial=0))), np.uint32)
+    for k, t in enumerate(texts):
+        codes[k, : len(t)] = np.frombuffer(t.encode("utf-32-le", "surrogatepass"), np.uint32)
+    return codes, sizes
 
 
 def edit_distance(a: str, b: str) -> int:
-    return int(edit_distances(a, np.array([[ord(c) for c in b]], np.uint32).reshape(1, -1), np.array([len(b)]))[0])
+    return int(edit_distances(a, *_codes([b]))[0])
 
 
 def distances(points: DataFrame, exemplars: list[tuple[int, str]]) -> DataFrame:
@@ -156,12 +193,114 @@ def candidates(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple
     return met.filter("a <> b" if both else "a < b").select("a", "b")
 
 
+#: Texts of a block, least number of blocks, askers that a task compares with a block's members at once, and bits of a sketch.
+TEXTS, LEAST_TEXT_BLOCKS, ASKING, SKETCH = 8192, 4, 256, 256
+KINDS = {"one": 1, "two": 2, "two_length": 4}
+
+
+def sketches(codes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """For each text, the parities of how often letters of each of SKETCH hashes occur. An edit changes two bits at most, so
+    texts within d edits differ in no more than 2 d."""
+    flags = np.zeros((len(codes), SKETCH), bool)
+    row = np.arange(len(codes))
+    hashed = ((codes.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32)) % np.uint64(SKETCH)
+    for j in range(codes.shape[1]):
+        some = row[sizes > j]
+        flags[some, hashed[some, j]] ^= True
+    return np.packbits(flags, axis=1).view(np.uint64)
+
+
+def _measured(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int], norm: str) -> DataFrame:
+    """qid, len, t (tau_query), away (distance to each exemplar), eid (place of the nearest, least id of equals), sketch."""
+    texts = [e[1] for e in exemplars]
+    ids = np.array([e[0] for e in exemplars])
+    by_id = np.argsort(ids, kind="stable")
+
+    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for k in range(0, whole.num_rows, 1024):
+                batch = whole.slice(k, 1024)
+                codes, sizes = _codes(batch.column("txt").to_pylist())
+                away = np.stack([edit_distances(t, codes, sizes) for t in texts], 1).astype(np.int32)
+                near = by_id[away[:, by_id].argmin(1)].astype(np.int32)
+                packed = pa.array([r.tobytes() for r in away], pa.binary())
+                yield pa.RecordBatch.from_arrays([batch.column("qid"), batch.column("len"), batch.column("t"), packed, pa.array(near), pa.array([r.tobytes() for r in sketches(codes, sizes)], pa.binary())], names=["qid", "len", "t", "away", "eid", "sketch"])
+
+    asked = spread(points).select("qid", F.col("len").cast("int").alias("len"), D.tau_query(F.col("len"), theta, norm).cast("int").alias("t"), "txt")
+    return asked.mapInArrow(measure, "qid long, len int, t int, away binary, eid int, sketch binary")
+
+
+def _blocks(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int], norm: str, count: bool) -> DataFrame:
+    """Pairs (a, b) that the exemplars' bounds leave (as candidates() has them) and whose sketches allow the distance, with the kinds of bounds
+    (sum of KINDS) that leave them. count: rows without a pair say in n how many pairs a kind of bounds alone leaves, both ways.
+
+    Every two blocks of points meet in a task, so that no row is made for a pair that bounds or sketches rule out.
+    """
+    ship(points.sparkSession)
+    rows = settle(_measured(points, exemplars, theta, norm))
+    blocks = max(LEAST_TEXT_BLOCKS, -(-rows.count() // TEXTS))
+    placed = rows.withColumn("g", F.pmod(F.xxhash64("qid"), F.lit(blocks)).cast("int"))
+    # Block g goes to each pair of blocks (least, greatest) that it is in.
+    sent = placed.withColumn("h", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.least("g", "h").alias("one"), F.greatest("g", "h").alias("two"), "g", "qid", "len", "t", "away", "eid", "sketch")
+    m = len(exemplars)
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches([b for b in batches if b.num_rows])
+        if not table.num_rows:
+            return
+        ids, size, t, eid, home = (table.column(c).to_numpy() for c in ("qid", "len", "t", "eid", "g"))
+        away = np.frombuffer(b"".join(table.column("away").to_pylist()), np.int32).reshape(-1, m)
+        sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint64).reshape(-1, SKETCH // 64)
+        one, two = table.column("one")[0].as_py(), table.column("two")[0].as_py()
+        left, right = (np.flatnonzero(home == g) for g in (one, two))
+        sums = np.zeros(3, np.int64)
+        for asking, members in [(left, right)] if one == two else [(left, right), (right, left)]:
+            members = members[np.argsort(size[members], kind="stable")]
+            asking = asking[np.argsort(size[asking], kind="stable")]
+            for at in range(0, len(asking), ASKING):
+                a, some = asking[at : at + ASKING], members
+                if not count:
+                    # A pair's lengths differ by no more than its distance.
+                    reach = t[a].max()
+                    low, high = np.searchsorted(size[members], (size[a].min() - reach, size[a].max() + reach + 1))
+                    some = members[low:high]
+                for k in range(0, len(some), TEXTS):
+                    b = some[k : k + TEXTS]
+                    gap = away[a][:, eid[b]] - away[b, eid[b]]
+                    limit = t[a][:, None]
+                    kept_one = gap <= limit
+                    kept_two = kept_one & (-gap <= limit)
+                    close = np.abs(size[a][:, None] - size[b]) <= limit
+                    if count:
+                        sums += [np.count_nonzero(kept_one), np.count_nonzero(kept_two), np.count_nonzero(kept_two & close)]
+                    x, y = np.nonzero(kept_one & close & (ids[a][:, None] < ids[b]))
+                    differ = np.bitwise_count(sketch[a[x]] ^ sketch[b[y]]).sum(1, dtype=np.int32)
+                    fine = differ <= 2 * t[a[x]]
+                    x, y = x[fine], y[fine]
+                    if len(x):
+                        kinds = KINDS["one"] + (KINDS["two"] + KINDS["two_length"]) * kept_two[x, y].astype(np.int32)
+                        yield _kept(ids[a[x]], ids[b[y]], kinds, None)
+        if count:
+            # A point and itself are no pair.
+            yield _kept(None, None, np.array(list(KINDS.values()), np.int32), sums - (len(left) if one == two else 0))
+
+    work.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
+    return sent.groupBy("one", "two").applyInArrow(work, "a long, b long, kinds int, n long")
+
+
+def _kept(a: np.ndarray | None, b: np.ndarray | None, kinds: np.ndarray, n: np.ndarray | None) -> pa.RecordBatch:
+    columns = [pa.nulls(len(kinds), pa.int64()) if c is None else pa.array(c, pa.int64()) for c in (a, b, n)]
+    return pa.RecordBatch.from_arrays([columns[0], columns[1], pa.array(kinds, pa.int32()), columns[2]], names=["a", "b", "kinds", "n"])
+
+
 def exemplar_join(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, bounds: str = "one", norm: str = "max", length_filter: bool = False, strategy: str = "farthest", seed: int = 42) -> DataFrame:
-    """Lossless: what the bounds leave is verified."""
+    """Lossless: what the bounds leave, of two_length if asked for, is verified unless sketches or lengths show that it is too far."""
     exemplars = pick_exemplars(points, m, strategy, seed)
     if not exemplars:
         return brute(points, theta, norm)
-    return _verified(_with_texts(candidates(points, exemplars, theta, norm, bounds, length_filter), points), theta, norm, _longest(points))
+    kind = KINDS["two_length" if bounds == "two" and length_filter else bounds]
+    left = settle(_blocks(points, exemplars, theta, norm, False).filter(F.col("kinds").bitwiseAND(F.lit(kind)) > 0).select("a", "b"))
+    return _verified(_with_texts(left, points), theta, norm, _longest(points))
 
 
 def cost_report(points: DataFrame, truth: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, norm: str = "max", strategy: str = "farthest", seed: int = 42) -> DataFrame:

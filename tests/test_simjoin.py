@@ -143,3 +143,30 @@ def test_vectors_meet_in_blocks(spark):
         got = made.collect()
         assert len(got) == len(want) > 2000 and all(abs(want[r["a"], r["b"]] - r["d"]) < 2e-6 for r in got)
         assert "Join" not in made._jdf.queryExecution().executedPlan().toString()
+
+
+def varied(seed):
+    rng = random.Random(seed)
+    base = ["".join(rng.choices("abcdefgh", k=rng.randint(60, 200))) for _ in range(20)]
+    return base + ["".join(c if rng.random() > 0.04 else rng.choice(["", "x", c + "y"]) for c in t) for t in base for _ in range(3)] + ["", "a", "\U0001f600b"]
+
+
+def test_edit_distances_of_long_texts():
+    import numpy as np
+
+    texts = varied(7)
+    codes, sizes = simjoin._codes(texts)
+    for t in texts[:4] + texts[-3:]:
+        assert np.array_equal(simjoin.edit_distances(t, codes, sizes), [lev(t, u) for u in texts])
+
+
+def test_texts_meet_in_blocks(spark, monkeypatch):
+    """No row for each pair that the bounds leave, and no pair within the threshold is lost, in several blocks."""
+    monkeypatch.setattr(simjoin, "candidates", None)
+    monkeypatch.setattr(simjoin, "TEXTS", 9)
+    monkeypatch.setattr(simjoin, "ASKING", 5)
+    p = points(spark, varied(8))
+    want = pairs(simjoin.brute(p))
+    assert len(want) > 20
+    for bounds, lengths in (("one", False), ("two", False), ("two", True)):
+        assert pairs(simjoin.exemplar_join(p, bounds=bounds, length_filter=lengths)) == want
