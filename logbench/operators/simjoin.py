@@ -309,13 +309,18 @@ def cost_report(points: DataFrame, truth: DataFrame, theta: tuple[int, int] = D.
     spark = points.sparkSession
     exemplars = pick_exemplars(points, m, strategy, seed)
     n, rows = points.count(), []
-    for name, bounds, lengths in (("one", "one", False), ("two", "two", False), ("two_length", "two", True)):
-        left = settle(candidates(points, exemplars, theta, norm, bounds, lengths, both=True))
-        matches = settle(_verified(_with_texts(left.filter("a < b"), points), theta, norm, _longest(points)))
-        made, share = left.count(), max(1, n * n)
+    met = settle(_blocks(points, exemplars, theta, norm, True)) if exemplars else None
+    counts = {r["kinds"]: r["n"] for r in met.filter("a is null").groupBy("kinds").agg(F.sum("n").alias("n")).collect()} if exemplars else {}
+    kinds = met.filter("a is not null").select("a", "b", "kinds") if exemplars else spark.createDataFrame([], "a long, b long, kinds int")
+    verified = settle(_verified(_with_texts(kinds, points), theta, norm, _longest(points)).join(kinds, ["a", "b"]))
+    truth = settle(truth.select("a", "b"))
+    for name, kind in KINDS.items():
+        matches = verified.filter(F.col("kinds").bitwiseAND(F.lit(kind)) > 0)
+        made, share = counts.get(kind, 0), max(1, n * n)
         rows.append((name, n * n, n * len(exemplars), made, matches.count(), made / share, (made + n * len(exemplars)) / share, recall(matches, truth).first()["recall"]))
-        release(left)
-        release(matches)
+    for df in (met, verified, truth):
+        if df is not None:
+            release(df)
     return spark.createDataFrame(rows, "bounds string, cartesian long, exemplar_distances long, comparisons long, matches long, ratio double, ratio_with_exemplars double, recall double")
 
 

@@ -170,3 +170,15 @@ def test_texts_meet_in_blocks(spark, monkeypatch):
     assert len(want) > 20
     for bounds, lengths in (("one", False), ("two", False), ("two", True)):
         assert pairs(simjoin.exemplar_join(p, bounds=bounds, length_filter=lengths)) == want
+
+
+def test_costs_are_counted_in_blocks(spark, monkeypatch):
+    """What each kind of bounds leaves is counted without a row for each pair, as candidates() gives it."""
+    p = points(spark, varied(9))
+    chosen = simjoin.pick_exemplars(p)
+    kinds = (("one", "one", False), ("two", "two", False), ("two_length", "two", True))
+    want = {name: simjoin.candidates(p, chosen, bounds=bounds, length_filter=lengths, both=True).count() for name, bounds, lengths in kinds}
+    monkeypatch.setattr(simjoin, "candidates", None)
+    monkeypatch.setattr(simjoin, "TEXTS", 9)
+    monkeypatch.setattr(simjoin, "ASKING", 5)
+    assert {r["bounds"]: r["comparisons"] for r in simjoin.cost_report(p, simjoin.brute(p)).collect()} == want
