@@ -97,10 +97,19 @@ def normalize(text: Column, keywords: tuple[str, ...] = KEYWORDS, prologue: str
 
 def rename_variables(text: Column, prefix: str = "var") -> Column:
     """Variables become prefix0, prefix1, ... by first appearance; $x and ?x are one variable."""
-    tokens = _tokens(text)
-    names = F.array_distinct(F.transform(F.filter(tokens, lambda t: t.rlike("^[?$][A-Za-z0-9_]+$")), lambda t: F.substring(t, 2, 1 << 30)))
-    renamed = F.transform(tokens, lambda t: F.when(t.rlike("^[?$][A-Za-z0-9_]+$"), F.concat(F.lit(f"?{prefix}"), (F.array_position(names, F.substring(t, 2, 1 << 30)) - 1).cast("string"))).otherwise(t))
-    return F.array_join(renamed, "")
+
+    def variable(t: Column) -> Column:
+        return t.rlike("^[?$][A-Za-z0-9_]+$")
+
+    def name(t: Column) -> Column:
+        return F.substring(t, 2, 1 << 30)
+
+    def renamed(t: Column, names: Column) -> Column:
+        return F.when(variable(t), F.concat(F.lit(f"?{prefix}"), (F.array_position(names, name(t)) - 1).cast("string"))).otherwise(t)
+
+    # Lists of one element, so that tokens and names are worked out once for a text and not again for each token.
+    known = F.transform(F.array(_tokens(text)), lambda all_: F.struct(all_.alias("tokens"), F.array_distinct(F.transform(F.filter(all_, variable), name)).alias("names")))
+    return F.element_at(F.transform(known, lambda k: F.array_join(F.transform(k["tokens"], lambda t: renamed(t, k["names"])), "")), 1)
 
 
 def canonicalize(log: DataFrame, col: str = "query") -> DataFrame:

@@ -122,6 +122,56 @@ def edit_distances(text: str, codes: np.ndarray, sizes: np.ndarray) -> np.ndarra
     return out
 
 
+#: Pairs whose distances are worked out at once, and cells of the table of marks for them.
+PAIRED, MARKS = 65_536, 8_000_000
+
+
+def paired_distances(texts: list[str], which: np.ndarray, codes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Levenshtein distance of each pair of texts[which[k]] and row k of codes, as edit_distances has it for one text."""
+    if not len(which):
+        return np.zeros(0, np.int32)
+    own, own_sizes = _codes(texts)
+    words = max(1, -(-own.shape[1] // 64))
+    letters = np.unique(own)
+    marks = np.zeros((words, len(texts), len(letters) + 1), np.uint64)
+    for j in range(own.shape[1]):
+        some = np.flatnonzero(own_sizes > j)
+        marks[j // 64, some, np.searchsorted(letters, own[some, j])] |= np.uint64(1 << (j % 64))
+    order = np.argsort(-sizes, kind="stable")
+    which, sizes = which[order], sizes[order]
+    longest = int(sizes[0])
+    if len(letters):
+        found = np.searchsorted(letters, codes[order, :longest]).clip(max=len(letters) - 1)
+        columns = np.ascontiguousarray(np.where(letters[found] == codes[order, :longest], found, len(letters)).T)
+    else:
+        columns = np.zeros((longest, len(which)), np.int64)
+    left = np.searchsorted(-sizes, -np.arange(1, longest + 1), side="right")
+    up, down = np.full((words, len(which)), ~np.uint64(0)), np.zeros((words, len(which)), np.uint64)
+    score = own_sizes[which].astype(np.int32)
+    at, bit = (score - 1) // 64, ((score - 1) % 64).astype(np.uint64)
+    one, top = np.uint64(1), np.uint64(63)
+    for j in range(longest):
+        n = left[j]
+        more, less = one, np.uint64(0)
+        for w in range(words):
+            pv, mv = up[w, :n], down[w, :n]
+            eq = marks[w][which[:n], columns[j, :n]]
+            xv = eq | mv
+            eq |= less
+            xh = (((eq & pv) + pv) ^ pv) | eq
+            ph, mh = mv | ~(xh | pv), pv & xh
+            score[:n] += (((ph >> bit[:n]) & one).astype(np.int32) - ((mh >> bit[:n]) & one).astype(np.int32)) * (at[:n] == w)
+            ph_out, mh_out = ph >> top, mh >> top
+            ph, mh = (ph << one) | more, (mh << one) | less
+            more, less = ph_out, mh_out
+            up[w, :n] = mh | ~(xv | ph)
+            down[w, :n] = ph & xv
+    out = np.empty_like(score)
+    # A text without letters is as far as the other is long.
+    out[order] = np.where(own_sizes[which] == 0, sizes, score)
+    return out
+
+
 def _codes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Code points of texts, a row each, and lengths."""
     sizes = np.array([len(t) for t in texts], np.int64)
@@ -285,7 +335,7 @@ def _blocks(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[in
             yield _kept(None, None, np.array(list(KINDS.values()), np.int32), sums - (len(left) if one == two else 0))
 
     work.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
-    return sent.groupBy("one", "two").applyInArrow(work, "a long, b long, kinds int, n long")
+    return _dealt(sent, blocks * (blocks + 1) // 2, "one", "two").groupBy("one", "two").applyInArrow(work, "a long, b long, kinds int, n long")
 
 
 def _kept(a: np.ndarray | None, b: np.ndarray | None, kinds: np.ndarray, n: np.ndarray | None) -> pa.RecordBatch:
@@ -371,13 +421,64 @@ def segment_join(points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFra
     return _verified(_with_texts(segment_candidates(points, theta), points), theta, "max", _longest(points))
 
 
-def segment_join_between(texts: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
-    """txt and qid of each pair of a text (txt, len; distinct) and a point (qid of 0 and more) within the threshold."""
-    own = texts.select((-1 - querylog.query_id(F.col("txt"))).alias("qid"), "txt", "len")
-    both = own.unionByName(points.select("qid", "txt", "len"))
-    mixed = segment_candidates(both, theta).filter("a < 0 and b >= 0")
-    found = _verified(_with_texts(mixed, both), theta, "max", _longest(both)).select("a", F.col("b").alias("pid"))
-    return found.join(own.select(F.col("qid").alias("a"), "txt"), "a").select("txt", F.col("pid").alias("qid"))
+def join_between(texts: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
+    """txt and qid of each pair of a text (txt, len; distinct) and a point (qid, txt, len) within the threshold.
+
+    Every block of texts meets every block of points in a task, which leaves out by lengths and sketches what is too far and
+    works out the distances of the rest.
+    """
+    num, den = theta
+    ship(texts.sparkSession)
+    sides = settle(texts.select(F.lit(None).cast("long").alias("qid"), "txt", F.lit(True).alias("asks")).unionByName(points.select("qid", "txt", F.lit(False).alias("asks"))))
+    sizes = {r["asks"]: r["n"] for r in sides.groupBy("asks").agg(F.count("*").alias("n")).collect()}
+    # So many blocks of texts at least that all cores have some.
+    g = max(texts.sparkSession.sparkContext.defaultParallelism * 2, -(-sizes.get(True, 0) // TEXTS))
+    h = max(1, -(-sizes.get(False, 0) // TEXTS))
+    own, other = (F.pmod(F.xxhash64("txt"), F.lit(n)).cast("int") for n in (g, h))
+    every = [F.explode(F.sequence(F.lit(0), F.lit(n - 1))) for n in (g, h)]
+    sent = sides.filter("asks").select("*", own.alias("g"), every[1].alias("h")).unionByName(sides.filter("not asks").select("*", every[0].alias("g"), other.alias("h")))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches([b for b in batches if b.num_rows])
+        asks = table.column("asks").to_numpy()
+        some, known = table.filter(pa.array(asks)), table.filter(pa.array(~asks))
+        if not some.num_rows or not known.num_rows:
+            return
+        codes, size = _codes(some.column("txt").to_pylist())
+        order = np.argsort(size, kind="stable")
+        size, codes = size[order], codes[order]
+        sketch = sketches(codes, size)
+        point_texts, ids = known.column("txt").to_pylist(), known.column("qid").to_pylist()
+        marks = sketches(*_codes(point_texts))
+        lengths = [len(t) for t in point_texts]
+        # Points of a step share a table of marks; the sizes of their texts and letters bound how many they are.
+        step = max(1, MARKS // max(1, -(-max(lengths) // 64) * (len(set("".join(point_texts))) + 1)))
+        for start in range(0, len(point_texts), step):
+            part = point_texts[start : start + step]
+            which, rows, limits = [], [], []
+            for k, text in enumerate(part, start):
+                # A partner's length lies between these, as the longer of the two sets the limit.
+                low, high = np.searchsorted(size, (len(text) * num // den, len(text) * den // num + 1))
+                limit = np.maximum(size[low:high], len(text)) * (den - num) // den
+                near = np.flatnonzero((np.abs(size[low:high] - len(text)) <= limit) & (np.bitwise_count(sketch[low:high] ^ marks[k]).sum(1, dtype=np.int32) <= 2 * limit))
+                which.append(np.full(len(near), k - start))
+                rows.append(low + near)
+                limits.append(limit[near])
+                if k + 1 == start + len(part) or sum(map(len, rows)) >= PAIRED:
+                    w, r, t = np.concatenate(which), np.concatenate(rows), np.concatenate(limits)
+                    fine = paired_distances(part, w, codes[r], size[r]) <= t
+                    which, rows, limits = [], [], []
+                    if fine.any():
+                        found = some.column("txt").take(pa.array(order[r[fine]])).combine_chunks()
+                        yield pa.RecordBatch.from_arrays([found, pa.array([ids[start + x] for x in w[fine]], pa.int64())], names=["txt", "qid"])
+
+    work.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
+    return _dealt(sent, g * h, "g", "h").groupBy("g", "h").applyInArrow(work, "txt string, qid long")
+
+
+def _dealt(df: DataFrame, groups: int, *keys: str) -> DataFrame:
+    """Groups that are dear to work on, however few bytes they are: as many partitions, up to four for a core."""
+    return df.repartition(min(groups, max(df.sparkSession.sparkContext.defaultParallelism * 4, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))), *keys)
 
 
 def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 24, rows: int = 3, q: int = 3) -> DataFrame:

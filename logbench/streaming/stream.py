@@ -118,17 +118,32 @@ def classify(stripped: DataFrame, prototypes: DataFrame, theta: tuple[int, int]
 def classify_all(stripped: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
     """log_id and pid of each of any number of points (qid, txt, len) within the threshold of an entry's stripped text.
 
-    Runs the stream over all that is there now. A batch's distinct texts meet the points by equality joins on segments.
+    Runs the stream over all that is there now. Entries (log_id, txt, len), or raw ones (log_id, query), whose distinct texts are
+    brought to canonical form and stripped batch by batch. A batch's distinct texts meet the points block by block.
     """
     spark = stripped.sparkSession
     out, check = f"{scratch(spark)}/tags-{uuid.uuid4().hex}", f"{scratch(spark)}/state-{uuid.uuid4().hex}"
     spark.createDataFrame([], "log_id long, pid long").write.parquet(f"{out}/batch=-1")
+    key = "txt" if "txt" in stripped.columns else "query"
+
+    def dealt(df: DataFrame) -> DataFrame:
+        """Few bytes, but dear to rewrite."""
+        return df.distinct().repartition(spark.sparkContext.defaultParallelism * 2)
 
     def tag(batch: DataFrame, n: int) -> None:
-        held = settle(batch.select("log_id", "txt", "len"))
-        met = simjoin.segment_join_between(held.select("txt", "len").distinct(), points, theta)
-        held.join(met, "txt").select("log_id", F.col("qid").alias("pid")).write.mode("overwrite").parquet(f"{out}/batch={n}")
-        release(held)
+        held = settle(batch.select("log_id", key))
+        made = [held]
+        if key == "query":
+            forms = settle(querylog.canonicalize(dealt(held.select("query"))))
+            texts = settle(querylog.strip(dealt(forms.select("canon"))).select("canon", "txt"))
+            made += [forms, texts]
+            entries = held.join(forms, "query").join(texts, "canon").select("log_id", "txt")
+        else:
+            texts, entries = held, held
+        met = settle(simjoin.join_between(texts.select("txt").distinct(), points, theta))
+        entries.join(met, "txt").select("log_id", F.col("qid").alias("pid")).write.mode("overwrite").parquet(f"{out}/batch={n}")
+        for df in (*made, met):
+            release(df)
 
     stripped.writeStream.foreachBatch(tag).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
     for path in (out, check):

@@ -182,3 +182,16 @@ def test_costs_are_counted_in_blocks(spark, monkeypatch):
     monkeypatch.setattr(simjoin, "TEXTS", 9)
     monkeypatch.setattr(simjoin, "ASKING", 5)
     assert {r["bounds"]: r["comparisons"] for r in simjoin.cost_report(p, simjoin.brute(p)).collect()} == want
+
+
+def test_texts_meet_points_in_blocks(spark, monkeypatch):
+    """Texts and points meet without rows for their segments, in several blocks and steps; no pair is lost."""
+    monkeypatch.setattr(simjoin, "segment_candidates", None)
+    for name, value in (("TEXTS", 20), ("PAIRED", 30), ("MARKS", 200)):
+        monkeypatch.setattr(simjoin, name, value)
+    texts = varied(10)
+    asking = spark.createDataFrame([(t, len(t)) for t in dict.fromkeys(texts)], "txt string, len int")
+    known = list(enumerate(texts[::3]))
+    want = {(t, k) for t in texts for k, u in known if lev(t, u) * 10 <= max(len(t), len(u))}
+    got = [(r["txt"], r["qid"]) for r in simjoin.join_between(asking, spark.createDataFrame([(k, u, len(u)) for k, u in known], "qid long, txt string, len int")).collect()]
+    assert len(want) > 40 and set(got) == want and len(got) == len(want)
