@@ -11,11 +11,16 @@ THETA = (9, 10)
 
 def edit_similarity(a: Column, b: Column, norm: str = "max") -> Column:
     """1 - d/longest (max), 1 - 2d/(m+n+d) (metric), or 1/(1+d) (inverse) for edit distance d."""
-    d = F.levenshtein(a, b).cast("double")
+    return similarity_of(F.levenshtein(a, b), F.length(a), F.length(b), norm)
+
+
+def similarity_of(distance: Column, len_a: Column, len_b: Column, norm: str = "max") -> Column:
+    """edit_similarity of texts whose distance and lengths are known."""
+    d = distance.cast("double")
     if norm == "max":
-        return F.when(F.greatest(F.length(a), F.length(b)) == 0, 1.0).otherwise(1 - d / F.greatest(F.length(a), F.length(b)))
+        return F.when(F.greatest(len_a, len_b) == 0, 1.0).otherwise(1 - d / F.greatest(len_a, len_b))
     if norm == "metric":
-        return F.when(F.length(a) + F.length(b) == 0, 1.0).otherwise(1 - 2 * d / (F.length(a) + F.length(b) + d))
+        return F.when(len_a + len_b == 0, 1.0).otherwise(1 - 2 * d / (len_a + len_b + d))
     if norm == "inverse":
         return 1 / (1 + d)
     raise ValueError(norm)

@@ -30,23 +30,18 @@ def _sides(points: DataFrame) -> tuple[DataFrame, DataFrame]:
     return a, b
 
 
-def _verified(pairs: DataFrame, theta: tuple[int, int], norm: str, longest: int) -> DataFrame:
-    """Pairs whose distance is within their own threshold; the longest text bounds the banded distance."""
-    num, den = theta
-    # Banded: -1 beyond what the longest pair could need.
-    most = max(1, longest * (den - num) // num)
-    checked = pairs.withColumn("t", D.tau(F.col("len_a"), F.col("len_b"), theta, norm)).filter("abs(len_a - len_b) <= t").withColumn("d", F.levenshtein("txt_a", "txt_b", most)).filter("d between 0 and t")
-    return checked.select("a", "b", "d", F.round(D.edit_similarity(F.col("txt_a"), F.col("txt_b"), norm), 9).alias("sim"))
-
-
-def _longest(points: DataFrame) -> int:
-    return points.agg(F.coalesce(F.max("len"), F.lit(0))).first()[0]
+def _verified(pairs: DataFrame, theta: tuple[int, int], norm: str) -> DataFrame:
+    """Pairs whose distance is within their own threshold, each worked out once and no further than that."""
+    limited = pairs.withColumn("t", D.tau(F.col("len_a"), F.col("len_b"), theta, norm)).filter("abs(len_a - len_b) <= t")
+    # -1 beyond the pair's threshold.
+    checked = limited.withColumn("d", F.expr("levenshtein(txt_a, txt_b, t)")).filter("d between 0 and t")
+    return checked.select("a", "b", "d", F.round(D.similarity_of(F.col("d"), F.col("len_a"), F.col("len_b"), norm), 9).alias("sim"))
 
 
 def brute(points: DataFrame, theta: tuple[int, int] = D.THETA, norm: str = "max") -> DataFrame:
     """Baseline: every pair is compared. Quadratic by intent; for measuring the others on small inputs."""
     b = _sides(points)[1]
-    return _verified(spread(points).transform(lambda p: _sides(p)[0]).join(b, F.col("a") < F.col("b")), theta, norm, _longest(points))
+    return _verified(spread(points).transform(lambda p: _sides(p)[0]).join(b, F.col("a") < F.col("b")), theta, norm)
 
 
 # Exemplars
@@ -350,7 +345,7 @@ def exemplar_join(points: DataFrame, theta: tuple[int, int] = D.THETA, m: int |
         return brute(points, theta, norm)
     kind = KINDS["two_length" if bounds == "two" and length_filter else bounds]
     left = settle(_blocks(points, exemplars, theta, norm, False).filter(F.col("kinds").bitwiseAND(F.lit(kind)) > 0).select("a", "b"))
-    return _verified(_with_texts(left, points), theta, norm, _longest(points))
+    return _verified(_with_texts(left, points), theta, norm)
 
 
 def cost_report(points: DataFrame, truth: DataFrame, theta: tuple[int, int] = D.THETA, m: int | None = None, norm: str = "max", strategy: str = "farthest", seed: int = 42) -> DataFrame:
@@ -362,7 +357,7 @@ def cost_report(points: DataFrame, truth: DataFrame, theta: tuple[int, int] = D.
     met = settle(_blocks(points, exemplars, theta, norm, True)) if exemplars else None
     counts = {r["kinds"]: r["n"] for r in met.filter("a is null").groupBy("kinds").agg(F.sum("n").alias("n")).collect()} if exemplars else {}
     kinds = met.filter("a is not null").select("a", "b", "kinds") if exemplars else spark.createDataFrame([], "a long, b long, kinds int")
-    verified = settle(_verified(_with_texts(kinds, points), theta, norm, _longest(points)).join(kinds, ["a", "b"]))
+    verified = settle(_verified(_with_texts(kinds, points), theta, norm).join(kinds, ["a", "b"]))
     truth = settle(truth.select("a", "b"))
     for name, kind in KINDS.items():
         matches = verified.filter(F.col("kinds").bitwiseAND(F.lit(kind)) > 0)
@@ -418,7 +413,7 @@ def _with_texts(pairs: DataFrame, points: DataFrame) -> DataFrame:
 
 def segment_join(points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
     """Lossless by equality joins alone; the way for inputs where points times exemplars is too much."""
-    return _verified(_with_texts(segment_candidates(points, theta), points), theta, "max", _longest(points))
+    return _verified(_with_texts(segment_candidates(points, theta), points), theta, "max")
 
 
 def join_between(texts: DataFrame, points: DataFrame, theta: tuple[int, int] = D.THETA) -> DataFrame:
@@ -481,22 +476,43 @@ def _dealt(df: DataFrame, groups: int, *keys: str) -> DataFrame:
     return df.repartition(min(groups, max(df.sparkSession.sparkContext.defaultParallelism * 4, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))), *keys)
 
 
+def rehash(k: int, seeds: np.ndarray) -> np.ndarray:
+    """What xxhash64 makes of hashes and the whole number k after them: the number's hash with each hash as seed."""
+    p1, p2, p3, p5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5))
+    h = (seeds + p5 + np.uint64(4)) ^ np.uint64(k * int(p1) & 0xFFFFFFFFFFFFFFFF)
+    h = ((h << np.uint64(23)) | (h >> np.uint64(41))) * p2 + p3
+    h = (h ^ (h >> np.uint64(33))) * p2
+    h = (h ^ (h >> np.uint64(29))) * p3
+    return h ^ (h >> np.uint64(32))
+
+
 def lsh_join(points: DataFrame, theta: tuple[int, int] = D.THETA, bands: int = 24, rows: int = 3, q: int = 3) -> DataFrame:
     """Lossy: pairs whose q-gram MinHashes agree on a band, verified.
 
     Texts within a tenth of their length share about half of their grams, so bands of three hashes meet about all of them.
     """
-    grams = D.qgrams(F.col("txt"), q)
+    n = F.length("txt")
+    # A gram that comes again changes no least hash.
+    grams = F.when(n < q, F.array("txt")).otherwise(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), n - q + 1)), lambda i: F.substring("txt", i, F.lit(q))))
+    hashed = points.select("qid", F.transform(grams, lambda g: F.xxhash64(g)).alias("h"))
+    many = bands * rows
 
-    def least(seed: int) -> Column:
-        # A second parameter of the lambda would be the place in the array.
-        return F.array_min(F.transform(F.col("g"), lambda g: F.xxhash64(g, F.lit(seed))))
+    def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
+                column = batch.column("h")
+                ends = column.offsets.to_numpy().astype(np.int64)
+                values = column.flatten().to_numpy(zero_copy_only=False).view(np.uint64)
+                least = np.stack([np.minimum.reduceat(rehash(k, values).view(np.int64), ends[:-1] - ends[0]) for k in range(many)], 1)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(least) + 1, dtype=np.int32) * many), pa.array(least.ravel()))
+                yield pa.RecordBatch.from_arrays([batch.column("qid"), lists], names=["qid", "s"])
 
-    signature = F.array(*(least(k) for k in range(bands * rows)))
-    signed = points.withColumn("g", grams).select("qid", signature.alias("s"))
+    ship(points.sparkSession)
+    signed = spread(hashed).mapInArrow(sign, "qid long, s array<long>")
     keys = signed.select("qid", F.posexplode(F.array(*(F.xxhash64(*(F.col("s")[b * rows + r] for r in range(rows)), F.lit(b)) for b in range(bands)))).alias("band", "key"))
     met = meet(keys.select(F.col("qid").alias("a"), "band", "key"), keys.select(F.col("qid").alias("b"), "band", "key"), ["band", "key"], "b").filter("a < b").select("a", "b").distinct()
-    return _verified(_with_texts(met, points), theta, "max", _longest(points))
+    return _verified(_with_texts(met, points), theta, "max")
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -195,3 +195,12 @@ def test_texts_meet_points_in_blocks(spark, monkeypatch):
     want = {(t, k) for t in texts for k, u in known if lev(t, u) * 10 <= max(len(t), len(u))}
     got = [(r["txt"], r["qid"]) for r in simjoin.join_between(asking, spark.createDataFrame([(k, u, len(u)) for k, u in known], "qid long, txt string, len int")).collect()]
     assert len(want) > 40 and set(got) == want and len(got) == len(want)
+
+
+def test_hashes_of_a_gram_are_those_of_spark(spark):
+    """A gram is hashed once; the bands' hashes follow from that one as xxhash64 itself gives them."""
+    import numpy as np
+
+    row = spark.range(1).select(F.xxhash64(F.lit("a\u4e00b")).alias("h"), *(F.xxhash64(F.lit("a\u4e00b"), F.lit(k)).alias(f"h{k}") for k in range(72))).first()
+    first = np.array([row["h"]], np.int64).view(np.uint64)
+    assert [int(simjoin.rehash(k, first).view(np.int64)[0]) for k in range(72)] == [row[f"h{k}"] for k in range(72)]
