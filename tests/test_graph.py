@@ -113,3 +113,25 @@ def test_walk_with_a_level_limit_raises(spark, sf):
 
     with pytest.raises(RuntimeError):
         scale.sample_seeded(T.build(spark, sf, NAMES), 90, max_levels=1)
+
+
+def test_classes_don_t_make_the_graph_twice(spark, sf):
+    plan = T.build(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert sum("FileScan" in line and "l_extendedprice" in line for line in plan.splitlines()) == 1
+    assert T.build(spark, sf, NAMES, spread=True).exceptAll(T.build(spark, sf, NAMES)).count() == 0
+
+
+def test_terms_of_several_kinds_count_once_for_each(spark):
+    long = "x" * (graph.LONG + 1)
+    t = tiny(spark, [("a", "p", "a", "lit"), ("a", "p", "a", "iri"), ("_:1", "p", "a", "bnode"), ("_:1", "q", long, "lit"), ("b", "q", long, "lit"), ("b", "q", long + "y", "lit"), (long, "q", long, "iri")])
+    r = graph.stats(t).first()
+    assert (r["nodes"], r["triples"]) == (3, 7)
+    assert (r["indegree"], r["outdegree"], r["indegree_links"], r["outdegree_links"]) == (round(7 / 6, 6), round(7 / 4, 6), 1.5, 1.0)
+
+
+def test_walk_reads_edges_by_subject(spark, sf):
+    t = T.build(spark, sf, NAMES)
+    got, report = scale.sample_seeded(t, 20)
+    again, same_report = scale.sample_seeded(t, 20, stored=True)
+    assert report == same_report and got.exceptAll(again).count() == again.exceptAll(got).count() == 0
+    assert report[-1]["total"] == got.count() and "LeftSemi" in got._jdf.queryExecution().optimizedPlan().toString()
