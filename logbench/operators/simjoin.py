@@ -5,6 +5,7 @@ All take points (qid, txt, len) and give pairs a < b with d and sim, except wher
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -64,9 +65,9 @@ def pick_exemplars(points: DataFrame, m: int | None = None, strategy: str = "far
         return rows[:m]
     chosen, sums = [0], np.zeros(len(rows))
     ids = np.array([r[0] for r in rows])
-    padded, sizes = _codes([r[1] for r in rows])
+    known = Rows([r[1] for r in rows])
     while len(chosen) < m:
-        sums += edit_distances(rows[chosen[-1]][1], padded, sizes)
+        sums += known.distances([rows[chosen[-1]][1]])[0]
         sums[chosen] = -1
         best = np.flatnonzero(sums == sums.max())
         chosen.append(int(best[np.argmin(ids[best])]))
@@ -117,6 +118,63 @@ def edit_distances(text: str, codes: np.ndarray, sizes: np.ndarray) -> np.ndarra
     return out
 
 
+#: Letters of texts that are laid side by side: numbers of so many bits are compared fastest.
+TOGETHER = 8000
+
+
+class Rows:
+    """Texts that others are compared with, laid side by side as bits of whole numbers: a text's letters take one bit each, and a
+    bit that is always clear keeps carries from the next text."""
+
+    def __init__(self, texts: list[str]) -> None:
+        # Texts whose most common letter is the same are neighbours: a letter that none of them has takes fewer steps.
+        order = sorted(range(len(texts)), key=lambda k: Counter(texts[k]).most_common(1))
+        self.places, self.parts, full = np.argsort(order), [], True
+        for k in order:
+            if full:
+                marks, first, ends, at, starts = {}, 0, 0, 0, []
+            starts.append(at)
+            first |= 1 << at
+            for j, c in enumerate(texts[k], at):
+                marks[c] = marks.get(c, 0) | 1 << j
+            at += len(texts[k]) + 1
+            ends |= 1 << at - 1
+            full = at >= TOGETHER
+            if full or k == order[-1]:
+                self.parts.append((marks, first, ends, at, starts))
+
+    def distances(self, texts: list[str]) -> np.ndarray:
+        """Levenshtein distances, a row for each of texts. The differences down a column are two bits for each letter (Myers' columns)."""
+        out = [np.zeros((len(texts), 0), np.int32)]
+        sizes = np.array([len(t) for t in texts], np.int32)[:, None]
+        for marks, first, ends, width, starts in self.parts:
+            letters, edge, size, part = (1 << width) - 1 ^ ends, first | ends, -(-width // 8), []
+            for k in range(0, len(texts), 256):
+                ups, downs = [], []
+                for text in texts[k : k + 256]:
+                    # Where a column doesn't go up, and where it goes down.
+                    flat, down = 0, 0
+                    for eq in map(marks.get, text):
+                        if eq is None:
+                            more = ((down | flat) << 1) | edge
+                            flat = (down | more) & letters
+                            down &= more
+                        else:
+                            up = letters ^ flat
+                            x = (((eq & up) + up) ^ up) | eq
+                            more = ((down | (flat ^ (flat & x))) << 1) | edge
+                            near = eq | down
+                            flat = (near | more) & letters
+                            flat ^= flat & ((up & x) << 1)
+                            down = near & more
+                    ups.append((letters ^ flat).to_bytes(size, "little"))
+                    downs.append(down.to_bytes(size, "little"))
+                bits = [np.unpackbits(np.frombuffer(b"".join(x), np.uint8).reshape(-1, size), axis=1, count=width, bitorder="little").view(np.int8) for x in (ups, downs)]
+                part.append(np.add.reduceat(bits[0] - bits[1], starts, axis=1, dtype=np.int32))
+            out.append(np.concatenate([*part, np.zeros((0, len(starts)), np.int32)]) + sizes)
+        return np.concatenate(out, 1)[:, self.places]
+
+
 #: Pairs whose distances are worked out at once, and cells of the table of marks for them.
 PAIRED, MARKS = 65_536, 8_000_000
 
@@ -255,82 +313,146 @@ def sketches(codes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return np.packbits(flags, axis=1).view(np.uint64)
 
 
-def _measured(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int], norm: str) -> DataFrame:
-    """qid, len, t (tau_query), away (distance to each exemplar), eid (place of the nearest, least id of equals), sketch."""
+def _kind(points: DataFrame) -> type:
+    """Numbers that hold any distance between points."""
+    return np.int16 if (points.agg(F.max(F.length("txt"))).first()[0] or 0) < 1 << 15 else np.int32
+
+
+def _measured(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int], norm: str, kind: type) -> DataFrame:
+    """qid, len, t (tau_query), away (distance to each exemplar, of the kind of numbers), eid (place of the nearest, least id of
+    equals), de (its distance), sketch."""
     texts = [e[1] for e in exemplars]
     ids = np.array([e[0] for e in exemplars])
     by_id = np.argsort(ids, kind="stable")
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = Rows(texts)
         for whole in batches:
             for k in range(0, whole.num_rows, 1024):
                 batch = whole.slice(k, 1024)
-                codes, sizes = _codes(batch.column("txt").to_pylist())
-                away = np.stack([edit_distances(t, codes, sizes) for t in texts], 1).astype(np.int32)
+                some = batch.column("txt").to_pylist()
+                away = known.distances(some).astype(kind)
                 near = by_id[away[:, by_id].argmin(1)].astype(np.int32)
                 packed = pa.array([r.tobytes() for r in away], pa.binary())
-                yield pa.RecordBatch.from_arrays([batch.column("qid"), batch.column("len"), batch.column("t"), packed, pa.array(near), pa.array([r.tobytes() for r in sketches(codes, sizes)], pa.binary())], names=["qid", "len", "t", "away", "eid", "sketch"])
+                de = away[np.arange(len(near)), near].astype(np.int32)
+                yield pa.RecordBatch.from_arrays([batch.column("qid"), batch.column("len"), batch.column("t"), packed, pa.array(near), pa.array(de), pa.array([r.tobytes() for r in sketches(*_codes(some))], pa.binary())], names=["qid", "len", "t", "away", "eid", "de", "sketch"])
 
     asked = spread(points).select("qid", F.col("len").cast("int").alias("len"), D.tau_query(F.col("len"), theta, norm).cast("int").alias("t"), "txt")
-    return asked.mapInArrow(measure, "qid long, len int, t int, away binary, eid int, sketch binary")
+    return asked.mapInArrow(measure, "qid long, len int, t int, away binary, eid int, de int, sketch binary")
+
+
+def _by_length(rows: DataFrame) -> tuple[list[tuple[int, int, int]], list[tuple[int, int]]]:
+    """(len, first block, number of blocks) of each length, and the pairs of blocks that may hold texts of lengths that are close
+    enough. A block has texts of neighbouring lengths, about TEXTS of them; a common length has blocks of its own."""
+    counts = sorted((r["len"], r["t"], r["n"]) for r in rows.groupBy("len").agg(F.max("t").alias("t"), F.count("*").alias("n")).collect())
+    size = max(1, min(TEXTS, -(-sum(c[2] for c in counts) // max(LEAST_TEXT_BLOCKS, 2 * rows.sparkSession.sparkContext.defaultParallelism))))
+    places, blocks, filled = [], [], size
+    for length, t, n in counts:
+        if filled + n <= size:
+            blocks[-1] = (blocks[-1][0], length, max(t, blocks[-1][2]))
+            places.append((length, len(blocks) - 1, 1))
+            filled += n
+        else:
+            parts = -(-n // size)
+            places.append((length, len(blocks), parts))
+            blocks += [(length, length, t)] * parts
+            filled = n if parts == 1 else size
+    return places, [(g, h) for g, (_, end, t) in enumerate(blocks) for h in range(g, len(blocks)) if blocks[h][0] - end <= max(t, blocks[h][2])]
 
 
 def _blocks(points: DataFrame, exemplars: list[tuple[int, str]], theta: tuple[int, int], norm: str, count: bool) -> DataFrame:
-    """Pairs (a, b) that the exemplars' bounds leave (as candidates() has them) and whose sketches allow the distance, with the kinds of bounds
-    (sum of KINDS) that leave them. count: rows without a pair say in n how many pairs a kind of bounds alone leaves, both ways.
+    """Pairs (a, b) that the exemplars' bounds leave (as candidates() has them) and whose lengths and sketches allow the distance, with
+    the kinds of bounds (sum of KINDS) that leave them. count: rows without a pair say in n how many pairs a kind of bounds alone
+    leaves, both ways.
 
-    Every two blocks of points meet in a task, so that no row is made for a pair that bounds or sketches rule out.
+    Every two blocks of points whose lengths are close enough meet in a task, so that no row is made for a pair that bounds or
+    sketches rule out. What bounds without lengths leave is counted on the exemplars' lists, sorted by distance.
     """
-    ship(points.sparkSession)
-    rows = settle(_measured(points, exemplars, theta, norm))
-    blocks = max(LEAST_TEXT_BLOCKS, -(-rows.count() // TEXTS))
-    placed = rows.withColumn("g", F.pmod(F.xxhash64("qid"), F.lit(blocks)).cast("int"))
-    # Block g goes to each pair of blocks (least, greatest) that it is in.
-    sent = placed.withColumn("h", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.least("g", "h").alias("one"), F.greatest("g", "h").alias("two"), "g", "qid", "len", "t", "away", "eid", "sketch")
-    m = len(exemplars)
+    spark, m, kind = points.sparkSession, len(exemplars), _kind(points)
+    ship(spark)
+    rows = settle(_measured(points, exemplars, theta, norm, kind))
+    places, pairs = _by_length(rows)
+    known = spark.createDataFrame(places, "len int, first int, parts int")
+    placed = rows.join(F.broadcast(known), "len").withColumn("g", (F.col("first") + F.pmod(F.xxhash64("qid"), F.col("parts").cast("long"))).cast("int")).drop("first", "parts")
+    # A block goes to each pair of blocks that it is in.
+    meets = spark.createDataFrame(sorted({(g, *pair) for pair in pairs for g in pair}), "g int, one int, two int")
+    sent = placed.join(F.broadcast(meets), "g").select("one", "two", "g", "qid", "len", "t", "away", "eid", "sketch")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches([b for b in batches if b.num_rows])
         if not table.num_rows:
             return
         ids, size, t, eid, home = (table.column(c).to_numpy() for c in ("qid", "len", "t", "eid", "g"))
-        away = np.frombuffer(b"".join(table.column("away").to_pylist()), np.int32).reshape(-1, m)
+        away = np.frombuffer(b"".join(table.column("away").to_pylist()), kind).reshape(-1, m)
         sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint64).reshape(-1, SKETCH // 64)
         one, two = table.column("one")[0].as_py(), table.column("two")[0].as_py()
         left, right = (np.flatnonzero(home == g) for g in (one, two))
-        sums = np.zeros(3, np.int64)
+        # No distance and no difference of lengths is beyond what the kind of numbers holds.
+        size, t = size.astype(kind), np.minimum(t, np.iinfo(kind).max).astype(kind)
+        de = away[np.arange(len(eid)), eid]
+        made = 0
         for asking, members in [(left, right)] if one == two else [(left, right), (right, left)]:
             members = members[np.argsort(size[members], kind="stable")]
             asking = asking[np.argsort(size[asking], kind="stable")]
             for at in range(0, len(asking), ASKING):
-                a, some = asking[at : at + ASKING], members
-                if not count:
-                    # A pair's lengths differ by no more than its distance.
-                    reach = t[a].max()
-                    low, high = np.searchsorted(size[members], (size[a].min() - reach, size[a].max() + reach + 1))
-                    some = members[low:high]
-                for k in range(0, len(some), TEXTS):
-                    b = some[k : k + TEXTS]
-                    gap = away[a][:, eid[b]] - away[b, eid[b]]
-                    limit = t[a][:, None]
+                a = asking[at : at + ASKING]
+                # A pair's lengths differ by no more than its distance.
+                reach = int(t[a].max())
+                low, high = np.searchsorted(size[members], (int(size[a].min()) - reach, int(size[a].max()) + reach + 1))
+                own, limit = away[a], t[a][:, None]
+                for k in range(low, high, TEXTS):
+                    b = members[k : min(high, k + TEXTS)]
+                    gap = own.take(eid[b], axis=1)
+                    gap -= de[b]
                     kept_one = gap <= limit
-                    kept_two = kept_one & (-gap <= limit)
-                    close = np.abs(size[a][:, None] - size[b]) <= limit
+                    kept_one &= np.abs(size[a][:, None] - size[b]) <= limit
+                    kept_two = gap >= -limit
+                    kept_two &= kept_one
                     if count:
-                        sums += [np.count_nonzero(kept_one), np.count_nonzero(kept_two), np.count_nonzero(kept_two & close)]
-                    x, y = np.nonzero(kept_one & close & (ids[a][:, None] < ids[b]))
-                    differ = np.bitwise_count(sketch[a[x]] ^ sketch[b[y]]).sum(1, dtype=np.int32)
-                    fine = differ <= 2 * t[a[x]]
-                    x, y = x[fine], y[fine]
-                    if len(x):
-                        kinds = KINDS["one"] + (KINDS["two"] + KINDS["two_length"]) * kept_two[x, y].astype(np.int32)
-                        yield _kept(ids[a[x]], ids[b[y]], kinds, None)
+                        made += np.count_nonzero(kept_two)
+                    x, y = np.nonzero(kept_one & (ids[a][:, None] < ids[b]))
+                    for j in range(0, len(x), PAIRED):
+                        i, o = x[j : j + PAIRED], y[j : j + PAIRED]
+                        fine = np.bitwise_count(sketch[a[i]] ^ sketch[b[o]]).sum(1, dtype=np.int32) <= 2 * t[a[i]].astype(np.int64)
+                        i, o = i[fine], o[fine]
+                        if len(i):
+                            kinds = KINDS["one"] + (KINDS["two"] + KINDS["two_length"]) * kept_two[i, o].astype(np.int32)
+                            yield _kept(ids[a[i]], ids[b[o]], kinds, None)
         if count:
             # A point and itself are no pair.
-            yield _kept(None, None, np.array(list(KINDS.values()), np.int32), sums - (len(left) if one == two else 0))
+            yield _kept(None, None, np.array([KINDS["two_length"]], np.int32), np.array([made - (len(left) if one == two else 0)]))
 
     work.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
-    return _dealt(sent, blocks * (blocks + 1) // 2, "one", "two").groupBy("one", "two").applyInArrow(work, "a long, b long, kinds int, n long")
+    met = _dealt(sent, len(pairs), "one", "two").groupBy("one", "two").applyInArrow(work, "a long, b long, kinds int, n long") if pairs else spark.createDataFrame([], "a long, b long, kinds int, n long")
+    return met.unionByName(_left_by_bounds(rows, m, kind)) if count else met
+
+
+def _left_by_bounds(rows: DataFrame, m: int, kind: type) -> DataFrame:
+    """kinds and n: how many pairs, both ways, each kind of bounds without lengths leaves. A point asks each exemplar's list, which is
+    sorted by distance, how many members are near enough."""
+    # A row for each exemplar and distance that its list has, not for its members.
+    cells = sorted((r["eid"], r["de"], r["n"]) for r in rows.groupBy("eid", "de").agg(F.count("*").alias("n")).collect())
+    lists = {}
+    for e, de, n in cells:
+        lists.setdefault(e, ([], [0]))
+        lists[e][0].append(de)
+        lists[e][1].append(lists[e][1][-1] + n)
+    lists = {e: (np.array(des, kind), np.array(sums, np.int64)) for e, (des, sums) in lists.items()}
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        one = two = 0
+        for batch in batches:
+            away = np.frombuffer(b"".join(batch.column("away").to_pylist()), kind).reshape(-1, m).T.astype(np.int32)
+            t = batch.column("t").to_numpy()
+            for e, (des, sums) in lists.items():
+                below = sums[np.searchsorted(des, away[e] - t)]
+                one += int((sums[-1] - below).sum())
+                two += int((sums[np.searchsorted(des, away[e] + t, side="right")] - below).sum())
+            # A point and itself are no pair.
+            one, two = one - batch.num_rows, two - batch.num_rows
+        yield _kept(None, None, np.array([KINDS["one"], KINDS["two"]], np.int32), np.array([one, two]))
+
+    return rows.select("t", "away").mapInArrow(count, "a long, b long, kinds int, n long")
 
 
 def _kept(a: np.ndarray | None, b: np.ndarray | None, kinds: np.ndarray, n: np.ndarray | None) -> pa.RecordBatch:
