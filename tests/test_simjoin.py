@@ -204,3 +204,36 @@ def test_hashes_of_a_gram_are_those_of_spark(spark):
     row = spark.range(1).select(F.xxhash64(F.lit("a\u4e00b")).alias("h"), *(F.xxhash64(F.lit("a\u4e00b"), F.lit(k)).alias(f"h{k}") for k in range(72))).first()
     first = np.array([row["h"]], np.int64).view(np.uint64)
     assert [int(simjoin.rehash(k, first).view(np.int64)[0]) for k in range(72)] == [row[f"h{k}"] for k in range(72)]
+
+
+def test_texts_side_by_side(monkeypatch):
+    """Many texts are compared with another at once, each as if it were alone."""
+    monkeypatch.setattr(simjoin, "TOGETHER", 500)
+    texts = [*varied(11), "", "q" * 130]
+    known = simjoin.Rows(texts)
+    assert len(known.parts) > 5 and known.distances(texts).tolist() == [[lev(a, b) for b in texts] for a in texts]
+    assert known.distances([]).shape == (0, len(texts)) and simjoin.Rows([]).distances(texts).shape == (len(texts), 0)
+
+
+def test_texts_meet_only_close_lengths(spark, monkeypatch):
+    """A block goes to the blocks of close lengths, not to all, and a common length is cut; no pair is lost."""
+    monkeypatch.setattr(simjoin, "TEXTS", 9)
+    rng = random.Random(12)
+    texts = ["".join(rng.choices("abcd", k=k)) for k in range(10, 160)] + ["".join(rng.choices("ab", k=10)) for _ in range(40)]
+    p = points(spark, [*texts, *(t[:-1] + "x" for t in texts)])
+    chosen = simjoin.pick_exemplars(p)
+    rows = simjoin._measured(p, chosen, D.THETA, "max", simjoin._kind(p))
+    places, met = simjoin._by_length(rows)
+    blocks = max(h for _, h in met) + 1
+    assert dict((n, k) for n, _, k in places)[10] > 1 and len(met) < blocks * (blocks + 1) // 4
+    want = pairs(simjoin.brute(p))
+    assert len(want) > 150 and pairs(simjoin.exemplar_join(p, bounds="two", length_filter=True)) == want
+
+
+def test_costs_need_no_pair_without_lengths(spark):
+    """What bounds without lengths leave is counted on lists: tasks on pairs of blocks don't see texts of other lengths."""
+    p = points(spark, ["a" * k for k in (5, 100, 200, 400)])
+    chosen = simjoin.pick_exemplars(p)
+    want = {name: simjoin.candidates(p, chosen, bounds=bounds, length_filter=lengths, both=True).count() for name, bounds, lengths in (("one", "one", False), ("two", "two", False), ("two_length", "two", True))}
+    assert len(simjoin._by_length(simjoin._measured(p, chosen, D.THETA, "max", simjoin._kind(p)))[1]) == 4
+    assert {r["bounds"]: r["comparisons"] for r in simjoin.cost_report(p, simjoin.brute(p)).collect()} == want
