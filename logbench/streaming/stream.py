@@ -187,8 +187,13 @@ KEYS = ("s", "p", "o", "o_kind")
 
 
 def last_updates(updates: DataFrame) -> DataFrame:
-    """Of each edge's updates (ts, op add or del, s, p, o, ...) the last by time; of equal times a deletion."""
-    return updates.groupBy(*KEYS).agg(F.max_by(F.struct(*updates.columns), F.struct("ts", "op")).alias("u")).select("u.*")
+    """Of each edge's updates (ts, op add or del, s, p, o, ...) the last by time; of equal times a deletion.
+
+    Updates go by subjects, so that what comes together stays together and packs well on its way, and only with the columns that
+    are asked for.
+    """
+    last = F.row_number().over(Window.partitionBy(*KEYS).orderBy(F.col("ts").desc(), F.col("op").desc()))
+    return updates.repartition("s").withColumn("_r", last).filter("_r = 1").drop("_r")
 
 
 def apply_updates(triples: DataFrame, updates: DataFrame) -> DataFrame:
@@ -220,16 +225,16 @@ def updated_graph(spark: SparkSession, triples: DataFrame, path: str) -> DataFra
 def stream_updates(updates: DataFrame, triples: DataFrame, path: str, compact: int = COMPACT) -> Callable[[], DataFrame]:
     """Start a stream of updates to a graph, all that is there now; returns how to read the graph after them.
 
-    The graph itself stays as it is: a batch writes each edge's last update, and every compact batches these are brought
-    together. What is read is the graph with the last update of each edge, whatever batches they came in. A batch that
-    runs again writes its folder again.
+    The graph itself stays as it is: a batch writes its updates as they come, without a shuffle of its own, and every compact
+    batches each edge's last one of them is kept. What is read is the graph with the last update of each edge, whatever batches
+    they came in. A batch that runs again writes its folder again.
     """
     spark = updates.sparkSession
 
     def merge(batch: DataFrame, n: int) -> None:
-        last_updates(batch).write.mode("overwrite").parquet(f"{path}/batch={n}")
+        batch.write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/batch={n}")
         if n % compact == compact - 1:
-            last_updates(spark.read.parquet(*_parts(spark, path))).write.mode("overwrite").parquet(f"{path}/until={n}")
+            last_updates(spark.read.parquet(*_parts(spark, path))).write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/until={n}")
 
     query = updates.writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start()
 
