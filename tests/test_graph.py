@@ -1,3 +1,5 @@
+import os
+
 from pyspark.sql import functions as F
 
 from logbench.operators import graph, scale
@@ -135,3 +137,16 @@ def test_walk_reads_edges_by_subject(spark, sf):
     again, same_report = scale.sample_seeded(t, 20, stored=True)
     assert report == same_report and got.exceptAll(again).count() == again.exceptAll(got).count() == 0
     assert report[-1]["total"] == got.count() and "LeftSemi" in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_a_walk_leaves_only_what_its_sample_reads(spark, sf, monkeypatch):
+    """Files that the walk alone reads are gone when it ends; the sample can still be read."""
+    from logbench.session import settle
+
+    made = []
+    monkeypatch.setattr(scale, "settle", lambda df, *packed: made.append(settle(df, *packed)) or made[-1])
+    t = settle(T.build(spark, sf, ("customer", "nation", "region")), "zstd")
+    out, report = scale.sample_seeded(t, 30, stored=True)
+    names = [f for df in made for f in df.inputFiles()]
+    there = [f for f in names if os.path.exists(f.removeprefix("file://"))]
+    assert len(there) < len(names) / 2 and out.count() == report[-1]["total"] == t.count() * 30 // 100
