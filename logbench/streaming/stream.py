@@ -225,14 +225,14 @@ def updated_graph(spark: SparkSession, triples: DataFrame, path: str) -> DataFra
 def stream_updates(updates: DataFrame, triples: DataFrame, path: str, compact: int = COMPACT) -> Callable[[], DataFrame]:
     """Start a stream of updates to a graph, all that is there now; returns how to read the graph after them.
 
-    The graph itself stays as it is: a batch writes its updates as they come, without a shuffle of its own, and every compact
-    batches each edge's last one of them is kept. What is read is the graph with the last update of each edge, whatever batches
-    they came in. A batch that runs again writes its folder again.
+    The graph itself stays as it is: a batch writes each edge's last update, and every compact batches these are brought
+    together. What is read is the graph with the last update of each edge, whatever batches they came in. A batch that
+    runs again writes its folder again.
     """
     spark = updates.sparkSession
 
     def merge(batch: DataFrame, n: int) -> None:
-        batch.write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/batch={n}")
+        last_updates(batch).write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/batch={n}")
         if n % compact == compact - 1:
             last_updates(spark.read.parquet(*_parts(spark, path))).write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/until={n}")
 

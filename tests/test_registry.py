@@ -61,15 +61,15 @@ def test_updates_outlast_a_restart(spark, tmp_path):
     assert {r["s"] for r in stream.updated_graph(spark, base, str(tmp_path / "g")).collect()} == {"r0", "r1", "r2", "r3", "r4"}
 
 
-def test_updates_are_shuffled_once_with_what_is_asked_for(spark, tmp_path):
-    """A batch is written as it comes; the one shuffle, by subjects, has no column that nobody asked for. The last update counts."""
+def test_updates_are_shuffled_by_subjects_with_what_is_asked_for(spark, tmp_path):
+    """A batch keeps each edge's last update; what is read is shuffled once, by subjects, without a column that nobody asked for."""
     kinds = "s string, p string, o string, o_kind string, o_num double"
     rows = [(f"r{k % 7}", "p", "x", "iri", 1.0, ("add", "del")[k // 7 % 2], k) for k in range(24)]
     path = str(tmp_path / "in")
     spark.createDataFrame(rows, f"{kinds}, op string, ts long").withColumn("ts", F.timestamp_seconds("ts")).write.parquet(path)
     batch = spark.read.parquet(path)
     left = stream.stream_updates(spark.readStream.schema(batch.schema).parquet(path), batch.select("s", "p", "o", "o_kind", "o_num").limit(0), str(tmp_path / "g"))()
-    assert spark.read.parquet(str(tmp_path / "g" / "batch=0")).count() == 24
+    assert spark.read.parquet(str(tmp_path / "g" / "batch=0")).count() == 7
     named = left.select("s")
     plan = named._jdf.queryExecution().executedPlan().toString()
     assert plan.count("hashpartitioning(s#") == 1 == plan.count("hashpartitioning(") and "o_num" not in plan
